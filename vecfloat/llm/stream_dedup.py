@@ -112,7 +112,8 @@ def exact_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text"
         rows.hint("merge").join(repeated, "digest").withColumn("keeper", F.struct("id", "locator").eqNullSafe(F.col("keep"))),
         "dedup-hits",
     )
-    kept_bytes = hits.where("keeper").select("digest", F.col("text").alias("kept_text")).dropDuplicates(["digest"])
+    # written first, so that Spark can split a hot digest of the join
+    kept_bytes = stage(hits.where("keeper").select("digest", F.col("text").alias("kept_text")).dropDuplicates(["digest"]), "dedup-kept")
     differ = stage(
         hits.where("not keeper").hint("merge").join(kept_bytes, "digest").where(F.col("text") != F.col("kept_text")).select("digest", "id", "locator", "text"),
         "dedup-differ",
