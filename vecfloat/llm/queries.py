@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
-from vecfloat.llm import stream_dedup
+from vecfloat.llm import bpe_tree, source_mix, stream_dedup, token_binary
 
 QUERIES = {
+    "op2_source_mix": source_mix.op2,
+    "op7_token_binary": token_binary.op7,
+    "op9_bpe_tree": bpe_tree.op9,
     "op10_stream_dedup": stream_dedup.op10,
 }
 
