@@ -25,17 +25,9 @@ from pyspark.sql import functions as F
 
 from vecfloat.llm._chunks import by_bytes
 from vecfloat.llm._stage import discard, documents, stage
+from vecfloat.llm._words import M1, mixed, window_hashes, word_hashes
 from vecfloat.llm.components import components
 
-_M1, _M2, _M3 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
-
-
-def _mixed(x: np.ndarray) -> np.ndarray:
-    x = (x ^ (x >> np.uint64(30))) * _M2
-    x = (x ^ (x >> np.uint64(27))) * _M3
-    return x ^ (x >> np.uint64(31))
-
-
 @dataclass(frozen=True)
 class NearConfig:
     """Two texts are linked when 100 * common >= percent * union of their shingle sets.
@@ -56,26 +48,7 @@ class NearConfig:
 def shingle_sets(texts: list[str], words: int) -> Iterator[np.ndarray]:
     """The sorted distinct shingle hashes of each text, ASCII letters lower-cased, words cut at ASCII white space."""
     for text in texts:
-        data = text.encode().lower()
-        buf = np.frombuffer(data, np.uint8)
-        inside = (buf != 32) & ((buf < 9) | (buf > 13))
-        edges = np.flatnonzero(np.diff(inside.view(np.int8), prepend=0, append=0))
-        starts, ends = edges[::2], edges[1::2]
-        n = len(starts)
-        if not n:
-            yield np.zeros(0, np.uint64)
-            continue
-        # a word's hash: the sum of its bytes, each mixed with its place in the word
-        place = np.arange(len(buf), dtype=np.uint64)
-        place[starts[0] :] -= np.repeat(starts, np.diff(starts, append=len(buf))).astype(np.uint64)
-        terms = _mixed((place << np.uint64(8) | buf) * _M1 + _M3)
-        terms[~inside] = 0
-        h = _mixed(np.add.reduceat(terms, starts) + (ends - starts).astype(np.uint64))
-        k = min(words, n)
-        x = np.full(n - k + 1, k, np.uint64)
-        for i in range(k):
-            x = _mixed((x + h[i : n - k + 1 + i]) * _M1)
-        yield np.unique(x)
+        yield np.unique(window_hashes(word_hashes(text.encode().lower()), words))
 
 
 def _hashes(cfg: NearConfig) -> tuple[np.ndarray, np.ndarray]:
@@ -113,7 +86,7 @@ def signatures(docs: DataFrame, cfg: NearConfig, id_col: str = "doc_id", text: s
                     s = _signature(x, a, b)
                     key = band + np.uint64(1)
                     for row in s.reshape(cfg.bands, cfg.rows).T:
-                        key = _mixed((key + row) * _M1)
+                        key = mixed((key + row) * M1)
                     bands.append(key.view(np.int64))
                     low.append((s & np.uint32(255)).astype(np.uint8).tobytes())
                 cols = [keys[part], pa.array(n, pa.int64()), pa.array(digests, pa.binary()), pa.array(bands, pa.list_(pa.int64())), pa.array(low, pa.binary())]

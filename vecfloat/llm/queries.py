@@ -2,15 +2,34 @@
 
 from __future__ import annotations
 
-from vecfloat.llm import bpe_tree, source_mix, stream_dedup, token_binary
+from vecfloat.llm import (
+    bpe_tree,
+    langid,
+    line_rules,
+    minhash_dedup,
+    preference_chat,
+    quality_clf,
+    secret_scan,
+    source_mix,
+    stream_dedup,
+    token_binary,
+)
 
 QUERIES = {
+    "op1_minhash_dedup": minhash_dedup.op1,
     "op2_source_mix": source_mix.op2,
+    "op3_langid": langid.op3,
+    "op4_preference_chat": preference_chat.op4,
+    "op5_line_rules": line_rules.op5,
+    "op6_secret_scan": secret_scan.op6,
     "op7_token_binary": token_binary.op7,
+    "op8_quality_clf": quality_clf.op8,
     "op9_bpe_tree": bpe_tree.op9,
     "op10_stream_dedup": stream_dedup.op10,
 }
 
 ORACLE_SQL = {
+    "op4_preference_chat": preference_chat.OP4_SQL,
+    "op5_line_rules": line_rules.OP5_SQL,
     "op10_stream_dedup": stream_dedup.OP10_SQL,
 }
