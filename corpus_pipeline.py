@@ -1,21 +1,50 @@
-"""The corpus pipeline: stages over documents, each written as Parquet and read by the next."""
+"""The corpus pipeline: stages over documents, each written as Parquet and read by the next.
+
+language ID -> exact dedup -> near dedup -> mixing to target weights -> byte-level BPE.
+"""
 
 from __future__ import annotations
 
+from vecfloat import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
 from vecfloat.llm._stage import documents, stage
+from vecfloat.llm.bpe_tree import encoded
+from vecfloat.llm.langid import fit, in_a_language
+from vecfloat.llm.minhash_dedup import NearConfig, near_deduplicated
+from vecfloat.llm.source_mix import mixed_documents
 from vecfloat.llm.stream_dedup import deduplicated
 
-#: Random rounding and model fitting have no SQL form; tests hold the stages against brute force.
+#: Fitted models and random rounding have no SQL form; tests hold the stages against brute force.
 ORACLE_SQL = None
 
 
+def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents in a language that the labelled ones among them teach; texts without letters go."""
+    return in_a_language(docs, fit(docs))
+
+
 def exact_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of equal texts, the document with the largest doc_id."""
     return deduplicated(docs)
 
 
-STAGES = [("exact_dedup", exact_dedup)]
+def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each group linked by five-word shingles at 80 %, the document with the smallest doc_id."""
+    return near_deduplicated(docs, NearConfig())
+
+
+def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Each document as often as the mix of sources takes it: not at all, once or twice."""
+    return mixed_documents(docs)
+
+
+def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """doc_id, n_tokens, ids_sha256, decoded_sha256 and ids of each row."""
+    return encoded(docs, _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN)
+
+
+STAGES = [("language", language), ("exact_dedup", exact_dedup), ("near_dedup", near_dedup), ("mixing", mixing), ("tokens", tokens)]
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
