@@ -1 +1,126 @@
+"""The codecs that the adaptive one is compared with, on row-groups of an ordered column.
 
+Every codec is lossless and keeps no state across row-groups. ``measure`` gives n, bits and the bytes
+written of each row-group; ``roundtrip`` decodes them again and counts values that differ in a bit.
+"""
+
+from __future__ import annotations
+
+import pickle
+from collections.abc import Callable
+from dataclasses import dataclass
+
+import numpy as np
+import pyarrow as pa
+import zstandard
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from vecfloat.baselines import decv, xor
+from vecfloat.baselines.bitstream import Reader, write_fields
+from vecfloat.config import CodecConfig
+from vecfloat.kernels import intcodecs, rowgroup
+from vecfloat.kernels.ieee import bits_of
+from vecfloat.operators.layout import by_ordered_group, by_physical_group, cut, numpy_of
+
+
+@dataclass(frozen=True)
+class Codec:
+    """encode: values -> bits and bytes; decode: bytes and n -> values."""
+
+    encode: Callable[[np.ndarray, CodecConfig], tuple[int, bytes]]
+    decode: Callable[[bytes, int, CodecConfig], np.ndarray]
+
+
+def _stream(fields, decode) -> Codec:
+    def encode(x: np.ndarray, cfg: CodecConfig) -> tuple[int, bytes]:
+        out = fields(x)
+        return sum(out.widths), write_fields(out.values, out.widths)
+
+    return Codec(encode, lambda raw, n, cfg: decode(Reader(raw), n))
+
+
+def _block(level: int, size: int) -> Codec:
+    """General-purpose blocks of ``size`` bytes."""
+
+    def encode(x: np.ndarray, cfg: CodecConfig) -> tuple[int, bytes]:
+        raw, c = x.tobytes(), zstandard.ZstdCompressor(level=level)
+        parts = [c.compress(raw[i : i + size]) for i in range(0, len(raw), size)]
+        return 8 * sum(map(len, parts)), pickle.dumps(parts)
+
+    return Codec(encode, lambda raw, n, cfg: np.frombuffer(b"".join(zstandard.ZstdDecompressor().decompress(p) for p in pickle.loads(raw))))
+
+
+def _decv_encode(x: np.ndarray, cfg: CodecConfig) -> tuple[int, bytes]:
+    got = [decv.encode(x[i : i + cfg.vector]) for i in range(0, len(x), cfg.vector)]
+    return sum(b for b, _ in got), pickle.dumps([p for _, p in got])
+
+
+def _rows(scheme: str) -> Codec:
+    def encode(x: np.ndarray, cfg: CodecConfig) -> tuple[int, bytes]:
+        rows = rowgroup.encode_group(cut(x, None, cfg)[0], cfg, scheme)
+        return sum(r["payload_bits"] for r in rows), rowgroup.serialize(rows)
+
+    return Codec(encode, lambda raw, n, cfg: np.concatenate(rowgroup.decode_rows(rowgroup.deserialize(raw))))
+
+
+def _rawfor_encode(x: np.ndarray, cfg: CodecConfig) -> tuple[int, bytes]:
+    base, w, packed = intcodecs.ffor(bits_of(x).view(np.int64)[None])
+    return len(x) * int(w[0]), pickle.dumps((int(base[0]), int(w[0]), packed[0]))
+
+
+def _rawfor_decode(raw: bytes, n: int, cfg: CodecConfig) -> np.ndarray:
+    base, w, packed = pickle.loads(raw)
+    return intcodecs.unffor([packed], n, w, np.array([base]))[0].view(np.float64)
+
+
+CODECS: dict[str, Codec] = {
+    "XPREV": _stream(xor.xprev_fields, xor.xprev_decode),
+    "XFLAG": _stream(xor.xflag_fields, xor.xflag_decode),
+    "XWIN": _stream(xor.xwin_fields, xor.xwin_decode),
+    "XBYTE": _stream(xor.xbyte_fields, xor.xbyte_decode),
+    "DECV": Codec(_decv_encode, lambda raw, n, cfg: np.concatenate([decv.decode(p) for p in pickle.loads(raw)])),
+    "XERASE": _stream(xor.xerase_fields, xor.xerase_decode),
+    "ADAPT": _rows("ADAPT"),
+    "CASC": _rows("CASC"),
+    "BLOCKZ": _block(3, 1 << 20),
+    "BLOCKZ256K": _block(3, 1 << 18),
+    "RAW": Codec(lambda x, cfg: (64 * len(x), x.tobytes()), lambda raw, n, cfg: np.frombuffer(raw)),
+    "RAWFOR": Codec(_rawfor_encode, _rawfor_decode),
+}
+
+#: The nine that are compared in size.
+COMPARED = ["XPREV", "XFLAG", "XWIN", "XBYTE", "DECV", "XERASE", "ADAPT", "CASC", "BLOCKZ"]
+_FIELDS = "rg long, codec string, n long, bits long, bytes long"
+
+
+def _grouped(df: DataFrame, x: str, order_by: list[str] | None, cfg: CodecConfig, fn, schema: str, series: str | None) -> DataFrame:
+    def run(rg: int, array: pa.Array) -> pa.RecordBatch:
+        values, null = numpy_of(array)
+        return fn(rg, values if null is None else values[~null])
+
+    return by_ordered_group(df, x, order_by, cfg, run, schema, series) if order_by else by_physical_group(df, x, cfg, run, schema)
+
+
+def measure(df: DataFrame, x: str, codecs: list[str], order_by: list[str] | None = None, cfg: CodecConfig = CodecConfig(), series: str | None = None) -> DataFrame:
+    """rg, codec, n, bits, bytes for each row-group and codec; nulls are left out."""
+
+    def fn(rg: int, values: np.ndarray) -> pa.RecordBatch:
+        got = [CODECS[c].encode(values, cfg) for c in codecs]
+        cols = [[rg] * len(codecs), codecs, [len(values)] * len(codecs), [b for b, _ in got], [len(r) for _, r in got]]
+        return pa.RecordBatch.from_arrays([pa.array(c, pa.string() if i == 1 else pa.int64()) for i, c in enumerate(cols)], ["rg", "codec", "n", "bits", "bytes"])
+
+    return _grouped(df, x, order_by, cfg, fn, _FIELDS, series)
+
+
+def roundtrip(df: DataFrame, x: str, codecs: list[str], order_by: list[str] | None = None, cfg: CodecConfig = CodecConfig()) -> DataFrame:
+    """codec, n, mismatches."""
+
+    def fn(rg: int, values: np.ndarray) -> pa.RecordBatch:
+        wrong = []
+        for c in codecs:
+            back = CODECS[c].decode(CODECS[c].encode(values, cfg)[1], len(values), cfg)
+            wrong.append(int((bits_of(back) != bits_of(values)).sum()))
+        return pa.RecordBatch.from_arrays([pa.array(codecs), pa.array([len(values)] * len(codecs), pa.int64()), pa.array(wrong, pa.int64())], ["codec", "n", "mismatches"])
+
+    return _grouped(df, x, order_by, cfg, fn, "codec string, n long, mismatches long", None).groupBy("codec").agg(F.sum("n").alias("n"), F.sum("mismatches").alias("mismatches"))
