@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLE_SQL: dict = {}
+from vecfloat.queries import codec
+from vecfloat.queries.codec import flagship
 
+__all__ = ["ORACLE_SQL", "QUERIES", "flagship"]
 
-def flagship(spark, sf_dir):
-    raise NotImplementedError
+_PARTS = (codec,)
+QUERIES = {k: v for part in _PARTS for k, v in part.QUERIES.items()}
+ORACLE_SQL = {k: v for part in _PARTS for k, v in part.ORACLE_SQL.items()}
