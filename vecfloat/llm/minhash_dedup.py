@@ -8,8 +8,8 @@
 3. Pairs whose sizes allow the similarity and whose signatures make it likely are confirmed on the
    full sets, and confirmed links become components.
 4. Buckets whose members are then in one component are done. In the others, pairs across components
-   are compared by signature in blocks of bounded size, and what passes is confirmed like the rest, so
-   no link depends on the choice of centres.
+   are compared by longer signatures in blocks of bounded size, each pair in the first band it shares, and
+   what passes is confirmed like the rest, so no link depends on the choice of centres.
 """
 
 from __future__ import annotations
@@ -33,14 +33,16 @@ class NearConfig:
     """Two texts are linked when 100 * common >= percent * union of their shingle sets.
 
     With r rows a band and b bands a pair of similarity 0.8 shares no band with probability
-    (1 - 0.8**r)**b, 1.5e-5 here. ``slack`` is how far below the limit a signature may estimate.
+    (1 - 0.8**r)**b, 1.5e-5 here. ``minima`` is the length of the longer signatures; ``deviations`` is how
+    many standard deviations below the limit a signature may estimate.
     """
 
     words: int = 5
     percent: int = 80
     rows: int = 5
     bands: int = 28
-    slack: float = 0.155
+    minima: int = 1024
+    deviations: float = 4.6
     block: int = 1500
     seed: int = 7
 
@@ -52,9 +54,16 @@ def shingle_sets(texts: list[str], words: int) -> Iterator[np.ndarray]:
 
 
 def _hashes(cfg: NearConfig) -> tuple[np.ndarray, np.ndarray]:
+    """Factors and terms of all hash functions; the first rows * bands of them make the bands."""
     rng = np.random.default_rng(cfg.seed)
-    k = cfg.rows * cfg.bands
-    return (rng.integers(0, 1 << 32, k, dtype=np.uint32) | np.uint32(1))[:, None], rng.integers(0, 1 << 32, k, dtype=np.uint32)[:, None]
+    a, b = rng.integers(0, 1 << 32, (2, cfg.minima, 1), dtype=np.uint32)
+    return a | np.uint32(1), b
+
+
+def _least(cfg: NearConfig, k: int) -> float:
+    """How many of ``k`` minima two linked sets share at least, but for a chance in some hundred thousands."""
+    limit = cfg.percent / 100
+    return k * (limit - cfg.deviations * (limit * (1 - limit) / k) ** 0.5)
 
 
 def _signature(x: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -70,7 +79,7 @@ def signatures(docs: DataFrame, cfg: NearConfig, id_col: str = "doc_id", text: s
     """doc_id, n (set size), digest of the set, band keys and the low bytes of all minima; no keys where n is 0."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        a, b = _hashes(cfg)
+        a, b = (h[: cfg.rows * cfg.bands] for h in _hashes(cfg))
         band = np.arange(cfg.bands, dtype=np.uint64)
         for batch in batches:
             keys, texts = batch.column(0), [t or "" for t in batch.column(1).to_pylist()]
@@ -104,7 +113,7 @@ def _likely(pairs: DataFrame, nodes: DataFrame, cfg: NearConfig) -> DataFrame:
     """Pairs whose signatures estimate at least the limit less the slack."""
     sides = [nodes.select(F.col("rep").alias(x), F.col("low").alias(f"low_{x}")) for x in "ab"]
     both = pairs.select("a", "b").hint("merge").join(sides[0], "a").hint("merge").join(sides[1], "b").select("a", "b", "low_a", "low_b")
-    least = (cfg.percent / 100 - cfg.slack) * cfg.rows * cfg.bands
+    least = _least(cfg, cfg.rows * cfg.bands)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         k = cfg.rows * cfg.bands
@@ -139,11 +148,25 @@ def _confirmed(pairs: DataFrame, texts: DataFrame, cfg: NearConfig) -> DataFrame
     return both.mapInArrow(run, "u long, v long").distinct()
 
 
+def _long_signatures(texts: DataFrame, cfg: NearConfig) -> DataFrame:
+    """doc_id and the low bytes of all minima of its text."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        a, b = _hashes(cfg)
+        for batch in batches:
+            sets = shingle_sets([t or "" for t in batch.column(1).to_pylist()], cfg.words)
+            low = [(_signature(x, a, b) & np.uint32(255)).astype(np.uint8).tobytes() if len(x) else None for x in sets]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(low, pa.binary())], ["doc_id", "low"])
+
+    return texts.select("doc_id", "text").mapInArrow(run, "doc_id long, low binary").where("low is not null").dropDuplicates(["doc_id"])
+
+
 def _across(members: DataFrame, cfg: NearConfig) -> DataFrame:
-    """a, b: likely pairs across components within the buckets of ``members`` (band, rep, n, root, low, size).
+    """a, b: likely pairs across components within the buckets of ``members`` (band, place, rep, n, root, low, size).
 
     A bucket of more than ``block`` members is cut into blocks, and each two of them meet in a task of
     their own; within a task only members outside its largest component are compared with the others.
+    A pair counts in the first band whose minima (low bytes) it shares, so it comes out once.
     """
     parts = F.ceil(F.col("size") / cfg.block).cast("int")
     mine = F.pmod(F.xxhash64("rep"), F.col("parts")).cast("int")
@@ -151,27 +174,31 @@ def _across(members: DataFrame, cfg: NearConfig) -> DataFrame:
         members.withColumn("parts", parts)
         .withColumn("mine", mine)
         .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-        .select("band", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), "mine", "rep", "n", "root", "low")
+        .select("band", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), "mine", "rep", "n", "root", "low", "place")
         .repartition("band", "i", "j")
         .sortWithinPartitions("band", "i", "j")
     )
-    k, least, percent = cfg.rows * cfg.bands, (cfg.percent / 100 - cfg.slack) * cfg.rows * cfg.bands, cfg.percent
+    k, least, percent = cfg.rows * cfg.bands, _least(cfg, cfg.minima), cfg.percent
 
     def pairs(rows: list[tuple]) -> Iterator[pa.RecordBatch]:
         same = rows[0][1] == rows[0][2]
         mine, rep, n, root = (np.array([r[c] for r in rows], np.int64) for c in (3, 4, 5, 6))
-        low = np.frombuffer(b"".join(r[7] for r in rows), np.uint8).reshape(-1, k)
+        place = rows[0][8]
+        low = np.frombuffer(b"".join(r[7] for r in rows), np.uint8).reshape(len(rows), -1)
+        bands = low[:, :k].reshape(len(rows), cfg.bands, cfg.rows)[:, :place]
         names, count = np.unique(root, return_counts=True)
-        outside = np.flatnonzero(root != names[np.argmax(count)])
+        outside = root != names[np.argmax(count)]
         a, b = [], []
-        for i in outside:
-            c = np.flatnonzero((root != root[i]) & (np.minimum(n, n[i]) * 100 >= np.maximum(n, n[i]) * percent) & (same | (mine != mine[i])))
+        for i in np.flatnonzero(outside):
+            c = (root != root[i]) & (np.minimum(n, n[i]) * 100 >= np.maximum(n, n[i]) * percent) & (same | (mine != mine[i]))
+            c &= ~outside | (rep > rep[i])  # two outside ones meet once
+            c = np.flatnonzero(c)
             c = c[(low[c] == low[i]).sum(axis=1) >= least]
+            c = c[~(bands[c] == bands[i]).all(axis=2).any(axis=1)]
             a.append(np.minimum(rep[c], rep[i]))
             b.append(np.maximum(rep[c], rep[i]))
         if a:
-            found = np.unique(np.stack([np.concatenate(a), np.concatenate(b)]), axis=1)
-            yield pa.RecordBatch.from_arrays([pa.array(found[0]), pa.array(found[1])], ["a", "b"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(a)), pa.array(np.concatenate(b))], ["a", "b"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         unit, rows = None, []
@@ -206,7 +233,7 @@ def near_duplicates(docs: DataFrame, cfg: NearConfig = NearConfig(), id_col: str
         "near-nodes",
     )
     discard(signed)
-    placed = nodes.where("rep is not null").select("rep", "n", F.explode("bands").alias("band"))
+    placed = nodes.where("rep is not null").select("rep", "n", F.posexplode("bands").alias("place", "band"))
     centre = F.min(F.struct(F.xxhash64("band", "rep").alias("h"), "rep", "n")).alias("centre")
     buckets = placed.groupBy("band").agg(F.count(F.lit(1)).alias("size"), centre).where("size > 1")
     buckets = buckets.select("band", "size", F.col("centre.rep").alias("centre"), F.col("centre.n").alias("centre_n"))
@@ -223,13 +250,16 @@ def near_duplicates(docs: DataFrame, cfg: NearConfig = NearConfig(), id_col: str
     roots = components(edges)
 
     rooted = members.hint("merge").join(roots, members["rep"] == roots["node"], "left").withColumn("root", F.coalesce("root", "rep"))
-    rooted = stage(rooted.select("band", "rep", "n", "size", "root"), "near-rooted")
+    rooted = stage(rooted.select("band", "place", "rep", "n", "size", "root"), "near-rooted")
     open_ = rooted.where("size > 2").groupBy("band").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1").select("band")
-    left = rooted.hint("merge").join(open_, "band").hint("merge").join(nodes.select("rep", "low"), "rep")
-    more = stage(_across(left, cfg).join(tried, ["a", "b"], "left_anti"), "near-pairs")
+    left = stage(rooted.hint("merge").join(open_, "band"), "near-open")
+    again = left.select(F.col("rep").alias("_id")).distinct()
+    longer = stage(_long_signatures(texts.hint("merge").join(again, texts["doc_id"] == again["_id"], "left_semi"), cfg), "near-longer")
+    likely = _across(left.hint("merge").join(longer, left["rep"] == longer["doc_id"]), cfg)
+    more = stage(likely.hint("merge").join(tried, ["a", "b"], "left_anti"), "near-pairs")
     if not more.isEmpty():
-        edges = edges.unionByName(_confirmed(more, texts, cfg))
-        roots = components(edges)
+        known = roots.select(F.col("node").alias("u"), F.col("root").alias("v"))
+        roots = components(known.unionByName(_confirmed(more, texts, cfg)))
 
     classed = keys.hint("merge").join(nodes.select("digest", "rep"), "digest", "left").hint("merge").join(roots, F.col("rep") == F.col("node"), "left")
     component = F.coalesce("root", "rep", "doc_id")
