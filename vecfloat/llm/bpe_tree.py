@@ -19,7 +19,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
-from vecfloat.llm._chunks import PieceEncoder, Remembered, by_bytes, ids_of
+from vecfloat.llm._chunks import BatchEncoder, Runs, as_runs, by_size, joined
 from vecfloat.llm._stage import documents
 
 _NONE = np.int64(1) << np.int64(62)
@@ -131,27 +131,28 @@ class ByteBPE:
             i = after[i]
         return out
 
-    def encode_pieces(self, pieces: list[bytes]) -> list[list[int]]:
+    def encode_pieces(self, pieces: list[bytes]) -> Runs:
         """Many pieces; those of one width together."""
-        out: list = [None] * len(pieces)
-        widths: dict[int, list[int]] = {}
         ranks = self.ranks
-        for i, p in enumerate(pieces):
-            r = ranks.get(p)
-            if r is not None:
-                out[i] = [r]
-            elif len(p) > self.WIDE or len(p) < 2:
-                out[i] = self.encode_piece(p)
-            else:
-                widths.setdefault(1 << (len(p) - 1).bit_length(), []).append(i)
+        known = [ranks.get(p) for p in pieces]
+        widths: dict[int, list[int]] = {}
+        for i, r in enumerate(known):
+            if r is None:
+                n = len(pieces[i])
+                widths.setdefault(1 << (n - 1).bit_length() if 1 < n <= self.WIDE else 0, []).append(i)
+        single = [i for i, r in enumerate(known) if r is not None]
+        order, parts = [single], [Runs(np.fromiter((known[i] for i in single), np.int64, len(single)), np.ones(len(single), np.int64))]
         for width, which in widths.items():
             for start in range(0, len(which), 20_000):
                 part = which[start : start + 20_000]
-                for i, ids in zip(part, self._side_by_side([pieces[i] for i in part], width), strict=True):
-                    out[i] = ids
-        return out
-
-    def _side_by_side(self, pieces: list[bytes], width: int) -> list[list[int]]:
+                chosen = [pieces[i] for i in part]
+                order.append(part)
+                parts.append(self._side_by_side(chosen, width) if width else as_runs([self.encode_piece(p) for p in chosen], np.int64))
+        place = np.empty(len(pieces), np.int64)
+        place[np.concatenate([np.array(x, np.int64) for x in order])] = np.arange(len(pieces))
+        return Runs(*joined(parts).take(place))
+
+    def _side_by_side(self, pieces: list[bytes], width: int) -> Runs:
         n = len(pieces)
         length = np.fromiter(map(len, pieces), np.int64, n)
         col = np.arange(width)
@@ -188,8 +189,7 @@ class ByteBPE:
                 tree[rows, p] = np.minimum(tree[rows, 2 * p], tree[rows, 2 * p + 1])
                 p >>= 1
             row = row[tree[row, 1] != _NONE]
-        flat, ends = token[:, :width][live].tolist(), np.cumsum(live.sum(1)).tolist()
-        return [flat[a:b] for a, b in zip([0, *ends[:-1]], ends, strict=True)]
+        return Runs(token[:, :width][live], live.sum(1))
 
 
 class TextCodec:
@@ -197,41 +197,21 @@ class TextCodec:
 
     def __init__(self, path: str, pattern: str):
         self.bpe = ByteBPE(read_ranks(path))
-        self._split = regex.compile(pattern).findall
-        self._pieces = Remembered(250_000)
-        self._encoder = PieceEncoder(self._encode_strings)
-        self._decimal = {r: str(r) for r in self.bpe.tokens}
-
-    def _encode_strings(self, strings: list[str]) -> list[bytes]:
-        split, need = [], set()
-        for s in strings:
-            body = s[1:] if s[:1] == " " else s
-            if body.isalpha():  # one match of the pattern
-                split.append(s)
-                need.add(s)
-                continue
-            if body[-1:] in (",", ".") and body[:-1].isalpha():
-                matches = (s[:-1], body[-1])
-            else:
-                matches = self._split(s)
-            split.append(matches)
-            need.update(matches)
-        unknown = self._pieces.missing(need)
-        for p, ids in zip(unknown, self.bpe.encode_pieces([p.encode() for p in unknown]), strict=True):
-            self._pieces.new[p] = np.array(ids, "<u4").tobytes()
-        known = self._pieces.new
-        out = [known[m] if type(m) is str else b"".join([known[x] for x in m]) for m in split]
-        self._pieces.turn()
-        return out
-
-    def encode(self, texts: list[str]) -> list[np.ndarray]:
-        return [ids_of(x) for x in self._encoder.encode(texts)]
+        self.encode = BatchEncoder(
+            regex.compile(pattern).findall,
+            lambda words: self.bpe.encode_pieces([b" " + w.encode() for w in words]),
+            lambda matches: self.bpe.encode_pieces([m.encode() for m in matches]),
+        )
+        names = [self.bpe.tokens.get(i, b"") for i in range(max(self.bpe.tokens) + 1)]
+        decimal = [b",%d" % i for i in range(len(names))]
+        self._bytes, self._decimal = (Runs(np.frombuffer(b"".join(x), np.uint8), np.fromiter(map(len, x), np.int64, len(x))) for x in (names, decimal))
 
-    def decode(self, ids) -> bytes:
-        return b"".join(map(self.bpe.tokens.__getitem__, ids))
+    def decode(self, ids: np.ndarray) -> bytes:
+        return self._bytes.take(ids)[0].tobytes()
 
-    def decimal(self, ids) -> str:
-        return ",".join(map(self._decimal.__getitem__, ids))
+    def decimal(self, ids: np.ndarray) -> bytes:
+        """The ids in decimal, joined by commas."""
+        return self._decimal.take(ids)[0][1:].tobytes()
 
 
 @lru_cache(maxsize=2)
@@ -250,20 +230,18 @@ def encoded(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", te
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = codec(path, pattern)
         for batch in batches:
-            keys, texts = batch.column(0), [t or "" for t in batch.column(1).to_pylist()]
-            for part in by_bytes(texts):
-                n, shas, back, lists = [], [], [], []
-                for ids in c.encode(texts[part]):
-                    plain = ids.tolist()
-                    n.append(len(plain))
-                    shas.append(hashlib.sha256(c.decimal(plain).encode()).hexdigest())
-                    back.append(hashlib.sha256(c.decode(plain)).hexdigest())
-                    if with_ids:
-                        lists.append(ids.astype(np.int32))
-                cols = [keys[part], pa.array(n, pa.int64()), pa.array(shas), pa.array(back)]
+            for part in by_size(batch.column(1)):
+                runs = c.encode(batch.column(1)[part])
+                shas, back = [], []
+                for a, n in zip(runs.begin.tolist(), runs.size.tolist(), strict=True):
+                    ids = runs.flat[a : a + n]
+                    shas.append(hashlib.sha256(c.decimal(ids)).hexdigest())
+                    back.append(hashlib.sha256(c.decode(ids)).hexdigest())
+                cols = [batch.column(0)[part], pa.array(runs.size, pa.int64()), pa.array(shas, pa.string()), pa.array(back, pa.string())]
                 names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
                 if with_ids:
-                    cols.append(pa.array(lists, pa.list_(pa.int32())))
+                    offsets = np.append(runs.begin, len(runs.flat)).astype(np.int32)
+                    cols.append(pa.ListArray.from_arrays(pa.array(offsets), pa.array(runs.flat.astype(np.int32))))
                     names.append("ids")
                 yield pa.RecordBatch.from_arrays(cols, names)
 

@@ -13,17 +13,19 @@ a lost task is written again.
 
 from __future__ import annotations
 
+import os
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from vecfloat.llm._chunks import PieceEncoder, by_bytes, ids_of
+from vecfloat.llm._chunks import BatchEncoder, Runs, as_runs, by_size, ids_of
 from vecfloat.llm._stage import discard, documents, new_path, stage
 
 BLOCK_IDS = 1 << 17
@@ -57,38 +59,57 @@ def unpack(n: int, control: bytes, data: bytes) -> np.ndarray:
     return out
 
 
-@lru_cache(maxsize=2)
-def _encoder(path: str) -> PieceEncoder:
-    import os
+class LibraryEncoder:
+    """Texts to ids by the tokenizers library; words of letters go to it many to a string."""
+
+    def __init__(self, path: str, pattern: str):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"
+        from tokenizers import Tokenizer
+
+        self.tokenizer = Tokenizer.from_file(path)
+        self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
+        vocabulary = self.tokenizer.get_vocab()
+        self.dtype = "<u2" if len(vocabulary) <= 1 << 16 else "<u4"
+        self.opens = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.opens[[i for t, i in vocabulary.items() if t.startswith("\u0120")]] = True  # tokens that begin with a space
+        self.encode = BatchEncoder(regex.compile(pattern).findall, self._words, self._matches, self.dtype)
 
-    os.environ["TOKENIZERS_PARALLELISM"] = "false"
-    from tokenizers import Tokenizer
+    def _matches(self, matches: list[str]) -> Runs:
+        return as_runs([e.ids for e in self.tokenizer.encode_batch_fast(matches, add_special_tokens=False)], self.dtype)
 
-    tokenizer = Tokenizer.from_file(path)
-    tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
+    def _words(self, words: list[str]) -> Runs:
+        """A space opens each word, and the pattern cuts there; so do the ids of words joined to one string."""
+        strings = [" " + " ".join(words[i : i + 1000]) for i in range(0, len(words), 1000)]
+        ids = [np.array(e.ids, self.dtype) for e in self.tokenizer.encode_batch_fast(strings, add_special_tokens=False)]
+        flat = np.concatenate(ids) if ids else np.zeros(0, self.dtype)
+        return Runs(flat, np.diff(np.flatnonzero(self.opens[flat]), append=len(flat)))
 
-    def many(strings: list[str]) -> list[bytes]:
-        return [np.array(e.ids, "<u4").tobytes() for e in tokenizer.encode_batch_fast(strings, add_special_tokens=False)]
 
-    return PieceEncoder(many)
+@lru_cache(maxsize=2)
+def _encoder(path: str, pattern: str) -> LibraryEncoder:
+    return LibraryEncoder(path, pattern)
+
 
+def tokenized(docs: DataFrame, path: str, pattern: str, end_id: int | None = 0, id_col: str = "doc_id", text: str = "text") -> tuple[DataFrame, str]:
+    """doc_id, ids of each row by the tokenizers library, packed, and the packed type; ``end_id`` is appended.
 
-def tokenized(docs: DataFrame, path: str, end_id: int | None = 0, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """doc_id, ids (32-bit little-endian bytes) of each row by the tokenizers library; ``end_id`` is appended."""
-    end = b"" if end_id is None else np.array([end_id], "<u4").tobytes()
+    ``pattern`` is the split pattern of the tokenizer; its matches are encoded separately by the library as well.
+    """
+    dtype = _encoder(path, pattern).dtype
+    end = b"" if end_id is None else np.array([end_id], dtype).tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = _encoder(path)
+        encoder = _encoder(path, pattern)
         for batch in batches:
-            keys, texts = batch.column(0), [t or "" for t in batch.column(1).to_pylist()]
-            for part in by_bytes(texts):
-                ids = [x + end for x in encoder.encode(texts[part])]
-                yield pa.RecordBatch.from_arrays([keys[part], pa.array(ids, pa.binary())], ["doc_id", "ids"])
+            for part in by_size(batch.column(1)):
+                runs = encoder.encode(batch.column(1)[part])
+                ids = [runs.flat[a : a + n].tobytes() + end for a, n in zip(runs.begin.tolist(), runs.size.tolist(), strict=True)]
+                yield pa.RecordBatch.from_arrays([batch.column(0)[part], pa.array(ids, pa.binary())], ["doc_id", "ids"])
 
-    return docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text}` as text").mapInArrow(run, "doc_id long, ids binary")
+    return docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text}` as text").mapInArrow(run, "doc_id long, ids binary"), dtype
 
 
-def frequency_ranks(tokens: DataFrame) -> DataFrame:
+def frequency_ranks(tokens: DataFrame, dtype: str) -> DataFrame:
     """id, n, rank over all ids that occur; the most frequent has rank 0, ties go to the smaller id.
 
     One row per id of the vocabulary, so the window below runs over a bounded table.
@@ -98,7 +119,7 @@ def frequency_ranks(tokens: DataFrame) -> DataFrame:
         total = np.zeros(0, np.int64)
         for batch in batches:
             for x in batch.column(0):
-                seen = np.bincount(ids_of(x.as_buffer()))
+                seen = np.bincount(ids_of(x.as_buffer(), dtype))
                 if len(seen) > len(total):
                     total = np.pad(total, (0, len(seen) - len(total)))
                 total[: len(seen)] += seen
@@ -112,13 +133,14 @@ def frequency_ranks(tokens: DataFrame) -> DataFrame:
 _BLOCKS = "shard int, block int, shard_offset long, n_ids long, doc_ids array<bigint>, lengths array<bigint>, control binary, data binary"
 
 
-def write(tokens: DataFrame, folder: str) -> None:
-    """Write ``tokens`` (doc_id, ids) below ``folder`` in ascending doc_id order, nulls first; ties by ids."""
+def write(tokens: DataFrame, dtype: str, folder: str) -> None:
+    """Write ``tokens`` (doc_id, ids packed as ``dtype``) below ``folder`` in ascending doc_id order, nulls first; ties by ids."""
     spark = tokens.sparkSession
-    frequency_ranks(tokens).write.parquet(f"{folder}/ranks")
+    frequency_ranks(tokens, dtype).write.parquet(f"{folder}/ranks")
     ranks = read_ranks(spark, folder)
     by_id = np.zeros(int(ranks.max()) + 1 if len(ranks) else 1, np.uint32)
     by_id[ranks] = np.arange(len(ranks), dtype=np.uint32)
+    width = np.dtype(dtype).itemsize
 
     def blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shard, block, offset = TaskContext.get().partitionId(), 0, 0
@@ -126,8 +148,8 @@ def write(tokens: DataFrame, folder: str) -> None:
 
         def flush() -> pa.RecordBatch:
             nonlocal block, offset, docs, held, size
-            control, data = pack(by_id[ids_of(b"".join(held))])
-            lengths = [len(x) // 4 for x in held]
+            control, data = pack(by_id[ids_of(b"".join(held), dtype)])
+            lengths = [len(x) // width for x in held]
             row = [[shard], [block], [offset], [sum(lengths)], [docs], [lengths], [control], [data]]
             block, offset, docs, held, size = block + 1, offset + sum(lengths), [], [], 0
             return pa.RecordBatch.from_pydict(dict(zip(names, row, strict=True)), schema=schema)
@@ -137,7 +159,7 @@ def write(tokens: DataFrame, folder: str) -> None:
                 docs.append(key)
                 held.append(ids.as_buffer().to_pybytes())
                 size += len(held[-1])
-                if size >= 4 * BLOCK_IDS or len(docs) >= BLOCK_IDS:
+                if size >= width * BLOCK_IDS or len(docs) >= BLOCK_IDS:
                     yield flush()
         if docs:
             yield flush()
@@ -184,8 +206,9 @@ def op7(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A null text counts as empty and has the end id alone; repeated rows are repeated documents."""
     from vecfloat import _tokenizer_assets as public
 
-    tokens = stage(tokenized(documents(spark, sf_dir), public.path("byte_bpe_50k.json")), "token-ids")
+    tokens, dtype = tokenized(documents(spark, sf_dir), public.path("byte_bpe_50k.json"), public.PATTERN)
+    tokens = stage(tokens, "token-ids")
     folder = new_path(spark, "token-files")
-    write(tokens, folder)
+    write(tokens, dtype, folder)
     discard(tokens)
     return read(spark, folder, with_ids=False)
