@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
-from decimal import Decimal
+from decimal import Decimal, localcontext
 
 import numpy as np
 import pyarrow as pa
@@ -149,28 +149,33 @@ def sum_encoded(frame: DataFrame, scale: int = 2) -> DataFrame:
     once. Exceptions and vectors of other codecs enter by their shortest decimal form.
     """
 
+    def partial(rows: list[dict]) -> tuple[int, str]:
+        total, n = Decimal(0), 0
+        groups: dict[tuple, list[dict]] = {}
+        other = []
+        for r in rows:
+            (groups.setdefault((r["n"], r["bit_width"], r["e"], r["f"]), []) if r["scheme"] == "DEC" and r["n"] else other).append(r)
+        for (size, w, e, f), same in groups.items():
+            d = intcodecs.unffor([r["payload"] for r in same], size, w, np.array([r["base"] for r in same], np.int64))
+            whole = sum(int(s) for s in d.sum(axis=1))
+            for r, one in zip(same, d, strict=True):
+                at = np.frombuffer(r["exc_pos"], "<u2").astype(np.int64)
+                if len(at):
+                    whole -= int(one[at].sum())
+                    total += sum((Decimal(repr(float(v))) for v in np.frombuffer(r["exc_val"], np.float64 if r["bits"] == 64 else np.float32)), Decimal(0))
+            total += Decimal(whole).scaleb(f - e)
+            n += size * len(same)
+        for x in rowgroup.decode_rows(other):
+            total += sum((Decimal(repr(float(v))) for v in x), Decimal(0))
+            n += len(x)
+        return n, format(round(total, 18), "f")
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            rows = batch.to_pylist()
-            total, n = Decimal(0), 0
-            groups: dict[tuple, list[dict]] = {}
-            other = []
-            for r in rows:
-                (groups.setdefault((r["n"], r["bit_width"], r["e"], r["f"]), []) if r["scheme"] == "DEC" and r["n"] else other).append(r)
-            for (size, w, e, f), same in groups.items():
-                d = intcodecs.unffor([r["payload"] for r in same], size, w, np.array([r["base"] for r in same], np.int64))
-                whole = sum(int(s) for s in d.sum(axis=1))
-                for r, one in zip(same, d, strict=True):
-                    at = np.frombuffer(r["exc_pos"], "<u2").astype(np.int64)
-                    if len(at):
-                        whole -= int(one[at].sum())
-                        total += sum((Decimal(repr(float(v))) for v in np.frombuffer(r["exc_val"], np.float64 if r["bits"] == 64 else np.float32)), Decimal(0))
-                total += Decimal(whole).scaleb(f - e)
-                n += size * len(same)
-            for x in rowgroup.decode_rows(other):
-                total += sum((Decimal(repr(float(v))) for v in x), Decimal(0))
-                n += len(x)
-            yield pa.RecordBatch.from_arrays([pa.array([n], pa.int64()), pa.array([str(round(total, 18))])], ["n", "part"])
+            with localcontext() as context:
+                context.prec = 100  # sums of exact decimals stay exact
+                n, part = partial(batch.to_pylist())
+            yield pa.RecordBatch.from_arrays([pa.array([n], pa.int64()), pa.array([part])], ["n", "part"])
 
     parts = frame.mapInArrow(run, "n long, part string")
     return parts.agg(F.sum("n").alias("n"), F.sum(F.col("part").cast("decimal(38,18)")).cast(f"decimal(38,{scale})").alias("total"))

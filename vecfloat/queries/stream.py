@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from vecfloat.columns import COLUMNS
@@ -21,7 +21,9 @@ from vecfloat.streaming import ingest
 QUERIES: dict = {}
 ORACLE_SQL: dict = {}
 
-_CENTS = F.sum(F.round(F.col("value") * 100).cast("bigint")).cast("bigint").alias("cents")
+
+def _cents() -> Column:
+    return F.sum(F.round(F.col("value") * 100).cast("bigint")).cast("bigint").alias("cents")
 
 
 def _events(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -29,7 +31,7 @@ def _events(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stream_tumbling(spark: SparkSession, sf_dir: str) -> DataFrame:
-    got = _events(spark, sf_dir).groupBy(F.window("ts", "6 hours"), "event_type").agg(F.count(F.lit(1)).alias("n"), _CENTS)
+    got = _events(spark, sf_dir).groupBy(F.window("ts", "6 hours"), "event_type").agg(F.count(F.lit(1)).alias("n"), _cents())
     return ingest.run_available(got, "complete").select(F.col("window.start").cast("timestamp_ntz").alias("start"), "event_type", "n", "cents")
 
 
@@ -56,7 +58,7 @@ def stream_watermark_late(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def stream_static_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     customers = spark.read.parquet(f"{sf_dir}/customer.parquet").select("c_custkey", "c_mktsegment")
-    got = _events(spark, sf_dir).join(customers, F.col("user_id") == F.col("c_custkey")).groupBy("c_mktsegment").agg(F.count(F.lit(1)).alias("n"), _CENTS)
+    got = _events(spark, sf_dir).join(customers, F.col("user_id") == F.col("c_custkey")).groupBy("c_mktsegment").agg(F.count(F.lit(1)).alias("n"), _cents())
     return ingest.run_available(got, "complete")
 
 
