@@ -133,6 +133,9 @@ def level2(x: np.ndarray, candidates: list[tuple[int, int]], cfg: CodecConfig) -
 
 def encode(x: np.ndarray, pairs: np.ndarray, cfg: CodecConfig) -> dict:
     """x [vectors, n] with a pair for each -> bases, widths, packed bytes, exceptions."""
+    if not x.shape[1]:
+        zero, none = np.zeros(len(x), np.int64), [b""] * len(x)
+        return {"base": zero, "width": zero, "payload": none, "exc": zero, "exc_pos": none, "exc_val": none}
     d, ok = to_integers(x, pairs[:, 0, None], pairs[:, 1, None], cfg.rounding)
     has = ok.any(axis=1)
     filler = np.where(has, d[np.arange(len(d)), ok.argmax(axis=1)], 0)

@@ -138,6 +138,8 @@ def encode_frb(vectors: list[np.ndarray], cfg: CodecConfig) -> list[dict]:
     rows = _rows(vectors)
     width = vectors[0].dtype.itemsize * 8
     sample = sample_of(vectors, cfg).astype(vectors[0].dtype)
+    if not len(sample):
+        return encode_dec(vectors, [(0, 0)], cfg)
     p, b, words, _ = frontbits.sample_params(bits_of(sample), width, cfg)
     for at, x in _by_length(vectors):
         got = frontbits.encode(x, p, b, words)
@@ -244,6 +246,8 @@ def cascade_options(vectors: list[np.ndarray], cfg: CodecConfig) -> dict[str, li
 
 def encode_cascade(vectors: list[np.ndarray], cfg: CodecConfig) -> list[dict]:
     """The smallest of plain, dictionary and runs; the earlier on ties."""
+    if not any(map(len, vectors)):
+        return encode_adaptive(vectors, cfg)
     options = cascade_options(vectors, cfg)
     return options[min(options, key=lambda k: _bits(options[k]))]
 
