@@ -34,13 +34,15 @@ def spark():
 def same_rows():
     """Compare a DataFrame with DuckDB SQL over the tables of a folder."""
     import duckdb
+    import pandas as pd
 
     tables = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
     def plain(v):
-        if v is None or v != v:
+        if v is None or pd.isna(v):
             return None
-        return v.item() if hasattr(v, "item") else v
+        v = v.item() if hasattr(v, "item") else v
+        return int(v) if isinstance(v, float) and v.is_integer() else v  # a null makes integers doubles in pandas
 
     def rows(frame):
         columns = sorted(frame.columns)
