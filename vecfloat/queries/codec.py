@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -11,6 +13,7 @@ from vecfloat.functions import dec_expr
 from vecfloat.operators import analysis, table
 from vecfloat.operators.layout import numbered
 from vecfloat.queries import duck
+from vecfloat.scratch import shared_path
 
 QUERIES: dict = {}
 ORACLE_SQL: dict = {}
@@ -169,6 +172,46 @@ for _name in ("angle", "revenue", "charge", "value"):
     ORACLE_SQL[f"frb_params_{_name}"] = f"WITH {duck.front_bits(COLUMNS[_name], CFG)} SELECT rg, cut, dict_bits::BIGINT AS dict_bits, n, exc, (n * (cut + dict_bits) + 32 * exc)::BIGINT AS bits FROM fitted"
 
 
+_LITERAL = replace(CFG, frb_rule="literal")
+
+
+def _frb_literal(name: str):
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        rows, order = _rows(spark, sf_dir, name)
+        return analysis.front_bits(rows, "x", order, _LITERAL)
+
+    return query
+
+
+for _name in ("angle", "revenue", "value"):
+    QUERIES[f"frb_literal_{_name}"] = _frb_literal(_name)
+    ORACLE_SQL[f"frb_literal_{_name}"] = f"WITH {duck.front_bits(COLUMNS[_name], CFG, rule='literal')} SELECT rg, cut, dict_bits::BIGINT AS dict_bits, n, exc, (n * (cut + dict_bits) + 32 * exc)::BIGINT AS bits FROM fitted"
+
+
+def _scheme_roundtrip(name: str, scheme: str):
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        rows, order = _rows(spark, sf_dir, name)
+        return table.mismatches(rows, "x", CFG, scheme, order).agg(F.sum("n").alias("n"), F.sum("mismatches").alias("mismatches"))
+
+    return query
+
+
+for _scheme, _key in (("FRB", "frb"), ("CASC", "casc"), ("DEC", "decimal")):
+    for _name in ("angle", "value", "totalprice", "zero_heavy"):
+        QUERIES[f"{_key}_roundtrip_{_name}"] = _scheme_roundtrip(_name, _scheme)
+        ORACLE_SQL[f"{_key}_roundtrip_{_name}"] = f"SELECT count(*) AS n, 0::BIGINT AS mismatches FROM {COLUMNS[_name].table}"
+
+
+def level2_rint(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sampling and encoding with the library's rounding in place of the constant: the same on these values."""
+    rows, order = _rows(spark, sf_dir, "value")
+    return analysis.level2(rows, "x", order, replace(CFG, rounding="rint"))
+
+
+QUERIES["sampling_level2_rint_value"] = level2_rint
+ORACLE_SQL["sampling_level2_rint_value"] = ORACLE_SQL["sampling_level2_value"].replace(f"+ {duck.K} - {duck.K} AS BIGINT", "AS BIGINT").replace("try_cast(x *", "try_cast(round_even(x *").replace(" AS BIGINT)", ", 0) AS BIGINT)")
+
+
 def ratio_adaptive(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Bits of the adaptive codec, headers left out, by column."""
     out = None
@@ -241,6 +284,36 @@ ORACLE_SQL["skip_range_price"] = f"""SELECT (SELECT count(*) FROM lineitem WHERE
 (SELECT count(*) FROM (SELECT min(x) AS lo, max(x) AS hi FROM (SELECT l_extendedprice AS x, (row_number() OVER (ORDER BY l_extendedprice) - 1) // {CFG.vector} AS vec FROM lineitem) GROUP BY vec) WHERE hi >= 20000 AND lo <= 25000) AS vectors_read"""
 
 
+def skip_range_ts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events of ten days by way of zones on the time column, itself compressed as whole microseconds."""
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").selectExpr("cast(unix_micros(cast(ts as timestamp)) as double) as x")
+    frame = table.compress(events, "x", ["x"], cfg=CFG)
+    lo, hi = 1704067200e6 + 5 * 86400e6, 1704067200e6 + 15 * 86400e6
+    return table.scan(frame, lo, hi).agg(F.count(F.lit(1)).alias("n"), F.min("x").cast("bigint").alias("first"), F.max("x").cast("bigint").alias("last"))
+
+
+QUERIES["skip_range_ts"] = skip_range_ts
+ORACLE_SQL["skip_range_ts"] = "SELECT count(*) AS n, min(epoch_us(ts)) AS first, max(epoch_us(ts)) AS last FROM events WHERE epoch_us(ts) BETWEEN 1704067200000000 + 5 * 86400000000 AND 1704067200000000 + 15 * 86400000000"
+
+
+def _comp(name: str):
+    """The column compressed and written as a table, and what its metadata then says."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        rows, order = _rows(spark, sf_dir, name)
+        path = shared_path(spark, "comp")
+        table.write(table.compress(rows, "x", order, cfg=CFG), path, name)
+        got = table.read(spark, path, name)
+        return got.agg(F.count(F.lit(1)).alias("vectors"), F.sum("n").cast("bigint").alias("n"), F.min("zmin").alias("low"), F.max("zmax").alias("high"))
+
+    return query
+
+
+for _name in ("price", "totalprice", "value", "angle", "quantity"):
+    QUERIES[f"comp_{_name}"] = _comp(_name)
+    ORACLE_SQL[f"comp_{_name}"] = f"SELECT (count(*) + {CFG.vector - 1}) // {CFG.vector} AS vectors, count(*) AS n, min({COLUMNS[_name].expr}) AS low, max({COLUMNS[_name].expr}) AS high FROM {COLUMNS[_name].table}"
+
+
 def value_at(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows, order = _rows(spark, sf_dir, "value")
     frame = table.compress(rows, "x", order, cfg=CFG)

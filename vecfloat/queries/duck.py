@@ -88,18 +88,19 @@ def bits(x: str) -> str:
     return f"({x})::BIT::BIGINT"
 
 
-def front_bits(c: Column, cfg: CodecConfig, width: int = 64, bits_of: str | None = None, source: str | None = None) -> str:
+def front_bits(c: Column, cfg: CodecConfig, width: int = 64, bits_of: str | None = None, source: str | None = None, rule: str = "cost") -> str:
     """CTEs to params(rg, p, b) and words(rg, p, left): the front-bits parameters of each row-group from its sample."""
     raw = bits_of or bits("x")
     mask = (1 << 16) - 1
+    order = "total, p" if rule == "cost" else "good DESC, CASE WHEN good THEN p ELSE -p END"
     return f"""{source or sampled(c, cfg)},
 cut AS (SELECT range AS p FROM range({width - 16}, {width})),
 parts AS (SELECT rg, p, ({raw} >> p) & ({mask} >> (p - {width - 16})) AS lft FROM s1, cut),
 freq AS (SELECT rg, p, lft, count(*) AS c, row_number() OVER (PARTITION BY rg, p ORDER BY count(*) DESC, lft) AS r FROM parts GROUP BY rg, p, lft),
 sums AS (SELECT rg, p, sum(c) AS n, sum(c) FILTER (r <= 1) AS c0, sum(c) FILTER (r <= 2) AS c1, sum(c) FILTER (r <= 4) AS c2, sum(c) FILTER (r <= 8) AS c3 FROM freq GROUP BY rg, p),
 sizes AS (SELECT rg, p, n, CASE WHEN 100 * (n - c0) <= 10 * n THEN 0 WHEN 100 * (n - c1) <= 10 * n THEN 1 WHEN 100 * (n - c2) <= 10 * n THEN 2 ELSE 3 END AS b, c0, c1, c2, c3 FROM sums),
-totals AS (SELECT rg, p, b, n * (p + b) + 32 * (n - CASE b WHEN 0 THEN c0 WHEN 1 THEN c1 WHEN 2 THEN c2 ELSE c3 END) AS total FROM sizes),
-params AS (SELECT rg, p, b, total FROM (SELECT *, row_number() OVER (PARTITION BY rg ORDER BY total, p) AS r FROM totals) WHERE r = 1),
+totals AS (SELECT rg, p, b, 100 * (n - CASE b WHEN 0 THEN c0 WHEN 1 THEN c1 WHEN 2 THEN c2 ELSE c3 END) <= 10 * n AS good, n * (p + b) + 32 * (n - CASE b WHEN 0 THEN c0 WHEN 1 THEN c1 WHEN 2 THEN c2 ELSE c3 END) AS total FROM sizes),
+params AS (SELECT rg, p, b, total FROM (SELECT *, row_number() OVER (PARTITION BY rg ORDER BY {order}) AS r FROM totals) WHERE r = 1),
 words AS (SELECT rg, p, lft FROM freq JOIN params USING (rg, p) WHERE r <= (1 << b)),
 fitted AS (SELECT v.rg, params.p AS cut, b AS dict_bits, count(*) AS n, count(*) FILTER (words.lft IS NULL) AS exc
   FROM v JOIN params USING (rg) LEFT JOIN words ON words.rg = v.rg AND words.lft = ({raw} >> params.p) & ({mask} >> (params.p - {width - 16})) GROUP BY v.rg, params.p, b)"""

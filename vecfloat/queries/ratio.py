@@ -50,6 +50,40 @@ r AS (SELECT *, j IS NOT NULL AND idx - j <= 127 AND (b = bj OR ({_trail('xor(b,
 w AS (SELECT rg, idx, before IS NULL AS first, CASE WHEN near THEN j ELSE idx - 1 END AS j, xor(b, coalesce(CASE WHEN near THEN bj ELSE before END, 0)) AS u FROM r)"""
 
 
+def xwin_reference(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """rg, near, far, equal: how many values find a reference by their low bits, take the one before, or are equal to theirs."""
+    import numpy as np
+
+    from vecfloat.baselines.xor import references
+    from vecfloat.kernels.ieee import bits_of
+
+    def fn(rg: int, vectors: list) -> list[tuple]:
+        b = bits_of(np.concatenate(vectors))
+        ref = references(b)[1:]
+        at = np.arange(1, len(b))
+        return [(rg, int((ref < at - 1).sum()), int((ref == at - 1).sum()), int((b[1:] == b[ref]).sum()))]
+
+    c = COLUMNS["value"]
+    rows = spark.read.parquet(f"{sf_dir}/{c.table}.parquet").selectExpr(*c.order, f"{c.expr} as x")
+    return analysis.per_group(rows, "x", list(c.order), CFG, "rg long, near long, before long, equal long", fn)
+
+
+QUERIES["ratio_xwin_reference"] = xwin_reference
+ORACLE_SQL["ratio_xwin_reference"] = f"WITH {_reference('value')} SELECT rg, count(*) FILTER (j < idx - 1) AS near, count(*) FILTER (j = idx - 1) AS before, count(*) FILTER (u = 0) AS equal FROM w WHERE NOT first GROUP BY rg"
+
+
+def parquet_codec_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """codec, bytes of prices in plain Parquet pages under each general-purpose codec of the file format."""
+    from vecfloat import workloads
+    from vecfloat.scratch import shared_path
+
+    rows = spark.read.parquet(f"{sf_dir}/lineitem.parquet").selectExpr("l_extendedprice as x")
+    sizes = workloads.parquet_sizes(rows, shared_path(spark, "codecs"))
+    return spark.createDataFrame(sorted(sizes.items()), "codec string, bytes long")
+
+
+QUERIES["parquet_codec_sizes"] = parquet_codec_sizes
+
 ORACLE_SQL["ratio_xbyte"] = " UNION ALL ".join(
     f"""SELECT '{n}' AS name, count(*) AS n, sum(bits)::BIGINT AS bits FROM (WITH {_reference(n)}
 SELECT CASE WHEN first THEN 64 WHEN u = 0 THEN 16 ELSE 16 + 8 * ((64 - ({_lead('u')}) - ({_trail('u')}) + 7) // 8) END AS bits FROM w)"""
