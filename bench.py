@@ -53,7 +53,8 @@ def main() -> None:
         return QUERIES[key](spark, SF_DIR).write.format("noop").mode("overwrite").save()
 
     result("dec_encode_events_value")  # starts the JVM's and Python's workers
-    for key in SAMPLED:
+    only_scans = bool(os.environ.get("BENCH_ONLY_SCANS"))
+    for key in [] if only_scans else SAMPLED:
         timed(key, lambda k=key: result(k))
     folder = tempfile.mkdtemp(prefix="vecfloat-bench-")
     rates: dict[str, float] = {}
@@ -75,7 +76,7 @@ def main() -> None:
         import pyarrow.parquet as pq
 
         x = pq.read_table(f"{SF_DIR}/lineitem.parquet", columns=["l_extendedprice"]).column(0).to_numpy()[:102_400]
-        kernels, implementations, fused = w.micro(x), w.implementations(x), w.fusion()
+        kernels, implementations, fused = ({}, {}, {}) if only_scans else (w.micro(x), w.implementations(x), w.fusion())
     finally:
         shutil.rmtree(folder, ignore_errors=True)
     spark.stop()
