@@ -3,10 +3,13 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
 import shutil
 import tempfile
 import uuid
+from collections.abc import Callable, Iterable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
 _local_dir: str | None = None
@@ -53,3 +56,43 @@ def discard(*staged: DataFrame) -> None:
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
+
+
+_BATCH_BYTES, _MOST = "spark.sql.execution.arrow.maxBytesPerBatch", 8 << 20
+
+
+def _give_back() -> None:
+    """Free memory goes back to the system: idle Python workers stay and would hold it."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
+def arrow_map(df: DataFrame, run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema) -> DataFrame:
+    """``df.mapInArrow`` in batches of bounded bytes, so that very long texts come few at a time.
+
+    The bound is a session setting that plans read when they run, so it stays set.
+    """
+    if df.sparkSession.conf.get(_BATCH_BYTES, None) != str(_MOST):
+        df.sparkSession.conf.set(_BATCH_BYTES, str(_MOST))
+
+    def bounded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from run(batches)
+        finally:
+            _give_back()
+
+    return df.mapInArrow(bounded, schema)
+
+
+def fresh(columns: Iterable[str], *names: str) -> list[str]:
+    """``names``, each lengthened until no column has it in any case."""
+    taken, out = {c.lower() for c in columns}, []
+    for name in names:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out

@@ -20,7 +20,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 
 from vecfloat.llm._chunks import BatchEncoder, Runs, as_runs, by_size, joined
-from vecfloat.llm._stage import documents
+from vecfloat.llm._stage import arrow_map, documents
 
 _NONE = np.int64(1) << np.int64(62)
 
@@ -246,7 +246,7 @@ def encoded(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", te
                 yield pa.RecordBatch.from_arrays(cols, names)
 
     schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids
-    return docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text}` as text").mapInArrow(run, schema)
+    return arrow_map(docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text}` as text"), run, schema)
 
 
 def op9(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from vecfloat.llm._chunks import by_bytes
-from vecfloat.llm._stage import documents, stage
+from vecfloat.llm._stage import arrow_map, documents, stage
 
 _WORD = re.compile(r"[^\W\d_]+").findall
 LONGEST = 5
@@ -77,25 +77,31 @@ def fit(docs: DataFrame, per_language: int = 4000, languages: int = 200, most_wo
     driver. Rows of null text or lang are not used.
     """
 
+    def counted(words: dict[str, Counter]) -> Iterator[pa.RecordBatch]:
+        for lang_, seen in words.items():
+            grams: Counter = Counter()
+            for w, c in seen.items():
+                for g in grams_of(w):
+                    grams[g] += c
+            for is_word, table in ((True, seen), (False, grams)):
+                n = len(table)
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array([lang_] * n, pa.string()), pa.array([is_word] * n, pa.bool_()), pa.array(list(table), pa.string()), pa.array(list(table.values()), pa.int64())],
+                    ["lang", "is_word", "token", "n"],
+                )
+
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        words: dict[str, Counter] = defaultdict(Counter)
         for batch in batches:
-            words: dict[str, Counter] = defaultdict(Counter)
             for lang_, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 words[lang_].update(_WORD(t.lower()))
-            for lang_, seen in words.items():
-                grams: Counter = Counter()
-                for w, c in seen.items():
-                    for g in grams_of(w):
-                        grams[g] += c
-                for is_word, table in ((True, seen), (False, grams)):
-                    n = len(table)
-                    yield pa.RecordBatch.from_arrays(
-                        [pa.array([lang_] * n, pa.string()), pa.array([is_word] * n, pa.bool_()), pa.array(list(table), pa.string()), pa.array(list(table.values()), pa.int64())],
-                        ["lang", "is_word", "token", "n"],
-                    )
+            if sum(map(len, words.values())) > 200_000:
+                yield from counted(words)
+                words.clear()
+        yield from counted(words)
 
     rows = training_rows(docs, per_language, languages, id_col, text, lang)
-    sums = rows.mapInArrow(count, "lang string, is_word boolean, token string, n long").groupBy("is_word", "token", "lang").agg(F.sum("n").alias("n"))
+    sums = arrow_map(rows, count, "lang string, is_word boolean, token string, n long").groupBy("is_word", "token", "lang").agg(F.sum("n").alias("n"))
     each = sums.groupBy("is_word", "token").agg(F.sum("n").alias("total"), F.map_from_entries(F.collect_list(F.struct("lang", "n"))).alias("by"))
     each = stage(each.where("total > 1"), "langid-counts")
     totals = {(r["is_word"], r["lang"]): r["n"] for r in each.select("is_word", F.explode("by").alias("lang", "c")).groupBy("is_word", "lang").agg(F.sum("c").alias("n")).collect()}
@@ -165,7 +171,7 @@ def predicted(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", tex
                 out = [score(t) for t in texts[part]]
                 yield pa.RecordBatch.from_arrays([keys[part], pa.array([x[0] for x in out], pa.string()), pa.array([x[1] for x in out], pa.float64())], ["doc_id", "lang_pred", "score"])
 
-    return docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text}` as text").mapInArrow(run, "doc_id long, lang_pred string, score double")
+    return arrow_map(docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text}` as text"), run, "doc_id long, lang_pred string, score double")
 
 
 def in_a_language(docs: DataFrame, model: LanguageModel, min_score: float = 0.5) -> DataFrame:
@@ -179,7 +185,7 @@ def in_a_language(docs: DataFrame, model: LanguageModel, min_score: float = 0.5)
             keep = [p[0] != UNKNOWN and p[1] >= min_score for p in (score(t.as_py()) for t in batch.column(place))]
             yield batch.filter(pa.array(keep, pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return arrow_map(docs, run, docs.schema)
 
 
 def held_out(id_col: str = "doc_id"):

@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from vecfloat.llm._chunks import by_bytes
-from vecfloat.llm._stage import documents, stage
+from vecfloat.llm._stage import arrow_map, documents, stage
 from vecfloat.llm._words import WHITE, window_hashes, word_hashes
 
 SYMBOLS = "#*$%&|<>"
@@ -85,7 +85,7 @@ def document_statistics(docs: DataFrame, id_col: str = "doc_id", host: str = "so
 
     schema = "doc_id long, host string, " + ", ".join(f"{f} long" for f in _FIELDS) + ", digest binary, line_keys array<binary>, line_words array<bigint>"
     rows = docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"cast(`{host}` as string) as host", f"`{text}` as text")
-    return rows.mapInArrow(run, schema).withColumn("row", F.monotonically_increasing_id())
+    return arrow_map(rows, run, schema).withColumn("row", F.monotonically_increasing_id())
 
 
 def quality_verdicts(

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from vecfloat.llm._chunks import by_bytes
-from vecfloat.llm._stage import discard, documents, stage
+from vecfloat.llm._stage import arrow_map, discard, documents, fresh, stage
 from vecfloat.llm._words import M1, mixed, window_hashes, word_hashes
 from vecfloat.llm.components import components
 
@@ -102,7 +102,7 @@ def signatures(docs: DataFrame, cfg: NearConfig, id_col: str = "doc_id", text: s
                 yield pa.RecordBatch.from_arrays(cols, ["doc_id", "n", "digest", "bands", "low"])
 
     schema = "doc_id long, n long, digest binary, bands array<bigint>, low binary"
-    return docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text}` as text").mapInArrow(run, schema)
+    return arrow_map(docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text}` as text"), run, schema)
 
 
 def _sizes_allow(percent: int, a: str, b: str):
@@ -123,7 +123,7 @@ def _likely(pairs: DataFrame, nodes: DataFrame, cfg: NearConfig) -> DataFrame:
                 keep = (x == y).sum(axis=1) >= least
                 yield pa.RecordBatch.from_arrays([batch.column(c).filter(pa.array(keep)) for c in (0, 1)], ["a", "b"])
 
-    return both.mapInArrow(run, "a long, b long")
+    return arrow_map(both, run, "a long, b long")
 
 
 def _confirmed(pairs: DataFrame, texts: DataFrame, cfg: NearConfig) -> DataFrame:
@@ -145,7 +145,7 @@ def _confirmed(pairs: DataFrame, texts: DataFrame, cfg: NearConfig) -> DataFrame
             mask = pa.array(keep, pa.bool_())
             yield pa.RecordBatch.from_arrays([a.filter(mask), b.filter(mask)], ["u", "v"])
 
-    return both.mapInArrow(run, "u long, v long").distinct()
+    return arrow_map(both, run, "u long, v long").distinct()
 
 
 def _long_signatures(texts: DataFrame, cfg: NearConfig) -> DataFrame:
@@ -158,7 +158,7 @@ def _long_signatures(texts: DataFrame, cfg: NearConfig) -> DataFrame:
             low = [(_signature(x, a, b) & np.uint32(255)).astype(np.uint8).tobytes() if len(x) else None for x in sets]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(low, pa.binary())], ["doc_id", "low"])
 
-    return texts.select("doc_id", "text").mapInArrow(run, "doc_id long, low binary").where("low is not null").dropDuplicates(["doc_id"])
+    return arrow_map(texts.select("doc_id", "text"), run, "doc_id long, low binary").where("low is not null").dropDuplicates(["doc_id"])
 
 
 def _across(members: DataFrame, cfg: NearConfig) -> DataFrame:
@@ -212,7 +212,7 @@ def _across(members: DataFrame, cfg: NearConfig) -> DataFrame:
         if rows:
             yield from pairs(rows)
 
-    return units.mapInArrow(run, "a long, b long").distinct()
+    return arrow_map(units, run, "a long, b long").distinct()
 
 
 def near_duplicates(docs: DataFrame, cfg: NearConfig = NearConfig(), id_col: str = "doc_id", text: str = "text") -> DataFrame:
@@ -252,6 +252,7 @@ def near_duplicates(docs: DataFrame, cfg: NearConfig = NearConfig(), id_col: str
     rooted = members.hint("merge").join(roots, members["rep"] == roots["node"], "left").withColumn("root", F.coalesce("root", "rep"))
     rooted = stage(rooted.select("band", "place", "rep", "n", "size", "root"), "near-rooted")
     open_ = rooted.where("size > 2").groupBy("band").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1").select("band")
+    open_ = stage(open_, "near-open-bands")  # written, so that Spark can split a hot band of the join
     left = stage(rooted.hint("merge").join(open_, "band"), "near-open")
     again = left.select(F.col("rep").alias("_id")).distinct()
     longer = stage(_long_signatures(texts.hint("merge").join(again, texts["doc_id"] == again["_id"], "left_semi"), cfg), "near-longer")
@@ -268,8 +269,9 @@ def near_duplicates(docs: DataFrame, cfg: NearConfig = NearConfig(), id_col: str
 
 def near_deduplicated(docs: DataFrame, cfg: NearConfig = NearConfig()) -> DataFrame:
     """``docs`` without the rows that another row of their component stands for."""
-    gone = stage(near_duplicates(docs, cfg).where("not kept").select(F.col("doc_id").alias("_gone")).distinct(), "near-gone")
-    return docs.hint("merge").join(gone, docs["doc_id"].cast("long").eqNullSafe(gone["_gone"]), "left_anti")
+    (gone_id,) = fresh(docs.columns, "gone_id")
+    gone = stage(near_duplicates(docs, cfg).where("not kept").select(F.col("doc_id").alias(gone_id)).distinct(), "near-gone")
+    return docs.hint("merge").join(gone, docs["doc_id"].cast("long").eqNullSafe(gone[gone_id]), "left_anti")
 
 
 def op1(spark: SparkSession, sf_dir: str) -> DataFrame:

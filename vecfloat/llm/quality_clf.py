@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from vecfloat.llm._chunks import by_bytes
-from vecfloat.llm._stage import documents
+from vecfloat.llm._stage import arrow_map, documents
 from vecfloat.llm._words import M1, mixed
 
 
@@ -182,7 +182,7 @@ def scored(docs: DataFrame, model: Classifier, id_col: str = "doc_id", text: str
             for part in by_bytes(texts):
                 yield pa.RecordBatch.from_arrays([keys[part], pa.array(score(texts[part]), pa.float64())], ["doc_id", "score"])
 
-    return docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text}` as text").mapInArrow(run, "doc_id long, score double")
+    return arrow_map(docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text}` as text"), run, "doc_id long, score double")
 
 
 def op8(spark: SparkSession, sf_dir: str) -> DataFrame:

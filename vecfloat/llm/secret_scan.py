@@ -16,7 +16,7 @@ from functools import lru_cache
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from vecfloat.llm._stage import documents
+from vecfloat.llm._stage import arrow_map, documents
 
 #: The base patterns and the least length of what they must find.
 ASSIGN = re.compile(r"""(?ai:(password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")
@@ -97,7 +97,7 @@ def secret_spans(docs: DataFrame, path: str, pattern: str, max_ratio: float = 1.
             yield pa.RecordBatch.from_arrays([batch.column(0), *cols], ["doc_id", "n_assign", "n_access", "n_hex", "base_sha256", "spans", "n_random"])
 
     schema = "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string, n_random long"
-    return docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text}` as text").mapInArrow(run, schema)
+    return arrow_map(docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text}` as text"), run, schema)
 
 
 def op6(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -15,7 +15,7 @@ import math
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from vecfloat.llm._stage import documents, stage
+from vecfloat.llm._stage import documents, fresh, stage
 
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -150,20 +150,18 @@ def mixture(docs: DataFrame, **kwargs) -> DataFrame:
 
 def mixed_documents(docs: DataFrame, **kwargs) -> DataFrame:
     """``docs`` with each row as often as the mix takes it; rows of size 0 go, as the mix takes none of their words."""
-    taken = mixed(docs, **kwargs).select(
-        F.col("doc_id").alias("_id"), F.col("source").alias("_source"), F.col("size").alias("_size"), F.col("rows").alias("_rows"), F.col("copies").alias("_copies")
-    ).where("_copies > 0 and _size > 0")
-    keyed = docs.withColumn("_words", word_count())
-    same = (
-        keyed["doc_id"].cast("long").eqNullSafe(taken["_id"])
-        & keyed["source"].cast("string").eqNullSafe(taken["_source"])
-        & (keyed["_words"] == taken["_size"])
-    )
+    names = fresh(docs.columns, "mix_id", "mix_source", "mix_size", "mix_rows", "mix_copies", "mix_words", "mix_turn", "mix_each", "mix_copy")
+    id_, source, size, rows, copies, words, turn, each, copy = names
+    old = ("doc_id", "source", "size", "rows", "copies")
+    taken = mixed(docs, **kwargs).select(*[F.col(a).alias(b) for a, b in zip(old, names[:5], strict=True)]).where((F.col(copies) > 0) & (F.col(size) > 0))
+    keyed = docs.withColumn(words, word_count())
+    same = keyed["doc_id"].cast("long").eqNullSafe(taken[id_]) & keyed["source"].cast("string").eqNullSafe(taken[source]) & (keyed[words] == taken[size])
     joined = keyed.hint("merge").join(taken, same)
     # rows alike in all three share the copies of their group by turns
-    turn = F.when(F.col("_rows") == 1, F.lit(1)).otherwise(F.pmod(F.monotonically_increasing_id(), F.col("_rows")) + 1)
-    joined = joined.withColumn("_turn", turn).withColumn("_each", F.expr("_copies div _rows + if(_turn <= _copies % _rows, 1, 0)"))
-    return joined.withColumn("_copy", F.explode(F.sequence(F.lit(1).cast("long"), F.greatest(F.col("_each"), F.lit(1))))).where("_each > 0").select(*[F.col(f"`{c}`") for c in docs.columns])
+    mine = F.when(F.col(rows) == 1, F.lit(1)).otherwise(F.pmod(F.monotonically_increasing_id(), F.col(rows)) + 1)
+    joined = joined.withColumn(turn, mine).withColumn(each, F.expr(f"{copies} div {rows} + if({turn} <= {copies} % {rows}, 1, 0)"))
+    repeated = joined.where(F.col(each) > 0).withColumn(copy, F.explode(F.sequence(F.lit(1).cast("long"), F.col(each))))
+    return repeated.select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def op2(spark: SparkSession, sf_dir: str) -> DataFrame:

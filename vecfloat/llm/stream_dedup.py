@@ -16,7 +16,7 @@ from contextlib import contextmanager
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from vecfloat.llm._stage import discard, new_path, stage
+from vecfloat.llm._stage import discard, fresh, new_path, stage
 
 _ROCKSDB = {
     "spark.sql.streaming.stateStore.providerClass": "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider",
@@ -147,13 +147,15 @@ def deduplicated(docs: DataFrame) -> DataFrame:
 
     All columns stay; rows that repeat doc_id and text leave one row.
     """
-    verdict = stage(exact_duplicates(docs).where("kept").groupBy(F.col("doc_id").alias("_kept_id"), F.col("text_sha256").alias("_kept_sha")).count(), "dedup-verdict")
-    marked = docs.withColumn("_sha", F.sha2(F.coalesce(F.col("text"), F.lit("")).cast("binary"), 256))
-    same = marked["doc_id"].cast("long").eqNullSafe(verdict["_kept_id"]) & (marked["_sha"] == verdict["_kept_sha"])
+    kept_id, kept_sha, copies, sha = fresh(docs.columns, "kept_id", "kept_sha", "copies", "sha")
+    verdict = exact_duplicates(docs).where("kept").groupBy(F.col("doc_id").alias(kept_id), F.col("text_sha256").alias(kept_sha)).agg(F.count(F.lit(1)).alias(copies))
+    verdict = stage(verdict, "dedup-verdict")
+    marked = docs.withColumn(sha, F.sha2(F.coalesce(F.col("text"), F.lit("")).cast("binary"), 256))
+    same = marked["doc_id"].cast("long").eqNullSafe(verdict[kept_id]) & (marked[sha] == verdict[kept_sha])
     left = marked.join(verdict, same, "left_semi")
-    if not verdict.where("count > 1").isEmpty():
-        left = left.dropDuplicates(["_sha"])
-    return left.drop("_sha")
+    if not verdict.where(F.col(copies) > 1).isEmpty():
+        left = left.dropDuplicates([sha])
+    return left.drop(sha)
 
 
 def op10(spark: SparkSession, sf_dir: str) -> DataFrame:

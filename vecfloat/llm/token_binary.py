@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from vecfloat.llm._chunks import BatchEncoder, Runs, as_runs, by_size, ids_of
-from vecfloat.llm._stage import discard, documents, new_path, stage
+from vecfloat.llm._stage import arrow_map, discard, documents, new_path, stage
 
 BLOCK_IDS = 1 << 17
 
@@ -106,7 +106,7 @@ def tokenized(docs: DataFrame, path: str, pattern: str, end_id: int | None = 0,
                 ids = [runs.flat[a : a + n].tobytes() + end for a, n in zip(runs.begin.tolist(), runs.size.tolist(), strict=True)]
                 yield pa.RecordBatch.from_arrays([batch.column(0)[part], pa.array(ids, pa.binary())], ["doc_id", "ids"])
 
-    return docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text}` as text").mapInArrow(run, "doc_id long, ids binary"), dtype
+    return arrow_map(docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text}` as text"), run, "doc_id long, ids binary"), dtype
 
 
 def frequency_ranks(tokens: DataFrame, dtype: str) -> DataFrame:
@@ -126,7 +126,7 @@ def frequency_ranks(tokens: DataFrame, dtype: str) -> DataFrame:
         at = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(total[at])], ["id", "n"])
 
-    sums = tokens.select("ids").mapInArrow(count, "id long, n long").groupBy("id").agg(F.sum("n").alias("n"))
+    sums = arrow_map(tokens.select("ids"), count, "id long, n long").groupBy("id").agg(F.sum("n").alias("n"))
     return sums.withColumn("rank", F.row_number().over(Window.orderBy(F.desc("n"), "id")).cast("long") - 1)
 
 
@@ -167,7 +167,7 @@ def write(tokens: DataFrame, dtype: str, folder: str) -> None:
     schema = pa.schema([("shard", pa.int32()), ("block", pa.int32()), ("shard_offset", pa.int64()), ("n_ids", pa.int64()), ("doc_ids", pa.list_(pa.int64())), ("lengths", pa.list_(pa.int64())), ("control", pa.binary()), ("data", pa.binary())])
     names = schema.names
     ordered = tokens.repartitionByRange("doc_id").sortWithinPartitions("doc_id", "ids")
-    ordered.mapInArrow(blocks, _BLOCKS).write.option("compression", "none").parquet(f"{folder}/blocks")
+    arrow_map(ordered, blocks, _BLOCKS).write.option("compression", "none").parquet(f"{folder}/blocks")
 
 
 def read_ranks(spark: SparkSession, folder: str) -> np.ndarray:
@@ -199,7 +199,7 @@ def read(spark: SparkSession, folder: str, with_ids: bool = True) -> DataFrame:
                 yield pa.RecordBatch.from_arrays(cols, names)
 
     rows = files.join(F.broadcast(starts), "shard").select((F.col("shard_start") + F.col("shard_offset")).alias("start"), "doc_ids", "lengths", "control", "data")
-    return rows.mapInArrow(decode, "doc_id long, start long, n_tokens long, ids_crc32 long" + ", ids array<bigint>" * with_ids)
+    return arrow_map(rows, decode, "doc_id long, start long, n_tokens long, ids_crc32 long" + ", ids array<bigint>" * with_ids)
 
 
 def op7(spark: SparkSession, sf_dir: str) -> DataFrame:
