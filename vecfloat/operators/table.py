@@ -22,6 +22,10 @@ FRAME = "rg long, " + ", ".join(f"{name} {_SPARK[kind]}" for name, kind in rowgr
 _FRAME_SCHEMA = pa.schema([("rg", pa.int64()), *rowgroup.FIELDS])
 
 
+#: What decoding reads; zones and accounts stay in the file.
+DECODED = ["n", "n_null", "validity", "bits", "scheme", "e", "f", "bit_width", "base", "cut", "dict", "dict_bits", "payload", "payload2", "exc_pos", "exc_val"]
+
+
 def encode_block(rg: int, array: pa.Array, cfg: CodecConfig, scheme: str) -> pa.RecordBatch:
     """A row-group as rows of the frame. Cascading needs whole row-groups, so with nulls its plain form is used."""
     values, null = numpy_of(array)
@@ -81,7 +85,7 @@ def decompress(frame: DataFrame, keep: tuple[str, ...] = ("rg", "vec"), float32:
                 cols = [pa.repeat(pa.scalar(row[k], t), len(out)) for k, t in zip(keep, kept_types, strict=True)]
                 yield pa.RecordBatch.from_arrays([*cols, pa.array(np.arange(len(out), dtype=np.int32)), out], [*keep, "pos", "x"])
 
-    return frame.mapInArrow(run, schema)
+    return frame.select(*dict.fromkeys([*keep, *DECODED])).mapInArrow(run, schema)
 
 
 def _arrow_type(name: str) -> pa.DataType:
@@ -130,15 +134,11 @@ def aggregate(frame: DataFrame, fused: bool = True, touch_only: bool = False, sc
             x = np.concatenate([v.astype(np.float64, copy=False) for v in values]) if values else np.zeros(0)
             if not len(x):
                 continue
-            if touch_only:
-                row = [len(x), 0.0, float(x.min()), float(x.max()), 0]
-            else:
-                row = [len(x), float(x.sum()), float(x.min()), float(x.max()), int(np.rint(x * scale).sum(dtype=np.float64)) if scale else 0]
-                if scale:
-                    row[4] = int(np.rint(x * scale).astype(np.int64).sum())
+            scaled = 0 if touch_only or not scale else int(np.rint(x * scale).astype(np.int64).sum())
+            row = [len(x), 0.0 if touch_only else float(x.sum()), float(x.min()), float(x.max()), scaled]
             yield pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(row, (pa.int64(), pa.float64(), pa.float64(), pa.float64(), pa.int64()), strict=True)], ["n", "total", "low", "high", "scaled"])
 
-    parts = frame.mapInArrow(run, "n long, total double, low double, high double, scaled long")
+    parts = frame.select(*DECODED).mapInArrow(run, "n long, total double, low double, high double, scaled long")
     return parts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.sum("total").alias("total"), F.min("low").alias("low"), F.max("high").alias("high"), F.sum(F.col("scaled").cast("decimal(38,0)")).alias("scaled"))
 
 
@@ -177,7 +177,7 @@ def sum_encoded(frame: DataFrame, scale: int = 2) -> DataFrame:
                 n, part = partial(batch.to_pylist())
             yield pa.RecordBatch.from_arrays([pa.array([n], pa.int64()), pa.array([part])], ["n", "part"])
 
-    parts = frame.mapInArrow(run, "n long, part string")
+    parts = frame.select(*DECODED).mapInArrow(run, "n long, part string")
     return parts.agg(F.sum("n").alias("n"), F.sum(F.col("part").cast("decimal(38,18)")).cast(f"decimal(38,{scale})").alias("total"))
 
 
