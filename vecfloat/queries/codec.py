@@ -1,4 +1,4 @@
-"""The paper's own methods and measures: what they compute, beside the same in SQL."""
+"""The codec methods and measures: what they compute, beside the same in SQL."""
 
 from __future__ import annotations
 
