@@ -124,3 +124,25 @@ def roundtrip(df: DataFrame, x: str, codecs: list[str], order_by: list[str] | No
         return pa.RecordBatch.from_arrays([pa.array(codecs), pa.array([len(values)] * len(codecs), pa.int64()), pa.array(wrong, pa.int64())], ["codec", "n", "mismatches"])
 
     return _grouped(df, x, order_by, cfg, fn, "codec string, n long, mismatches long", None).groupBy("codec").agg(F.sum("n").alias("n"), F.sum("mismatches").alias("mismatches"))
+
+
+def encoded(df: DataFrame, x: str, codec: str, order_by: list[str] | None = None, cfg: CodecConfig = CodecConfig(), series: str | None = None) -> DataFrame:
+    """rg, codec, n, bits, payload: each row-group as the codec's own bytes; nulls are left out."""
+
+    def fn(rg: int, values: np.ndarray) -> pa.RecordBatch:
+        bits, raw = CODECS[codec].encode(values, cfg)
+        return pa.RecordBatch.from_arrays([pa.array([rg], pa.int64()), pa.array([codec]), pa.array([len(values)], pa.int64()), pa.array([bits], pa.int64()), pa.array([raw], pa.binary())], ["rg", "codec", "n", "bits", "payload"])
+
+    return _grouped(df, x, order_by, cfg, fn, "rg long, codec string, n long, bits long, payload binary", series)
+
+
+def decoded(frame: DataFrame, cfg: CodecConfig = CodecConfig()) -> DataFrame:
+    """rg, codec, pos, x of what ``encoded`` gave."""
+
+    def run(batches):
+        for batch in batches:
+            for rg, codec, n, raw in zip(*(batch.column(c).to_pylist() for c in range(4)), strict=True):
+                x = CODECS[codec].decode(raw, n, cfg)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(n, rg, np.int64)), pa.array([codec] * n, pa.string()), pa.array(np.arange(n, dtype=np.int64)), pa.array(np.ascontiguousarray(x))], ["rg", "codec", "pos", "x"])
+
+    return frame.select("rg", "codec", "n", "payload").mapInArrow(run, "rg long, codec string, pos long, x double")

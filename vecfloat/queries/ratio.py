@@ -122,6 +122,20 @@ ORACLE_SQL["baseline_roundtrip"] = " UNION ALL ".join(
 )
 
 
+def baseline_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """codec, n, cents, least, most of balances written as each codec's own bytes and read back from them."""
+    rows = spark.read.parquet(f"{sf_dir}/customer.parquet").selectExpr("c_custkey", "c_acctbal as x")
+    frames = [baselines.encoded(rows, "x", codec, ["c_custkey"], CFG) for codec in baselines.CODECS]
+    back = baselines.decoded(reduce(DataFrame.unionByName, frames), CFG)
+    return back.groupBy("codec").agg(F.count(F.lit(1)).alias("n"), F.sum(F.round(F.col("x") * 100).cast("bigint")).alias("cents"), F.min("x").alias("least"), F.max("x").alias("most"))
+
+
+QUERIES["baseline_bytes"] = baseline_bytes
+ORACLE_SQL["baseline_bytes"] = " UNION ALL ".join(
+    f"SELECT '{c}' AS codec, count(*) AS n, sum(cast(round(c_acctbal * 100) AS BIGINT))::BIGINT AS cents, min(c_acctbal) AS least, max(c_acctbal) AS most FROM customer" for c in baselines.CODECS
+)
+
+
 def _all_sizes(spark: SparkSession, sf_dir: str, names) -> DataFrame:
     parts = [_measured(spark, sf_dir, n, baselines.COMPARED).withColumn("name", F.lit(n)).withColumn("series", F.lit(COLUMNS[n].series)) for n in names]
     return reduce(DataFrame.unionByName, parts).groupBy("name", "series", "codec").agg(F.sum("n").alias("n"), F.sum("bits").alias("bits"))
