@@ -56,6 +56,10 @@ def main() -> None:
     only_scans = bool(os.environ.get("BENCH_ONLY_SCANS"))
     for key in [] if only_scans else SAMPLED:
         timed(key, lambda k=key: result(k))
+    if not only_scans:  # the expression path without whole-stage code
+        spark.conf.set("spark.sql.codegen.wholeStage", "false")
+        timed("fixed_pair_price_without_codegen", lambda: result("fixed_pair_price"))
+        spark.conf.set("spark.sql.codegen.wholeStage", "true")
     folder = tempfile.mkdtemp(prefix="vecfloat-bench-")
     rates: dict[str, float] = {}
     try:
@@ -76,13 +80,17 @@ def main() -> None:
         import pyarrow.parquet as pq
 
         x = pq.read_table(f"{SF_DIR}/lineitem.parquet", columns=["l_extendedprice"]).column(0).to_numpy()[:102_400]
+        import numpy as np
+
+        totals = pq.read_table(f"{SF_DIR}/orders.parquet", columns=["o_totalprice"]).column(0).to_numpy()
+        more = {} if only_scans else {"front_bits_times_slower": w.front_bits_speed(x, np.radians(x)), "level2_share_of_compression": w.sampling_overhead(totals)}
         kernels, implementations, fused = ({}, {}, {}) if only_scans else (w.micro(x), w.implementations(x), w.fusion())
     finally:
         shutil.rmtree(folder, ignore_errors=True)
     spark.stop()
     line = {
         "metric": "headline_total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": SF_DIR.rstrip("/").rsplit("sf", 1)[-1], "cpus": int(CPUS),
-        "million_values_per_second_core": rates, "kernel_million_values_per_second": kernels, "implementations": implementations, "fused_over_unfused": fused,
+        "million_values_per_second_core": rates, "kernel_million_values_per_second": kernels, "implementations": implementations, "fused_over_unfused": fused, **more,
     }
     print(json.dumps(line))
 
