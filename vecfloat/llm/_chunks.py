@@ -173,5 +173,19 @@ def by_size(texts: pa.Array, most: int = 1 << 24) -> Iterator[slice]:
         yield slice(start, len(texts))
 
 
+def gathered(batches: Iterator[pa.RecordBatch], most: int = 1 << 24) -> Iterator[pa.RecordBatch]:
+    """Batches joined to about ``most`` bytes: words repeat more in a larger one."""
+    held: list[pa.RecordBatch] = []
+    size = 0
+    for batch in batches:
+        held.append(batch)
+        size += batch.nbytes
+        if size >= most:
+            yield pa.concat_batches(held)
+            held, size = [], 0
+    if held:
+        yield pa.concat_batches(held)
+
+
 def ids_of(packed, dtype: str = "<u4") -> np.ndarray:
     return np.frombuffer(packed, dtype)

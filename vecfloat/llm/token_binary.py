@@ -25,7 +25,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from vecfloat.llm._chunks import BatchEncoder, Runs, as_runs, by_size, ids_of
+from vecfloat.llm._chunks import BatchEncoder, Runs, as_runs, by_size, gathered, ids_of
 from vecfloat.llm._stage import arrow_map, discard, documents, new_path, stage
 
 BLOCK_IDS = 1 << 17
@@ -100,7 +100,7 @@ def tokenized(docs: DataFrame, path: str, pattern: str, end_id: int | None = 0,
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = _encoder(path, pattern)
-        for batch in batches:
+        for batch in gathered(batches):
             for part in by_size(batch.column(1)):
                 runs = encoder.encode(batch.column(1)[part])
                 ids = [runs.flat[a : a + n].tobytes() + end for a, n in zip(runs.begin.tolist(), runs.size.tolist(), strict=True)]
@@ -118,11 +118,10 @@ def frequency_ranks(tokens: DataFrame, dtype: str) -> DataFrame:
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(0, np.int64)
         for batch in batches:
-            for x in batch.column(0):
-                seen = np.bincount(ids_of(x.as_buffer(), dtype))
-                if len(seen) > len(total):
-                    total = np.pad(total, (0, len(seen) - len(total)))
-                total[: len(seen)] += seen
+            seen = np.bincount(ids_of(b"".join(batch.column(0).to_pylist()), dtype))
+            if len(seen) > len(total):
+                total = np.pad(total, (0, len(seen) - len(total)))
+            total[: len(seen)] += seen
         at = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(total[at])], ["id", "n"])
 
