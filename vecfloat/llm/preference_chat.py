@@ -15,7 +15,7 @@ OPEN, CLOSE = "<|im_start|>", "<|im_end|>\n"
 LEARNED = "assistant"
 
 
-def _place(rows: DataFrame, group: list[str], order: str, width: int = 4096) -> DataFrame:
+def _place(rows: DataFrame, group: list[str], order: str, width: int = 256) -> DataFrame:
     """``rows`` with ``place``, 1, 2, ... within its group by ``order``, distinct long values.
 
     Places are counted in ranges of ``order`` of a bounded width, and only the ranges' counts are
