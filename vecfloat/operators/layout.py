@@ -90,7 +90,13 @@ def blocks(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[pa.Array]:
         yield pa.concat_arrays(held)
 
 
-GroupFn = Callable[[np.ndarray, np.ndarray | None], Iterator[pa.RecordBatch] | pa.Table]
+def batches_by_count(spark: SparkSession) -> None:
+    """Let the number of rows alone bound Arrow batches of a few numbers a row.
+
+    Spark's limit in bytes is checked at every row, which costs more than the codec does. It is a
+    session setting that plans read when they run, so it stays set.
+    """
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(2**31 - 1))
 
 
 def by_physical_group(df: DataFrame, x: str, cfg: CodecConfig, fn: Callable[[int, pa.Array], pa.RecordBatch], schema: str) -> DataFrame:
@@ -104,6 +110,7 @@ def by_physical_group(df: DataFrame, x: str, cfg: CodecConfig, fn: Callable[[int
         for i, array in enumerate(blocks(batches, cfg.rg_values)):
             yield fn(first + i, array)
 
+    batches_by_count(df.sparkSession)
     return df.select(x).mapInArrow(run, schema)
 
 
