@@ -159,6 +159,31 @@ def test_random_strings_are_found_and_prose_is_left_alone(spark):
     assert secret_scan.op6(spark, SF).where("n_random > 2").count() == 0
 
 
+def test_random_strings_of_any_shape_and_beside_other_text():
+    import random
+    import string
+
+    rng = random.Random(5)
+    some = lambda chars, n: "".join(rng.choice(chars) for _ in range(n))
+    mixed, uuid, digest = string.ascii_letters + string.digits, "550e8400-e29b-41d4-a716-446655440000", "D41D8CD98F00B204E9800998ECF8427E"
+    shapes = {
+        "short": lambda: ("", some(mixed, 16), ""), "letters": lambda: ("", some(string.ascii_letters, 24), ""), "lower": lambda: ("", some(string.ascii_lowercase, 32), ""),
+        "digits at the end": lambda: ("", some(string.ascii_letters, 20) + some(string.digits, 4), ""), "name": lambda: ("DATABASE_CONNECTION_STRING=", some(mixed, 24), ""),
+        "path": lambda: ("documents/archive/report/", some(mixed, 24), ""), "uuid": lambda: (uuid + "/", some(mixed, 24), ""), "digest": lambda: ("", some(mixed, 24), "=" + digest),
+    }
+    tokenizer = secret_scan._tokenizer(public.path("byte_bpe_50k.tiktoken"), public.PATTERN)
+    find = lambda t: secret_scan.random_spans(t, tokenizer, 1.9, secret_scan.base_spans(t))
+    for name, shape in shapes.items():
+        found = 0
+        for _ in range(300):
+            before, key, after = shape()
+            start = len("note " + before)
+            found += any(a <= start and start + len(key) <= b for a, _, b in find(f"note {before}{key}{after} end"))
+        assert found >= 0.9 * 300, (name, found)
+    for t in (f"id={uuid}", f"{uuid}/{digest}", "some/ordinary_path/of-words2024", "2024-01-15T10", "a_b_c_d_e_f_g_h_i_j_k", "ThisIsAnOrdinaryCamelCaseName", "=" * 30):
+        assert find(t) == [], t
+
+
 # chat
 def test_preferences_against_duckdb(spark, same_rows):
     same_rows(preference_chat.op4(spark, SF), preference_chat.OP4_SQL, SF)

@@ -1,8 +1,10 @@
 """Secret scans: patterns of known shape, and strings a tokenizer finds hard.
 
 A vocabulary learned from text spells words in few tokens and random strings in many, so a low number
-of characters a token marks a random string. Strings that are hard for other reasons are left out
-first: digests of the usual lengths, UUIDs, identifiers made of words, and strings of one kind of character.
+of characters a token marks a random string. Strings that are hard for other reasons are left out:
+digests of the usual lengths, UUIDs and dates are cut out of what is around them, and identifiers whose
+words the vocabulary knows are skipped. What is left is tested whole, then in parts at its separators: from
+12 characters on where letters and digits mix, else from 20 on.
 """
 
 from __future__ import annotations
@@ -25,11 +27,17 @@ HEX = re.compile(r"[0-9a-f]{16,}")
 ASSIGN_LENGTH, ACCESS_LENGTH = 12, 18
 KINDS = ("assign", "access", "hex", "random")
 
-_CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
-_UUID = re.compile(r"[0-9a-fA-F]{8}(?:-[0-9a-fA-F]{4}){3}-[0-9a-fA-F]{12}")
-_DIGEST = re.compile(r"[0-9a-fA-F]+")
-_DIGEST_LENGTHS = (32, 40, 56, 64, 96, 128)
+_CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{12,}")
+_MIXED_LENGTH, _LENGTH = 12, 20
+_UUID = r"(?<![0-9a-fA-F])[0-9a-fA-F]{8}(?:-[0-9a-fA-F]{4}){3}-[0-9a-fA-F]{12}(?![0-9a-fA-F])"
+_DIGEST = "|".join(rf"(?<![0-9A-Za-z])[0-9a-fA-F]{{{n}}}(?![0-9A-Za-z])" for n in (32, 40, 56, 64, 96, 128))
+_DATE = r"(?<![0-9])[12][0-9]{3}-[01][0-9]-[0-3][0-9](?:T[0-2][0-9])?(?![0-9])"
+_KNOWN = re.compile(f"{_UUID}|{_DIGEST}|{_DATE}")
+_SEPARATORS = ("=", "/", "-_")
 _IDENTIFIER = re.compile(r"[A-Za-z]+(?:[_/-]+[A-Za-z]+)*[0-9]{0,4}")
+_WORD = re.compile(r"[A-Z]+(?![a-z])|[A-Z]?[a-z]+")
+#: Letters a token from which a word counts as known.
+_WORD_RATIO = 2.5
 
 
 def base_spans(text: str) -> list[tuple[int, int, int]]:
@@ -41,11 +49,41 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return sorted(found)
 
 
-def _excluded(s: str) -> bool:
-    kinds = any(c.islower() for c in s) + any(c.isupper() for c in s) + any(c.isdigit() for c in s)
-    if kinds < 2 or _UUID.search(s):
-        return True
-    return bool(_DIGEST.fullmatch(s)) and len(s) in _DIGEST_LENGTHS or bool(_IDENTIFIER.fullmatch(s))
+def _wordlike(word: str, tokenizer) -> bool:
+    n = len(tokenizer.encode_ordinary(" " + word.lower()))
+    return len(word) >= (2 if n == 1 else _WORD_RATIO * n)
+
+
+def _random(s: str, tokenizer, max_ratio: float) -> bool:
+    if len(s) < _LENGTH and not (len(s) >= _MIXED_LENGTH and re.search("[A-Za-z]", s) and re.search("[0-9]", s)):
+        return False
+    if len(s) >= max_ratio * len(tokenizer.encode_ordinary(s)) or not re.search("[A-Za-z0-9]", s):
+        return False
+    return not (_IDENTIFIER.fullmatch(s) and all(len(p) == 1 or _wordlike(w, tokenizer) for p in re.split("[_/-]+", s) for w in _WORD.findall(p)))
+
+
+def _pieces(text: str, start: int, end: int, cuts: list[tuple[int, int]]) -> Iterator[tuple[int, int]]:
+    """What the sorted ``cuts`` leave of a span, without the separators beside them."""
+    for a, b in cuts:
+        if a < end and start < b:
+            while start < a and text[a - 1] in "=/_-":
+                a -= 1
+            yield start, a
+            start = max(start, b)
+            while start < end and text[start] in "=/_-":
+                start += 1
+    yield start, end
+
+
+def _random_parts(text: str, start: int, end: int, tokenizer, max_ratio: float, level: int = 0) -> Iterator[tuple[int, int]]:
+    """The span if it is random as a whole, else the random ones of its parts between separators."""
+    if end - start < _MIXED_LENGTH:
+        return
+    if _random(text[start:end], tokenizer, max_ratio):
+        yield start, end
+    elif level < len(_SEPARATORS):
+        for m in re.finditer(f"[^{_SEPARATORS[level]}]+", text[start:end]):
+            yield from _random_parts(text, start + m.start(), start + m.end(), tokenizer, max_ratio, level + 1)
 
 
 @lru_cache(maxsize=2)
@@ -61,11 +99,10 @@ def random_spans(text: str, tokenizer, max_ratio: float, taken: list[tuple[int,
     """Spans of strings with fewer than ``max_ratio`` characters a token that no base span touches."""
     found = []
     for m in _CANDIDATE.finditer(text):
-        s = m.group()
-        if _excluded(s) or any(a < m.end() and m.start() < b for a, _, b in taken):
-            continue
-        if len(s) < max_ratio * len(tokenizer.encode_ordinary(s)):
-            found.append((m.start(), 3, m.end()))
+        known = [k.span() for k in _KNOWN.finditer(text, m.start(), m.end())]
+        cuts = sorted(known + [(a, b) for a, _, b in taken if a < m.end() and m.start() < b])
+        for start, end in _pieces(text, m.start(), m.end(), cuts):
+            found += [(a, 3, b) for a, b in _random_parts(text, start, end, tokenizer, max_ratio)]
     return found
 
 
