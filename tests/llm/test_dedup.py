@@ -148,3 +148,23 @@ def test_near_on_nothing(spark, no_docs):
     assert near_duplicates(no_docs).count() == 0 and near_deduplicated(no_docs).count() == 0
     blank = spark.createDataFrame([(1, None), (2, " "), (3, "")], "doc_id long, text string")
     assert {(r.doc_id, r.component_id, r.kept) for r in near_duplicates(blank).collect()} == {(1, 1, True), (2, 2, True), (3, 3, True)}
+
+
+def test_near_tells_rows_apart_without_ids_and_with_repeated_ones(spark):
+    """Rows are classed by their own texts where ids are null or repeat, and one row of each group stays."""
+    text = lambda name, last="end": " ".join(f"{name}{i}" for i in range(40)) + " " + last
+    rows = [
+        (1, text("a")), (None, text("a")), (None, text("b")),  # one copy without an id, one clean row without
+        (2, text("c")), (7, text("c", "fin")), (7, text("d")),  # a repeated id, one of its texts a near copy
+        (None, text("e")), (None, text("e", "fin")),  # near copies, none with an id
+        (None, text("f")), (None, text("f")), (None, None), (8, text("g")), (8, text("g", "fin")),
+    ]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    kept = Counter((r.doc_id, r.text) for r in near_deduplicated(docs).collect())
+    for row in [rows[0], rows[2], rows[3], rows[5], rows[8], rows[10]]:
+        assert kept[row] == 1, row
+    assert kept[rows[1]] + kept[rows[4]] == 0
+    assert kept[rows[6]] + kept[rows[7]] == 1 and kept[rows[11]] + kept[rows[12]] == 1
+    assert sum(kept.values()) == 8
+    got = Counter((r.doc_id, r.component_id, r.kept) for r in near_duplicates(docs).collect())
+    assert got == {(1, 1, True): 1, (None, 1, False): 1, (None, None, True): 4, (None, None, False): 2, (2, 2, True): 1, (7, 2, False): 1, (7, 7, True): 1, (8, 8, True): 1, (8, 8, False): 1}

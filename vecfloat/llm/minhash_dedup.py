@@ -10,6 +10,8 @@
 4. Buckets whose members are then in one component are done. In the others, pairs across components
    are compared by longer signatures in blocks of bounded size, each pair in the first band it shares, and
    what passes is confirmed like the rest, so no link depends on the choice of centres.
+
+Rows are told apart by a key written beside them, as ids may be null or repeat.
 """
 
 from __future__ import annotations
@@ -75,14 +77,14 @@ def _signature(x: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return out
 
 
-def signatures(docs: DataFrame, cfg: NearConfig, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """doc_id, n (set size), digest of the set, band keys and the low bytes of all minima; no keys where n is 0."""
+def signatures(rows: DataFrame, cfg: NearConfig) -> DataFrame:
+    """row, doc_id, n (set size), digest of the set, band keys and the low bytes of all minima for ``rows`` (row, doc_id, text); no keys where n is 0."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         a, b = (h[: cfg.rows * cfg.bands] for h in _hashes(cfg))
         band = np.arange(cfg.bands, dtype=np.uint64)
         for batch in batches:
-            keys, texts = batch.column(0), [t or "" for t in batch.column(1).to_pylist()]
+            keys, ids, texts = batch.column(0), batch.column(1), [t or "" for t in batch.column(2).to_pylist()]
             for part in by_bytes(texts):
                 n, digests, bands, low = [], [], [], []
                 for x in shingle_sets(texts[part], cfg.words):
@@ -98,11 +100,11 @@ def signatures(docs: DataFrame, cfg: NearConfig, id_col: str = "doc_id", text: s
                         key = mixed((key + row) * M1)
                     bands.append(key.view(np.int64))
                     low.append((s & np.uint32(255)).astype(np.uint8).tobytes())
-                cols = [keys[part], pa.array(n, pa.int64()), pa.array(digests, pa.binary()), pa.array(bands, pa.list_(pa.int64())), pa.array(low, pa.binary())]
-                yield pa.RecordBatch.from_arrays(cols, ["doc_id", "n", "digest", "bands", "low"])
+                cols = [keys[part], ids[part], pa.array(n, pa.int64()), pa.array(digests, pa.binary()), pa.array(bands, pa.list_(pa.int64())), pa.array(low, pa.binary())]
+                yield pa.RecordBatch.from_arrays(cols, ["row", "doc_id", "n", "digest", "bands", "low"])
 
-    schema = "doc_id long, n long, digest binary, bands array<bigint>, low binary"
-    return arrow_map(docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text}` as text"), run, schema)
+    schema = "row long, doc_id long, n long, digest binary, bands array<bigint>, low binary"
+    return arrow_map(rows.select("row", "doc_id", "text"), run, schema)
 
 
 def _sizes_allow(percent: int, a: str, b: str):
@@ -128,7 +130,7 @@ def _likely(pairs: DataFrame, nodes: DataFrame, cfg: NearConfig) -> DataFrame:
 
 def _confirmed(pairs: DataFrame, texts: DataFrame, cfg: NearConfig) -> DataFrame:
     """u, v: pairs that are linked by their full sets."""
-    sides = [texts.select(F.col("doc_id").alias(x), F.col("text").alias(f"text_{x}")) for x in "ab"]
+    sides = [texts.select(F.col("row").alias(x), F.col("text").alias(f"text_{x}")) for x in "ab"]
     both = pairs.hint("merge").join(sides[1], "b").hint("merge").join(sides[0], "a").select("a", "b", "text_a", "text_b")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -149,16 +151,16 @@ def _confirmed(pairs: DataFrame, texts: DataFrame, cfg: NearConfig) -> DataFrame
 
 
 def _long_signatures(texts: DataFrame, cfg: NearConfig) -> DataFrame:
-    """doc_id and the low bytes of all minima of its text."""
+    """row and the low bytes of all minima of its text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         a, b = _hashes(cfg)
         for batch in batches:
             sets = shingle_sets([t or "" for t in batch.column(1).to_pylist()], cfg.words)
             low = [(_signature(x, a, b) & np.uint32(255)).astype(np.uint8).tobytes() if len(x) else None for x in sets]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(low, pa.binary())], ["doc_id", "low"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(low, pa.binary())], ["row", "low"])
 
-    return arrow_map(texts.select("doc_id", "text"), run, "doc_id long, low binary").where("low is not null").dropDuplicates(["doc_id"])
+    return arrow_map(texts.select("row", "text"), run, "row long, low binary").where("low is not null")
 
 
 def _across(members: DataFrame, cfg: NearConfig) -> DataFrame:
@@ -215,33 +217,23 @@ def _across(members: DataFrame, cfg: NearConfig) -> DataFrame:
     return arrow_map(units, run, "a long, b long").distinct()
 
 
-def near_duplicates(docs: DataFrame, cfg: NearConfig = NearConfig(), id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """One row per row of ``docs``: doc_id, n_shingles, component_id (least doc_id reachable), kept.
-
-    A null or empty text, and one of white space, has no shingles and is linked with nothing: its
-    component is its own id. A text of fewer words than a shingle has the whole sequence as its one
-    shingle. A null id is never a component's id unless the group has no other; such a row is kept
-    only then. Rows that repeat an id are classed each by its own text. An empty table gives an empty
-    result; extra columns are left out.
-    """
-    signed = stage(signatures(docs, cfg, id_col, text), "near-signatures")
-    keys = stage(signed.select("doc_id", "n", "digest"), "near-keys")
-    nodes = stage(
-        signed.where("n > 0").groupBy("digest").agg(
-            F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("bands").alias("bands"), F.first("low").alias("low")
-        ),
-        "near-nodes",
-    )
+def _classed(rows: DataFrame, cfg: NearConfig) -> DataFrame:
+    """row, doc_id, n_shingles, component_id, kept for written ``rows`` (row, doc_id, text), whose row is unique."""
+    signed = stage(signatures(rows, cfg), "near-signatures")
+    keys = stage(signed.select("row", "doc_id", "n", "digest"), "near-keys")
+    least = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "row"))  # rows with an id go first
+    nodes = signed.where("n > 0").groupBy("digest").agg(least.alias("least"), F.first("n").alias("n"), F.first("bands").alias("bands"), F.first("low").alias("low"))
+    nodes = stage(nodes.select("digest", F.col("least.row").alias("rep"), F.col("least.doc_id").alias("rep_id"), "n", "bands", "low"), "near-nodes")
     discard(signed)
-    placed = nodes.where("rep is not null").select("rep", "n", F.posexplode("bands").alias("place", "band"))
+    placed = nodes.select("rep", "n", F.posexplode("bands").alias("place", "band"))
     centre = F.min(F.struct(F.xxhash64("band", "rep").alias("h"), "rep", "n")).alias("centre")
     buckets = placed.groupBy("band").agg(F.count(F.lit(1)).alias("size"), centre).where("size > 1")
     buckets = buckets.select("band", "size", F.col("centre.rep").alias("centre"), F.col("centre.n").alias("centre_n"))
     members = stage(placed.hint("merge").join(buckets, "band"), "near-members")
 
     wanted = members.select(F.col("rep").alias("_id")).distinct()
-    source = docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"`{text}` as text")
-    texts = stage(source.hint("merge").join(wanted, source["doc_id"] == wanted["_id"], "left_semi"), "near-texts")
+    source = rows.select("row", "text")
+    texts = stage(source.hint("merge").join(wanted, source["row"] == wanted["_id"], "left_semi"), "near-texts")
 
     star = members.where("rep <> centre").where(_sizes_allow(cfg.percent, "n", "centre_n"))
     star = star.select(F.least("rep", "centre").alias("a"), F.greatest("rep", "centre").alias("b")).distinct()
@@ -255,23 +247,46 @@ def near_duplicates(docs: DataFrame, cfg: NearConfig = NearConfig(), id_col: str
     open_ = stage(open_, "near-open-bands")  # written, so that Spark can split a hot band of the join
     left = stage(rooted.hint("merge").join(open_, "band"), "near-open")
     again = left.select(F.col("rep").alias("_id")).distinct()
-    longer = stage(_long_signatures(texts.hint("merge").join(again, texts["doc_id"] == again["_id"], "left_semi"), cfg), "near-longer")
-    likely = _across(left.hint("merge").join(longer, left["rep"] == longer["doc_id"]), cfg)
+    longer = stage(_long_signatures(texts.hint("merge").join(again, texts["row"] == again["_id"], "left_semi"), cfg), "near-longer")
+    likely = _across(left.hint("merge").join(longer, left["rep"] == longer["row"]), cfg)
     more = stage(likely.hint("merge").join(tried, ["a", "b"], "left_anti"), "near-pairs")
     if not more.isEmpty():
         known = roots.select(F.col("node").alias("u"), F.col("root").alias("v"))
         roots = components(known.unionByName(_confirmed(more, texts, cfg)))
 
-    classed = keys.hint("merge").join(nodes.select("digest", "rep"), "digest", "left").hint("merge").join(roots, F.col("rep") == F.col("node"), "left")
-    component = F.coalesce("root", "rep", "doc_id")
-    return classed.select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"), F.col("doc_id").eqNullSafe(component).alias("kept"))
+    # each component is named by its least id, and that id's row stands for it
+    linked = roots.unionByName(roots.select(F.col("root").alias("node"), "root").distinct())
+    linked = stage(linked.hint("merge").join(nodes.select(F.col("rep").alias("node"), "rep_id"), "node"), "near-linked")
+    least = F.min(F.struct(F.col("rep_id").isNull().alias("no_id"), "rep_id", "node")).alias("least")
+    named = stage(linked.groupBy("root").agg(least).select("root", F.col("least.rep_id").alias("name"), F.col("least.node").alias("stands")), "near-named")
+    named = stage(linked.select("node", "root").hint("merge").join(named, "root").select("node", "name", "stands"), "near-names")
+
+    classed = keys.hint("merge").join(nodes.select("digest", "rep", "rep_id"), "digest", "left").hint("merge").join(named, F.col("rep") == F.col("node"), "left")
+    component = F.when(F.col("stands").isNotNull(), F.col("name")).when(F.col("rep").isNotNull(), F.col("rep_id")).otherwise(F.col("doc_id"))
+    kept = F.col("row") == F.coalesce("stands", "rep", "row")
+    return classed.select("row", "doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"), kept.alias("kept"))
+
+
+def near_duplicates(docs: DataFrame, cfg: NearConfig = NearConfig(), id_col: str = "doc_id", text: str = "text") -> DataFrame:
+    """One row per row of ``docs``: doc_id, n_shingles, component_id (least doc_id reachable), kept.
+
+    A null or empty text, and one of white space, has no shingles and is linked with nothing: its
+    component is its own id. A text of fewer words than a shingle has the whole sequence as its one
+    shingle. A null id is never a component's id unless the group has no other. Rows that repeat an id,
+    or have none, are classed each by its own text, and one row of each component is kept: one with its
+    id, or without an id where none has one. An empty table gives an empty result; extra columns are left out.
+    """
+    rows = docs.select(F.monotonically_increasing_id().alias("row"), F.expr(f"cast(`{id_col}` as long)").alias("doc_id"), F.expr(f"`{text}`").alias("text"))
+    return _classed(stage(rows, "near-rows"), cfg).drop("row")
 
 
 def near_deduplicated(docs: DataFrame, cfg: NearConfig = NearConfig()) -> DataFrame:
     """``docs`` without the rows that another row of their component stands for."""
-    (gone_id,) = fresh(docs.columns, "gone_id")
-    gone = stage(near_duplicates(docs, cfg).where("not kept").select(F.col("doc_id").alias(gone_id)).distinct(), "near-gone")
-    return docs.hint("merge").join(gone, docs["doc_id"].cast("long").eqNullSafe(gone[gone_id]), "left_anti")
+    key, gone_key = fresh(docs.columns, "row_key", "gone_key")
+    rows = stage(docs.withColumn(key, F.monotonically_increasing_id()), "near-rows")
+    classed = _classed(rows.select(F.col(key).alias("row"), F.col("doc_id").cast("long").alias("doc_id"), "text"), cfg)
+    gone = stage(classed.where("not kept").select(F.col("row").alias(gone_key)), "near-gone")
+    return rows.hint("merge").join(gone, rows[key] == gone[gone_key], "left_anti").drop(key)
 
 
 def op1(spark: SparkSession, sf_dir: str) -> DataFrame:
