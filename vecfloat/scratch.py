@@ -6,10 +6,14 @@ import atexit
 import shutil
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
 _own: list[str] = []
+_scopes: list[list[str]] = []
+_BATCH_BYTES = "spark.sql.execution.arrow.maxBytesPerBatch"
 
 
 def shared_path(spark: SparkSession, label: str) -> str:
@@ -22,10 +26,61 @@ def shared_path(spark: SparkSession, label: str) -> str:
             _own.append(tempfile.mkdtemp(prefix="vecfloat-"))
             atexit.register(shutil.rmtree, _own[0], ignore_errors=True)
         top = f"file://{_own[0]}"
-    return f"{top.rstrip('/')}/vecfloat/{label}-{uuid.uuid4().hex}"
+    path = f"{top.rstrip('/')}/vecfloat/{label}-{uuid.uuid4().hex}"
+    for scope in _scopes:
+        scope.append(path)
+    return path
 
 
-def written(df: DataFrame, label: str) -> DataFrame:
+def file_system(spark: SparkSession, path: str) -> tuple:
+    """Hadoop's file system of ``path``, and the path for it."""
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return where.getFileSystem(spark._jsc.hadoopConfiguration()), where
+
+
+def delete(spark: SparkSession, path: str) -> None:
+    system, where = file_system(spark, path)
+    system.delete(where, True)
+
+
+@contextmanager
+def arrow_batch_bytes(spark: SparkSession, most: int) -> Iterator[None]:
+    """Bound the bytes of Arrow batches of the actions inside; the session's own value is put back."""
+    before = spark.conf.get(_BATCH_BYTES, None)
+    spark.conf.set(_BATCH_BYTES, str(most))
+    try:
+        yield
+    finally:
+        spark.conf.unset(_BATCH_BYTES) if before is None else spark.conf.set(_BATCH_BYTES, before)
+
+
+def written(df: DataFrame, label: str, compression: str = "zstd") -> DataFrame:
+    """Write ``df`` to the shared folder and read it again: cuts lineage, survives lost executors."""
     path = shared_path(df.sparkSession, label)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    df.write.option("compression", compression).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._written_at = path
+    return out
+
+
+def discard(*tables: DataFrame) -> None:
+    """Delete written tables that no later plan reads."""
+    for df in tables:
+        path = getattr(df, "_written_at", None)
+        if path:
+            delete(df.sparkSession, path)
+
+
+def settled(spark: SparkSession, make: Callable[[], DataFrame], label: str) -> DataFrame:
+    """The result of ``make``, written; everything else that was written on the way is deleted."""
+    mine: list[str] = []
+    _scopes.append(mine)
+    out = None
+    try:
+        out = written(make(), label)
+    finally:
+        _scopes[:] = [s for s in _scopes if s is not mine]
+        for path in mine:
+            if out is None or path != out._written_at:
+                delete(spark, path)
+    return out
