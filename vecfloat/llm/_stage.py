@@ -1,66 +1,34 @@
-"""Written tables in the folder that all executors share."""
+"""Written tables of the training-data operators, and Arrow stages with bounded batches."""
 
 from __future__ import annotations
 
-import atexit
 import ctypes
-import shutil
-import tempfile
-import uuid
 from collections.abc import Callable, Iterable, Iterator
 
+import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
 
-_local_dir: str | None = None
+from vecfloat import scratch
+from vecfloat.scratch import delete, discard, settled
+from vecfloat.scratch import shared_path as new_path
 
+__all__ = ["arrow_map", "delete", "discard", "documents", "fresh", "new_path", "placed", "settled", "stage"]
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder of ``spark.checkpoint.dir``; where it is unset, on a local master only, a temporary one."""
-    global _local_dir
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if named:
-        return named.rstrip("/")
-    if not spark.sparkContext.master.startswith("local["):
-        raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
-    if _local_dir is None:
-        _local_dir = tempfile.mkdtemp(prefix="vecfloat-")
-        atexit.register(shutil.rmtree, _local_dir, ignore_errors=True)
-    return f"file://{_local_dir}"
-
-
-def new_path(spark: SparkSession, label: str) -> str:
-    """A path below the shared folder that nothing else uses."""
-    return f"{shared_dir(spark)}/vecfloat/{label}-{uuid.uuid4().hex}"
+_MOST = 8 << 20
 
 
 def stage(df: DataFrame, label: str, compression: str = "zstd") -> DataFrame:
-    """Write ``df`` to the shared folder and read it again: cuts lineage, survives lost executors."""
-    spark = df.sparkSession
-    path = new_path(spark, label)
-    df.write.option("compression", compression).parquet(path)
-    out = spark.read.schema(df.schema).parquet(path)
-    out._staged_at = path
-    return out
-
-
-def discard(*staged: DataFrame) -> None:
-    """Delete staged tables that no later plan reads."""
-    for df in staged:
-        path = getattr(df, "_staged_at", None)
-        if path:
-            jvm = df.sparkSession._jvm
-            where = jvm.org.apache.hadoop.fs.Path(path)
-            where.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(where, True)
+    """Write ``df`` to the shared folder and read it again, with Arrow batches of few bytes on the way."""
+    with scratch.arrow_batch_bytes(df.sparkSession, _MOST):
+        return scratch.written(df, label, compression)
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
-_BATCH_BYTES, _MOST = "spark.sql.execution.arrow.maxBytesPerBatch", 8 << 20
-
-
 def _give_back() -> None:
     """Free memory goes back to the system: idle Python workers stay and would hold it."""
     pa.default_memory_pool().release_unused()
@@ -70,23 +38,61 @@ def _give_back() -> None:
         pass
 
 
+def _in_parts(batches: Iterator[pa.RecordBatch], most: int = _MOST) -> Iterator[pa.RecordBatch]:
+    """Batches cut into slices of about ``most`` bytes, at least one row each; nothing is copied."""
+    for batch in batches:
+        rows = batch.num_rows
+        if batch.nbytes <= most or rows < 2:
+            yield batch
+            continue
+        size = np.zeros(rows, np.int64)
+        for column in batch.columns:
+            if pa.types.is_string(column.type) or pa.types.is_binary(column.type):
+                size += np.diff(np.frombuffer(column.buffers()[1], np.int32)[column.offset : column.offset + rows + 1])
+        size += max(1, (batch.nbytes - int(size.sum())) // rows)
+        part = (np.cumsum(size) - size) // most
+        edges = [0, *(np.flatnonzero(np.diff(part)) + 1).tolist(), rows]
+        for a, b in zip(edges[:-1], edges[1:], strict=True):
+            yield batch.slice(a, b - a)
+
+
 def arrow_map(df: DataFrame, run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema) -> DataFrame:
-    """``df.mapInArrow`` in batches of bounded bytes, so that very long texts come few at a time.
+    """``df.mapInArrow`` in slices of bounded bytes, so that very long texts come few at a time.
 
-    The bound is a session setting that plans read when they run, so it stays set.
+    The session bounds what Spark sends at once (64 MB unless it says otherwise); no setting is changed.
     """
-    if df.sparkSession.conf.get(_BATCH_BYTES, None) != str(_MOST):
-        df.sparkSession.conf.set(_BATCH_BYTES, str(_MOST))
 
     def bounded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         try:
-            yield from run(batches)
+            yield from run(_in_parts(batches))
         finally:
             _give_back()
 
     return df.mapInArrow(bounded, schema)
 
 
+def placed(rows: DataFrame, group: list[str], order: list[str], name: str, label: str) -> DataFrame:
+    """``rows`` with ``name``, 1, 2, ... within its group (null a group of its own) by ``order``; ties in any order.
+
+    Rows are dealt out by ranges of group and order together and written, so a hot group is spread over
+    as many parts as its size asks for; places are counted within a part, and only the parts' counts are
+    summed along a group.
+    """
+    part, within, before, count, *key = fresh(rows.columns, "_part", "_within", "_before", "_count", *(f"_group{i}" for i in range(len(group))))
+    ranged = stage(rows.repartitionByRange(*group, *order).withColumn(part, F.spark_partition_id()), label)
+    counts = ranged.groupBy(*group, part).agg(F.count(F.lit(1)).alias(count))
+    along = Window.partitionBy(*group).orderBy(part)
+    named = [F.col(g).alias(k) for g, k in zip(group, key, strict=True)]
+    starts = counts.select(*named, F.col(part).alias(count + "p"), (F.sum(count).over(along) - F.col(count)).alias(before)).where(F.col(before) > 0)
+    same = F.col(part) == F.col(count + "p")
+    for g, k in zip(group, key, strict=True):
+        same = same & F.col(g).eqNullSafe(F.col(k))
+    numbered = ranged.withColumn(within, F.row_number().over(Window.partitionBy(part, *group).orderBy(*order)))
+    out = numbered.hint("merge").join(starts, same, "left")
+    place = F.coalesce(before, F.lit(0)).cast("long") + F.col(within)
+    return out.withColumn(name, place).drop(part, within, before, count + "p", *key)
+
+
 def fresh(columns: Iterable[str], *names: str) -> list[str]:
     """``names``, each lengthened until no column has it in any case."""
     taken, out = {c.lower() for c in columns}, []

@@ -8,8 +8,9 @@
 3. Pairs whose sizes allow the similarity and whose signatures make it likely are confirmed on the
    full sets, and confirmed links become components.
 4. Buckets whose members are then in one component are done. In the others, pairs across components
-   are compared by longer signatures in blocks of bounded size, each pair in the first band it shares, and
-   what passes is confirmed like the rest, so no link depends on the choice of centres.
+   are compared by longer signatures in blocks of bounded size: what lies outside a bucket's largest
+   component against all of it, each pair in the first band it shares. What passes is confirmed like the
+   rest, so no link depends on the choice of centres.
 
 Rows are told apart by a key written beside them, as ids may be null or repeat.
 """
@@ -26,7 +27,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from vecfloat.llm._chunks import by_bytes
-from vecfloat.llm._stage import arrow_map, discard, documents, fresh, stage
+from vecfloat.llm._stage import arrow_map, discard, documents, fresh, settled, stage
 from vecfloat.llm._words import M1, mixed, window_hashes, word_hashes
 from vecfloat.llm.components import components
 
@@ -45,7 +46,7 @@ class NearConfig:
     bands: int = 28
     minima: int = 1024
     deviations: float = 4.6
-    block: int = 1500
+    block: int = 256
     seed: int = 7
 
 
@@ -166,35 +167,35 @@ def _long_signatures(texts: DataFrame, cfg: NearConfig) -> DataFrame:
 def _across(members: DataFrame, cfg: NearConfig) -> DataFrame:
     """a, b: likely pairs across components within the buckets of ``members`` (band, place, rep, n, root, low, size).
 
-    A bucket of more than ``block`` members is cut into blocks, and each two of them meet in a task of
-    their own; within a task only members outside its largest component are compared with the others.
-    A pair counts in the first band whose minima (low bytes) it shares, so it comes out once.
+    Pairs that matter have a member outside the largest component of their bucket. So the bucket is cut
+    into blocks of about ``block`` members, the ones outside into blocks of their own, and each two blocks
+    meet in a unit of at most twice that size: of s members with o outside, s * ceil(o / block) +
+    o * ceil(s / block) rows are dealt out. A pair counts in the first band whose minima (low bytes) it shares,
+    so it comes out once.
     """
-    parts = F.ceil(F.col("size") / cfg.block).cast("int")
-    mine = F.pmod(F.xxhash64("rep"), F.col("parts")).cast("int")
-    units = (
-        members.withColumn("parts", parts)
-        .withColumn("mine", mine)
-        .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-        .select("band", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), "mine", "rep", "n", "root", "low", "place")
-        .repartition("band", "i", "j")
-        .sortWithinPartitions("band", "i", "j")
-    )
+    ranked = members.groupBy("band", "root").agg(F.count(F.lit(1)).alias("c")).groupBy("band").agg(F.max(F.struct("c", "root")).alias("most"))
+    ranked = stage(ranked.select(F.col("band").alias("_band"), F.col("most.root").alias("main"), F.col("most.c").alias("inside")), "near-main")
+    sized = members.hint("merge").join(ranked, F.col("band") == F.col("_band"))
+    blocks, others = (F.ceil(F.col(x) / cfg.block).cast("int") for x in ("size", "beyond"))
+    sized = sized.withColumn("beyond", F.col("size") - F.col("inside")).withColumn("blocks", blocks).withColumn("others", others).withColumn("outside", F.col("root") != F.col("main"))
+    block, other = F.pmod(F.xxhash64("rep"), "blocks").cast("int"), F.pmod(F.xxhash64("rep", F.lit(1)), "others").cast("int")
+    columns = ["band", "i", "j", "probe", "outside", "rep", "n", "root", "place", "low"]
+    every = sized.withColumn("i", block).withColumn("j", F.explode(F.sequence(F.lit(0), F.col("others") - 1))).withColumn("probe", F.lit(False))
+    probes = sized.where("outside").withColumn("j", other).withColumn("i", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).withColumn("probe", F.lit(True))
+    units = every.select(*columns).unionByName(probes.select(*columns)).repartition("band", "i", "j").sortWithinPartitions("band", "i", "j")
     k, least, percent = cfg.rows * cfg.bands, _least(cfg, cfg.minima), cfg.percent
 
-    def pairs(rows: list[tuple]) -> Iterator[pa.RecordBatch]:
-        same = rows[0][1] == rows[0][2]
-        mine, rep, n, root = (np.array([r[c] for r in rows], np.int64) for c in (3, 4, 5, 6))
-        place = rows[0][8]
-        low = np.frombuffer(b"".join(r[7] for r in rows), np.uint8).reshape(len(rows), -1)
-        bands = low[:, :k].reshape(len(rows), cfg.bands, cfg.rows)[:, :place]
-        names, count = np.unique(root, return_counts=True)
-        outside = root != names[np.argmax(count)]
+    def pairs(parts: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        unit = pa.concat_batches(parts)
+        probe, outside = (np.asarray(unit.column(c)) for c in (3, 4))
+        rep, n, root = (unit.column(c).to_numpy() for c in (5, 6, 7))
+        place = unit.column(8)[0].as_py()
+        low = np.frombuffer(b"".join(unit.column(9).to_pylist()), np.uint8).reshape(len(rep), -1)
+        bands = low[:, :k].reshape(len(rep), cfg.bands, cfg.rows)[:, :place]
+        own = np.flatnonzero(~probe)
         a, b = [], []
-        for i in np.flatnonzero(outside):
-            c = (root != root[i]) & (np.minimum(n, n[i]) * 100 >= np.maximum(n, n[i]) * percent) & (same | (mine != mine[i]))
-            c &= ~outside | (rep > rep[i])  # two outside ones meet once
-            c = np.flatnonzero(c)
+        for i in np.flatnonzero(probe):
+            c = own[(root[own] != root[i]) & (np.minimum(n[own], n[i]) * 100 >= np.maximum(n[own], n[i]) * percent) & (~outside[own] | (rep[own] > rep[i]))]  # two outside ones meet once
             c = c[(low[c] == low[i]).sum(axis=1) >= least]
             c = c[~(bands[c] == bands[i]).all(axis=2).any(axis=1)]
             a.append(np.minimum(rep[c], rep[i]))
@@ -203,16 +204,21 @@ def _across(members: DataFrame, cfg: NearConfig) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(a)), pa.array(np.concatenate(b))], ["a", "b"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        unit, rows = None, []
+        unit, held = None, []
         for batch in batches:
-            for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if row[:3] != unit and rows:
-                    yield from pairs(rows)
-                    rows = []
-                unit = row[:3]
-                rows.append(row)
-        if rows:
-            yield from pairs(rows)
+            if not batch.num_rows:
+                continue
+            keys = np.stack([batch.column(c).to_numpy().astype(np.int64) for c in range(3)])
+            edges = [0, *(np.flatnonzero((keys[:, 1:] != keys[:, :-1]).any(axis=0)) + 1).tolist(), batch.num_rows]
+            for start, end in zip(edges[:-1], edges[1:], strict=True):
+                this = tuple(keys[:, start].tolist())
+                if this != unit and held:
+                    yield from pairs(held)
+                    held = []
+                unit = this
+                held.append(batch.slice(start, end - start))
+        if held:
+            yield from pairs(held)
 
     return arrow_map(units, run, "a long, b long").distinct()
 
@@ -240,12 +246,15 @@ def _classed(rows: DataFrame, cfg: NearConfig) -> DataFrame:
     tried = stage(_likely(star, nodes, cfg), "near-pairs")
     edges = stage(_confirmed(tried, texts, cfg), "near-links")
     roots = components(edges)
+    discard(edges)
 
     rooted = members.hint("merge").join(roots, members["rep"] == roots["node"], "left").withColumn("root", F.coalesce("root", "rep"))
     rooted = stage(rooted.select("band", "place", "rep", "n", "size", "root"), "near-rooted")
+    discard(members)
     open_ = rooted.where("size > 2").groupBy("band").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1").select("band")
     open_ = stage(open_, "near-open-bands")  # written, so that Spark can split a hot band of the join
     left = stage(rooted.hint("merge").join(open_, "band"), "near-open")
+    discard(rooted, open_)
     again = left.select(F.col("rep").alias("_id")).distinct()
     longer = stage(_long_signatures(texts.hint("merge").join(again, texts["row"] == again["_id"], "left_semi"), cfg), "near-longer")
     likely = _across(left.hint("merge").join(longer, left["rep"] == longer["row"]), cfg)
@@ -253,13 +262,16 @@ def _classed(rows: DataFrame, cfg: NearConfig) -> DataFrame:
     if not more.isEmpty():
         known = roots.select(F.col("node").alias("u"), F.col("root").alias("v"))
         roots = components(known.unionByName(_confirmed(more, texts, cfg)))
+    discard(left, longer, tried, more, texts)
 
     # each component is named by its least id, and that id's row stands for it
     linked = roots.unionByName(roots.select(F.col("root").alias("node"), "root").distinct())
     linked = stage(linked.hint("merge").join(nodes.select(F.col("rep").alias("node"), "rep_id"), "node"), "near-linked")
     least = F.min(F.struct(F.col("rep_id").isNull().alias("no_id"), "rep_id", "node")).alias("least")
     named = stage(linked.groupBy("root").agg(least).select("root", F.col("least.rep_id").alias("name"), F.col("least.node").alias("stands")), "near-named")
-    named = stage(linked.select("node", "root").hint("merge").join(named, "root").select("node", "name", "stands"), "near-names")
+    by_root = named
+    named = stage(linked.select("node", "root").hint("merge").join(by_root, "root").select("node", "name", "stands"), "near-names")
+    discard(linked, by_root)
 
     classed = keys.hint("merge").join(nodes.select("digest", "rep", "rep_id"), "digest", "left").hint("merge").join(named, F.col("rep") == F.col("node"), "left")
     component = F.when(F.col("stands").isNotNull(), F.col("name")).when(F.col("rep").isNotNull(), F.col("rep_id")).otherwise(F.col("doc_id"))
@@ -281,7 +293,12 @@ def near_duplicates(docs: DataFrame, cfg: NearConfig = NearConfig(), id_col: str
 
 
 def near_deduplicated(docs: DataFrame, cfg: NearConfig = NearConfig()) -> DataFrame:
-    """``docs`` without the rows that another row of their component stands for."""
+    """``docs``, all its columns, without the rows that another row of their component stands for.
+
+    Texts without words (null, empty, white space) are linked with nothing and all stay; rows are told
+    apart whatever their ids, so of repeated rows one stays; an empty table gives an empty one; columns
+    of any name are carried along.
+    """
     key, gone_key = fresh(docs.columns, "row_key", "gone_key")
     rows = stage(docs.withColumn(key, F.monotonically_increasing_id()), "near-rows")
     classed = _classed(rows.select(F.col(key).alias("row"), F.col("doc_id").cast("long").alias("doc_id"), "text"), cfg)
@@ -290,4 +307,5 @@ def near_deduplicated(docs: DataFrame, cfg: NearConfig = NearConfig()) -> DataFr
 
 
 def op1(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return near_duplicates(documents(spark, sf_dir), NearConfig(words=4))
+    """``near_duplicates`` of all documents by four words; nulls, repeats and empty tables as there."""
+    return settled(spark, lambda: near_duplicates(documents(spark, sf_dir), NearConfig(words=4)), "near-classes")

@@ -103,7 +103,7 @@ def exact_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text"
     keys = stage(rows.drop("text"), "dedup-keys")
 
     state = StreamDeduplicator(spark)
-    state.ingest(spark.readStream.schema(keys.schema).parquet(keys._staged_at))
+    state.ingest(spark.readStream.schema(keys.schema).parquet(keys._written_at))
     groups = stage(state.groups(), "dedup-groups")
 
     # hits, with their bytes: only rows of groups of two or more leave this join
