@@ -73,8 +73,10 @@ def test_state_lives_on_across_streams(spark):
         rows = rows.withColumn("digest", stream_dedup.content_digest()).selectExpr("digest", "id", "struct(id) as locator")
         rows.write.mode("append").parquet(arrivals)
         state.ingest(spark.readStream.schema(rows.schema).parquet(arrivals))
-    got = {(r.keep.id, r.group_size) for r in state.groups().collect()}
-    assert got == {(5, 3), (9, 1)}
+    for opened in (state, StreamDeduplicator(spark, state.folder)):  # also by another object, as after a restart
+        assert {(r.keep.id, r.group_size) for r in opened.groups().collect()} == {(5, 3), (9, 1)}
+    with pytest.raises(ValueError, match="nothing was ingested"):
+        StreamDeduplicator(spark).groups()
 
 
 def test_equal_digests_of_different_texts_are_told_apart(spark, monkeypatch):
@@ -112,7 +114,7 @@ def test_near_on_documents(spark, small_docs):
     assert got == want
 
 
-@pytest.mark.parametrize("block", [1500, 7])
+@pytest.mark.parametrize("block", [256, 7])
 def test_near_in_a_dense_group(spark, block):
     """Copies of one text with more and more edits: many buckets stay open, blocks are cut, no link is lost."""
     rng = random.Random(3)

@@ -1,9 +1,13 @@
 from __future__ import annotations
 
+import math
 import random
+import struct
 from collections import Counter, defaultdict
 
 import pytest
+import xxhash
+from pyspark.sql import functions as F
 
 from vecfloat.llm import source_mix
 
@@ -103,3 +107,74 @@ def test_on_nothing(spark, no_docs):
 def test_no_python_in_the_plan(small_docs):
     plan = source_mix.mixture(small_docs)._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan and "Pandas" not in plan
+
+
+def chained(*values):
+    """Spark's xxhash64 of integers ("i"), longs and strings: each value's hash seeds the next, nulls are passed over."""
+    h = 42
+    for v in values:
+        if v is not None:
+            raw = v.encode() if isinstance(v, str) else struct.pack("<i", v[0]) if isinstance(v, tuple) else struct.pack("<q", v)
+            h = xxhash.xxh64_intdigest(raw, seed=h)
+    return h
+
+
+def signed(h):
+    return (h ^ 1 << 63) - (1 << 63)
+
+
+def brute_copies(groups, like, seed, fan_in):
+    """groups: (doc_id, source, size, rows, source_size, target) -> copies of each, by folding lists."""
+
+    def toss(depth, a, b):
+        return (chained((seed,), (depth,), a["h"], a["id"], b["h"], b["id"]) >> 11) * 2.0**-53
+
+    copies, waiting = {}, []
+    for g in groups:
+        i, source, size_, rows, source_size, target = g
+        expected = target / source_size * rows if source_size else 0.0
+        copies[g[:3]] = math.floor(expected)
+        if expected > math.floor(expected):
+            waiting.append({"g": g[:3], "source": source, "like": like[size_], "size": size_, "h": signed(chained(i, source, size_)), "id": i, "f": expected - math.floor(expected)})
+    blocks = max(1, math.ceil(len(groups) / fan_in))
+    levels = 1 + math.ceil(math.log(blocks, fan_in) - 1e-9) if blocks > 1 else 1
+    for e in waiting:
+        e["block"] = e["h"] % blocks
+    for depth in range(levels + 1):
+        units = defaultdict(list)
+        for e in waiting:
+            units[(e["source"],) if depth == levels else (e["source"], e["like"], e["block"])].append(e)
+        waiting = []
+        for unit in units.values():
+            carry, *rest = sorted(unit, key=lambda e: (e["like"], e["size"], e["h"], e["id"] is not None, e["id"] or 0))
+            for x in rest:
+                both = carry["f"] + x["f"]
+                over = both >= 1
+                wins = toss(depth, carry, x) * (2 - both if over else both) < (1 - carry["f"] if over else x["f"])
+                out, carry = (x, carry) if wins == over else (carry, x)
+                copies[out["g"]] += over
+                carry = carry | {"f": both - 1 if over else both}
+            if depth == levels:
+                copies[carry["g"]] += toss(depth + 1, carry, carry) < carry["f"]
+            else:
+                waiting.append(carry | {"block": carry["block"] // fan_in})
+    return copies
+
+
+@pytest.mark.parametrize("fan_in", [3, 128])
+def test_against_a_fold_over_lists(spark, small_docs, fan_in):
+    got = source_mix.mixed(small_docs, seed=5, fan_in=fan_in).collect()
+    sizes = spark.createDataFrame([(r["size"],) for r in got], "size long").distinct()
+    like = {r["size"]: r.like for r in sizes.select("size", F.floor(F.log2(F.col("size") + 1) * 8).alias("like")).collect()}
+    groups = [(r.doc_id, r.source, r["size"], r.rows, r.source_size, r.target) for r in got]
+    assert {(r.doc_id, r.source, r["size"]): r.copies for r in got} == brute_copies(groups, like, 5, fan_in)
+
+
+def test_repeated_rows_share_their_copies_exactly(spark):
+    """Rows alike in id, source and size take as many copies together as their group has."""
+    rows = [(i % 3 if i % 2 else None, f"w{i} " * 5, "s", i) for i in range(60)] + [(7, "same text here", "t", None)] * 9
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, mix_turn int").repartition(5)
+    want = {(r.doc_id, r.source): r.copies for r in source_mix.mixed(docs).collect()}
+    kept = source_mix.mixed_documents(docs).collect()
+    assert Counter((r.doc_id, r.source) for r in kept) == Counter(want)
+    assert sorted(map(repr, kept)) == sorted(map(repr, source_mix.mixed_documents(docs.repartition(2)).collect()))

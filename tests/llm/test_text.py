@@ -1,9 +1,11 @@
 from __future__ import annotations
 
 import hashlib
+import math
 import re
 from collections import Counter, defaultdict
 
+import numpy as np
 import pandas as pd
 import pytest
 
@@ -25,11 +27,80 @@ def test_languages_held_out(spark):
 def test_fallback_to_shorter_grams(spark):
     rows = [(i, t, lang) for i, (t, lang) in enumerate([("der hund und die katze und das haus", "de"), ("the dog and the cat and the house", "en")] * 20)]
     model = langid.fit(spark.createDataFrame(rows, "doc_id long, text string, lang string"))
-    assert model.languages == ["de", "en"] and "hund" in model.words and "cats" not in model.words
+    known = lambda w: model.words.find(langid._keys([w]))[0] >= 0
+    assert model.languages == ["de", "en"] and known("hund") and not known("cats")
     score = langid.Scorer(model)
-    assert score("hundhaus")[0] == "de" and score("cathouse")[0] == "en"
-    assert model.unseen("hunde") is not None
-    assert score("qqq")[1] <= 1 and score(None) == ("und", 0.0) and score("12 ?!") == ("und", 0.0) and score("²") == ("und", 0.0)
+    assert [x[0] for x in score(["hundhaus", "cathouse"])] == ["de", "en"]
+    assert score(["qqq"])[0][1] <= 1 and score([None, "12 ?!", "²"]) == [("und", 0.0)] * 3
+
+
+def brute_languages(train, texts):
+    """train: (text, lang). Words by their log frequency, unseen ones by their longest known n-grams, in plain dictionaries."""
+    names = sorted({lang for _, lang in train})
+    words, grams = defaultdict(Counter), defaultdict(Counter)
+    cut = lambda t: re.findall(r"[^\W\d_]+", (t or "").lower())
+    for t, lang in train:
+        for w in cut(t):
+            words[w][lang] += 1
+            marked = f"^{w}$"
+            for n in range(1, 6):
+                for i in range(len(marked) - n + 1):
+                    grams[marked[i : i + n]][lang] += 1
+
+    def shares(table, token):
+        logs = []
+        for lang in names:
+            total = sum(c[lang] for c in table.values())
+            logs.append(math.log(table[token][lang] + 0.5) - math.log(total + 0.5 * len(table)))
+        most = max(logs)
+        norm = most + math.log(sum(math.exp(x - most) for x in logs))
+        return [x - norm for x in logs]
+
+    known = {}
+
+    def word(w):
+        if w not in known:
+            if w in words:
+                known[w] = shares(words, w)
+            else:
+                marked, known[w] = f"^{w}$", [0.0] * len(names)
+                for n in range(5, 0, -1):
+                    hits = [shares(grams, g) for i in range(len(marked) - n + 1) if (g := marked[i : i + n]) in grams]
+                    if hits:
+                        known[w] = [sum(x) / len(hits) for x in zip(*hits, strict=True)]
+                        break
+        return known[w]
+
+    out = []
+    for t in texts:
+        found = cut(t)
+        if not any(c.isalpha() for w in found for c in w):
+            out.append(("und", 0.0))
+            continue
+        total = [sum(x) for x in zip(*map(word, found), strict=True)]
+        most = max(total)
+        out.append((names[total.index(most)], 1 / sum(math.exp(x - most) for x in total)))
+    return out
+
+
+def test_languages_against_plain_dictionaries(spark):
+    rng = __import__("random").Random(9)
+    syllables = {"aa": "ka lo mi ne tu".split(), "bb": "sha lor min ent ux".split(), "cc": "zo ka ent ré ña".split()}
+    text = lambda lang: " ".join("".join(rng.choice(syllables[lang]) for _ in range(rng.randrange(1, 4))) for _ in range(rng.randrange(1, 9)))
+    train = [(i, text(lang), lang) for i in range(60) for lang in [rng.choice("aa bb cc".split())]]
+    texts = [text(rng.choice(list(syllables))) for _ in range(60)] + [None, "", "12", "qqq ÿ", "kalo KALO_kalo9 zo"]
+    model = langid.fit(spark.createDataFrame(train, "doc_id long, text string, lang string"))
+    got = langid.Scorer(model)(texts)
+    for g, w in zip(got, brute_languages([r[1:] for r in train], texts), strict=True):
+        assert g[0] == w[0] and g[1] == pytest.approx(w[1], abs=1e-4)
+
+
+def test_every_language_is_learned(spark):
+    """However many there are and however few rows they have; the sample alone is bounded."""
+    word = lambda i: "wort" + chr(97 + i // 26) + chr(97 + i % 26)
+    rows = [(i, f"{word(i % 300)} und {word(i % 300)}x", f"l{i % 300:03d}") for i in range(900)] + [(1000 + i, "common words here", "big") for i in range(400)]
+    model = langid.fit(spark.createDataFrame(rows, "doc_id long, text string, lang string"), most_rows=900)
+    assert len(model.languages) == 301 and langid.Scorer(model)([f"{word(7)} {word(7)}x"])[0][0] == "l007"
 
 
 def test_languages_on_odd_rows(spark, odd_docs, odd_rows, no_docs):
@@ -74,6 +145,60 @@ def test_features_of_words_stand_alone():
         assert quality_clf.word_features([w], 1 << 16)[0].tolist() == want and len(want) == 2 * len(w) + 1
 
 
+def test_all_buckets_are_used():
+    """Words fall in one half, n-grams in the other, odd buckets as well as even ones."""
+    ids, first = quality_clf.word_features([f"w{i}x" for i in range(30_000)], 1 << 12)
+    grams = np.delete(ids, first)
+    assert ids[first].max() < 1 << 11 <= grams.min() and grams.max() < (1 << 12) - 1
+    for part in (ids[first], grams):
+        assert len(set(part[part % 2 == 1])) > 0.99 * (1 << 10) and len(set(part[part % 2 == 0])) > 0.99 * (1 << 10)
+
+
+def test_one_step_of_descent_by_hand():
+    cfg = quality_clf.ClassifierConfig(buckets=64, width=3)
+    model, _ = quality_clf.untrained(cfg)
+    model.weights[:] = [[0.1, -0.2, 0.3], [0.0, 0.5, -0.1]]
+    before = [model.vectors.astype(float).copy(), model.weights.astype(float).copy(), model.bias.astype(float).copy()]
+    at, share, rate = np.array([3, 40]), np.array([0.25, 0.75], np.float32), 0.5
+    quality_clf.descend(model, at, share, 1, rate)
+    h = [0.25 * a + 0.75 * b for a, b in zip(before[0][3], before[0][40], strict=True)]
+    z = [sum(w * x for w, x in zip(row, h, strict=True)) for row in before[1]]
+    p = [math.exp(x) / (math.exp(z[0]) + math.exp(z[1])) for x in z]
+    error = [p[0], p[1] - 1]  # of class 1
+    for c in range(2):
+        assert model.weights[c].tolist() == pytest.approx([w - rate * error[c] * x for w, x in zip(before[1][c], h, strict=True)], abs=1e-6)
+        assert model.bias[c] == pytest.approx(-rate * 0.1 * error[c], abs=1e-6)
+    back = [sum(error[c] * before[1][c][k] for c in range(2)) for k in range(3)]
+    for i, s in ((3, 0.25), (40, 0.75)):
+        assert model.vectors[i].tolist() == pytest.approx([v - rate * s / (0.25**2 + 0.75**2) * b for v, b in zip(before[0][i], back, strict=True)], abs=1e-6)
+    assert np.array_equal(np.delete(model.vectors, [3, 40], 0), np.delete(before[0].astype(np.float32), [3, 40], 0))
+
+
+def test_scores_are_those_of_the_mean_vector():
+    """Word by word in plain Python: the mean over all buckets of all words, then the softmax."""
+    cfg = quality_clf.ClassifierConfig(buckets=1 << 10, epochs=3)
+    texts = ["good fine words here", "bad bad bad thing", "", "fine fine", "x", "straße 🙂 words"]
+    model = quality_clf.train(texts, [1, 0, 1, 1, 0, 1], cfg)
+    for t, got in zip(texts, quality_clf.Scorer(model)(texts), strict=True):
+        vectors, words = [], t.split()
+        for i, w in enumerate(words):
+            vectors += [model.vectors[b].astype(float) for b in quality_clf.word_features([w], cfg.buckets)[0]]
+            vectors += [model.vectors[-1].astype(float)] * (i > 0 and w == words[i - 1])
+        h = sum(vectors) / len(vectors) if vectors else np.zeros(cfg.width)
+        z = model.weights.astype(float) @ h + model.bias
+        assert got == pytest.approx(math.exp(z[1]) / (math.exp(z[0]) + math.exp(z[1])), abs=1e-5)
+
+
+def test_long_labelled_texts_are_fitted(spark):
+    long = "solid " * 400_000
+    docs = spark.createDataFrame([(1, long), (2, "weak"), (2, "weak"), (3, None)], "doc_id long, text string")
+    labels = spark.createDataFrame([(1, 1), (2, 0), (3, 0)], "doc_id long, quality int")
+    cfg = quality_clf.ClassifierConfig(epochs=40)
+    assert sorted((r.doc_id, len(r.text)) for r in quality_clf.labelled_sample(docs, labels, cfg).collect()) == [(1, len(long)), (2, 4), (3, 0)]
+    good, bad = quality_clf.Scorer(quality_clf.fit(docs, labels, cfg))(["solid solid", "weak"])
+    assert good > 0.5 > bad
+
+
 # quality rules
 def brute_statistics(text):
     words = re.findall(r"[^\x20\x09-\x0D]+", text)
@@ -97,19 +222,20 @@ def test_rules_on_odd_rows(odd_docs, odd_rows, no_docs):
     assert line_rules.quality_verdicts(no_docs).count() == 0
 
 
-def test_common_lines_deplete(spark):
-    """A line of many documents of a host goes; copies of one text count once; another host keeps it."""
+@pytest.mark.parametrize("count_texts", [False, True])
+def test_common_lines_deplete(spark, count_texts):
+    """A line of many documents of a host goes; another host keeps it; copies of one text are documents, or one text on request."""
     own = lambda i: " ".join(f"own{i}_{k}" for k in range(20))
     shared = " ".join(f"shared{k}" for k in range(200))
     rows = [(i, f"{shared.upper() if i % 2 else shared}\n{own(i)}", "h") for i in range(40)]
     rows += [(100, f"{shared}\n{own(100)}", "quiet"), (101, own(101), "h")]
     rows += [(200 + i, "copied " + own(999), "h") for i in range(50)]
     docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
-    got = {r.doc_id: r for r in line_rules.quality_verdicts(docs).collect()}
+    got = {r.doc_id: r for r in line_rules.quality_verdicts(docs, count_texts=count_texts).collect()}
     assert all(not got[i].kept and got[i].removed_words == 200 and not got[i].base_failed for i in range(40))
-    assert got[100].kept and got[101].kept and all(got[200 + i].kept for i in range(50))
-    texts = {r.doc_id: r.text for r in line_rules.common_lines_removed(docs).collect()}
-    assert texts[3] == own(3) and texts[100] == rows[40][1] and texts[200] == rows[42][1]
+    assert got[100].kept and got[101].kept and all(got[200 + i].kept == count_texts for i in range(50))
+    texts = {r.doc_id: r.text for r in line_rules.common_lines_removed(docs, count_texts=count_texts).collect()}
+    assert texts[3] == own(3) and texts[100] == rows[40][1] and texts[200] == (rows[42][1] if count_texts else "")
 
 
 # secrets
@@ -172,7 +298,7 @@ def test_random_strings_of_any_shape_and_beside_other_text():
         "path": lambda: ("documents/archive/report/", some(mixed, 24), ""), "uuid": lambda: (uuid + "/", some(mixed, 24), ""), "digest": lambda: ("", some(mixed, 24), "=" + digest),
     }
     tokenizer = secret_scan._tokenizer(public.path("byte_bpe_50k.tiktoken"), public.PATTERN)
-    find = lambda t: secret_scan.random_spans(t, tokenizer, 1.9, secret_scan.base_spans(t))
+    find = lambda t: secret_scan.random_spans(t, tokenizer, secret_scan.ScanConfig(), secret_scan.base_spans(t))
     for name, shape in shapes.items():
         found = 0
         for _ in range(300):
@@ -184,6 +310,94 @@ def test_random_strings_of_any_shape_and_beside_other_text():
         assert find(t) == [], t
 
 
+def brute_random(text, tokenizer, taken, max_ratio=1.9, mixed=12, plain=20):
+    """Strings character by character: those outside known ones and base spans, whole or else by their parts."""
+    cut = [False] * len(text)
+    for a, _, b in taken:
+        cut[a:b] = [True] * (b - a)
+    for kind in (
+        r"(?<![0-9a-fA-F])[0-9a-fA-F]{8}(-[0-9a-fA-F]{4}){3}-[0-9a-fA-F]{12}(?![0-9a-fA-F])", r"(?<![0-9])[12][0-9]{3}-[01][0-9]-[0-3][0-9](T[0-2][0-9])?(?![0-9])",
+        *(f"(?<![0-9A-Za-z])[0-9a-fA-F]{{{n}}}(?![0-9A-Za-z])" for n in (32, 40, 56, 64, 96, 128)),
+    ):
+        for m in re.finditer(kind, text):
+            cut[m.start() : m.end()] = [True] * len(m[0])
+
+    def hard(s):
+        if len(s) < mixed or not re.search("[A-Za-z0-9]", s) or (len(s) < plain and not (re.search("[A-Za-z]", s) and re.search("[0-9]", s))):
+            return False
+        if len(s) / len(tokenizer.encode_ordinary(s)) >= max_ratio:
+            return False
+        if not re.fullmatch(r"([A-Za-z]+[_/-]+)*[A-Za-z]+[0-9]{0,4}", s):
+            return True
+        for part in re.split("[_/-]+", s):
+            for w in re.findall(r"[A-Z]+(?![a-z])|[A-Z]?[a-z]+", part) if len(part) > 1 else []:
+                n = len(tokenizer.encode_ordinary(" " + w.lower()))
+                if not (len(w) >= 2 if n == 1 else len(w) / n >= 2.5):
+                    return True
+        return False
+
+    def parts(a, b, separators):
+        if hard(text[a:b]):
+            return [(a, 3, b)]
+        if not separators:
+            return []
+        out, start = [], a
+        for i in range(a, b + 1):
+            if i == b or text[i] in separators[0]:
+                out += parts(start, i, separators[1:]) if i > start else []
+                start = i + 1
+        return out
+
+    found, start = [], None
+    ok = lambda i: i < len(text) and not cut[i] and re.match("[A-Za-z0-9+/_=-]", text[i])
+    for i in range(len(text) + 1):
+        if ok(i):
+            start = i if start is None else start
+        elif start is not None:
+            a, b = start, i
+            while start > 0 and cut[start - 1] and a < b and text[a] in "=/_-":
+                a += 1
+            while i < len(text) and cut[i] and b > a and text[b - 1] in "=/_-":
+                b -= 1
+            found += parts(a, b, ("=", "/", "-_"))
+            start = None
+    return found
+
+
+def test_random_spans_against_a_plain_walk():
+    import random
+    import string
+
+    rng = random.Random(8)
+    tokenizer = secret_scan._tokenizer(public.path("byte_bpe_50k.tiktoken"), public.PATTERN)
+    pool = [
+        lambda: "".join(rng.choice(string.ascii_letters + string.digits) for _ in range(rng.randrange(4, 40))), lambda: "".join(rng.choice(string.ascii_lowercase) for _ in range(rng.randrange(4, 40))),
+        lambda: rng.choice(["ordinary", "words", "some_path", "camelCase", "=", "/", "-", "__", " ", "\n", "é", "password: ", "2024-01-15T10", "a+b/c"]), lambda: "".join(rng.choice("0123456789abcdef") for _ in range(rng.choice([7, 16, 32, 40]))),
+        lambda: "550e8400-e29b-41d4-a716-446655440000", lambda: "AKIA" + "".join(rng.choice(string.ascii_uppercase) for _ in range(16)),
+    ]
+    hits = 0
+    for _ in range(400):
+        t = "".join(rng.choice(pool)() + rng.choice(["", "", " ", "=", "/", "-"]) for _ in range(rng.randrange(1, 12)))
+        base = secret_scan.base_spans(t)
+        got = secret_scan.random_spans(t, tokenizer, secret_scan.ScanConfig(), base)
+        assert got == brute_random(t, tokenizer, base), t
+        hits += len(got)
+    assert hits > 200
+
+
+def test_time_of_a_long_log_grows_with_its_length():
+    import time
+
+    tokenizer = secret_scan._tokenizer(public.path("byte_bpe_50k.tiktoken"), public.PATTERN)
+    took = []
+    for n in (4000, 16_000):
+        t = "token=abcdefghijklmnop0 Zq8xV2nLr0TtYw5KpJb3HsDf\n" * n
+        base, began = secret_scan.base_spans(t), time.process_time()
+        assert len(secret_scan.random_spans(t, tokenizer, secret_scan.ScanConfig(), base)) == n
+        took.append(time.process_time() - began)
+    assert took[1] < 10 * took[0]
+
+
 # chat
 def test_preferences_against_duckdb(spark, same_rows):
     same_rows(preference_chat.op4(spark, SF), preference_chat.OP4_SQL, SF)
@@ -214,13 +428,14 @@ def test_preference_rendering(spark):
     assert preference_chat.formatted(empty, preference_chat.preference_pairs(empty)).count() == 0
 
 
-@pytest.mark.parametrize("sizes", [[1], [2], [3, 1], [1, 1, 1], [5, 4]])
+@pytest.mark.parametrize("sizes", [[1], [2], [3, 1], [1, 1, 1], [701, 4]])
 def test_every_conversation_is_in_one_pair(spark, sizes):
     rows, c = [], 0
     for g, n in enumerate(sizes):
         for _ in range(n):
             rows.append((c * 5000, 0, "user", f"opening {g}"))
             c += 1
+    rows = [(r[0] * 10**9, *r[1:]) for r in rows]  # ids as far apart as hashes
     pairs = preference_chat.preference_pairs(spark.createDataFrame(rows, "conv_id long, turn int, role string, text string")).collect()
     ids = [i for p in pairs for i in (p.chosen, p.rejected) if i is not None]
-    assert sorted(ids) == [5000 * i for i in range(c)] and sum(p.rejected is None for p in pairs) == c % 2
+    assert sorted(ids) == [5000 * 10**9 * i for i in range(c)] and sum(p.rejected is None for p in pairs) == c % 2

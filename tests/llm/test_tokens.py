@@ -33,9 +33,7 @@ def codec():
 def tokenizer():
     from tokenizers import Tokenizer
 
-    t = Tokenizer.from_file(public.path("byte_bpe_50k.json"))
-    t.encode_special_tokens = True
-    return t
+    return Tokenizer.from_file(public.path("byte_bpe_50k.json"))
 
 
 def runs(r):
@@ -66,6 +64,18 @@ def test_long_pieces(codec, library):
         assert codec.bpe.encode_piece(text.encode()) == library.encode_ordinary(text)
 
 
+def test_memory_of_a_long_piece(codec):
+    """Some 40 bytes a byte of the piece, and a few objects."""
+    import tracemalloc
+
+    piece = b"qzxv" * 50_000
+    tracemalloc.start()
+    ids = codec.bpe.encode_piece(piece)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert b"".join(codec.bpe.tokens[i] for i in ids) == piece and peak < 130 * len(piece)
+
+
 def test_bpe_on_odd_rows(odd_docs, odd_rows, library):
     want = Counter()
     for r in odd_rows:
@@ -125,5 +135,18 @@ def test_blocks_are_cut_and_read_in_order(spark, small_docs, monkeypatch, tokeni
     assert all(list(r.ids) == [*tokenizer.encode(by_id[r.doc_id], add_special_tokens=False).ids, 0] for r in got)
 
 
+def test_strings_of_special_tokens(tokenizer):
+    """As the library has them, or as text on request."""
+    import pyarrow as pa
+
+    texts = ["hello <|endoftext|> x", "plain words", "<|endoftext|>", None, "a<|endoftext|><|endoftext|>b", "<|endoftext |>"]
+    for as_text in (False, True):
+        tokenizer.encode_special_tokens = as_text
+        want = [tokenizer.encode(t or "", add_special_tokens=False).ids for t in texts]
+        tokenizer.encode_special_tokens = False
+        assert runs(token_binary.LibraryEncoder(public.path("byte_bpe_50k.json"), public.PATTERN, as_text).encode(pa.array(texts))) == want
+        assert (50256 in want[0]) != as_text
+
+
 def test_files_on_nothing(spark, no_docs):
     assert token_binary.read(spark, files_of(no_docs)).count() == 0

@@ -4,7 +4,7 @@ A tree over the byte positions of a piece holds at each leaf the rank of the pai
 and at each inner node the leftmost least one below it. The root names the next merge; a merge
 changes the leaves of the merged token, of the one it swallowed and of the one before, each a point
 update along one path to the root. Pieces of up to 64 bytes are encoded side by side in numpy, all
-trees of one width in one array; longer ones by the same tree in plain lists, in n log n steps.
+trees of one width in one array; longer ones by the same tree alone, in n log n steps.
 """
 
 from __future__ import annotations
@@ -79,7 +79,7 @@ class ByteBPE:
         return out
 
     def encode_piece(self, piece: bytes) -> list[int]:
-        """One piece, of any length, by a tree in lists."""
+        """One piece, of any length, by one tree: 8 bytes a node and 4 a link, some 40 a byte of the piece."""
         if piece in self.ranks:
             return [self.ranks[piece]]
         n = len(piece)
@@ -87,15 +87,17 @@ class ByteBPE:
             return [int(self.byte_id[b]) for b in piece]
         pair_rank, none = self.pair_rank, int(_NONE)
         width = 1 << (n - 1).bit_length()
-        token, after, before = self.byte_id[np.frombuffer(piece, np.uint8)].tolist(), list(range(1, n + 1)), list(range(-1, n))
-        tree = [none] * (2 * width)
-        for i in range(n - 1):
-            r = pair_rank.get(token[i] << 32 | token[i + 1])
-            if r is not None:
-                tree[width + i] = r * width + i
-        for p in range(width - 1, 0, -1):
-            a, b = tree[2 * p], tree[2 * p + 1]
-            tree[p] = a if a < b else b
+        ids = self.byte_id[np.frombuffer(piece, np.uint8)]
+        nodes = np.full(2 * width, _NONE, np.int64)
+        rank = self._rank_of(ids[:-1], ids[1:])
+        nodes[width : width + n - 1] = np.where(rank == _NONE, _NONE, rank * width + np.arange(n - 1))
+        step = width
+        while step > 1:
+            nodes[step // 2 : step] = np.minimum(nodes[step : 2 * step : 2], nodes[step + 1 : 2 * step : 2])
+            step //= 2
+        links = [ids.astype(np.int32), np.arange(1, n + 1, dtype=np.int32), np.arange(-1, n, dtype=np.int32)]
+        del ids, rank
+        tree, (token, after, before) = memoryview(nodes), map(memoryview, links)
 
         def put(i: int, value: int) -> None:
             p = width + i
@@ -250,6 +252,7 @@ def encoded(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", te
 
 
 def op9(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``encoded`` for all documents, without the ids; nulls, repeats and empty tables as there."""
     from vecfloat import _tokenizer_assets as public
 
     return encoded(documents(spark, sf_dir), public.path("byte_bpe_multi_50k.tiktoken"), public.PATTERN, with_ids=False)

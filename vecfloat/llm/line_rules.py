@@ -1,8 +1,9 @@
 """Quality rules: statistics of each text, and the frequency of its lines across documents.
 
-Lines are normalised and hashed; a line is counted once for each different text of its host that has it, so a
-group of exact copies counts as one document. Lines above the limit are removed, and a document that
-is depleted by that is rejected, as is one that fails the base rules.
+Lines are normalised and hashed, and a line is counted once for each document of its host that has it.
+Lines above the limit are removed, and a document that is depleted by that is rejected, as is one that
+fails the base rules. Exact copies are documents of their own, as the rule counts documents; with
+``count_texts`` a group of them counts as one, for tables that no deduplication went over before.
 """
 
 from __future__ import annotations
@@ -17,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from vecfloat.llm._chunks import by_bytes
-from vecfloat.llm._stage import arrow_map, documents, stage
+from vecfloat.llm._stage import arrow_map, documents, settled, stage
 from vecfloat.llm._words import WHITE, window_hashes, word_hashes
 
 SYMBOLS = "#*$%&|<>"
@@ -88,23 +89,32 @@ def document_statistics(docs: DataFrame, id_col: str = "doc_id", host: str = "so
     return arrow_map(rows, run, schema).withColumn("row", F.monotonically_increasing_id())
 
 
+def _common(lines: DataFrame, max_documents: int, count_texts: bool) -> DataFrame:
+    """_host, _key of lines (host, key, digest; one row for each row and line) above the limit.
+
+    Documents are counted by partial sums in each task, so a line that every document has costs one row a task.
+    """
+    if count_texts:
+        lines = lines.select("host", "key", "digest").distinct()
+    count = lines.groupBy("host", "key").agg(F.count(F.lit(1)).alias("documents")).where(F.col("documents") > max_documents)
+    return stage(count.select(F.col("host").alias("_host"), F.col("key").alias("_key")), "line-common")
+
+
 def quality_verdicts(
-    docs: DataFrame, max_documents: int = 30, min_words: int = 10, max_repeat_percent: int = 20, min_left: float = 0.3, **columns
+    docs: DataFrame, max_documents: int = 30, min_words: int = 10, max_repeat_percent: int = 20, min_left: float = 0.3, count_texts: bool = False, **columns
 ) -> DataFrame:
     """One row per row of ``docs``: doc_id, the statistics, base_failed, removed_words, kept.
 
-    A line is removed when more than ``max_documents`` different texts of its host have it; a document
-    is depleted when fewer than ``min_words`` words or less than ``min_left`` of its words are left. A
+    A line is removed when more than ``max_documents`` documents of its host have it; a document is
+    depleted when fewer than ``min_words`` words or less than ``min_left`` of its words are left. A
     null text counts as empty and fails for want of words; a null host is a host of its own. Repeated
-    rows get the same verdict each; extra columns are left out; an empty table gives an empty result.
+    rows are a document each and get the same verdict; extra columns are left out; an empty table gives
+    an empty result.
     """
     stats = stage(document_statistics(docs, **columns), "line-statistics")
     each = stats.select("row", "host", "digest", F.explode(F.arrays_zip("line_keys", "line_words")).alias("line"))
     lines = each.select("row", "host", "digest", F.col("line.line_keys").alias("key"), F.col("line.line_words").alias("words"))
-    common = (
-        lines.select("host", "key", "digest").distinct().groupBy("host", "key").agg(F.count(F.lit(1)).alias("documents")).where(F.col("documents") > max_documents)
-    )
-    common = stage(common.select(F.col("host").alias("_host"), F.col("key").alias("_key")), "line-common")
+    common = _common(lines, max_documents, count_texts)
     hit = lines.hint("merge").join(common, (F.col("key") == F.col("_key")) & F.col("host").eqNullSafe(F.col("_host")), "left_semi")
     removed = stage(hit.groupBy("row").agg(F.sum("words").alias("removed_words")), "line-removed")
     out = stats.drop("host", "digest", "line_keys", "line_words").hint("merge").join(removed, "row", "left")
@@ -120,8 +130,12 @@ def quality_verdicts(
     )
 
 
-def common_lines_removed(docs: DataFrame, max_documents: int = 30, id_col: str = "doc_id", host: str = "source", text: str = "text") -> DataFrame:
-    """doc_id, host and the text without the lines above the limit, for each row of ``docs``."""
+def common_lines_removed(docs: DataFrame, max_documents: int = 30, count_texts: bool = False, id_col: str = "doc_id", host: str = "source", text: str = "text") -> DataFrame:
+    """doc_id, host and the text without the lines above the limit, for each row of ``docs``.
+
+    A null text counts as empty; a null host is a host of its own; repeated rows are a document each; extra
+    columns are left out; an empty table gives an empty result.
+    """
     rows = docs.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"cast(`{host}` as string) as host", f"coalesce(`{text}`, '') as text")
     rows = stage(rows.withColumn("row", F.monotonically_increasing_id()), "line-rows")
 
@@ -131,17 +145,20 @@ def common_lines_removed(docs: DataFrame, max_documents: int = 30, id_col: str =
 
     lines = rows.select("row", "doc_id", "host", F.posexplode(F.arrays_zip(F.split("text", "\n", -1).alias("line"), keys("text").alias("key"))).alias("at", "x"))
     lines = stage(lines.select("row", "doc_id", "host", "at", "x.line", "x.key"), "line-lines")
-    texts = rows.select("row", F.sha2("text", 256).alias("digest"))
     worded = lines.where(F.length(F.btrim("line", F.lit(WHITE))) > 0)
-    common = worded.join(texts, "row").select("host", "key", "digest").distinct().groupBy("host", "key").count().where(F.col("count") > max_documents)
-    common = stage(common.select(F.col("host").alias("_host"), F.col("key").alias("_key")), "line-common")
+    if count_texts:
+        worded = worded.join(rows.select("row", F.sha2("text", 256).alias("digest")), "row").select("host", "key", "digest")
+    else:
+        worded = worded.select("row", "host", "key").distinct()
+    common = _common(worded, max_documents, count_texts)
     left = lines.hint("merge").join(common, (F.col("key") == F.col("_key")) & F.col("host").eqNullSafe(F.col("_host")), "left_anti")
     kept = left.groupBy("row").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("at", "line"))), lambda x: x["line"]), "\n").alias("text"))
     return rows.drop("text").hint("merge").join(kept, "row", "left").select("doc_id", "host", F.coalesce("text", F.lit("")).alias("text"))
 
 
 def op5(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return quality_verdicts(documents(spark, sf_dir))
+    """``quality_verdicts`` on all documents; nulls, repeats and empty tables as there."""
+    return settled(spark, lambda: quality_verdicts(documents(spark, sf_dir)), "line-verdicts")
 
 
 OP5_SQL = r"""
@@ -159,7 +176,7 @@ lines AS (
   FROM (SELECT doc_id, host, t, unnest(string_split(t, chr(10))) AS line, generate_subscripts(string_split(t, chr(10)), 1) AS pos FROM d)
 ), worded AS (SELECT * FROM lines WHERE len(words) > 0),
 dups AS (SELECT doc_id, count(*) AS n FROM (SELECT doc_id, row_number() OVER (PARTITION BY doc_id, line ORDER BY pos) AS k FROM worded) WHERE k > 1 GROUP BY doc_id),
-common AS (SELECT host, words FROM worded GROUP BY host, words HAVING count(DISTINCT t) > 30),
+common AS (SELECT host, words FROM worded GROUP BY host, words HAVING count(DISTINCT doc_id) > 30),
 removed AS (SELECT doc_id, sum(len(words))::BIGINT AS n FROM worded JOIN common USING (host, words) GROUP BY doc_id),
 base AS (
   SELECT doc_id, len(w) AS n_words, coalesce(list_sum(list_transform(w, lambda x: length(x))), 0)::BIGINT AS word_chars,

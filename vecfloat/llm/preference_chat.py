@@ -7,50 +7,39 @@ functions only: a conversation's turns meet in one row, nothing larger does.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from vecfloat.llm._stage import placed, settled, stage
+
 #: The frame of a rendered turn.
 OPEN, CLOSE = "<|im_start|>", "<|im_end|>\n"
 LEARNED = "assistant"
 
 
-def _place(rows: DataFrame, group: list[str], order: str, width: int = 256) -> DataFrame:
-    """``rows`` with ``place``, 1, 2, ... within its group by ``order``, distinct long values.
-
-    Places are counted in ranges of ``order`` of a bounded width, and only the ranges' counts are
-    summed along a group, so that a group of any size is spread over many tasks.
-    """
-    ranged = rows.withColumn("_range", F.floor(F.col(order) / width))
-    within = Window.partitionBy(*group, "_range").orderBy(order)
-    along = Window.partitionBy(*group).orderBy("_range")
-    counts = ranged.groupBy(*group, "_range").agg(F.count(F.lit(1)).alias("_n"))
-    before = counts.select(*group, "_range", (F.sum("_n").over(along) - F.col("_n")).alias("_before"))
-    placed = ranged.withColumn("_within", F.row_number().over(within))
-    return placed.join(before, [*group, "_range"]).withColumn("place", F.col("_before") + F.col("_within")).drop("_range", "_before", "_within")
-
-
 def preference_pairs(turns: DataFrame) -> DataFrame:
     """chosen, rejected: ids of conversations paired with a neighbour that opens with the same turn.
 
     Among the conversations of one first turn the first and second by id are a pair, the third and
     fourth, and so on; the one left over of each odd group pairs with the next left over by id, and the
     very last, if any, has a null partner. The smaller id is the chosen one. Every conversation is in
-    exactly one pair; turns of a null conv_id belong to none and are left out.
+    exactly one pair; turns of a null conv_id belong to none and are left out. Places are counted within
+    written ranges of opening and id, so an opening that a third of all conversations share is spread
+    over many tasks, whatever its ids look like.
     """
     rows = turns.where("conv_id is not null")
     opening = F.min(F.struct(F.col("turn").isNull(), "turn", F.col("role").isNull(), "role", F.col("text").isNull(), "text"))
     first = rows.groupBy(F.col("conv_id").cast("long").alias("conv")).agg(opening.alias("o"))
     first = first.select("conv", F.xxhash64("o.role", F.coalesce("o.text", F.lit("")), F.col("o.text").isNull()).alias("key"))
-    placed = _place(first, ["key"], "conv")
+    by_key = placed(first, ["key"], ["conv"], "place", "chat-openings")
     pair = F.floor((F.col("place") + 1) / 2).alias("pair")
 
     def paired(rows: DataFrame, *keys: str) -> DataFrame:
         return rows.groupBy(*keys, pair).agg(F.min("conv").alias("chosen"), F.max("conv").alias("last"), F.count(F.lit(1)).alias("n"))
 
-    by_opening = paired(placed, "key")
+    by_opening = stage(paired(by_key, "key"), "chat-opened")  # read twice below
     single = by_opening.where("n = 1").select(F.col("chosen").alias("conv"), F.lit(0).alias("all"))
-    rest = paired(_place(single, ["all"], "conv"), "all")
+    rest = paired(placed(single, ["all"], ["conv"], "place", "chat-left"), "all")
     both = by_opening.where("n = 2").select("chosen", "last", "n").unionByName(rest.select("chosen", "last", "n"))
     return both.select("chosen", F.when(F.col("n") == 2, F.col("last")).alias("rejected"))
 
@@ -84,6 +73,7 @@ def formatted(turns: DataFrame, pairs: DataFrame) -> DataFrame:
     Turns are taken by number (null first), then role and text; repeated rows are repeated turns. Two
     turns are the same when role and text are, null like null; a null role or text is rendered empty. A
     null rejected id has no turns: its completion and mask are empty. A conversation without turns has none either.
+    Extra columns are left out; no pairs, or no turns, give no rows or empty texts.
     """
     own = turns.where("conv_id is not null").groupBy(F.col("conv_id").cast("long").alias("conv")).agg(
         F.array_sort(F.collect_list(F.struct("turn", F.coalesce("role", F.lit("")).alias("r"), F.coalesce("text", F.lit("")).alias("t"), "role", "text"))).alias("turns")
@@ -113,8 +103,9 @@ def formatted(turns: DataFrame, pairs: DataFrame) -> DataFrame:
 
 
 def op4(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``formatted`` for the ``preference_pairs`` of all conversations, texts as digests; nulls, repeats and empty tables as there."""
     turns = spark.read.parquet(f"{sf_dir}/conversations.parquet").select("conv_id", "turn", "role", "text")
-    out = formatted(turns, preference_pairs(turns))
+    out = formatted(turns, settled(spark, lambda: preference_pairs(turns), "chat-pairs"))
     for c in ("prompt", "chosen", "rejected"):
         out = out.withColumn(f"{c}_sha256", F.sha2(F.col(c), 256))
     return out.drop("prompt", "chosen", "rejected")

@@ -1,7 +1,7 @@
 """Quality classifier: hashed word and character n-gram vectors, averaged for each text.
 
-Each word has a bucket of its own, its n-grams of three and four characters share others, and a word
-equal to the one before adds a bucket for that. A text's vector is the mean over all of them; a softmax
+Words are hashed to one half of the buckets, their n-grams of three and four characters to the other, and a
+word equal to the one before adds the last bucket. A text's vector is the mean over all of them; a softmax
 of it gives the classes. Vectors and weights are trained together by stochastic gradient descent in numpy.
 """
 
@@ -24,12 +24,12 @@ from vecfloat.llm._words import M1, mixed
 
 @dataclass(frozen=True)
 class ClassifierConfig:
-    """``most_docs`` labelled rows at most are fitted, of at most ``most_chars`` characters each."""
+    """``most_docs`` labelled ids at most are fitted, whole texts of any length; only their features, at most
+    ``buckets`` numbers a text, reach the driver."""
 
     buckets: int = 1 << 16
     width: int = 16
     most_docs: int = 2000
-    most_chars: int = 1_000_000
     epochs: int = 8
     rate: float = 0.5
     seed: int = 11
@@ -61,11 +61,12 @@ def word_features(words: list[str], buckets: int) -> tuple[np.ndarray, np.ndarra
     each = 2 * grams + 1
     first = np.cumsum(each) - each
     out = np.empty(int(each.sum()), np.int64)
-    mask = np.uint64(buckets - 2)
-    out[first] = (whole & mask).astype(np.int64)
+    words_end = np.uint64(buckets // 2)
+    rest = np.uint64(buckets - 1) - words_end
+    out[first] = (whole % words_end).astype(np.int64)
     at = np.repeat(first + 1 - (np.cumsum(grams) - grams), grams) + np.arange(int(grams.sum()))
-    out[at] = (three[starts] & mask).astype(np.int64)
-    out[at + np.repeat(grams, grams)] = (four[starts] & mask).astype(np.int64)
+    out[at] = (words_end + three[starts] % rest).astype(np.int64)
+    out[at + np.repeat(grams, grams)] = (words_end + four[starts] % rest).astype(np.int64)
     return out, first
 
 
@@ -87,30 +88,40 @@ def _text_features(text: str, buckets: int) -> tuple[np.ndarray, np.ndarray]:
     return at, (total[at] / total[at].sum()).astype(np.float32)
 
 
-def train(texts: list[str], classes: list[int], cfg: ClassifierConfig = ClassifierConfig()) -> Classifier:
-    """Fit on texts with classes 0 and 1. Without texts the classifier is even-handed."""
+def untrained(cfg: ClassifierConfig) -> tuple[Classifier, np.random.Generator]:
     rng = np.random.default_rng(cfg.seed)
-    model = Classifier(rng.normal(0, 1 / cfg.width, (cfg.buckets, cfg.width)).astype(np.float32), np.zeros((2, cfg.width), np.float32), np.zeros(2, np.float32))
-    data = [(*_text_features(t, cfg.buckets), c) for t, c in zip(texts, classes, strict=True)]
+    return Classifier(rng.normal(0, 1 / cfg.width, (cfg.buckets, cfg.width)).astype(np.float32), np.zeros((2, cfg.width), np.float32), np.zeros(2, np.float32)), rng
+
+
+def descend(model: Classifier, at: np.ndarray, share: np.ndarray, label: int, rate: float) -> None:
+    """One step on one text: its buckets, their shares, its class."""
+    h = share @ model.vectors[at] if len(at) else np.zeros(model.vectors.shape[1], np.float32)
+    z = model.weights @ h + model.bias
+    p = np.exp(z - z.max())
+    p /= p.sum()
+    p[label] -= 1
+    back = p @ model.weights
+    model.weights -= rate * np.outer(p, h)
+    model.bias -= rate * 0.1 * p
+    if len(at):  # a step of its usual length for the mean vector, shared out by weight
+        model.vectors[at] -= (rate / float(share @ share)) * share[:, None] * back
+
+
+def train_features(data: list[tuple[np.ndarray, np.ndarray, int]], cfg: ClassifierConfig) -> Classifier:
+    """Fit on (buckets, shares, class 0 or 1) of each text. Without texts the classifier is even-handed."""
+    model, rng = untrained(cfg)
     steps, done = max(1, cfg.epochs * len(data)), 0
     for _ in range(cfg.epochs):
         for i in rng.permutation(len(data)):
-            at, share, label = data[i]
-            rate = cfg.rate * (1 - done / steps)
+            descend(model, *data[i], cfg.rate * (1 - done / steps))
             done += 1
-            h = share @ model.vectors[at] if len(at) else np.zeros(cfg.width, np.float32)
-            z = model.weights @ h + model.bias
-            p = np.exp(z - z.max())
-            p /= p.sum()
-            p[label] -= 1
-            back = p @ model.weights
-            model.weights -= rate * np.outer(p, h)
-            model.bias -= rate * 0.1 * p
-            if len(at):  # a step of its usual length for the mean vector, shared out by weight
-                model.vectors[at] -= (rate / float(share @ share)) * share[:, None] * back
     return model
 
 
+def train(texts: list[str], classes: list[int], cfg: ClassifierConfig = ClassifierConfig()) -> Classifier:
+    return train_features([(*_text_features(t, cfg.buckets), c) for t, c in zip(texts, classes, strict=True)], cfg)
+
+
 class Scorer:
     """Scores of texts; sums of words met before are remembered, up to a bound."""
 
@@ -156,23 +167,39 @@ class Scorer:
 
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, cfg: ClassifierConfig) -> DataFrame:
-    """text, quality of about ``most_docs`` labelled rows, chosen by a hash of the id; null and other labels are left out."""
+    """doc_id, text, quality of ``most_docs`` labelled ids, chosen by a hash of the id; null and other labels are left out.
+
+    Rows of documents that repeat an id are one: the least text.
+    """
     named = labels.select(F.col("doc_id").cast("long").alias("_id"), F.col("quality").cast("int").alias("quality")).where("quality in (0, 1) and _id is not null")
     # of an id with several labels the smallest holds
     named = named.groupBy("_id").agg(F.min("quality").alias("quality"))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
     chosen = named.orderBy(F.xxhash64(F.lit(cfg.seed), "_id"), "_id").limit(cfg.most_docs)  # TakeOrdered: bounded
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).where(F.length("text") <= cfg.most_chars)
-    return rows.join(F.broadcast(chosen), rows["doc_id"] == chosen["_id"]).select("doc_id", "text", "quality")
+    found = rows.join(F.broadcast(chosen), rows["doc_id"] == chosen["_id"])
+    return found.groupBy("doc_id", "quality").agg(F.min("text").alias("text")).select("doc_id", "text", "quality")
 
 
 def fit(docs: DataFrame, labels: DataFrame, cfg: ClassifierConfig = ClassifierConfig()) -> Classifier:
-    rows = labelled_sample(docs, labels, cfg).collect()
-    rows.sort(key=lambda r: (r.doc_id, r.text))
-    return train([r.text for r in rows], [r.quality for r in rows], cfg)
+    """Fit on the sample. Null and empty texts have no features and teach the bias alone; empty tables give an even-handed classifier."""
+
+    def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            got = [_text_features(t.as_py() or "", cfg.buckets) for t in batch.column(1)]
+            cols = [batch.column(0), pa.array([a.astype("<i4").tobytes() for a, _ in got], pa.binary()), pa.array([s.astype("<f4").tobytes() for _, s in got], pa.binary()), batch.column(2)]
+            yield pa.RecordBatch.from_arrays(cols, ["doc_id", "at", "share", "quality"])
+
+    rows = arrow_map(labelled_sample(docs, labels, cfg), features, "doc_id long, at binary, share binary, quality int").toArrow().sort_by("doc_id")
+    columns = (rows.column(c).to_pylist() for c in ("at", "share", "quality"))
+    return train_features([(np.frombuffer(a, "<i4").astype(np.int64), np.frombuffer(x, "<f4"), c) for a, x, c in zip(*columns, strict=True)], cfg)
 
 
 def scored(docs: DataFrame, model: Classifier, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """doc_id, score (share of class 1) for each row; a null text counts as empty and scores the bias alone."""
+    """doc_id, score (share of class 1) for each row.
+
+    A null text counts as empty; texts without words score the bias alone. Repeated rows give repeated
+    rows; extra columns are left out; an empty table gives an empty result.
+    """
     shared = docs.sparkSession.sparkContext.broadcast(model)  # buckets x width floats
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -186,6 +213,7 @@ def scored(docs: DataFrame, model: Classifier, id_col: str = "doc_id", text: str
 
 
 def op8(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``scored`` for all documents, fitted on labels that are not held out; nulls, repeats and empty tables as there."""
     docs = documents(spark, sf_dir)
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
     third = F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 3 == 1, F.lit(False))

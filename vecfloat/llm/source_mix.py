@@ -15,7 +15,7 @@ import math
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from vecfloat.llm._stage import documents, fresh, stage
+from vecfloat.llm._stage import documents, fresh, placed, settled, stage
 
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -29,7 +29,8 @@ def source_targets(sizes: DataFrame, weights=(3, 1, 2), share: float = 1.5, cap:
 
     Sources in code point order, null last, take the weights in turn and share ``share`` times the sum
     of all sizes; a target stops at ``cap`` times its source's size and the excess goes to the others
-    by weight. One row per source: the windows below run over sources, not documents.
+    by weight. One row per source: the windows below run over sources, not documents, in one task, as
+    their sorted order makes the water level; some millions of sources fit.
     """
     ranked = Window.orderBy(F.col("source").asc_nulls_last())
     filled = Window.orderBy("full_at", "rank")
@@ -149,20 +150,30 @@ def mixture(docs: DataFrame, **kwargs) -> DataFrame:
 
 
 def mixed_documents(docs: DataFrame, **kwargs) -> DataFrame:
-    """``docs`` with each row as often as the mix takes it; rows of size 0 go, as the mix takes none of their words."""
-    names = fresh(docs.columns, "mix_id", "mix_source", "mix_size", "mix_rows", "mix_copies", "mix_words", "mix_turn", "mix_each", "mix_copy")
-    id_, source, size, rows, copies, words, turn, each, copy = names
+    """``docs``, all its columns, with each row as often as the mix takes it.
+
+    Rows of size 0 (null, empty, white space) go, as the mix takes none of their words. Rows alike in
+    doc_id, source and size share the copies of their group by turns, counted within written ranges in
+    the order of all columns, so that a task run again hands out the same. An empty table gives an empty one.
+    """
+    names = fresh(docs.columns, "mix_id", "mix_source", "mix_size", "mix_rows", "mix_copies", "mix_words", "mix_turn", "mix_each", "mix_copy", "mix_hash")
+    id_, source, size, rows, copies, words, turn, each, copy, whole = names
     old = ("doc_id", "source", "size", "rows", "copies")
     taken = mixed(docs, **kwargs).select(*[F.col(a).alias(b) for a, b in zip(old, names[:5], strict=True)]).where((F.col(copies) > 0) & (F.col(size) > 0))
+    taken = stage(taken, "mix-taken")
     keyed = docs.withColumn(words, word_count())
     same = keyed["doc_id"].cast("long").eqNullSafe(taken[id_]) & keyed["source"].cast("string").eqNullSafe(taken[source]) & (keyed[words] == taken[size])
     joined = keyed.hint("merge").join(taken, same)
-    # rows alike in all three share the copies of their group by turns
-    mine = F.when(F.col(rows) == 1, F.lit(1)).otherwise(F.pmod(F.monotonically_increasing_id(), F.col(rows)) + 1)
-    joined = joined.withColumn(turn, mine).withColumn(each, F.expr(f"{copies} div {rows} + if({turn} <= {copies} % {rows}, 1, 0)"))
-    repeated = joined.where(F.col(each) > 0).withColumn(copy, F.explode(F.sequence(F.lit(1).cast("long"), F.col(each))))
+    alone = joined.where(F.col(rows) == 1).withColumn(each, F.col(copies))
+    if not taken.where(F.col(rows) > 1).isEmpty():
+        several = joined.where(F.col(rows) > 1).withColumn(whole, F.xxhash64(*[F.col(f"`{c}`") for c in docs.columns]))
+        several = placed(several, [id_, source, size], [whole], turn, "mix-several")
+        several = several.withColumn(each, F.expr(f"{copies} div {rows} + if({turn} <= {copies} % {rows}, 1, 0)")).drop(whole, turn)
+        alone = alone.unionByName(several)
+    repeated = alone.where(F.col(each) > 0).withColumn(copy, F.explode(F.sequence(F.lit(1).cast("long"), F.col(each))))
     return repeated.select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def op2(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mixture(documents(spark, sf_dir))
+    """``mixture`` of all documents; nulls, repeats and empty tables as in ``mixed``."""
+    return settled(spark, lambda: mixture(documents(spark, sf_dir)), "mix-result")

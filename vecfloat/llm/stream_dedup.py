@@ -15,8 +15,10 @@ from contextlib import contextmanager
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
-from vecfloat.llm._stage import discard, fresh, new_path, stage
+from vecfloat.llm._stage import discard, fresh, new_path, settled, stage
+from vecfloat.scratch import file_system
 
 _ROCKSDB = {
     "spark.sql.streaming.stateStore.providerClass": "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider",
@@ -41,6 +43,8 @@ def _disk_backed_state(spark: SparkSession):
 class StreamDeduplicator:
     """Digest state below ``folder``; ``ingest`` adds a stream, ``groups`` reads the state's last word.
 
+    A folder can be opened again later, by another session as well: the schema lies beside the updates.
+
     A stream has the columns ``digest`` (binary), ``id`` (long) and ``locator`` (any type with an
     order). Of equal digests the row with the largest (id, locator) stays; a null id loses to any.
     """
@@ -48,7 +52,6 @@ class StreamDeduplicator:
     def __init__(self, spark: SparkSession, folder: str | None = None):
         self.spark = spark
         self.folder = folder or new_path(spark, "dedup-state")
-        self._schema = None
 
     def ingest(self, stream: DataFrame) -> None:
         """Run ``stream`` until it is exhausted."""
@@ -56,7 +59,8 @@ class StreamDeduplicator:
             F.max(F.struct("id", "locator")).alias("keep"),
             F.count(F.lit(1)).alias("group_size"),
         )
-        self._schema = state.withColumn("batch", F.lit(0).cast("long")).schema
+        schema = StructType(state.schema.fields + [StructField("batch", LongType())])
+        self.spark.createDataFrame([], schema).write.mode("overwrite").parquet(f"{self.folder}/schema")
         out = f"{self.folder}/updates"
 
         def write(rows: DataFrame, batch: int) -> None:
@@ -74,8 +78,16 @@ class StreamDeduplicator:
             query.awaitTermination()
 
     def groups(self) -> DataFrame:
-        """digest, keep (id, locator), group_size: the last update of each digest."""
-        updates = self.spark.read.schema(self._schema).option("recursiveFileLookup", "true").parquet(f"{self.folder}/updates")
+        """digest, keep (id, locator), group_size: the last update of each digest; an error where nothing was ever ingested."""
+        system, where = file_system(self.spark, f"{self.folder}/schema")
+        if not system.exists(where):
+            raise ValueError(f"nothing was ingested below {self.folder}")
+        schema = self.spark.read.parquet(f"{self.folder}/schema").schema
+        system, where = file_system(self.spark, f"{self.folder}/updates")
+        if not system.exists(where):  # a stream without rows
+            updates = self.spark.createDataFrame([], schema)
+        else:
+            updates = self.spark.read.schema(schema).option("recursiveFileLookup", "true").parquet(f"{self.folder}/updates")
         last = updates.groupBy("digest").agg(F.max(F.struct("batch", "keep", "group_size")).alias("last"))
         return last.select("digest", "last.keep", "last.group_size")
 
@@ -120,7 +132,7 @@ def exact_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text"
     )
     out = keys.hint("merge").join(groups, "digest")
     if differ.isEmpty():
-        discard(hits)
+        discard(hits, kept_bytes, differ)
         return out.select(
             F.col("id").alias("doc_id"),
             F.col("keep.id").alias("keep_id"),
@@ -159,9 +171,10 @@ def deduplicated(docs: DataFrame) -> DataFrame:
 
 
 def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``exact_duplicates`` of all documents, found again by file and row; nulls, repeats and empty tables as there."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     docs = docs.select("doc_id", "text", F.struct(F.col("_metadata.file_path").alias("file"), F.col("_metadata.row_index").alias("row")).alias("at"))
-    return exact_duplicates(docs, locator=F.col("at"))
+    return settled(spark, lambda: exact_duplicates(docs, locator=F.col("at")), "dedup-classes")
 
 
 OP10_SQL = """

@@ -14,19 +14,21 @@ a lost task is written again.
 from __future__ import annotations
 
 import os
+import re
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from vecfloat.llm._chunks import BatchEncoder, Runs, as_runs, by_size, gathered, ids_of
-from vecfloat.llm._stage import arrow_map, discard, documents, new_path, stage
+from vecfloat.llm._chunks import BatchEncoder, Runs, as_runs, by_size, gathered, ids_of, joined
+from vecfloat.llm._stage import arrow_map, discard, documents, new_path, settled, stage
 
 BLOCK_IDS = 1 << 17
 
@@ -60,19 +62,37 @@ def unpack(n: int, control: bytes, data: bytes) -> np.ndarray:
 
 
 class LibraryEncoder:
-    """Texts to ids by the tokenizers library; words of letters go to it many to a string."""
+    """Texts to ids by the tokenizers library; words of letters go to it many to a string.
 
-    def __init__(self, path: str, pattern: str):
+    The string of an added token (such as the end of a text) inside a text is that token, as the library
+    has it unless told otherwise; such texts go to the library whole. With ``special_as_text`` the strings of
+    special tokens are ordinary text.
+    """
+
+    def __init__(self, path: str, pattern: str, special_as_text: bool = False):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
+        self.plain, self.tokenizer = Tokenizer.from_file(path), Tokenizer.from_file(path)
+        self.tokenizer.encode_special_tokens = True  # for pieces, which hold no whole one but by being joined
         vocabulary = self.tokenizer.get_vocab()
+        added = self.plain.get_added_tokens_decoder().values()
+        self.added = re.compile("|".join(re.escape(t.content) for t in added if not (special_as_text and t.special)) or "(?!)")
         self.dtype = "<u2" if len(vocabulary) <= 1 << 16 else "<u4"
         self.opens = np.zeros(max(vocabulary.values()) + 1, bool)
         self.opens[[i for t, i in vocabulary.items() if t.startswith("\u0120")]] = True  # tokens that begin with a space
-        self.encode = BatchEncoder(regex.compile(pattern).findall, self._words, self._matches, self.dtype)
+        self._pieces = BatchEncoder(regex.compile(pattern).findall, self._words, self._matches, self.dtype)
+
+    def encode(self, texts: pa.Array) -> Runs:
+        """The ids of each text; null counts as empty."""
+        texts = pc.fill_null(texts.cast(pa.large_string()), "")
+        whole = np.asarray(pc.match_substring_regex(texts, self.added.pattern)) if self.added.pattern != "(?!)" else np.zeros(len(texts), bool)
+        if not whole.any():
+            return self._pieces(texts)
+        parts = [self._pieces(texts.filter(pa.array(~whole))), as_runs([self.plain.encode(t, add_special_tokens=False).ids for t in texts.filter(pa.array(whole)).to_pylist()], self.dtype)]
+        place = np.empty(len(texts), np.int64)
+        place[np.concatenate((np.flatnonzero(~whole), np.flatnonzero(whole)))] = np.arange(len(texts))
+        return Runs(*joined(parts).take(place))
 
     def _matches(self, matches: list[str]) -> Runs:
         return as_runs([e.ids for e in self.tokenizer.encode_batch_fast(matches, add_special_tokens=False)], self.dtype)
@@ -86,20 +106,22 @@ class LibraryEncoder:
 
 
 @lru_cache(maxsize=2)
-def _encoder(path: str, pattern: str) -> LibraryEncoder:
-    return LibraryEncoder(path, pattern)
+def _encoder(path: str, pattern: str, special_as_text: bool = False) -> LibraryEncoder:
+    return LibraryEncoder(path, pattern, special_as_text)
 
 
-def tokenized(docs: DataFrame, path: str, pattern: str, end_id: int | None = 0, id_col: str = "doc_id", text: str = "text") -> tuple[DataFrame, str]:
+def tokenized(docs: DataFrame, path: str, pattern: str, end_id: int | None = 0, special_as_text: bool = False, id_col: str = "doc_id", text: str = "text") -> tuple[DataFrame, str]:
     """doc_id, ids of each row by the tokenizers library, packed, and the packed type; ``end_id`` is appended.
 
     ``pattern`` is the split pattern of the tokenizer; its matches are encoded separately by the library as well.
+    A null text counts as empty and has the end id alone; repeated rows are repeated documents; extra
+    columns are left out; an empty table gives an empty result.
     """
-    dtype = _encoder(path, pattern).dtype
+    dtype = _encoder(path, pattern, special_as_text).dtype
     end = b"" if end_id is None else np.array([end_id], dtype).tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = _encoder(path, pattern)
+        encoder = _encoder(path, pattern, special_as_text)
         for batch in gathered(batches):
             for part in by_size(batch.column(1)):
                 runs = encoder.encode(batch.column(1)[part])
@@ -202,12 +224,19 @@ def read(spark: SparkSession, folder: str, with_ids: bool = True) -> DataFrame:
 
 
 def op7(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A null text counts as empty and has the end id alone; repeated rows are repeated documents."""
+    """What the files of all documents hold, read back.
+
+    A null text counts as empty and has the end id alone; repeated rows are repeated documents; an empty
+    table gives files without blocks and an empty result; extra columns are left out.
+    """
     from vecfloat import _tokenizer_assets as public
 
-    tokens, dtype = tokenized(documents(spark, sf_dir), public.path("byte_bpe_50k.json"), public.PATTERN)
-    tokens = stage(tokens, "token-ids")
-    folder = new_path(spark, "token-files")
-    write(tokens, dtype, folder)
-    discard(tokens)
-    return read(spark, folder, with_ids=False)
+    def run() -> DataFrame:
+        tokens, dtype = tokenized(documents(spark, sf_dir), public.path("byte_bpe_50k.json"), public.PATTERN)
+        tokens = stage(tokens, "token-ids")
+        folder = new_path(spark, "token-files")
+        write(tokens, dtype, folder)
+        discard(tokens)
+        return read(spark, folder, with_ids=False)
+
+    return settled(spark, run, "token-result")
