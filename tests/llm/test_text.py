@@ -48,10 +48,8 @@ def brute_languages(train, texts):
                     grams[marked[i : i + n]][lang] += 1
 
     def shares(table, token):
-        logs = []
-        for lang in names:
-            total = sum(c[lang] for c in table.values())
-            logs.append(math.log(table[token][lang] + 0.5) - math.log(total + 0.5 * len(table)))
+        totals = [sum(c[lang] for c in table.values()) for lang in names]
+        logs = [math.log(table[token][lang] / t + 0.1 / max(totals)) for lang, t in zip(names, totals, strict=True)]
         most = max(logs)
         norm = most + math.log(sum(math.exp(x - most) for x in logs))
         return [x - norm for x in logs]

@@ -27,8 +27,9 @@ from vecfloat.llm._stage import arrow_map, documents
 _WORD = re.compile(r"[^\W\d_]+").findall
 LONGEST = 5
 UNKNOWN = "und"
-#: Added to every count, so that a token that a language lacks is unlikely there, not impossible.
-SMOOTHING = 0.5
+#: Added to every frequency, in occurrences in the language with most text: a token that a language lacks is
+#: unlikely there, not impossible, and equally so in all languages that lack it.
+SMOOTHING = 0.1
 
 
 def token_key(token: str) -> int:
@@ -42,21 +43,21 @@ def _keys(tokens: Iterable[str]) -> np.ndarray:
 
 @dataclass
 class Frequencies:
-    """Sorted token keys, and for each the languages that have it and how often; ``scale``: log of each language's smoothed total."""
+    """Sorted token keys, and for each the languages that have it and how often; ``total``: occurrences of all tokens by language."""
 
     keys: np.ndarray
     begin: np.ndarray
     lang: np.ndarray
     count: np.ndarray
-    scale: np.ndarray
+    total: np.ndarray
 
     @classmethod
     def of(cls, key: np.ndarray, lang: np.ndarray, count: np.ndarray, languages: int) -> Frequencies:
         order = np.lexsort((lang, key))
         key, lang, count = key[order], lang[order], count[order]
         keys, first = np.unique(key, return_index=True)
-        totals = np.bincount(lang, count, languages) if len(lang) else np.zeros(languages)
-        return cls(keys, np.append(first, len(key)), lang.astype(np.int32), count.astype(np.float64), np.log(totals + SMOOTHING * max(1, len(keys))))
+        total = np.bincount(lang, count, languages) if len(lang) else np.zeros(languages)
+        return cls(keys, np.append(first, len(key)), lang.astype(np.int32), count.astype(np.float64), np.maximum(total, 1))
 
     def find(self, keys: np.ndarray) -> np.ndarray:
         """The place of each key, -1 where it is not known."""
@@ -67,12 +68,12 @@ class Frequencies:
 
     def shares(self, at: np.ndarray) -> np.ndarray:
         """Log of the smoothed frequency of each token in each language, less the log of its sum over languages."""
-        logs = np.full((len(at), len(self.scale)), np.log(SMOOTHING))
+        least = SMOOTHING / self.total.max()
+        logs = np.full((len(at), len(self.total)), np.log(least))
         size = self.begin[at + 1] - self.begin[at]
         row = np.repeat(np.arange(len(at)), size)
         place = np.repeat(self.begin[at] - (np.cumsum(size) - size), size) + np.arange(int(size.sum()))
-        logs[row, self.lang[place]] = np.log(self.count[place] + SMOOTHING)
-        logs -= self.scale
+        logs[row, self.lang[place]] = np.log(self.count[place] / self.total[self.lang[place]] + least)
         return logs - np.logaddexp.reduce(logs, axis=1, keepdims=True)
 
 
