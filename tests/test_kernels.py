@@ -6,7 +6,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from hypothesis.extra import numpy as hnp
 
-from vecfloat.baselines import CODECS
+from vecfloat.baselines import CODECS, COMPARED32
 from vecfloat.baselines.bitstream import Reader, write_fields
 from vecfloat.config import CodecConfig
 from vecfloat.kernels import decimal, frontbits, intcodecs, rowgroup
@@ -101,26 +101,26 @@ def test_exceptions_use_the_first_good_integer_as_filler():
 @pytest.mark.parametrize("size", [1, 2, 1023, 1024, 1025, 10_239, 10_240])
 def test_lengths(scheme, size):
     x = np.round(np.random.default_rng(size).random(size) * 1000, 2)
-    assert same_bits(np.concatenate(rowgroup.decode_rows(rowgroup.encode_group(cut(x), CFG, scheme))), x)
+    assert same_bits(rowgroup.decode(rowgroup.encode_group(cut(x), CFG, scheme))[0], x)
 
 
 @pytest.mark.parametrize("scheme", ["ADAPT", "DEC", "FRB", "CASC"])
 def test_special_values(scheme):
     for x in (SPECIALS, np.tile(SPECIALS, 200), np.full(4096, -0.0), np.full(3000, NAN[1])):
-        assert same_bits(np.concatenate(rowgroup.decode_rows(rowgroup.encode_group(cut(x), CFG, scheme))), x)
+        assert same_bits(rowgroup.decode(rowgroup.encode_group(cut(x), CFG, scheme))[0], x)
 
 
 @settings(max_examples=60, deadline=None)
 @given(DOUBLES, st.sampled_from(["ADAPT", "DEC", "FRB", "CASC"]))
 def test_any_doubles(x, scheme):
     if len(x):
-        assert same_bits(np.concatenate(rowgroup.decode_rows(rowgroup.encode_group(cut(x), CFG, scheme))), x)
+        assert same_bits(rowgroup.decode(rowgroup.encode_group(cut(x), CFG, scheme))[0], x)
 
 
 @settings(max_examples=30, deadline=None)
 @given(hnp.arrays(np.float32, st.integers(1, 1300), elements=st.floats(width=32, allow_nan=True)), st.sampled_from(["ADAPT", "DEC", "FRB", "CASC"]))
 def test_any_floats(x, scheme):
-    got = np.concatenate(rowgroup.decode_rows(rowgroup.encode_group(cut(x), CFG, scheme)))
+    got = rowgroup.decode(rowgroup.encode_group(cut(x), CFG, scheme))[0]
     assert got.dtype == np.float32 and (got.view(np.uint32) == x.view(np.uint32)).all()
 
 
@@ -129,7 +129,7 @@ def test_any_floats(x, scheme):
 def test_baselines_are_lossless(x, name):
     if len(x):
         bits, raw = CODECS[name].encode(x, CFG)
-        assert same_bits(CODECS[name].decode(raw, len(x), CFG), x)
+        assert same_bits(CODECS[name].decode(raw, len(x), CFG, x.dtype), x)
         if name.startswith("X"):
             assert len(raw) == -(-bits // 8)
 
@@ -144,7 +144,7 @@ def test_limits_on_a_constant_column(name, limit):
 def test_baselines_on_special_values():
     for name, codec in CODECS.items():
         for x in (SPECIALS, np.tile(SPECIALS, 90)):
-            assert same_bits(codec.decode(codec.encode(x, CFG)[1], len(x), CFG), x), name
+            assert same_bits(codec.decode(codec.encode(x, CFG)[1], len(x), CFG, x.dtype), x), name
 
 
 def test_fields_of_all_widths():
@@ -195,13 +195,87 @@ def test_front_bits_dictionary():
 def test_cascade_prefers_what_is_smallest():
     rng = np.random.default_rng(2)
     few = rng.choice(rng.random(50), 10_240)
-    assert rowgroup.encode_group(cut(few), CFG, "CASC")[0]["scheme"] in ("DICT", "DDICT")
+    assert rowgroup.encode_group(cut(few), CFG, "CASC").column("scheme")[0].as_py() in ("DICT", "DDICT")
     runs = np.repeat(rng.random(10), 1024)
-    assert rowgroup.encode_group(cut(runs), CFG, "CASC")[0]["scheme"] == "RLE"
+    assert rowgroup.encode_group(cut(runs), CFG, "CASC").column("scheme")[0].as_py() == "RLE"
     options = rowgroup.cascade_options(cut(np.round(few, 3)), CFG)
     assert set(options) >= {"PLAIN", "DICT", "RLE"}
 
 
+def test_differences_inside_cascades():
+    """Ordered run values and dictionaries as differences, exceptions among them beside."""
+    rising = np.repeat(np.round(np.arange(400) * 0.25, 2), 25)
+    got = rowgroup.encode_group(cut(rising), CFG, "CASC")
+    assert got.column("scheme")[0].as_py() == "DRLE" and same_bits(rowgroup.decode(got)[0], rising)
+    falling = rising[::-1].copy()
+    falling[:50] = 1 / 3 + 100  # not a decimal, still in order
+    options = rowgroup.cascade_options(cut(falling), CFG)
+    assert options["DRLE"].column("n_exc")[0].as_py() == 1
+    for block in options.values():
+        assert same_bits(rowgroup.decode(rowgroup.deserialize(rowgroup.serialize(block)))[0], falling)
+    few = np.random.default_rng(3).choice(np.concatenate((np.round(np.arange(500) * 1.75, 2), [np.nan, -0.0, np.pi])), 10_240)
+    assert same_bits(rowgroup.decode(rowgroup.encode_delta_dictionary(few, CFG))[0], few)
+
+
+def test_blocks_of_many_row_groups_decode_in_order():
+    """Widths, codecs and lengths that alternate row by row, sliced anywhere."""
+    import pyarrow as pa
+
+    rng = np.random.default_rng(7)
+    parts = [np.round(rng.random(2100) * 10.0**k, k % 4) for k in range(6)] + [rng.random(1500), np.full(70, 1.5)]
+    blocks = [rowgroup.encode_group(cut(p), CFG) for p in parts]
+    whole = pa.concat_batches(blocks)
+    assert same_bits(rowgroup.decode(whole)[0], np.concatenate(parts))
+    mixed = whole.take(pa.array(rng.permutation(len(whole))))
+    values, begin = rowgroup.decode(mixed)
+    back = {tuple(rowgroup.decode(whole.slice(i, 1))[0].tolist()) for i in range(len(whole))}
+    assert {tuple(values[a:b].tolist()) for a, b in zip(begin[:-1], begin[1:], strict=True)} == back
+    assert same_bits(rowgroup.decode(whole.slice(3, 4))[0], np.concatenate([rowgroup.decode(whole.slice(i, 1))[0] for i in range(3, 7)]))
+
+
+@settings(max_examples=25, deadline=None)
+@given(hnp.arrays(np.float32, st.integers(0, 700), elements=st.floats(width=32, allow_nan=True)), st.sampled_from(COMPARED32))
+def test_baselines_of_32_bits_are_lossless(x, name):
+    bits, raw = CODECS[name].encode(x, CFG)
+    assert (CODECS[name].decode(raw, len(x), CFG, x.dtype).view(np.uint32) == x.view(np.uint32)).all()
+    if name.startswith("X"):
+        assert len(raw) == -(-bits // 8)
+
+
+def scalar_window_bits(x):
+    """XOR with the previous value, value by value."""
+    bits, low, high, last = 0, 65, 65, None
+    for b in x.view(np.uint64).tolist():
+        v = 0 if last is None else b ^ last
+        lead, trail = min(64 - v.bit_length(), 31), (v & -v).bit_length() - 1
+        if last is None:
+            bits += 64
+        elif not v:
+            bits += 1
+        elif lead >= low and trail >= high:
+            bits += 2 + 64 - low - high
+        else:
+            low, high = lead, trail
+            bits += 13 + 64 - low - high
+        last = b
+    return bits
+
+
+@settings(max_examples=40, deadline=None)
+@given(st.lists(st.sampled_from([0.5, 1.25, 3.75, 100.1, 1 / 3, -2.0, 0.0, 1e300]), max_size=200))
+def test_window_changes_are_those_of_a_walk(values):
+    x = np.array(values, np.float64)
+    assert CODECS["XPREV"].encode(x, CFG)[0] == scalar_window_bits(x)
+
+
+def test_single_precision_arithmetic():
+    """Fewer values succeed than in doubles, and what is encoded comes back."""
+    x = np.round(np.random.default_rng(1).random(5000) * 1000, 2).astype(np.float32)
+    blocks = [rowgroup.encode_group(cut(x), CodecConfig(rg_vectors=10, arith32=a, max_e=10), "DEC") for a in ("double", "float")]
+    assert all((rowgroup.decode(b)[0].view(np.uint32) == x.view(np.uint32)).all() for b in blocks)
+    assert blocks[1].column("scheme")[0].as_py() == "DECF" and rowgroup.payload_bits(blocks[0]) < rowgroup.payload_bits(blocks[1])
+
+
 def test_shuffling_within_a_vector_keeps_the_size_of_a_pair():
     x = np.round(np.random.default_rng(3).random(1024) * 500, 2)
     a = decimal.encode(x[None], np.array([[14, 12]]), CFG)

@@ -1,6 +1,6 @@
 """The codecs that the adaptive one is compared with, on row-groups of an ordered column.
 
-Every codec is lossless and keeps no state across row-groups. ``measure`` gives n, bits and the bytes
+Every codec is lossless and keeps no state across row-groups. Values of 32 bits go through those of ``COMPARED32``. ``measure`` gives n, bits and the bytes
 written of each row-group; ``roundtrip`` decodes them again and counts values that differ in a bit.
 """
 
@@ -21,23 +21,23 @@ from vecfloat.baselines.bitstream import Reader, write_fields
 from vecfloat.config import CodecConfig
 from vecfloat.kernels import intcodecs, rowgroup
 from vecfloat.kernels.ieee import bits_of
-from vecfloat.operators.layout import by_ordered_group, by_physical_group, cut, numpy_of
+from vecfloat.operators.layout import by_ordered_groups, by_physical_group, cut, numpy_of
 
 
 @dataclass(frozen=True)
 class Codec:
-    """encode: values -> bits and bytes; decode: bytes and n -> values."""
+    """encode: values -> bits and bytes; decode: bytes, n and type -> values."""
 
     encode: Callable[[np.ndarray, CodecConfig], tuple[int, bytes]]
-    decode: Callable[[bytes, int, CodecConfig], np.ndarray]
+    decode: Callable[[bytes, int, CodecConfig, np.dtype], np.ndarray]
 
 
 def _stream(fields, decode) -> Codec:
     def encode(x: np.ndarray, cfg: CodecConfig) -> tuple[int, bytes]:
-        out = fields(x)
-        return sum(out.widths), write_fields(out.values, out.widths)
+        values, widths = fields(x)
+        return int(widths.sum()), write_fields(values, widths)
 
-    return Codec(encode, lambda raw, n, cfg: decode(Reader(raw), n))
+    return Codec(encode, lambda raw, n, cfg, dtype: decode(Reader(raw), n, dtype.itemsize * 8))
 
 
 def _block(level: int, size: int) -> Codec:
@@ -48,7 +48,7 @@ def _block(level: int, size: int) -> Codec:
         parts = [c.compress(raw[i : i + size]) for i in range(0, len(raw), size)]
         return 8 * sum(map(len, parts)), pickle.dumps(parts)
 
-    return Codec(encode, lambda raw, n, cfg: np.frombuffer(b"".join(zstandard.ZstdDecompressor().decompress(p) for p in pickle.loads(raw))))
+    return Codec(encode, lambda raw, n, cfg, dtype: np.frombuffer(b"".join(zstandard.ZstdDecompressor().decompress(p) for p in pickle.loads(raw)), dtype))
 
 
 def _decv_encode(x: np.ndarray, cfg: CodecConfig) -> tuple[int, bytes]:
@@ -58,10 +58,10 @@ def _decv_encode(x: np.ndarray, cfg: CodecConfig) -> tuple[int, bytes]:
 
 def _rows(scheme: str) -> Codec:
     def encode(x: np.ndarray, cfg: CodecConfig) -> tuple[int, bytes]:
-        rows = rowgroup.encode_group(cut(x, None, cfg)[0], cfg, scheme)
-        return sum(r["payload_bits"] for r in rows), rowgroup.serialize(rows)
+        block = rowgroup.encode_group(cut(x, None, cfg)[0], cfg, scheme)
+        return rowgroup.payload_bits(block), rowgroup.serialize(block)
 
-    return Codec(encode, lambda raw, n, cfg: np.concatenate(rowgroup.decode_rows(rowgroup.deserialize(raw))))
+    return Codec(encode, lambda raw, n, cfg, dtype: rowgroup.decode(rowgroup.deserialize(raw))[0].astype(dtype, copy=False))
 
 
 def _rawfor_encode(x: np.ndarray, cfg: CodecConfig) -> tuple[int, bytes]:
@@ -69,7 +69,7 @@ def _rawfor_encode(x: np.ndarray, cfg: CodecConfig) -> tuple[int, bytes]:
     return len(x) * int(w[0]), pickle.dumps((int(base[0]), int(w[0]), packed[0]))
 
 
-def _rawfor_decode(raw: bytes, n: int, cfg: CodecConfig) -> np.ndarray:
+def _rawfor_decode(raw: bytes, n: int, cfg: CodecConfig, dtype: np.dtype) -> np.ndarray:
     base, w, packed = pickle.loads(raw)
     return intcodecs.unffor([packed], n, w, np.array([base]))[0].view(np.float64)
 
@@ -79,70 +79,109 @@ CODECS: dict[str, Codec] = {
     "XFLAG": _stream(xor.xflag_fields, xor.xflag_decode),
     "XWIN": _stream(xor.xwin_fields, xor.xwin_decode),
     "XBYTE": _stream(xor.xbyte_fields, xor.xbyte_decode),
-    "DECV": Codec(_decv_encode, lambda raw, n, cfg: np.concatenate([decv.decode(p) for p in pickle.loads(raw)])),
+    "DECV": Codec(_decv_encode, lambda raw, n, cfg, dtype: np.concatenate([np.zeros(0), *(decv.decode(p) for p in pickle.loads(raw))])),
     "XERASE": _stream(xor.xerase_fields, xor.xerase_decode),
     "ADAPT": _rows("ADAPT"),
     "CASC": _rows("CASC"),
     "BLOCKZ": _block(3, 1 << 20),
     "BLOCKZ256K": _block(3, 1 << 18),
-    "RAW": Codec(lambda x, cfg: (64 * len(x), x.tobytes()), lambda raw, n, cfg: np.frombuffer(raw)),
+    "RAW": Codec(lambda x, cfg: (8 * x.nbytes, x.tobytes()), lambda raw, n, cfg, dtype: np.frombuffer(raw, dtype)),
     "RAWFOR": Codec(_rawfor_encode, _rawfor_decode),
+    "FRB": _rows("FRB"),
 }
 
+#: The six that are compared on 32-bit values, and plain values beside them.
+COMPARED32 = ["XPREV", "XFLAG", "XWIN", "XBYTE", "FRB", "BLOCKZ", "RAW"]
 #: The nine that are compared in size.
 COMPARED = ["XPREV", "XFLAG", "XWIN", "XBYTE", "DECV", "XERASE", "ADAPT", "CASC", "BLOCKZ"]
-_FIELDS = "rg long, codec string, n long, bits long, bytes long"
 
+def _grouped(df: DataFrame, xs: list[str], order_by: list[str] | None, cfg: CodecConfig, fn, schema: str, series: str | None) -> DataFrame:
+    """``fn(rg, column, values)`` on every row-group of every column, nulls left out; one sort for all columns."""
 
-def _grouped(df: DataFrame, x: str, order_by: list[str] | None, cfg: CodecConfig, fn, schema: str, series: str | None) -> DataFrame:
-    def run(rg: int, array: pa.Array) -> pa.RecordBatch:
-        values, null = numpy_of(array)
-        return fn(rg, values if null is None else values[~null])
+    def values(array: pa.Array) -> np.ndarray:
+        x, null = numpy_of(array)
+        return x if null is None else x[~null]
 
-    return by_ordered_group(df, x, order_by, cfg, run, schema, series) if order_by else by_physical_group(df, x, cfg, run, schema)
+    def run(rg: int, columns: dict[str, pa.Array]) -> pa.RecordBatch:
+        return pa.Table.from_batches([fn(rg, x, values(array)) for x, array in columns.items()]).combine_chunks().to_batches()[0]
 
+    if order_by:
+        return by_ordered_groups(df, xs, order_by, cfg, run, schema, series)
+    return by_physical_group(df, xs[0], cfg, lambda rg, array: fn(rg, xs[0], values(array)), schema)
 
-def measure(df: DataFrame, x: str, codecs: list[str], order_by: list[str] | None = None, cfg: CodecConfig = CodecConfig(), series: str | None = None) -> DataFrame:
-    """rg, codec, n, bits, bytes for each row-group and codec; nulls are left out."""
 
-    def fn(rg: int, values: np.ndarray) -> pa.RecordBatch:
+def measure_columns(df: DataFrame, xs: list[str], codecs: list[str], order_by: list[str], cfg: CodecConfig = CodecConfig(), series: str | None = None) -> DataFrame:
+    """rg, name, codec, n, bits, bytes for each row-group, column and codec; nulls are left out."""
+
+    def fn(rg: int, x: str, values: np.ndarray) -> pa.RecordBatch:
         got = [CODECS[c].encode(values, cfg) for c in codecs]
-        cols = [[rg] * len(codecs), codecs, [len(values)] * len(codecs), [b for b, _ in got], [len(r) for _, r in got]]
-        return pa.RecordBatch.from_arrays([pa.array(c, pa.string() if i == 1 else pa.int64()) for i, c in enumerate(cols)], ["rg", "codec", "n", "bits", "bytes"])
+        cols = [[rg] * len(codecs), [x] * len(codecs), codecs, [len(values)] * len(codecs), [b for b, _ in got], [len(r) for _, r in got]]
+        return pa.RecordBatch.from_arrays([pa.array(c, pa.string() if i in (1, 2) else pa.int64()) for i, c in enumerate(cols)], ["rg", "name", "codec", "n", "bits", "bytes"])
 
-    return _grouped(df, x, order_by, cfg, fn, _FIELDS, series)
+    return _grouped(df, xs, order_by, cfg, fn, "rg long, name string, codec string, n long, bits long, bytes long", series)
 
 
-def roundtrip(df: DataFrame, x: str, codecs: list[str], order_by: list[str] | None = None, cfg: CodecConfig = CodecConfig()) -> DataFrame:
-    """codec, n, mismatches."""
+def measure(df: DataFrame, x: str, codecs: list[str], order_by: list[str] | None = None, cfg: CodecConfig = CodecConfig(), series: str | None = None) -> DataFrame:
+    """rg, codec, n, bits, bytes for each row-group and codec of one column, in its order or, without one, as rows come."""
+    return measure_columns(df, [x], codecs, order_by, cfg, series).drop("name")
 
-    def fn(rg: int, values: np.ndarray) -> pa.RecordBatch:
+
+def roundtrip_columns(df: DataFrame, xs: list[str], codecs: list[str], order_by: list[str] | None, cfg: CodecConfig = CodecConfig(), series: str | None = None) -> DataFrame:
+    """name, codec, n, mismatches (and the series): every row-group through every codec and back, compared bit for bit."""
+
+    def fn(rg: int, x: str, values: np.ndarray) -> pa.RecordBatch:
         wrong = []
         for c in codecs:
-            back = CODECS[c].decode(CODECS[c].encode(values, cfg)[1], len(values), cfg)
+            back = CODECS[c].decode(CODECS[c].encode(values, cfg)[1], len(values), cfg, values.dtype)
             wrong.append(int((bits_of(back) != bits_of(values)).sum()))
-        return pa.RecordBatch.from_arrays([pa.array(codecs), pa.array([len(values)] * len(codecs), pa.int64()), pa.array(wrong, pa.int64())], ["codec", "n", "mismatches"])
+        return pa.RecordBatch.from_arrays([pa.array([x] * len(codecs)), pa.array(codecs), pa.array([len(values)] * len(codecs), pa.int64()), pa.array(wrong, pa.int64())], ["name", "codec", "n", "mismatches"])
+
+    got = _grouped(df, xs, order_by, cfg, fn, "name string, codec string, n long, mismatches long", series)
+    return got.groupBy(*(["series"] if series else []), "name", "codec").agg(F.sum("n").alias("n"), F.sum("mismatches").alias("mismatches"))
+
 
-    return _grouped(df, x, order_by, cfg, fn, "codec string, n long, mismatches long", None).groupBy("codec").agg(F.sum("n").alias("n"), F.sum("mismatches").alias("mismatches"))
+def roundtrip(df: DataFrame, x: str, codecs: list[str], order_by: list[str] | None = None, cfg: CodecConfig = CodecConfig()) -> DataFrame:
+    """codec, n, mismatches of one column."""
+    return roundtrip_columns(df, [x], codecs, order_by, cfg).drop("name")
 
 
 def encoded(df: DataFrame, x: str, codec: str, order_by: list[str] | None = None, cfg: CodecConfig = CodecConfig(), series: str | None = None) -> DataFrame:
-    """rg, codec, n, bits, payload: each row-group as the codec's own bytes; nulls are left out."""
+    """rg, codec, n, bits, width, payload: each row-group as the codec's own bytes; nulls are left out."""
 
-    def fn(rg: int, values: np.ndarray) -> pa.RecordBatch:
+    def fn(rg: int, x: str, values: np.ndarray) -> pa.RecordBatch:
         bits, raw = CODECS[codec].encode(values, cfg)
-        return pa.RecordBatch.from_arrays([pa.array([rg], pa.int64()), pa.array([codec]), pa.array([len(values)], pa.int64()), pa.array([bits], pa.int64()), pa.array([raw], pa.binary())], ["rg", "codec", "n", "bits", "payload"])
+        cols = [pa.array([rg], pa.int64()), pa.array([codec]), pa.array([len(values)], pa.int64()), pa.array([bits], pa.int64()), pa.array([8 * values.itemsize], pa.int32()), pa.array([raw], pa.binary())]
+        return pa.RecordBatch.from_arrays(cols, ["rg", "codec", "n", "bits", "width", "payload"])
+
+    return _grouped(df, [x], order_by, cfg, fn, "rg long, codec string, n long, bits long, width int, payload binary", series)
 
-    return _grouped(df, x, order_by, cfg, fn, "rg long, codec string, n long, bits long, payload binary", series)
+
+def _blocks(batches, cfg: CodecConfig):
+    for batch in batches:
+        for rg, codec, n, width, raw in zip(*batch.columns, strict=True):
+            codec = codec.as_py()
+            yield rg.as_py(), codec, CODECS[codec].decode(raw.as_py(), n.as_py(), cfg, np.dtype(np.float64 if width.as_py() == 64 else np.float32))
 
 
 def decoded(frame: DataFrame, cfg: CodecConfig = CodecConfig()) -> DataFrame:
     """rg, codec, pos, x of what ``encoded`` gave."""
 
     def run(batches):
-        for batch in batches:
-            for rg, codec, n, raw in zip(*(batch.column(c).to_pylist() for c in range(4)), strict=True):
-                x = CODECS[codec].decode(raw, n, cfg)
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(n, rg, np.int64)), pa.array([codec] * n, pa.string()), pa.array(np.arange(n, dtype=np.int64)), pa.array(np.ascontiguousarray(x))], ["rg", "codec", "pos", "x"])
+        for rg, codec, x in _blocks(batches, cfg):
+            n = len(x)
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(n, rg, np.int64)), pa.array([codec] * n, pa.string()), pa.array(np.arange(n, dtype=np.int64)), pa.array(x.astype(np.float64))], ["rg", "codec", "pos", "x"])
+
+    return frame.select("rg", "codec", "n", "width", "payload").mapInArrow(run, "rg long, codec string, pos long, x double")
+
+
+def aggregate(frame: DataFrame, cfg: CodecConfig = CodecConfig(), touch_only: bool = False) -> DataFrame:
+    """n, total, low, high of what ``encoded`` gave; values never leave the worker, as in ``vecfloat.operators.table.aggregate``."""
+
+    def run(batches):
+        for _, _, x in _blocks(batches, cfg):
+            if len(x):
+                row = [len(x), 0.0 if touch_only else float(x.sum(dtype=np.float64)), float(x.min()), float(x.max())]
+                yield pa.RecordBatch.from_arrays([pa.array([v]) for v in row], ["n", "total", "low", "high"])
 
-    return frame.select("rg", "codec", "n", "payload").mapInArrow(run, "rg long, codec string, pos long, x double")
+    parts = frame.select("rg", "codec", "n", "width", "payload").mapInArrow(run, "n long, total double, low double, high double")
+    return parts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.sum("total").alias("total"), F.min("low").alias("low"), F.max("high").alias("high"))

@@ -5,17 +5,22 @@ from __future__ import annotations
 import numpy as np
 
 
-def write_fields(values: list[int] | np.ndarray, widths: list[int] | np.ndarray) -> bytes:
+def write_fields(values: np.ndarray, widths: np.ndarray) -> bytes:
     """Fields of 0 to 64 bits one after the other; each value fits its width."""
     v, w = np.asarray(values, np.uint64), np.asarray(widths, np.int64)
+    some = w > 0
+    v, w = v[some], w[some]
+    if not len(w):
+        return b""
     ends = np.cumsum(w)
     at = ends - w
-    total = int(ends[-1]) if len(w) else 0
+    total = int(ends[-1])
     words = np.zeros(total // 64 + 2, np.uint64)
     k, off = at >> 6, (at & 63).astype(np.uint64)
-    np.bitwise_or.at(words, k, v << off)
-    over = np.flatnonzero(off.astype(np.int64) + w > 64)
-    np.bitwise_or.at(words, k[over] + 1, v[over] >> (np.uint64(64) - off[over]))
+    first = np.flatnonzero(np.concatenate(([True], k[1:] != k[:-1])))  # fields come in order, so those of a word are neighbours
+    words[k[first]] = np.bitwise_or.reduceat(v << off, first)
+    over = np.flatnonzero(off.astype(np.int64) + w > 64)  # one field at most crosses into a word
+    words[k[over] + 1] |= v[over] >> (np.uint64(64) - off[over])
     return words.tobytes()[: -(-total // 8)]
 
 

@@ -13,30 +13,39 @@ class Column:
     order: tuple[str, ...]
     series: bool = False
 
+    @property
+    def duck(self) -> str:
+        """The table as DuckDB SQL: the elements of an array are rows."""
+        return f"(SELECT vec_id, generate_subscripts(embedding, 1) - 1 AS pos, unnest(embedding) AS x FROM {self.table})" if self.table == "embeddings" else self.table
 
-_LINE = ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey")
+
+# lineitem has no unique key: ties in all of this are equal in every column compared
+_LINE = ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice", "l_quantity", "l_discount", "l_tax")
 _PRICE = "l_extendedprice"
 
 COLUMNS = {
     c.name: c
     for c in (
-        Column("price", "lineitem", _PRICE, (*_LINE, _PRICE)),
-        Column("quantity", "lineitem", "l_quantity", (*_LINE, "l_quantity")),
-        Column("discount", "lineitem", "l_discount", (*_LINE, "l_discount")),
-        Column("tax", "lineitem", "l_tax", (*_LINE, "l_tax")),
+        Column("price", "lineitem", _PRICE, _LINE),
+        Column("quantity", "lineitem", "l_quantity", _LINE),
+        Column("discount", "lineitem", "l_discount", _LINE),
+        Column("tax", "lineitem", "l_tax", _LINE),
         Column("totalprice", "orders", "o_totalprice", ("o_orderdate", "o_orderkey"), True),
         Column("c_acctbal", "customer", "c_acctbal", ("c_custkey",)),
         Column("s_acctbal", "supplier", "s_acctbal", ("s_suppkey",)),
         Column("retailprice", "part", "p_retailprice", ("p_partkey",)),
         Column("value", "events", "value", ("ts",), True),
-        Column("revenue", "lineitem", f"{_PRICE} * (1 - l_discount)", (*_LINE, _PRICE, "l_discount")),
-        Column("charge", "lineitem", f"{_PRICE} * (1 - l_discount) * (1 + l_tax)", (*_LINE, _PRICE, "l_discount", "l_tax")),
+        Column("revenue", "lineitem", f"{_PRICE} * (1 - l_discount)", _LINE),
+        Column("charge", "lineitem", f"{_PRICE} * (1 - l_discount) * (1 + l_tax)", _LINE),
         Column("angle", "events", "radians(value)", ("ts",), True),
-        Column("zero_heavy", "lineitem", "case when l_returnflag = 'R' then l_tax else cast(0 as double) end", ("l_returnflag", *_LINE, "l_tax")),
+        Column("zero_heavy", "lineitem", "case when l_returnflag = 'R' then l_tax else cast(0 as double) end", ("l_returnflag", *_LINE)),
         Column("n_chars", "documents", "cast(n_chars as double)", ("doc_id",)),
+        Column("widened", "embeddings", "cast(x as double)", ("vec_id", "pos")),
     )
 }
 
 #: The nine columns of the tables as they are.
 PLAIN = ["price", "quantity", "discount", "tax", "totalprice", "c_acctbal", "s_acctbal", "retailprice", "value"]
 DERIVED = ["revenue", "charge", "angle", "zero_heavy", "n_chars"]
+#: All columns of the size comparison: these and the 32-bit weights widened, whose rows are the elements of an array.
+ALL = [*PLAIN, *DERIVED, "widened"]

@@ -27,10 +27,20 @@ def decoded(d: Column, e: int, f: int = 0) -> Column:
     return d.cast("double") * power(f) * power(-e)
 
 
+def _chosen(powers: list[float], e: Column) -> Column:
+    return F.element_at(F.array(*[F.lit(p) for p in powers]), e + 1)
+
+
+def succeeds_at(x: Column, e: Column) -> Column:
+    """Whether the plain procedure restores x with the exponent that a column holds (an int from 0 to 21; null: no)."""
+    up, down = _chosen([float(f"1e{k}") for k in range(22)], e), _chosen([float(f"1e-{k}") for k in range(22)], e)
+    d = rounded(x * up)
+    return bits_equal(x, d, d.cast("double") * down)
+
+
 def bits_equal(x: Column, d: Column, back: Column) -> Column:
     """Same bits, for a decoded integer: integers never decode to NaN or to a negative zero."""
-    # only a zero is looked at as text
-    negative_zero = (d == 0) & (x == 0) & (x.cast("string") == "-0.0")
+    negative_zero = (d == 0) & (x == 0) & (F.pow(x, F.lit(-1.0)) < 0)  # one over it tells the zeros apart
     return F.coalesce((back == x) & ~negative_zero, F.lit(False))
 
 

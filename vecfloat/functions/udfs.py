@@ -13,10 +13,11 @@ from pyspark.sql import types as T
 
 from vecfloat.config import CodecConfig
 from vecfloat.kernels import decimal, rowgroup
+from vecfloat.operators.table import with_nulls
 
 
 def encode_values(values: np.ndarray) -> bytes:
-    """Values as the serialized rows of the adaptive codec."""
+    """Values as the serialized vectors of the adaptive codec."""
     x = np.ascontiguousarray(values, np.float64)
     cfg = CodecConfig()
     vectors = [x[i : i + cfg.vector] for i in range(0, len(x), cfg.vector)]
@@ -24,7 +25,14 @@ def encode_values(values: np.ndarray) -> bytes:
 
 
 def decode_values(payload: bytes) -> np.ndarray:
-    return np.concatenate([np.zeros(0), *rowgroup.decode_rows(rowgroup.deserialize(payload))])
+    """The values again, nulls left out."""
+    return rowgroup.decode(rowgroup.deserialize(payload))[0]
+
+
+def decode_array(payload: bytes) -> pa.Array:
+    """The values again, nulls in their places."""
+    block = rowgroup.deserialize(payload)
+    return with_nulls(block, rowgroup.decode(block)[0])[0]
 
 
 @F.pandas_udf(T.BinaryType())
@@ -46,10 +54,13 @@ class DecodeVector:
 
     def eval(self, payload: bytes) -> Iterator[tuple[int, float]]:
         if payload is not None:
-            yield from enumerate(decode_values(payload).tolist())
+            yield from enumerate(decode_array(payload).to_pylist())
+
+
+decode_vector = F.udtf(DecodeVector, returnType="pos int, value double")
 
 
 def register(spark: SparkSession) -> None:
     spark.udf.register("encode_vector", encode_vector)
     spark.udf.register("encode_decimal", encode_decimal)
-    spark.udtf.register("decode_vector", F.udtf(DecodeVector, returnType="pos int, value double"))
+    spark.udtf.register("decode_vector", decode_vector)

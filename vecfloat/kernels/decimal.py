@@ -16,7 +16,9 @@ from vecfloat.kernels.ieee import bit_length, bits_of, equidistant
 POWERS = np.array([float(f"1e{i}") for i in range(22)])
 INVERSES = np.array([float(f"1e-{i}") for i in range(22)])
 ROUNDING = 6755399441055744.0
-_LIMIT = 9.2e18
+_LIMIT = 2.0**63
+#: The same for 32-bit arithmetic; powers up to 10**10 are exact there.
+POWERS32, INVERSES32, ROUNDING32, MOST_E32 = POWERS[:11].astype(np.float32), INVERSES[:11].astype(np.float32), np.float32(12582912.0), 10
 
 
 def to_integers(x: np.ndarray, e: np.ndarray, f: np.ndarray, rounding: str = "magic") -> tuple[np.ndarray, np.ndarray]:
@@ -33,16 +35,41 @@ def to_integers(x: np.ndarray, e: np.ndarray, f: np.ndarray, rounding: str = "ma
             y -= ROUNDING
         else:
             np.rint(y, out=y)
-        fits = np.abs(y) < _LIMIT
-        d = np.where(fits, y, 0.0).astype(np.int64)
+        fits = None
+        if not (y.size == 0 or (y.min() >= -_LIMIT and y.max() < _LIMIT)):  # NaN is in no range
+            fits = (y >= -_LIMIT) & (y < _LIMIT)
+            y = np.where(fits, y, 0.0)
+        d = y.astype(np.int64)
         back = from_integers(d, e, f)
         if x.dtype == np.float32:
-            ok = fits & (back.astype(np.float32).view(np.uint32) == bits_of(x))
+            ok = back.astype(np.float32).view(np.uint32) == bits_of(x)
         else:
-            ok = fits & (back.view(np.uint64) == bits_of(x))
+            ok = back.view(np.uint64) == bits_of(x)
+        if fits is not None:
+            ok &= fits
     return d, ok
 
 
+def to_integers32(x: np.ndarray, e: np.ndarray, f: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The same for 32-bit values in 32-bit arithmetic throughout."""
+    with np.errstate(all="ignore"):
+        y = x * POWERS32[e]
+        y = (y * INVERSES32[f] + ROUNDING32) - ROUNDING32
+        fits = (y >= np.float32(-_LIMIT)) & (y < np.float32(_LIMIT))
+        d = np.where(fits, y, np.float32(0)).astype(np.int64)
+        back = d.astype(np.float32) * POWERS32[f] * INVERSES32[e]
+    return d, fits & (back.view(np.uint32) == bits_of(x))
+
+
+def from_integers32(d: np.ndarray, e: np.ndarray, f: np.ndarray) -> np.ndarray:
+    return d.astype(np.float32) * POWERS32[f] * INVERSES32[e]
+
+
+def integers(x: np.ndarray, e: np.ndarray, f: np.ndarray, cfg: CodecConfig) -> tuple[np.ndarray, np.ndarray]:
+    """By the arithmetic that ``cfg`` names."""
+    return to_integers32(x, e, f) if x.dtype == np.float32 and cfg.arith32 == "float" else to_integers(x, e, f, cfg.rounding)
+
+
 def from_integers(d: np.ndarray, e: np.ndarray, f: np.ndarray) -> np.ndarray:
     out = d.astype(np.float64)
     out *= POWERS[f]
@@ -71,7 +98,7 @@ def _costs(x: np.ndarray, pairs: np.ndarray, cfg: CodecConfig) -> np.ndarray:
     step = max(1, (1 << 21) // max(1, x.size))
     for i in range(0, len(pairs), step):
         part = pairs[i : i + step]
-        d, ok = to_integers(x[None], part[:, 0, None, None], part[:, 1, None, None], cfg.rounding)
+        d, ok = integers(x[None], part[:, 0, None, None], part[:, 1, None, None], cfg)
         out[i : i + step] = pair_cost(d, ok, exc_bits(x, cfg))
     return out
 
@@ -132,36 +159,53 @@ def level2(x: np.ndarray, candidates: list[tuple[int, int]], cfg: CodecConfig) -
 
 
 def encode(x: np.ndarray, pairs: np.ndarray, cfg: CodecConfig) -> dict:
-    """x [vectors, n] with a pair for each -> bases, widths, packed bytes, exceptions."""
+    """x [vectors, n] with a pair for each -> base, width, exc (arrays), payload, exc_pos, exc_val (bytes of each vector)."""
     if not x.shape[1]:
         zero, none = np.zeros(len(x), np.int64), [b""] * len(x)
         return {"base": zero, "width": zero, "payload": none, "exc": zero, "exc_pos": none, "exc_val": none}
-    d, ok = to_integers(x, pairs[:, 0, None], pairs[:, 1, None], cfg.rounding)
+    step = max(1, intcodecs.CHUNK // 4 // x.shape[1])
+    parts = [_encode(x[i : i + step], pairs[i : i + step], cfg) for i in range(0, len(x), step)]
+    return {k: sum((p[k] for p in parts), []) if isinstance(parts[0][k], list) else np.concatenate([p[k] for p in parts]) for k in parts[0]}
+
+
+def _encode(x: np.ndarray, pairs: np.ndarray, cfg: CodecConfig) -> dict:
+    same = (pairs == pairs[0]).all()
+    e, f = (pairs[0] if same else (pairs[:, 0, None], pairs[:, 1, None]))
+    d, ok = integers(x, e, f, cfg)
+    none = [b""] * len(x)
+    if ok.all():
+        base, width, payload = intcodecs.ffor(d)
+        return {"base": base, "width": width, "payload": payload, "exc": np.zeros(len(x), np.int64), "exc_pos": none, "exc_val": none}
     has = ok.any(axis=1)
     filler = np.where(has, d[np.arange(len(d)), ok.argmax(axis=1)], 0)
     d = np.where(ok, d, filler[:, None])
     base, width, payload = intcodecs.ffor(d)
-    bad = ~ok
-    rows, at = np.nonzero(bad)
-    cuts = np.concatenate(([0], np.cumsum(bad.sum(axis=1))))
+    rows, at = np.nonzero(~ok)
+    exc = np.bincount(rows, minlength=len(x))
+    ends = np.cumsum(exc)
     pos, val = at.astype("<u2"), x[rows, at]
-    return {
-        "base": base,
-        "width": width,
-        "payload": payload,
-        "exc": bad.sum(axis=1),
-        "exc_pos": [pos[a:b].tobytes() for a, b in zip(cuts[:-1], cuts[1:], strict=True)],
-        "exc_val": [val[a:b].tobytes() for a, b in zip(cuts[:-1], cuts[1:], strict=True)],
-    }
-
-
-def decode(raw: list[bytes], n: int, w: int, base: np.ndarray, e: np.ndarray, f: np.ndarray, fused: bool = True) -> np.ndarray:
-    """Packed vectors of one length and width -> float64 [vectors, n], exceptions still to be patched."""
-    d = intcodecs.unffor(raw, n, w, base, fused)
-    return from_integers(d, e[:, None], f[:, None])
-
-
-def patch(out: np.ndarray, pos: bytes, val: bytes) -> None:
-    """Put exceptions of one vector in place."""
-    if pos:
-        out[np.frombuffer(pos, "<u2").astype(np.int64)] = np.frombuffer(val, out.dtype)
+    cuts = list(zip((ends - exc).tolist(), ends.tolist(), strict=True))
+    return {"base": base, "width": width, "payload": payload, "exc": exc, "exc_pos": [pos[a:b].tobytes() for a, b in cuts], "exc_val": [val[a:b].tobytes() for a, b in cuts]}
+
+
+def decode(raw: np.ndarray, n: int, w: int, base: np.ndarray, e: int, f: int, fused: bool = True) -> np.ndarray:
+    """Packed vectors (uint8 [vectors, bytes]) of one length, width and pair -> float64 [vectors, n], exceptions still to be patched.
+
+    Fused, a value is unpacked, has its base added and is scaled before the next one is looked at.
+    """
+    if not fused:
+        return from_integers((intcodecs.unpack_rows(raw, n, w) + base.view(np.uint64)[:, None]).view(np.int64), np.array(e), np.array(f))
+    nv, groups = len(raw), -(-n // 64)
+    if w == 0:
+        return np.broadcast_to(from_integers(base, np.array(e), np.array(f))[:, None], (nv, n)).copy()
+    out = np.empty((nv, groups * 64))
+    step = max(1, intcodecs.CHUNK // (groups * 64))
+    up, down = POWERS[f], INVERSES[e]
+    for i in range(0, nv, step):
+        part = raw[i : i + step]
+        columns, add = np.empty((64, len(part) * groups)), np.repeat(base[i : i + step].view(np.uint64), groups)
+        for column, v in zip(columns, intcodecs.columns_of(intcodecs.as_words(part, n, w), w, add), strict=True):
+            np.multiply(v.view(np.int64), up, out=column)
+            column *= down
+        out[i : i + step].reshape(-1, 64)[:] = columns.T
+    return out[:, :n]

@@ -71,14 +71,13 @@ def encode(x: np.ndarray, p: int, b: int, words: np.ndarray) -> dict:
     }
 
 
-def decode(right: list[bytes], codes: list[bytes], n: int, p: int, b: int, words: np.ndarray, pos: list[bytes], val: list[bytes], dtype) -> np.ndarray:
-    """Vectors of one length, cut and dictionary -> values [vectors, n]."""
-    low = intcodecs.unpack(right, n, p)
+def decode(right: np.ndarray, codes: np.ndarray, n: int, p: int, b: int, words: np.ndarray, row: np.ndarray, pos: np.ndarray, val: np.ndarray, dtype) -> np.ndarray:
+    """Packed vectors (uint8 [vectors, bytes]) of one length, cut and dictionary, and all exceptions (vector, place, left part) -> values [vectors, n]."""
+    low = intcodecs.unpack_rows(right, n, p)
     table = np.zeros(max(1, 1 << b), np.uint64)
     table[: len(words)] = words
-    left = table[intcodecs.unpack(codes, n, b).view(np.int64)]
-    for i, (a, v) in enumerate(zip(pos, val, strict=True)):
-        if a:
-            left[i, np.frombuffer(a, "<u2").astype(np.int64)] = np.frombuffer(v, "<u2")
-    whole = left << np.uint64(p) | low
-    return whole.view(np.float64) if dtype == np.float64 else whole.astype(np.uint32).view(np.float32)
+    left = table[intcodecs.unpack_rows(codes, n, b).view(np.int64)]
+    left[row, pos] = val
+    left <<= np.uint64(p)
+    left |= low
+    return left.view(np.float64) if dtype == np.float64 else left.astype(np.uint32).view(np.float32)

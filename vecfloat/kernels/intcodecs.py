@@ -6,11 +6,17 @@ words of 64 bits, so packing works on 64 columns of all vectors of one width at
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 
 from vecfloat.kernels.ieee import bit_length
 
 
+#: Values worked on at a time.
+CHUNK = 200 * 1024
+
+
 def packed_size(n: int, w: int) -> int:
     return -(-n * w // 8)
 
@@ -33,47 +39,68 @@ def pack_words(mat: np.ndarray, w: int) -> np.ndarray:
     return np.ascontiguousarray(words.T).reshape(nv, groups * w)
 
 
-def pack(mat: np.ndarray, w: int) -> list[bytes]:
-    """uint64 [vectors, n], each below 2**w -> the bytes of each vector."""
+def pack_rows(mat: np.ndarray, w: int) -> np.ndarray:
+    """uint64 [vectors, n], each below 2**w -> uint8 [vectors, bytes of a vector]."""
     nv, n = mat.shape
-    size = packed_size(n, w)
-    raw = pack_words(mat, w).view(np.uint8).reshape(nv, -1)
-    return [row[:size].tobytes() for row in raw]
+    return pack_words(mat, w).view(np.uint8).reshape(nv, -1)[:, : packed_size(n, w)]
+
+
+def pack(mat: np.ndarray, w: int) -> list[bytes]:
+    """The same as the bytes of each vector."""
+    return [row.tobytes() for row in pack_rows(mat, w)]
 
 
-def unpack_words(raw: list[bytes], n: int, w: int) -> np.ndarray:
-    """The packed bytes of vectors of n values -> words as [w, vectors * groups]."""
+def as_words(raw: np.ndarray, n: int, w: int) -> np.ndarray:
+    """The packed bytes [vectors, bytes] of vectors of n values -> words as [w, vectors * groups]."""
     groups = -(-n // 64)
     full = groups * w * 8
-    if len(raw[0]) == full:
-        words = np.frombuffer(b"".join(raw), np.uint64)
-    else:
-        words = np.frombuffer(b"".join([r.ljust(full, b"\0") for r in raw]), np.uint64)
-    return np.ascontiguousarray(words.reshape(len(raw) * groups, w).T)
+    if raw.shape[1] != full:
+        raw = np.concatenate((raw, np.zeros((len(raw), full - raw.shape[1]), np.uint8)), axis=1)
+    return np.ascontiguousarray(np.ascontiguousarray(raw).view(np.uint64).reshape(len(raw) * groups, w).T)
 
 
-def unpack(raw: list[bytes], n: int, w: int, base: np.ndarray | None = None) -> np.ndarray:
-    """Packed vectors -> uint64 [vectors, n]; with ``base`` (uint64, one for each) added in the same pass."""
-    nv, groups = len(raw), -(-n // 64)
-    if not nv:
-        return np.zeros((0, n), np.uint64)
-    if w == 0:
-        out = np.zeros((nv, n), np.uint64)
-        return out if base is None else out + base[:, None]
-    words = unpack_words(raw, n, w)
-    cols = np.empty((64, nv * groups), np.uint64)
-    mask = np.uint64((1 << w) - 1)
-    add = None if base is None else np.repeat(base, groups)
+def columns_of(words: np.ndarray, w: int, add: np.ndarray | None = None) -> Iterator[np.ndarray]:
+    """The values at place 0, 1, ... 63 of every group, one array after the other (the same memory each time), ``add`` added.
+
+    A column of some hundred vectors stays in the nearest cache through all the steps on it.
+    """
+    v, t, mask = np.empty(words.shape[1], np.uint64), np.empty(words.shape[1], np.uint64), np.uint64((1 << w) - 1)
     for j in range(64):
         k, off = divmod(j * w, 64)
-        v = words[k] >> np.uint64(off)
+        np.right_shift(words[k], np.uint64(off), out=v)
         if off + w > 64:
-            v |= words[k + 1] << np.uint64(64 - off)
-        v &= mask
+            np.left_shift(words[k + 1], np.uint64(64 - off), out=t)
+            np.bitwise_or(v, t, out=v)
+        if off + w != 64:
+            np.bitwise_and(v, mask, out=v)
         if add is not None:
-            v += add
-        cols[j] = v
-    return np.ascontiguousarray(cols.T).reshape(nv, groups * 64)[:, :n]
+            np.add(v, add, out=v)
+        yield v
+
+
+def unpack_rows(raw: np.ndarray, n: int, w: int, base: np.ndarray | None = None) -> np.ndarray:
+    """uint8 [vectors, bytes] -> uint64 [vectors, n]; with ``base`` (uint64, one for each) added in the same pass."""
+    nv, groups = len(raw), -(-n // 64)
+    if not nv or not n:
+        return np.zeros((nv, n), np.uint64)
+    if w == 0:
+        out = np.zeros((nv, n), np.uint64)
+        return out if base is None else out + base[:, None]
+    out = np.empty((nv, groups * 64), np.uint64)
+    step = max(1, CHUNK // (groups * 64))
+    for i in range(0, nv, step):
+        part = raw[i : i + step]
+        columns = np.empty((64, len(part) * groups), np.uint64)
+        add = None if base is None else np.repeat(base[i : i + step], groups)
+        for j, v in enumerate(columns_of(as_words(part, n, w), w, add)):
+            columns[j] = v
+        out[i : i + step].reshape(-1, 64)[:] = columns.T
+    return out[:, :n]
+
+
+def unpack(raw: list[bytes], n: int, w: int, base: np.ndarray | None = None) -> np.ndarray:
+    """The same from the bytes of each vector."""
+    return unpack_rows(np.frombuffer(b"".join(raw), np.uint8).reshape(len(raw), -1) if raw else np.zeros((0, 0), np.uint8), n, w, base)
 
 
 def widths_of(mat: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -84,15 +111,23 @@ def widths_of(mat: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return low, bit_length(high.view(np.uint64) - low.view(np.uint64))
 
 
-def ffor(mat: np.ndarray) -> tuple[np.ndarray, np.ndarray, list[bytes]]:
-    """Frame of reference and packing of int64 [vectors, n]: bases, widths, bytes; vectors of one width go together."""
+def ffor_rows(mat: np.ndarray) -> tuple[np.ndarray, np.ndarray, list[tuple[np.ndarray, np.ndarray]]]:
+    """Frame of reference and packing of int64 [vectors, n]: bases, widths, and (vectors, their bytes) for each width."""
     base, width = widths_of(mat)
-    out: list = [b""] * len(mat)
     shifted = mat.view(np.uint64) - base.view(np.uint64)[:, None]  # wraps, so any range is safe
-    for w in np.unique(width).tolist():
-        at = np.flatnonzero(width == w)
-        for i, b in zip(at.tolist(), pack(shifted[at], w), strict=True):
-            out[i] = b
+    kinds = np.unique(width).tolist()
+    if len(kinds) == 1:
+        return base, width, [(np.arange(len(mat)), pack_rows(shifted, kinds[0]))]
+    return base, width, [(at := np.flatnonzero(width == w), pack_rows(shifted[at], w)) for w in kinds]
+
+
+def ffor(mat: np.ndarray) -> tuple[np.ndarray, np.ndarray, list[bytes]]:
+    """The same with the bytes of each vector."""
+    base, width, parts = ffor_rows(mat)
+    out: list = [b""] * len(mat)
+    for at, rows in parts:
+        for i, row in zip(at.tolist(), rows, strict=True):
+            out[i] = row.tobytes()
     return base, width, out
 
 

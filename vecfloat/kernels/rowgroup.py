@@ -11,7 +11,7 @@ import pyarrow as pa
 
 from vecfloat.config import CodecConfig
 from vecfloat.kernels import decimal, frontbits, intcodecs
-from vecfloat.kernels.ieee import bit_length, bits_of
+from vecfloat.kernels.ieee import bit_length, bits_of, equidistant
 
 #: Columns of the compressed table that the codecs fill; see ``vecfloat.operators.table``.
 FIELDS = [
@@ -44,21 +44,49 @@ NAMES = [name for name, _ in FIELDS]
 SCHEMA = pa.schema(FIELDS)
 
 
-def _zones(row: dict, x: np.ndarray) -> None:
-    nan = np.isnan(x)
-    row["has_nan"] = bool(nan.any())
-    real = x[~nan] if row["has_nan"] else x
-    row["zmin"], row["zmax"] = (float(real.min()), float(real.max())) if len(real) else (None, None)
+def _zones(x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Least and largest value of each vector of x [vectors, n], NaN left out (NaN where there is no other), and whether it has a NaN."""
+    low, high = x.min(axis=1).astype(np.float64), x.max(axis=1).astype(np.float64)
+    nan = np.isnan(low)
+    for i in np.flatnonzero(nan):
+        real = x[i][~np.isnan(x[i])]
+        if len(real):
+            low[i], high[i] = real.min(), real.max()
+    return low, high, nan
 
 
-def _rows(vectors: list[np.ndarray]) -> list[dict]:
-    out = []
-    for i, v in enumerate(vectors):
-        row = dict.fromkeys(NAMES)
-        row |= {"vec": i, "n": len(v), "n_null": 0, "bits": v.dtype.itemsize * 8, "n_exc": 0, "exc_pos": b"", "exc_val": b"", "payload": b"", "payload_bits": 0}
-        _zones(row, v)
-        out.append(row)
-    return out
+def _start(vectors: list[np.ndarray]) -> dict:
+    """The columns that all codecs fill alike."""
+    nv = len(vectors)
+    low, high, nan = np.full(nv, np.nan), np.full(nv, np.nan), np.zeros(nv, bool)
+    for at, x in _by_length(vectors):
+        if x.shape[1]:
+            low[at], high[at], nan[at] = _zones(x)
+    width = vectors[0].dtype.itemsize * 8
+    empty = [b""] * nv
+    return {
+        "vec": np.arange(nv), "n": np.fromiter(map(len, vectors), np.int64, nv), "n_null": np.zeros(nv, np.int64), "bits": np.full(nv, width), "n_exc": np.zeros(nv, np.int64), "exc_pos": empty, "exc_val": empty,
+        "payload": empty, "payload_bits": np.zeros(nv, np.int64), "zmin": pa.array(low, mask=np.isnan(low)), "zmax": pa.array(high, mask=np.isnan(high)), "has_nan": nan,
+    }
+
+
+def _block(columns: dict) -> pa.RecordBatch:
+    """Columns (arrays, lists, or one value for all rows) as a batch; those not given are null."""
+    nv = len(columns["vec"])
+    arrays = []
+    for name, kind in FIELDS:
+        c = columns.get(name)
+        if c is None:
+            arrays.append(pa.nulls(nv, kind))
+        elif isinstance(c, pa.Array):
+            arrays.append(c)
+        elif isinstance(c, np.ndarray):
+            arrays.append(pa.array(c.astype(kind.to_pandas_dtype(), copy=False), kind))
+        elif isinstance(c, list) and len(c) == nv and not pa.types.is_list(kind):
+            arrays.append(pa.array(c, kind))
+        else:
+            arrays.append(pa.array([c] * nv, kind))
+    return pa.RecordBatch.from_arrays(arrays, schema=SCHEMA)
 
 
 def _by_length(vectors: list[np.ndarray]) -> list[tuple[np.ndarray, np.ndarray]]:
@@ -78,8 +106,6 @@ def level1(vectors: list[np.ndarray], cfg: CodecConfig):
 
 
 def _uneven_level1(vectors: list[np.ndarray], cfg: CodecConfig):
-    from vecfloat.kernels.ieee import equidistant
-
     counts: dict[tuple[int, int], int] = {}
     bits = size = 0
     for i in equidistant(cfg.l1_vectors, len(vectors)):
@@ -94,8 +120,6 @@ def _uneven_level1(vectors: list[np.ndarray], cfg: CodecConfig):
 
 def sample_of(vectors: list[np.ndarray], cfg: CodecConfig) -> np.ndarray:
     """The values that level 1 looks at."""
-    from vecfloat.kernels.ieee import equidistant
-
     filled = [v for v in vectors if len(v)]
     picked = [filled[i] for i in equidistant(cfg.l1_vectors, len(filled))]
     return np.concatenate([v[equidistant(cfg.l1_values, len(v))] for v in picked]) if picked else np.zeros(0)
@@ -119,44 +143,47 @@ def choose(vectors: list[np.ndarray], cfg: CodecConfig) -> dict:
     return out
 
 
-def encode_dec(vectors: list[np.ndarray], candidates: list[tuple[int, int]], cfg: CodecConfig) -> list[dict]:
-    rows = _rows(vectors)
+def encode_dec(vectors: list[np.ndarray], candidates: list[tuple[int, int]], cfg: CodecConfig) -> pa.RecordBatch:
+    out, nv = _start(vectors), len(vectors)
+    e, f, width, base, exc, tried, bits = (np.zeros(nv, np.int64) for _ in range(7))
+    raw = {k: [b""] * nv for k in ("payload", "exc_pos", "exc_val")}
     for at, x in _by_length(vectors):
-        pairs, tried = decimal.level2(x, candidates, cfg) if x.shape[1] else (np.broadcast_to(np.array(candidates[0]), (len(x), 2)), np.zeros(len(x), np.int64))
+        pairs, tried[at] = decimal.level2(x, candidates, cfg) if x.shape[1] else (np.broadcast_to(np.array(candidates[0]), (len(x), 2)), 0)
         got = decimal.encode(x, pairs, cfg)
-        bits = x.shape[1] * got["width"] + decimal.exc_bits(x, cfg) * got["exc"]
-        for j, i in enumerate(at.tolist()):
-            rows[i] |= {
-                "scheme": "DEC", "e": int(pairs[j, 0]), "f": int(pairs[j, 1]), "bit_width": int(got["width"][j]), "base": int(got["base"][j]), "payload": got["payload"][j],
-                "n_exc": int(got["exc"][j]), "exc_pos": got["exc_pos"][j], "exc_val": got["exc_val"][j],
-                "payload_bits": int(bits[j]), "total_bits": int(bits[j]) + cfg.header_bits, "tried": int(tried[j]),
-            }
-    return rows
-
-
-def encode_frb(vectors: list[np.ndarray], cfg: CodecConfig) -> list[dict]:
-    rows = _rows(vectors)
-    width = vectors[0].dtype.itemsize * 8
+        e[at], f[at], width[at], base[at], exc[at] = pairs[:, 0], pairs[:, 1], got["width"], got["base"], got["exc"]
+        bits[at] = x.shape[1] * got["width"] + decimal.exc_bits(x, cfg) * got["exc"]
+        for k, column in raw.items():
+            for i, piece in zip(at.tolist(), got[k], strict=True):
+                column[i] = piece
+    scheme = "DECF" if vectors[0].dtype == np.float32 and cfg.arith32 == "float" else "DEC"
+    return _block(out | raw | {"scheme": [scheme] * nv, "e": e, "f": f, "bit_width": width, "base": base, "n_exc": exc, "payload_bits": bits, "total_bits": bits + cfg.header_bits, "tried": tried})
+
+
+def encode_frb(vectors: list[np.ndarray], cfg: CodecConfig) -> pa.RecordBatch:
     sample = sample_of(vectors, cfg).astype(vectors[0].dtype)
     if not len(sample):
         return encode_dec(vectors, [(0, 0)], cfg)
-    p, b, words, _ = frontbits.sample_params(bits_of(sample), width, cfg)
+    out, nv = _start(vectors), len(vectors)
+    p, b, words, _ = frontbits.sample_params(bits_of(sample), vectors[0].dtype.itemsize * 8, cfg)
+    exc, bits = np.zeros(nv, np.int64), np.zeros(nv, np.int64)
+    raw = {k: [b""] * nv for k in ("payload", "payload2", "exc_pos", "exc_val")}
     for at, x in _by_length(vectors):
         got = frontbits.encode(x, p, b, words)
-        bits = x.shape[1] * (p + b) + frontbits.LEFT_EXC_BITS * got["exc"]
-        for j, i in enumerate(at.tolist()):
-            rows[i] |= {
-                "scheme": "FRB", "cut": p, "dict_bits": b, "dict": words.astype(np.int32).tolist(), "payload": got["payload"][j], "payload2": got["payload2"][j],
-                "n_exc": int(got["exc"][j]), "exc_pos": got["exc_pos"][j], "exc_val": got["exc_val"][j],
-                "payload_bits": int(bits[j]), "total_bits": int(bits[j]) + cfg.header_bits + (16 * (1 << b) + 8 if i == 0 else 0), "tried": 0,
-            }
-    return rows
-
-
-def encode_adaptive(vectors: list[np.ndarray], cfg: CodecConfig, scheme: str = "ADAPT") -> list[dict]:
-    """A row-group by the codec that ``choose`` names, or by the one asked for."""
+        exc[at] = got["exc"]
+        bits[at] = x.shape[1] * (p + b) + frontbits.LEFT_EXC_BITS * got["exc"]
+        for k, column in raw.items():
+            for i, piece in zip(at.tolist(), got[k], strict=True):
+                column[i] = piece
+    total = bits + cfg.header_bits
+    total[0] += 16 * (1 << b) + 8
+    fixed = {"scheme": ["FRB"] * nv, "cut": np.full(nv, p), "dict_bits": np.full(nv, b), "dict": words.astype(np.int32).tolist(), "tried": np.zeros(nv, np.int64)}
+    return _block(out | raw | fixed | {"n_exc": exc, "payload_bits": bits, "total_bits": total})
+
+
+def encode_adaptive(vectors: list[np.ndarray], cfg: CodecConfig, scheme: str = "ADAPT") -> pa.RecordBatch:
+    """A row-group by the codec that ``choose`` names, or by the one asked for: a row for each vector."""
     if not vectors:
-        return []
+        return pa.RecordBatch.from_pylist([], schema=SCHEMA)
     if scheme == "FRB":
         return encode_frb(vectors, cfg)
     found = choose(vectors, cfg)
@@ -165,131 +192,217 @@ def encode_adaptive(vectors: list[np.ndarray], cfg: CodecConfig, scheme: str = "
     return encode_dec(vectors, [(e, f) for e, f, _ in found["candidates"]], cfg)
 
 
-def serialize(rows: list[dict]) -> bytes:
+def serialize(block: pa.RecordBatch) -> bytes:
     sink = pa.BufferOutputStream()
-    batch = pa.RecordBatch.from_pylist(rows, schema=SCHEMA)
     with pa.ipc.new_stream(sink, SCHEMA) as out:
-        out.write_batch(batch)
+        out.write_batch(block)
     return sink.getvalue().to_pybytes()
 
 
-def deserialize(raw: bytes) -> list[dict]:
-    return pa.ipc.open_stream(raw).read_all().to_pylist()
+def deserialize(raw: bytes) -> pa.RecordBatch:
+    return pa.ipc.open_stream(raw).read_next_batch()
 
 
-def _whole(x: np.ndarray, scheme: str, cfg: CodecConfig) -> dict:
-    row = _rows([x])[0]
-    return row | {"scheme": scheme, "tried": 0}
+def payload_bits(block: pa.RecordBatch, column: str = "payload_bits") -> int:
+    return int(block.column(column).to_numpy().sum())
 
 
-def _bits(rows: list[dict]) -> int:
-    return sum(r["payload_bits"] for r in rows)
+def _whole(x: np.ndarray, scheme: str, columns: dict) -> pa.RecordBatch:
+    """A row-group as one row."""
+    return _block(_start([x]) | {"scheme": [scheme], "tried": np.zeros(1, np.int64)} | {k: [v] if isinstance(v, bytes) else v if isinstance(v, list) else np.array([v]) for k, v in columns.items()})
 
 
 def _cut(x: np.ndarray, cfg: CodecConfig) -> list[np.ndarray]:
     return [x[i : i + cfg.vector] for i in range(0, len(x), cfg.vector)]
 
 
-def encode_dictionary(x: np.ndarray, cfg: CodecConfig) -> dict:
+def encode_dictionary(x: np.ndarray, cfg: CodecConfig) -> pa.RecordBatch:
     """Codes packed, the dictionary (distinct bit patterns in order of appearance) through the adaptive codec."""
     items, codes = intcodecs.dictionary(bits_of(x))
     inner = encode_adaptive(_cut(items.view(x.dtype), cfg), cfg)
     w = int(bit_length(np.uint64(len(items) - 1)))
-    bits = len(x) * w + _bits(inner)
-    return _whole(x, "DICT", cfg) | {
-        "bit_width": w, "payload": intcodecs.pack(codes[None].astype(np.uint64), w)[0], "payload2": serialize(inner), "payload_bits": bits, "total_bits": bits + cfg.header_bits * (1 + len(inner)),
-    }
+    bits = len(x) * w + payload_bits(inner)
+    columns = {"bit_width": w, "payload": intcodecs.pack(codes[None].astype(np.uint64), w)[0], "payload2": serialize(inner), "payload_bits": bits, "total_bits": bits + cfg.header_bits * (1 + len(inner))}
+    return _whole(x, "DICT", columns)
 
 
-def encode_runs(x: np.ndarray, cfg: CodecConfig) -> dict:
+def encode_runs(x: np.ndarray, cfg: CodecConfig) -> pa.RecordBatch:
     """Run values through the adaptive codec, run lengths through frame of reference."""
     at, length = intcodecs.runs(bits_of(x))
     inner = encode_adaptive(_cut(x[at], cfg), cfg)
     base, width, packed = intcodecs.ffor(length[None])
-    bits = len(length) * int(width[0]) + _bits(inner)
-    return _whole(x, "RLE", cfg) | {
-        "bit_width": int(width[0]), "base": int(base[0]), "dict": [len(length)], "payload": packed[0], "payload2": serialize(inner), "payload_bits": bits, "total_bits": bits + cfg.header_bits * (1 + len(inner)),
-    }
+    bits = len(length) * int(width[0]) + payload_bits(inner)
+    columns = {"bit_width": int(width[0]), "base": int(base[0]), "dict": [len(length)], "payload": packed[0], "payload2": serialize(inner), "payload_bits": bits, "total_bits": bits + cfg.header_bits * (1 + len(inner))}
+    return _whole(x, "RLE", columns)
+
+
+def _delta_values(values: np.ndarray, cfg: CodecConfig) -> dict | None:
+    """Values as the decimals of one pair: first one and packed differences (zig-zag), exceptions beside them; None where the pair restores none."""
+    (e, f, _), *_ = level1(_cut(values, cfg), cfg)[0]
+    d, ok = decimal.to_integers(values, np.array(e), np.array(f), cfg.rounding)
+    if not ok.any():
+        return None
+    at = np.maximum.accumulate(np.where(ok, np.arange(len(d)), -1))
+    d = np.where(at >= 0, d[np.maximum(at, 0)], d[ok.argmax()])  # an exception repeats the one before: a difference of 0
+    first, width, packed = intcodecs.delta(d)
+    bad = np.flatnonzero(~ok)
+    bits = 64 + max(0, len(d) - 1) * width + (values.dtype.itemsize * 8 + 32) * len(bad)  # places of 32 bits
+    return {"e": e, "f": f, "base": first, "dict": [len(d)], "dict_bits": width, "payload2": packed, "n_exc": len(bad), "exc_pos": bad.astype("<u4").tobytes(), "exc_val": values[bad].tobytes(), "bits": bits}
 
 
-def encode_delta_dictionary(x: np.ndarray, cfg: CodecConfig) -> dict | None:
-    """As the dictionary, sorted and with its decimals as first value and packed differences; None where it isn't all decimals of one pair."""
+def encode_delta_dictionary(x: np.ndarray, cfg: CodecConfig) -> pa.RecordBatch | None:
+    """As the dictionary, sorted, its decimals as first value and packed differences."""
     items, codes = np.unique(bits_of(x), return_inverse=True)
     values = items.view(x.dtype)
     order = np.argsort(values, kind="stable")
-    values = values[order]
     rank = np.empty(len(items), np.int64)
     rank[order] = np.arange(len(items))
-    (e, f, _), *_ = level1(_cut(values, cfg), cfg)[0]
-    d, ok = decimal.to_integers(values, np.array(e), np.array(f), cfg.rounding)
-    if not ok.all():
+    got = _delta_values(values[order], cfg)
+    if got is None:
         return None
-    first, dw, packed = intcodecs.delta(d)
     w = int(bit_length(np.uint64(len(items) - 1)))
-    bits = len(x) * w + 64 + max(0, len(items) - 1) * dw
-    return _whole(x, "DDICT", cfg) | {
-        "e": e, "f": f, "bit_width": w, "base": first, "dict": [len(items)], "dict_bits": dw, "payload": intcodecs.pack(rank[codes.reshape(-1)][None].astype(np.uint64), w)[0], "payload2": packed,
-        "payload_bits": bits, "total_bits": bits + cfg.header_bits,
-    }
+    bits = len(x) * w + got.pop("bits")
+    return _whole(x, "DDICT", got | {"bit_width": w, "payload": intcodecs.pack(rank[codes.reshape(-1)][None].astype(np.uint64), w)[0], "payload_bits": bits, "total_bits": bits + cfg.header_bits})
+
 
+def encode_delta_runs(x: np.ndarray, cfg: CodecConfig) -> pa.RecordBatch | None:
+    """As the runs, where the values of the runs ascend or descend: their decimals as first value and packed differences."""
+    at, length = intcodecs.runs(bits_of(x))
+    values = x[at]
+    if len(values) > 1 and not ((values[1:] >= values[:-1]).all() or (values[1:] <= values[:-1]).all()):
+        return None
+    got = _delta_values(values, cfg)
+    if got is None:
+        return None
+    base, width, packed = intcodecs.ffor(length[None])
+    bits = len(length) * int(width[0]) + got.pop("bits")
+    # the base of the lengths, at least 1, stands behind their number
+    got["dict"] = [len(length), int(base[0])]
+    return _whole(x, "DRLE", got | {"bit_width": int(width[0]), "payload": packed[0], "payload_bits": bits, "total_bits": bits + cfg.header_bits})
 
-def cascade_options(vectors: list[np.ndarray], cfg: CodecConfig) -> dict[str, list[dict]]:
-    """plain, dictionary and run-length forms of a row-group."""
+
+def cascade_options(vectors: list[np.ndarray], cfg: CodecConfig) -> dict[str, pa.RecordBatch]:
+    """plain, dictionary and run-length forms of a row-group, with differences inside where values are in order."""
     x = np.concatenate(vectors)
     out = {"PLAIN": encode_adaptive(vectors, cfg)}
     if len(x):
-        out |= {"DICT": [encode_dictionary(x, cfg)], "RLE": [encode_runs(x, cfg)]}
-        if x.dtype == np.float64 and (ddict := encode_delta_dictionary(x, cfg)):
-            out["DDICT"] = [ddict]
+        out |= {"DICT": encode_dictionary(x, cfg), "RLE": encode_runs(x, cfg)}
+        out |= {k: block for k, block in (("DDICT", encode_delta_dictionary(x, cfg)), ("DRLE", encode_delta_runs(x, cfg))) if block is not None}
     return out
 
 
-def encode_cascade(vectors: list[np.ndarray], cfg: CodecConfig) -> list[dict]:
-    """The smallest of plain, dictionary and runs; the earlier on ties."""
+def encode_cascade(vectors: list[np.ndarray], cfg: CodecConfig) -> pa.RecordBatch:
+    """The smallest of all forms; the earlier on ties. All but the plain one are one row for the row-group."""
     if not any(map(len, vectors)):
         return encode_adaptive(vectors, cfg)
     options = cascade_options(vectors, cfg)
-    return options[min(options, key=lambda k: _bits(options[k]))]
+    return options[min(options, key=lambda k: payload_bits(options[k]))]
 
 
-def encode_group(vectors: list[np.ndarray], cfg: CodecConfig, scheme: str = "ADAPT") -> list[dict]:
+def encode_group(vectors: list[np.ndarray], cfg: CodecConfig, scheme: str = "ADAPT") -> pa.RecordBatch:
     return encode_cascade(vectors, cfg) if scheme == "CASC" else encode_adaptive(vectors, cfg, scheme)
 
 
-def decode_rows(rows: list[dict], fused: bool = True) -> list[np.ndarray]:
-    """The values of each row, nulls left out; rows that share codec, length and parameters are decoded together."""
-    out: list = [None] * len(rows)
+def _octets(column: pa.Array, at: np.ndarray, size: int) -> np.ndarray:
+    """The bytes of rows of one size, [rows, size]; no copy where the rows follow each other."""
+    if size == 0:
+        return np.zeros((len(at), 0), np.uint8)
+    offsets = np.frombuffer(column.buffers()[1], np.int64 if pa.types.is_large_binary(column.type) else np.int32)[column.offset :]
+    data, begin = np.frombuffer(column.buffers()[2], np.uint8), offsets[at].astype(np.int64)
+    if (np.diff(begin) == size).all():
+        return data[begin[0] : begin[0] + size * len(at)].reshape(len(at), size)
+    return data[begin[:, None] + np.arange(size)]
+
+
+def _joined(column: pa.Array, at: np.ndarray) -> bytes:
+    return b"".join(column.take(pa.array(at)).to_pylist())
+
+
+def _exceptions(batch: dict, at: np.ndarray, value: np.dtype) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Row (within ``at``), place and value of all exceptions."""
+    count = batch["n_exc"][at]
+    row = np.repeat(np.arange(len(at)), count)
+    if not len(row):
+        return row, row, np.zeros(0, value)
+    some = at[count > 0]
+    return row, np.frombuffer(_joined(batch["exc_pos"], some), "<u2").astype(np.int64), np.frombuffer(_joined(batch["exc_val"], some), value)
+
+
+def _unwrapped(row: dict, fused: bool) -> np.ndarray:
+    """A row-group that is one row."""
+    n, dtype = row["n"], np.float64 if row["bits"] == 64 else np.float32
+    count = row["dict"][0] if row["dict"] else 0
+    if row["scheme"] in ("DDICT", "DRLE"):
+        d = intcodecs.undelta(count, row["base"], row["dict_bits"], row["payload2"])
+        values = decimal.from_integers(d, np.array(row["e"]), np.array(row["f"])).astype(dtype, copy=False)
+        values[np.frombuffer(row["exc_pos"], "<u4").astype(np.int64)] = np.frombuffer(row["exc_val"], dtype)
+    else:
+        values = decode(deserialize(row["payload2"]), fused)[0]
+    if row["scheme"] in ("DICT", "DDICT"):
+        return values[intcodecs.unpack([row["payload"]], n, row["bit_width"])[0].view(np.int64)]
+    base = row["dict"][1] if row["scheme"] == "DRLE" else row["base"]
+    return np.repeat(values, intcodecs.unffor([row["payload"]], count, row["bit_width"], np.array([base]))[0])
+
+
+#: What decoding reads.
+DECODED = ["n", "bits", "scheme", "e", "f", "bit_width", "base", "cut", "dict", "dict_bits", "payload", "payload2", "n_exc", "exc_pos", "exc_val"]
+
+
+def pieces(block: pa.RecordBatch, fused: bool = True):
+    """(rows, their values [rows, n]) of a block: vectors that share codec, length and parameters come decoded together, a bounded number at a time."""
+    batch = {c: block.column(c) for c in DECODED}
+    scheme, n = batch["scheme"].to_pylist(), batch["n"].to_numpy()
+    if not len(n):
+        return
+    dtype = np.dtype(np.float64 if batch["bits"][0].as_py() == 64 else np.float32)
+    batch |= {c: batch[c].fill_null(0).to_numpy() for c in ("n_exc", "e", "f", "bit_width", "cut", "dict_bits", "base")}
     groups: dict[tuple, list[int]] = {}
-    for i, r in enumerate(rows):
-        key = (r["scheme"], r["n"], r["bits"], r["bit_width"], r["cut"], tuple(r["dict"] or ())) if r["scheme"] in ("DEC", "FRB") else (r["scheme"], i)
+    keys = zip(scheme, *(batch[c].tolist() for c in ("e", "f", "bit_width", "cut", "dict_bits")), n.tolist(), strict=True)
+    words = batch["dict"].to_pylist() if "FRB" in scheme else None
+    for i, key in enumerate(keys):
+        if key[0] == "FRB":
+            key = (*key, *words[i])
+        elif key[0] not in ("DEC", "DECF"):
+            key = ("WHOLE",)
         groups.setdefault(key, []).append(i)
-    for key, at in groups.items():
-        first = rows[at[0]]
-        n, dtype = first["n"], np.float64 if first["bits"] == 64 else np.float32
-        if not n:
-            for i in at:
-                out[i] = np.zeros(0, dtype)
-        elif key[0] == "DEC":
-            base, e, f = (np.array([rows[i][c] for i in at], np.int64) for c in ("base", "e", "f"))
-            x = decimal.decode([rows[i]["payload"] for i in at], n, first["bit_width"], base, e, f, fused).astype(dtype, copy=False)
-            for j, i in enumerate(at):
-                decimal.patch(x[j], rows[i]["exc_pos"], rows[i]["exc_val"])
-                out[i] = x[j]
-        elif key[0] == "FRB":
-            x = frontbits.decode(
-                [rows[i]["payload"] for i in at], [rows[i]["payload2"] for i in at], n, first["cut"], first["dict_bits"], np.array(first["dict"], np.uint64), [rows[i]["exc_pos"] for i in at], [rows[i]["exc_val"] for i in at], dtype
-            )
-            for j, i in enumerate(at):
-                out[i] = x[j]
-        elif key[0] == "DDICT":
-            d = intcodecs.undelta(first["dict"][0], first["base"], first["dict_bits"], first["payload2"])
-            values = decimal.from_integers(d, np.array(first["e"]), np.array(first["f"]))
-            out[at[0]] = values[intcodecs.unpack([first["payload"]], n, first["bit_width"])[0].view(np.int64)]
-        else:
-            values = np.concatenate(decode_rows(deserialize(first["payload2"]), fused))
-            if key[0] == "DICT":
-                out[at[0]] = values[intcodecs.unpack([first["payload"]], n, first["bit_width"])[0].view(np.int64)]
+    for key, members in groups.items():
+        at = np.array(members)
+        if key[0] == "WHOLE":
+            rows = block.take(pa.array(at)).select(DECODED).to_pylist()
+            for i, row in zip(members, rows, strict=True):
+                yield np.array([i]), _unwrapped(row, fused)[None]
+            continue
+        size = key[6]
+        if not size:
+            yield at, np.zeros((len(at), 0), dtype)
+            continue
+        step = max(1, intcodecs.CHUNK // size)
+        for part in (at[i : i + step] for i in range(0, len(at), step)):
+            if key[0] in ("DEC", "DECF"):
+                raw = _octets(batch["payload"], part, intcodecs.packed_size(size, key[3]))
+                if key[0] == "DEC":
+                    x = decimal.decode(raw, size, key[3], batch["base"][part], key[1], key[2], fused).astype(dtype, copy=False)
+                else:
+                    x = decimal.from_integers32(intcodecs.unpack_rows(raw, size, key[3], batch["base"][part].view(np.uint64)).view(np.int64), key[1], key[2])
+                row, place, value = _exceptions(batch, part, dtype)
+                x[row, place] = value
             else:
-                length = intcodecs.unffor([first["payload"]], first["dict"][0], first["bit_width"], np.array([first["base"]]))[0]
-                out[at[0]] = np.repeat(values, length)
-    return out
+                cut, b = key[4], key[5]
+                right, codes = (_octets(batch[c], part, intcodecs.packed_size(size, w)) for c, w in (("payload", cut), ("payload2", b)))
+                x = frontbits.decode(right, codes, size, cut, b, np.array(key[7:], np.uint64), *_exceptions(batch, part, np.dtype("<u2")), dtype)
+            yield part, x
+
+
+def decode(block: pa.RecordBatch, fused: bool = True) -> tuple[np.ndarray, np.ndarray]:
+    """All values of a block in the order of its rows, nulls left out, and where each row's begin (and the last one's end)."""
+    ends = np.cumsum(block.column("n").to_numpy(), dtype=np.int64)
+    begin = np.concatenate(([0], ends))
+    dtype = np.float32 if len(block) and block.column("bits")[0].as_py() == 32 else np.float64
+    out = np.empty(int(begin[-1]), dtype)
+    for at, x in pieces(block, fused):
+        size = x.shape[1]
+        if (np.diff(begin[at]) == size).all():
+            out[begin[at[0]] : begin[at[0]] + size * len(at)] = x.reshape(-1)
+        else:
+            out[begin[at][:, None] + np.arange(size)] = x
+    return out, begin

@@ -10,10 +10,10 @@ from pyspark.sql import DataFrame
 
 from vecfloat.config import CodecConfig
 from vecfloat.kernels import decimal, frontbits, intcodecs, rowgroup
-from vecfloat.kernels.ieee import bit_length, bits_of
-from vecfloat.operators.layout import by_ordered_group, by_physical_group, cut, numpy_of
+from vecfloat.kernels.ieee import bit_length, bits_of, leading_zeros, trailing_zeros
+from vecfloat.operators.layout import by_ordered_group, by_ordered_groups, by_physical_group, cut, numpy_of
 
-_ARROW = {"long": pa.int64(), "string": pa.string(), "array<int>": pa.list_(pa.int32())}
+_ARROW = {"long": pa.int64(), "string": pa.string(), "array<int>": pa.list_(pa.int32()), "array<bigint>": pa.list_(pa.int64())}
 
 
 def per_group(df: DataFrame, x: str, order_by: list[str] | None, cfg: CodecConfig, fields: str, fn: Callable[[int, list[np.ndarray]], list[tuple]]) -> DataFrame:
@@ -29,24 +29,44 @@ def per_group(df: DataFrame, x: str, order_by: list[str] | None, cfg: CodecConfi
     return by_ordered_group(df, x, order_by, cfg, run, fields) if order_by else by_physical_group(df, x, cfg, run, fields)
 
 
+def per_columns(df: DataFrame, xs: list[str], order_by: list[str], cfg: CodecConfig, fields: str, fn: Callable[[int, str, list[np.ndarray]], list[tuple]]) -> DataFrame:
+    """``fn(rg, column, vectors)`` -> rows of ``fields`` for each row-group of each column, after one sort."""
+    pairs = [f.split() for f in fields.split(", ")]
+
+    def run(rg: int, columns: dict[str, pa.Array]) -> pa.RecordBatch:
+        rows = [row for x, array in columns.items() for row in fn(rg, x, cut(*numpy_of(array), cfg)[0])]
+        cols = list(zip(*rows, strict=True)) if rows else [[]] * len(pairs)
+        return pa.RecordBatch.from_arrays([pa.array(list(c), _ARROW[t]) for c, (_, t) in zip(cols, pairs, strict=True)], [n for n, _ in pairs])
+
+    return by_ordered_groups(df, xs, order_by, cfg, run, fields)
+
+
 def _vec(rg: int, i: int, cfg: CodecConfig) -> int:
     return rg * cfg.rg_vectors + i
 
 
+def _brute(rg: int, vectors: list[np.ndarray], cfg: CodecConfig) -> list[tuple]:
+    out = []
+    for i, v in enumerate(vectors):
+        pair, cost = decimal.best_pairs(v[None], cfg)
+        d, ok = decimal.integers(v, pair[0, 0], pair[0, 1], cfg)
+        good = d[ok]
+        width = int(intcodecs.widths_of(good[None])[1][0]) if len(good) else 0
+        out.append((_vec(rg, i, cfg), int(pair[0, 0]), int(pair[0, 1]), width, int((~ok).sum()), int(cost[0])))
+    return out
+
+
+_PAIRED = "vec long, e long, f long, width long, exc long, bits long"
+
+
 def brute_force(df: DataFrame, x: str, order_by: list[str] | None, cfg: CodecConfig) -> DataFrame:
     """vec, e, f, width, exc, bits: the best of all pairs on whole vectors."""
+    return per_group(df, x, order_by, cfg, _PAIRED, lambda rg, vectors: _brute(rg, vectors, cfg))
 
-    def fn(rg: int, vectors: list[np.ndarray]) -> list[tuple]:
-        out = []
-        for i, v in enumerate(vectors):
-            pair, cost = decimal.best_pairs(v[None], cfg)
-            d, ok = decimal.to_integers(v, pair[0, 0], pair[0, 1], cfg.rounding)
-            good = d[ok]
-            width = int(intcodecs.widths_of(good[None])[1][0]) if len(good) else 0
-            out.append((_vec(rg, i, cfg), int(pair[0, 0]), int(pair[0, 1]), width, int((~ok).sum()), int(cost[0])))
-        return out
 
-    return per_group(df, x, order_by, cfg, "vec long, e long, f long, width long, exc long, bits long", fn)
+def brute_force_by_column(df: DataFrame, xs: list[str], order_by: list[str], cfg: CodecConfig) -> DataFrame:
+    """The same, with the name, for several columns."""
+    return per_columns(df, xs, order_by, cfg, "name string, " + _PAIRED, lambda rg, x, vectors: [(x, *row) for row in _brute(rg, vectors, cfg)])
 
 
 def level1(df: DataFrame, x: str, order_by: list[str] | None, cfg: CodecConfig) -> DataFrame:
@@ -62,8 +82,9 @@ def level2(df: DataFrame, x: str, order_by: list[str] | None, cfg: CodecConfig)
     """vec, e, f, tried, width, exc, bits of the decimal codec after both levels of sampling."""
 
     def fn(rg: int, vectors: list[np.ndarray]) -> list[tuple]:
-        rows = rowgroup.encode_adaptive(vectors, cfg, "DEC")
-        return [(_vec(rg, r["vec"], cfg), r["e"], r["f"], r["tried"], r["bit_width"], r["n_exc"], r["payload_bits"]) for r in rows]
+        block = rowgroup.encode_adaptive(vectors, cfg, "DEC")
+        vec = block.column("vec").to_numpy().astype(np.int64) + _vec(rg, 0, cfg)
+        return list(zip(vec.tolist(), *(block.column(c).to_pylist() for c in ("e", "f", "tried", "bit_width", "n_exc", "payload_bits")), strict=True))
 
     return per_group(df, x, order_by, cfg, "vec long, e long, f long, tried long, width long, exc long, bits long", fn)
 
@@ -78,6 +99,16 @@ def choices(df: DataFrame, x: str, order_by: list[str] | None, cfg: CodecConfig)
     return per_group(df, x, order_by, cfg, "rg long, sample_bits long, sample_size long, scheme string", fn)
 
 
+def choices_by_column(df: DataFrame, xs: list[str], order_by: list[str], cfg: CodecConfig) -> DataFrame:
+    """name, rg, sample_bits, sample_size, scheme of several columns."""
+
+    def fn(rg: int, x: str, vectors: list[np.ndarray]) -> list[tuple]:
+        c = rowgroup.choose(vectors, cfg)
+        return [(x, rg, c["sample_bits"], c["sample_size"], c["scheme"])]
+
+    return per_columns(df, xs, order_by, cfg, "name string, rg long, sample_bits long, sample_size long, scheme string", fn)
+
+
 def front_bits(df: DataFrame, x: str, order_by: list[str] | None, cfg: CodecConfig, width: int = 64) -> DataFrame:
     """rg, cut, dict_bits, n, exc, bits: parameters from the sample, counts over the row-group."""
 
@@ -96,7 +127,7 @@ def cascades(df: DataFrame, x: str, order_by: list[str] | None, cfg: CodecConfig
 
     def fn(rg: int, vectors: list[np.ndarray]) -> list[tuple]:
         options = rowgroup.cascade_options(vectors, cfg)
-        bits = {k: sum(r["payload_bits"] for r in rows) for k, rows in options.items()}
+        bits = {k: rowgroup.payload_bits(block) for k, block in options.items()}
         best = min(bits, key=bits.__getitem__)
         n = sum(map(len, vectors))
         return [(rg, k, n, b, int(k == best)) for k, b in bits.items()]
@@ -124,7 +155,58 @@ def scheme_bits(df: DataFrame, x: str, order_by: list[str] | None, cfg: CodecCon
     """rg, n, bits, total_bits of each row-group by one scheme."""
 
     def fn(rg: int, vectors: list[np.ndarray]) -> list[tuple]:
-        rows = rowgroup.encode_group(vectors, cfg, scheme)
-        return [(rg, sum(r["n"] for r in rows), sum(r["payload_bits"] for r in rows), sum(r["total_bits"] for r in rows))]
+        block = rowgroup.encode_group(vectors, cfg, scheme)
+        return [(rg, *(rowgroup.payload_bits(block, c) for c in ("n", "payload_bits", "total_bits")))]
 
     return per_group(df, x, order_by, cfg, "rg long, n long, bits long, total_bits long", fn)
+
+
+def bits_by_column(df: DataFrame, xs: list[str], order_by: list[str], cfg: CodecConfig, scheme: str) -> DataFrame:
+    """name, rg, n, bits of several columns by one scheme."""
+
+    def fn(rg: int, x: str, vectors: list[np.ndarray]) -> list[tuple]:
+        block = rowgroup.encode_group(vectors, cfg, scheme)
+        return [(x, rg, *(rowgroup.payload_bits(block, c) for c in ("n", "payload_bits")))]
+
+    return per_columns(df, xs, order_by, cfg, "name string, rg long, n long, bits long", fn)
+
+
+PROFILE = [
+    "n", "decimals_n", "decimals_least", "decimals_most", "decimals_sum", "decimals_sq", "non_unique", "value_sum", "value_sq", "exponent_sum", "exponent_sq", "ok_visible", "pairs", "lead_zeros", "trail_zeros",
+]
+
+
+def profiles(df: DataFrame, xs: list[str], order_by: list[str], cfg: CodecConfig, scale: int = 100) -> DataFrame:
+    """name, vec, the statistics of ``PROFILE`` and ok_by_exponent (22 counts) of every vector: whole numbers, all in one pass.
+
+    Sums and squares are of visible decimals, of values times ``scale`` (rounded) and of binary exponents;
+    lead_zeros and trail_zeros count the zero bits of each value XOR the one before in its vector.
+    """
+
+    def fn(rg: int, x: str, vectors: list[np.ndarray]) -> list[tuple]:
+        out = []
+        for i, v in enumerate(vectors):
+            q, bits = visible_places(v), bits_of(v).astype(np.uint64)
+            seen = q[q >= 0]
+            with np.errstate(all="ignore"):
+                y = np.rint(v * scale).astype(np.int64)
+            e = (bits >> np.uint64(52) & np.uint64(2047)).astype(np.int64)
+            ok = np.stack([decimal.to_integers(v, np.array(k), np.array(0), cfg.rounding)[1] for k in range(22)])
+            u = bits[1:] ^ bits[:-1]
+            row = [
+                len(v), len(seen), int(seen.min()) if len(seen) else None, int(seen.max()) if len(seen) else None, int(seen.sum()), int((seen * seen).sum()), len(v) - len(np.unique(v)),
+                int(y.sum()), int((y * y).sum()), int(e.sum()), int((e * e).sum()), int(ok[np.maximum(q, 0), np.arange(len(v))][q >= 0].sum()), len(u), int(leading_zeros(u).sum()), int(trailing_zeros(u).sum()),
+            ]
+            out.append((x, _vec(rg, i, cfg), *row, ok.sum(axis=1).tolist()))
+        return out
+
+    return per_columns(df, xs, order_by, cfg, "name string, vec long, " + ", ".join(f"{f} long" for f in PROFILE) + ", ok_by_exponent array<bigint>", fn)
+
+
+def visible_places(x: np.ndarray, most: int = 21) -> np.ndarray:
+    """The least q for which x is the nearest double to some integer over 10**q, -1 where there is none."""
+    out = np.full(len(x), -1)
+    with np.errstate(all="ignore"):
+        for q in range(most, -1, -1):
+            out[np.rint(x * decimal.POWERS[q]) / decimal.POWERS[q] == x] = q
+    return out

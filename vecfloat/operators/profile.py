@@ -45,19 +45,15 @@ def visible_precision(v: DataFrame) -> DataFrame:
 
 def success_visible(v: DataFrame) -> DataFrame:
     """vec, n, ok: values that the plain procedure restores with their visible decimals as exponent."""
-    q = dec_expr.visible_decimals(F.col("x"))
-    ok = F.lit(False)
-    for e in range(22):
-        ok = F.when(F.col("q") == e, dec_expr.succeeds(F.col("x"), e)).otherwise(ok)
-    return v.select("vec", "x", q.alias("q")).groupBy("vec").agg(F.count(F.lit(1)).alias("n"), F.count_if(ok).alias("ok"))
+    q = v.select("vec", "x", dec_expr.visible_decimals(F.col("x")).alias("q"))
+    return q.groupBy("vec").agg(F.count(F.lit(1)).alias("n"), F.count_if(dec_expr.succeeds_at(F.col("x"), F.col("q"))).alias("ok"))
 
 
 def _by_exponent(v: DataFrame, *keys: str) -> DataFrame:
-    """keys, e, n, ok: all exponents counted side by side in one pass, then stacked."""
-    counts = [F.count_if(dec_expr.succeeds(F.col("x"), e)).alias(f"e{e}") for e in range(22)]
-    wide = v.groupBy(*keys).agg(F.count(F.lit(1)).alias("n"), *counts)
-    each = F.posexplode(F.array(*[F.col(f"e{e}") for e in range(22)])).alias("e", "ok")
-    return wide.select(*keys, "n", each).withColumn("e", F.col("e").cast("bigint"))
+    """keys, e, n, ok: every value meets every exponent inside its task, and only counts are shuffled."""
+    each = v.select(*keys, "x", F.explode(F.sequence(F.lit(0), F.lit(21))).alias("e"))
+    counts = each.groupBy(*keys, "e").agg(F.count(F.lit(1)).alias("n"), F.count_if(dec_expr.succeeds_at(F.col("x"), F.col("e"))).alias("ok"))
+    return counts.withColumn("e", F.col("e").cast("bigint"))
 
 
 def success_by_exponent(v: DataFrame) -> DataFrame:

@@ -20,8 +20,7 @@ def coded(array: pa.Array, cfg: CodecConfig, scheme: str = "ADAPT") -> pa.Array:
     here = values if null is None else values[~null]
     if not len(here):
         return array
-    rows = rowgroup.encode_group(cut(here, None, cfg)[0], cfg, scheme)
-    back = np.concatenate(rowgroup.decode_rows(rows))
+    back = rowgroup.decode(rowgroup.encode_group(cut(here, None, cfg)[0], cfg, scheme))[0]
     if null is None:
         return pa.array(back)
     out = values.copy()

@@ -3,15 +3,16 @@
 from __future__ import annotations
 
 from dataclasses import replace
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from vecfloat.columns import COLUMNS, PLAIN
+from vecfloat.columns import ALL, COLUMNS, PLAIN
 from vecfloat.config import TEST_CONFIG as CFG
 from vecfloat.functions import dec_expr
 from vecfloat.operators import analysis, table
-from vecfloat.operators.layout import numbered
+from vecfloat.operators.layout import numbered, same_order, source, table_rows
 from vecfloat.queries import duck
 from vecfloat.scratch import shared_path
 
@@ -21,7 +22,16 @@ ORACLE_SQL: dict = {}
 
 def _rows(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, list[str]]:
     c = COLUMNS[name]
-    return spark.read.parquet(f"{sf_dir}/{c.table}.parquet").selectExpr(*c.order, f"{c.expr} as x"), list(c.order)
+    return source(spark, sf_dir, c).selectExpr(*c.order, f"{c.expr} as x"), list(c.order)
+
+
+def _by_table(spark: SparkSession, sf_dir: str, names, fn, *args) -> DataFrame:
+    """``fn(rows, columns, order, CFG, ...)``, whose result names the column, on the columns of each table after one sort."""
+    parts = []
+    for columns in same_order([COLUMNS[n] for n in names]):
+        got = fn(table_rows(spark, sf_dir, columns), [f"v_{c.name}" for c in columns], list(columns[0].order), *args)
+        parts.append(got.withColumn("name", F.substring("name", 3, 100)))
+    return reduce(DataFrame.unionByName, parts)
 
 
 def _by_group(fn, name: str, *args):
@@ -57,7 +67,7 @@ def _roundtrip(name: str):
     return query
 
 
-for _name in [*PLAIN, "revenue", "charge", "angle", "zero_heavy", "n_chars"]:
+for _name in ALL:
     QUERIES[f"dec_roundtrip_{_name}"] = _roundtrip(_name)
     ORACLE_SQL[f"dec_roundtrip_{_name}"] = f"WITH {duck.numbered(COLUMNS[_name], CFG)} SELECT vec, count(*) AS n, 0::BIGINT AS mismatches FROM v GROUP BY vec"
 
@@ -104,16 +114,28 @@ SELECT vec, e, f, w::BIGINT AS width, exc, cost::BIGINT AS bits FROM (SELECT *,
 
 
 def bestpair_histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = None
-    for name in ("value", "c_acctbal", "retailprice"):
-        rows, order = _rows(spark, sf_dir, name)
-        one = analysis.brute_force(rows, "x", order, CFG).groupBy("e", "f").agg(F.count(F.lit(1)).alias("vectors")).withColumn("name", F.lit(name))
-        out = one if out is None else out.unionByName(one)
-    return out
+    """name, e, f, vectors: how often each pair is the best of a vector of each column."""
+    return _by_table(spark, sf_dir, ALL, analysis.brute_force_by_column, CFG).groupBy("name", "e", "f").agg(F.count(F.lit(1)).alias("vectors"))
 
 
 QUERIES["bestpair_histogram"] = bestpair_histogram
-ORACLE_SQL["bestpair_histogram"] = " UNION ALL ".join(f"SELECT e, f, count(*) AS vectors, '{n}' AS name FROM ({ORACLE_SQL[f'bestpair_bruteforce_{n}']}) GROUP BY e, f" for n in ("value", "c_acctbal", "retailprice"))
+_BRUTE = """WITH {v}, {pairs}, {costs}
+SELECT vec, e, f, w::BIGINT AS width, exc, cost::BIGINT AS bits FROM (SELECT *, row_number() OVER (PARTITION BY vec ORDER BY cost, e DESC, f DESC) AS r FROM c) WHERE r = 1"""
+ORACLE_SQL["bestpair_histogram"] = " UNION ALL ".join(
+    f"SELECT e, f, count(*) AS vectors, '{n}' AS name FROM ({_BRUTE.format(v=duck.numbered(COLUMNS[n], CFG), pairs=duck.PAIRS, costs=duck.pair_costs('c', '(SELECT vec, x, e, f FROM v, pairs)', 'vec'))}) GROUP BY e, f" for n in ALL
+)
+
+
+def bestpair_search_space(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """name, vectors, pairs, top5: how many pairs are the best of some vector, and how many vectors the five most frequent ones serve."""
+    counts = bestpair_histogram(spark, sf_dir)
+    ranked = counts.withColumn("r", F.expr("row_number() OVER (PARTITION BY name ORDER BY vectors DESC, e DESC, f DESC)"))
+    return ranked.groupBy("name").agg(F.sum("vectors").alias("vectors"), F.count(F.lit(1)).alias("pairs"), F.sum(F.when(F.col("r") <= 5, F.col("vectors")).otherwise(0)).alias("top5"))
+
+
+QUERIES["bestpair_search_space"] = bestpair_search_space
+ORACLE_SQL["bestpair_search_space"] = f"""SELECT name, sum(vectors)::BIGINT AS vectors, count(*) AS pairs, sum(vectors) FILTER (r <= 5)::BIGINT AS top5
+FROM (SELECT *, row_number() OVER (PARTITION BY name ORDER BY vectors DESC, e DESC, f DESC) AS r FROM ({ORACLE_SQL['bestpair_histogram']})) GROUP BY name"""
 
 for _name in ("value", "totalprice", "price", "revenue", "zero_heavy"):
     QUERIES[f"sampling_level1_{_name}"] = _by_group(analysis.level1, _name)
@@ -156,16 +178,12 @@ ORACLE_SQL["sampling_loss"] = " UNION ALL ".join(
 
 
 def adaptive_choice(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = None
-    for name in ("value", "totalprice", "price", "revenue", "charge", "angle", "quantity"):
-        rows, order = _rows(spark, sf_dir, name)
-        one = analysis.choices(rows, "x", order, CFG).withColumn("name", F.lit(name))
-        out = one if out is None else out.unionByName(one)
-    return out
+    """name, rg, sample_bits, sample_size, scheme of every column; one sort for the columns of a table."""
+    return _by_table(spark, sf_dir, ALL, analysis.choices_by_column, CFG)
 
 
 QUERIES["adaptive_choice"] = adaptive_choice
-ORACLE_SQL["adaptive_choice"] = " UNION ALL ".join(f"SELECT *, '{n}' AS name FROM (WITH {duck.sampled(COLUMNS[n], CFG)} SELECT rg, sample_bits, sample_size, scheme FROM est)" for n in ("value", "totalprice", "price", "revenue", "charge", "angle", "quantity"))
+ORACLE_SQL["adaptive_choice"] = " UNION ALL ".join(f"SELECT *, '{n}' AS name FROM (WITH {duck.sampled(COLUMNS[n], CFG)} SELECT rg, sample_bits, sample_size, scheme FROM est)" for n in ALL)
 
 for _name in ("angle", "revenue", "charge", "value"):
     QUERIES[f"frb_params_{_name}"] = _by_group(analysis.front_bits, _name)
@@ -209,26 +227,46 @@ def level2_rint(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES["sampling_level2_rint_value"] = level2_rint
-ORACLE_SQL["sampling_level2_rint_value"] = ORACLE_SQL["sampling_level2_value"].replace(f"+ {duck.K} - {duck.K} AS BIGINT", "AS BIGINT").replace("try_cast(x *", "try_cast(round_even(x *").replace(" AS BIGINT)", ", 0) AS BIGINT)")
+ORACLE_SQL["sampling_level2_rint_value"] = ORACLE_SQL["sampling_level2_value"].replace(f" + {duck.K} - {duck.K}) AS BIGINT)", ", 0) AS BIGINT)").replace("try_cast(trunc(", "try_cast(round_even(")
 
 
 def ratio_adaptive(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Bits of the adaptive codec, headers left out, by column."""
-    out = None
-    for name in ("value", "totalprice", "c_acctbal", "revenue", "angle"):
-        rows, order = _rows(spark, sf_dir, name)
-        one = analysis.scheme_bits(rows, "x", order, CFG, "ADAPT").agg(F.sum("n").alias("n"), F.sum("bits").alias("bits")).withColumn("name", F.lit(name))
-        out = one if out is None else out.unionByName(one)
-    return out
+    return _by_table(spark, sf_dir, ALL, analysis.bits_by_column, CFG, "ADAPT").groupBy("name").agg(F.sum("n").alias("n"), F.sum("bits").alias("bits"))
 
 
 QUERIES["ratio_adaptive"] = ratio_adaptive
-ORACLE_SQL["ratio_adaptive"] = " UNION ALL ".join(
-    f"""SELECT '{n}' AS name, sum(n)::BIGINT AS n, sum(CASE scheme WHEN 'DEC' THEN dec ELSE frb END)::BIGINT AS bits FROM (
-WITH {duck.front_bits(COLUMNS[n], CFG, source=duck.chosen(COLUMNS[n], CFG))}
-SELECT rg, scheme, fitted.n, dec, fitted.n * (cut + dict_bits) + 32 * exc AS frb FROM est JOIN fitted USING (rg) JOIN (SELECT rg, sum(bits) AS dec FROM final GROUP BY rg) USING (rg))"""
-    for n in ("value", "totalprice", "c_acctbal", "revenue", "angle")
-)
+ORACLE_SQL["ratio_adaptive"] = " UNION ALL ".join(f"SELECT '{n}' AS name, sum(n)::BIGINT AS n, sum(bits)::BIGINT AS bits FROM ({duck.adaptive_bits(COLUMNS[n], CFG)})" for n in ALL)
+
+
+def _ablation(spark: SparkSession, sf_dir: str, cfg, name: str) -> DataFrame:
+    """name, n, bits of the decimal codec as it is, and ``name``, its bits without a part."""
+    both = [_by_table(spark, sf_dir, ALL, analysis.bits_by_column, c, "DEC").groupBy("name").agg(F.sum("n").alias("n"), F.sum("bits").alias(k)) for c, k in ((CFG, "bits"), (cfg, name))]
+    return both[0].join(F.broadcast(both[1].drop("n")), "name")  # a row for each column
+
+
+def _ablation_sql(cfg, name: str) -> str:
+    def bits(n: str, c) -> str:
+        return f"(SELECT sum(bits)::BIGINT FROM (WITH {duck.chosen(COLUMNS[n], c)} SELECT bits FROM final))"
+
+    return " UNION ALL ".join(f"SELECT '{n}' AS name, (SELECT count(*) FROM {COLUMNS[n].duck}) AS n, {bits(n, CFG)} AS bits, {bits(n, cfg)} AS {name}" for n in ALL)
+
+
+_ONE_PAIR, _NO_FACTOR = replace(CFG, k=1), replace(CFG, factors=False)
+
+
+def ablation_level2(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Without level 2: every vector takes the pair that was the best of most sampled ones."""
+    return _ablation(spark, sf_dir, _ONE_PAIR, "bits_without_level2")
+
+
+def ablation_factor(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Without the factor: exponents alone."""
+    return _ablation(spark, sf_dir, _NO_FACTOR, "bits_without_factor")
+
+
+QUERIES |= {"ablation_level2": ablation_level2, "ablation_factor": ablation_factor}
+ORACLE_SQL |= {"ablation_level2": _ablation_sql(_ONE_PAIR, "bits_without_level2"), "ablation_factor": _ablation_sql(_NO_FACTOR, "bits_without_factor")}
 
 for _name in ("value", "quantity", "discount", "zero_heavy"):
     QUERIES[f"int_widths_{_name}"] = _by_group(analysis.integer_widths, _name)
@@ -243,12 +281,19 @@ for _name in ("zero_heavy", "angle", "quantity"):
     QUERIES[f"cascade_choice_{_name}"] = _by_group(analysis.cascades, _name)
 
 
+def _stored(spark: SparkSession, rows: DataFrame, name: str, order: list[str] | None = None, exact: bool = False) -> DataFrame:
+    """A column compressed, written as a table and read again by Spark's reader."""
+    path = shared_path(spark, "stored")
+    table.write(table.compress(rows, "x", order, cfg=CFG, exact_cuts=exact), path, name)
+    return table.read(spark, path, name)
+
+
 def _scan(name: str):
-    """Count, least and largest value, and the exact sum of the values decoded from the binary table."""
+    """Count, least and largest value, and the exact sum of the values decoded from the written table."""
 
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         rows, _ = _rows(spark, sf_dir, name)
-        return table.aggregate(table.compress(rows, "x", cfg=CFG)).select("n", "low", "high", F.col("scaled").cast("bigint").alias("cents"))
+        return table.aggregate(_stored(spark, rows, name)).select("n", "low", "high", F.col("scaled").cast("bigint").alias("cents"))
 
     return query
 
@@ -256,7 +301,7 @@ def _scan(name: str):
 def _sum_encoded(name: str):
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         rows, _ = _rows(spark, sf_dir, name)
-        return table.sum_encoded(table.compress(rows, "x", cfg=CFG)).select("n", (F.col("total") * 100).cast("bigint").alias("cents"))
+        return table.sum_encoded(_stored(spark, rows, name)).select("n", (F.col("total") * 100).cast("bigint").alias("cents"))
 
     return query
 
@@ -269,27 +314,59 @@ for _name in PLAIN:
     ORACLE_SQL[f"sum_encoded_{_name}"] = f"SELECT count(*) AS n, sum(cast(round({_c.expr} * 100) AS BIGINT))::BIGINT AS cents FROM {_c.table}"
 
 
-def skip_range_price(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Prices in a range, by way of the zones of a table sorted by price: rows, and vectors that had to be decoded."""
+def sum_encoded_wide(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sums beyond 64 bits, and of columns with nulls, NaN and infinities: of order keys times 10**13 and of totals with holes."""
+    orders = spark.read.parquet(f"{sf_dir}/orders.parquet")
+    columns = {
+        "wide": "cast(o_orderkey as double) * 1e13D",
+        "odd": "case o_orderkey % 7 when 0 then null when 1 then cast('NaN' as double) when 2 then cast('Infinity' as double) else o_totalprice end",
+    }
+    parts = []
+    for name, expr in columns.items():
+        got = table.sum_encoded(_stored(spark, orders.selectExpr(f"{expr} as x"), name))
+        parts.append(got.select(F.lit(name).alias("name"), "n", "not_finite", "digits"))
+    return reduce(DataFrame.unionByName, parts)
+
+
+QUERIES["sum_encoded_wide"] = sum_encoded_wide
+ORACLE_SQL["sum_encoded_wide"] = """SELECT 'wide' AS name, count(*) AS n, 0::BIGINT AS not_finite, (sum(o_orderkey::HUGEINT) * 10000000000000)::VARCHAR AS digits FROM orders
+UNION ALL SELECT 'odd', count(*) FILTER (o_orderkey % 7 <> 0), count(*) FILTER (o_orderkey % 7 IN (1, 2)),
+  regexp_replace(regexp_replace((sum(cast(o_totalprice AS DECIMAL(18,2))) FILTER (o_orderkey % 7 > 2))::VARCHAR, '0+$', ''), '[.]$', '') FROM orders"""
+
+_LO, _HI = 20000.0, 25000.0
+
+
+def _price_range(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows, _ = _rows(spark, sf_dir, "price")
-    frame = table.compress(rows, "x", ["x"], cfg=CFG)
-    read = frame.where(table.may_match(20000.0, 25000.0))
-    hit = table.scan(frame, 20000.0, 25000.0).agg(F.count(F.lit(1)).alias("rows"), F.sum(F.round(F.col("x") * 100).cast("bigint")).alias("cents"))
-    return hit.crossJoin(read.agg(F.count(F.lit(1)).alias("vectors_read")))  # one row each
+    return _stored(spark, rows, "price", ["x"], exact=True)
+
+
+def skip_range_price(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Prices in a range out of a written table sorted by price: rows, and vectors that were read and decoded, in one pass."""
+    return table.scan_totals(_price_range(spark, sf_dir), _LO, _HI).select("rows", F.col("scaled").cast("bigint").alias("cents"), "vectors_read")
+
 
+def skip_stats_price(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """vectors, vectors_read of ranges of growing width, over the same table."""
+    frame = _price_range(spark, sf_dir)
+    parts = [table.scan_stats(frame, _LO, _LO + w).select(F.lit(w).alias("wide"), "vectors", "vectors_read") for w in (10, 1000, 5000, 50000)]
+    return reduce(DataFrame.unionByName, parts)
 
-QUERIES["skip_range_price"] = skip_range_price
+
+_ZONES = f"SELECT min(x) AS lo, max(x) AS hi FROM (SELECT l_extendedprice AS x, (row_number() OVER (ORDER BY l_extendedprice) - 1) // {CFG.vector} AS vec FROM lineitem) GROUP BY vec"
+QUERIES |= {"skip_range_price": skip_range_price, "skip_stats_price": skip_stats_price}
 ORACLE_SQL["skip_range_price"] = f"""SELECT (SELECT count(*) FROM lineitem WHERE l_extendedprice BETWEEN 20000 AND 25000) AS rows,
 (SELECT sum(cast(round(l_extendedprice * 100) AS BIGINT))::BIGINT FROM lineitem WHERE l_extendedprice BETWEEN 20000 AND 25000) AS cents,
-(SELECT count(*) FROM (SELECT min(x) AS lo, max(x) AS hi FROM (SELECT l_extendedprice AS x, (row_number() OVER (ORDER BY l_extendedprice) - 1) // {CFG.vector} AS vec FROM lineitem) GROUP BY vec) WHERE hi >= 20000 AND lo <= 25000) AS vectors_read"""
+(SELECT count(*) FROM ({_ZONES}) WHERE hi >= 20000 AND lo <= 25000) AS vectors_read"""
+ORACLE_SQL["skip_stats_price"] = f"SELECT w::INTEGER AS wide, count(*) AS vectors, count(*) FILTER (hi >= 20000 AND lo <= 20000 + w) AS vectors_read FROM ({_ZONES}), (SELECT unnest([10, 1000, 5000, 50000]) AS w) GROUP BY w"
 
 
 def skip_range_ts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Events of ten days by way of zones on the time column, itself compressed as whole microseconds."""
+    """Events of ten days by way of zones on the time column, itself compressed as whole microseconds, written in its order after one shuffle."""
     events = spark.read.parquet(f"{sf_dir}/events.parquet").selectExpr("cast(unix_micros(cast(ts as timestamp)) as double) as x")
-    frame = table.compress(events, "x", ["x"], cfg=CFG)
     lo, hi = 1704067200e6 + 5 * 86400e6, 1704067200e6 + 15 * 86400e6
-    return table.scan(frame, lo, hi).agg(F.count(F.lit(1)).alias("n"), F.min("x").cast("bigint").alias("first"), F.max("x").cast("bigint").alias("last"))
+    got = table.scan_totals(_stored(spark, events, "ts", ["x"]), lo, hi, scale=1)
+    return got.select(F.col("rows").alias("n"), F.col("low").cast("bigint").alias("first"), F.col("high").cast("bigint").alias("last"))
 
 
 QUERIES["skip_range_ts"] = skip_range_ts
@@ -301,9 +378,7 @@ def _comp(name: str):
 
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         rows, order = _rows(spark, sf_dir, name)
-        path = shared_path(spark, "comp")
-        table.write(table.compress(rows, "x", order, cfg=CFG), path, name)
-        got = table.read(spark, path, name)
+        got = _stored(spark, rows, name, order, exact=True)
         return got.agg(F.count(F.lit(1)).alias("vectors"), F.sum("n").cast("bigint").alias("n"), F.min("zmin").alias("low"), F.max("zmax").alias("high"))
 
     return query
@@ -315,10 +390,30 @@ for _name in ("price", "totalprice", "value", "angle", "quantity"):
 
 
 def value_at(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One value of a written table: equality filters on the vector reach the reader."""
     rows, order = _rows(spark, sf_dir, "value")
-    frame = table.compress(rows, "x", order, cfg=CFG)
-    return table.value_at(frame, 0, 3, 17).select("rg", F.col("vec").cast("bigint").alias("vec"), F.col("pos").cast("bigint").alias("pos"), "x")
+    got = table.value_at(_stored(spark, rows, "value", order, exact=True), 0, 3, 17)
+    return got.select("rg", F.col("vec").cast("bigint").alias("vec"), F.col("pos").cast("bigint").alias("pos"), "x")
 
 
 QUERIES["value_at"] = value_at
 ORACLE_SQL["value_at"] = f"WITH {duck.numbered(COLUMNS['value'], CFG)} SELECT rg, vec, idx % {CFG.vector} AS pos, x FROM v WHERE vec = 3 AND idx % {CFG.vector} = 17"
+
+
+def scan_baselines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """codec, n, low, high: event values written under every codec compared with, then read back and decoded in full."""
+    from vecfloat import baselines
+
+    rows, _ = _rows(spark, sf_dir, "value")
+    parts = []
+    for codec in baselines.CODECS:
+        path = shared_path(spark, "baseline")
+        frame = baselines.encoded(rows, "x", codec, cfg=CFG)
+        frame.write.parquet(path)
+        got = baselines.aggregate(spark.read.schema(frame.schema).parquet(path), CFG)
+        parts.append(got.select(F.lit(codec).alias("codec"), "n", "low", "high"))
+    return reduce(DataFrame.unionByName, parts)
+
+
+QUERIES["scan_baselines"] = scan_baselines
+ORACLE_SQL["scan_baselines"] = "SELECT unnest(['XPREV', 'XFLAG', 'XWIN', 'XBYTE', 'DECV', 'XERASE', 'ADAPT', 'CASC', 'BLOCKZ', 'BLOCKZ256K', 'RAW', 'RAWFOR', 'FRB']) AS codec, n, low, high FROM (SELECT count(*) AS n, min(value) AS low, max(value) AS high FROM events)"

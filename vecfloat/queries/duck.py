@@ -13,7 +13,7 @@ K = "6755399441055744e0"
 def numbered(c: Column, cfg: CodecConfig) -> str:
     """CTE v(idx, vec, rg, x)."""
     return f"""v AS (SELECT idx, idx // {cfg.vector} AS vec, idx // {cfg.rg_values} AS rg, x FROM (
-  SELECT row_number() OVER (ORDER BY {", ".join(c.order)}) - 1 AS idx, {c.expr} AS x FROM {c.table}))"""
+  SELECT row_number() OVER (ORDER BY {", ".join(c.order)}) - 1 AS idx, {c.expr} AS x FROM {c.duck}))"""
 
 
 def power(e: str) -> str:
@@ -25,7 +25,8 @@ def inverse(e: str) -> str:
 
 
 def encode(x: str, e: str, f: str) -> str:
-    return f"try_cast({x} * {power(e)} * {inverse(f)} + {K} - {K} AS BIGINT)"
+    # beyond the constant's range a half can be left; a cast cuts it off in Spark and numpy, and would round it in DuckDB
+    return f"try_cast(trunc({x} * {power(e)} * {inverse(f)} + {K} - {K}) AS BIGINT)"
 
 
 def decode(d: str, e: str, f: str) -> str:
@@ -45,6 +46,10 @@ def picked(pos: str, n: str, m: int) -> str:
 PAIRS = "pairs AS (SELECT a.range AS e, b.range AS f FROM range(22) a, range(22) b WHERE b.range <= a.range)"
 
 
+def pairs(cfg: CodecConfig) -> str:
+    return PAIRS if cfg.factors else "pairs AS (SELECT range AS e, 0 AS f FROM range(22))"
+
+
 def pair_costs(name: str, source: str, keys: str, e: str = "e", f: str = "f") -> str:
     """CTE ``name``(keys, e, f, n, w, exc, cost) from rows (keys, e, f, x) of ``source``."""
     return f"""{name} AS (
@@ -56,22 +61,25 @@ def pair_costs(name: str, source: str, keys: str, e: str = "e", f: str = "f") ->
     GROUP BY {keys}, e, f))"""
 
 
-def sampled(c: Column, cfg: CodecConfig) -> str:
-    """CTEs to level 1: s1(rg, vec, x) the sample, best1 each sampled vector's pair, cands(rg, rank, e, f, n), est(rg, ...)."""
-    return f"""{numbered(c, cfg)},
+def sampled(c: Column | None, cfg: CodecConfig, source: str | None = None) -> str:
+    """CTEs to level 1: s1(rg, vec, x) the sample, best1 each sampled vector's pair, cands(rg, rank, e, f, n), est(rg, ...).
+
+    ``source``: CTEs that end in v(idx, vec, rg, x), in place of the column's own.
+    """
+    return f"""{source or numbered(c, cfg)},
 sized AS (SELECT *, count(*) OVER (PARTITION BY vec) AS n, idx - min(idx) OVER (PARTITION BY vec) AS pos FROM v),
 groups AS (SELECT rg, count(DISTINCT vec) AS nv, min(vec) AS v0 FROM v GROUP BY rg),
 s1 AS (SELECT rg, vec, x FROM sized JOIN groups USING (rg) WHERE {picked("(vec - v0)", "nv", cfg.l1_vectors)} AND {picked("pos", "n", cfg.l1_values)}),
-{PAIRS},
+{pairs(cfg)},
 {pair_costs("c1", "(SELECT rg, vec, x, e, f FROM s1, pairs)", "rg, vec")},
 best1 AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY vec ORDER BY cost, e DESC, f DESC) AS r FROM c1) WHERE r = 1),
 cands AS (SELECT * FROM (SELECT rg, e, f, count(*) AS n, row_number() OVER (PARTITION BY rg ORDER BY count(*) DESC, e DESC, f DESC) AS rank FROM best1 GROUP BY rg, e, f) WHERE rank <= {cfg.k}),
 est AS (SELECT rg, sum(cost)::BIGINT AS sample_bits, sum(n)::BIGINT AS sample_size, CASE WHEN sum(cost) >= {cfg.frb_threshold_bits} * sum(n) THEN 'FRB' ELSE 'DEC' END AS scheme FROM best1 GROUP BY rg)"""
 
 
-def chosen(c: Column, cfg: CodecConfig) -> str:
+def chosen(c: Column | None, cfg: CodecConfig, source: str | None = None) -> str:
     """More CTEs to level 2: final(rg, vec, e, f, tried, w, exc, bits)."""
-    return f"""{sampled(c, cfg)},
+    return f"""{sampled(c, cfg, source)},
 s2 AS (SELECT rg, vec, x, e, f FROM sized JOIN cands USING (rg) WHERE {picked("pos", "sized.n", cfg.l2_values)}),
 {pair_costs("c2", "s2", "rg, vec")},
 r2 AS (SELECT c2.*, cands.rank, max(cands.rank) OVER (PARTITION BY c2.vec) AS k FROM c2 JOIN cands USING (rg, e, f)),
@@ -104,3 +112,10 @@ params AS (SELECT rg, p, b, total FROM (SELECT *, row_number() OVER (PARTITION B
 words AS (SELECT rg, p, lft FROM freq JOIN params USING (rg, p) WHERE r <= (1 << b)),
 fitted AS (SELECT v.rg, params.p AS cut, b AS dict_bits, count(*) AS n, count(*) FILTER (words.lft IS NULL) AS exc
   FROM v JOIN params USING (rg) LEFT JOIN words ON words.rg = v.rg AND words.lft = ({raw} >> params.p) & ({mask} >> (params.p - {width - 16})) GROUP BY v.rg, params.p, b)"""
+
+
+def adaptive_bits(c: Column | None, cfg: CodecConfig, source: str | None = None) -> str:
+    """A query: rg, n, bits of each row-group under the adaptive codec."""
+    return f"""WITH {front_bits(c, cfg, source=chosen(c, cfg, source))}
+SELECT rg, fitted.n AS n, CASE scheme WHEN 'DEC' THEN dec ELSE fitted.n * (cut + dict_bits) + 32 * exc END AS bits
+FROM est JOIN fitted USING (rg) JOIN (SELECT rg, sum(bits) AS dec FROM final GROUP BY rg) USING (rg)"""

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -41,19 +43,30 @@ def stream_sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stream_session(spark: SparkSession, sf_dir: str) -> DataFrame:
-    got = _events(spark, sf_dir).where("user_id < 30").groupBy(F.session_window("ts", "30 minutes"), "user_id").agg(F.count(F.lit(1)).alias("n"))
+    got = _events(spark, sf_dir).groupBy(F.session_window("ts", "30 minutes"), "user_id").agg(F.count(F.lit(1)).alias("n"))
     return ingest.run_available(got, "complete").select("user_id", F.col("session_window.start").cast("timestamp_ntz").alias("start"), F.col("session_window.end").cast("timestamp_ntz").alias("end"), "n")
 
 
+_BLOCK, _LATE_BLOCKS, _BLOCKS = 5, 2, 8  # days in an arrival; arrivals that slow events come later by; arrivals of a month
+
+
 def stream_watermark_late(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Events replayed by id, so that some come late: those more than three hours behind the newest before them are routed apart and counted."""
-    events = spark.read.parquet(f"{sf_dir}/events.parquet")
-    replay = events.withColumn("seen", F.when(F.col("event_id") % 97 == 0, F.col("ts") + F.expr("INTERVAL 5 HOURS")).otherwise(F.col("ts")))
-    path = shared_path(spark, "replay")
-    replay.write.parquet(path)
-    stream = spark.readStream.schema(replay.schema).parquet(path)
-    late = stream.withColumn("late", F.col("seen") > F.col("ts") + F.expr("INTERVAL 3 HOURS"))
-    return ingest.run_available(late.groupBy("late").agg(F.count(F.lit(1)).alias("n")), "complete")
+    """Events that arrive in files of five days, every 13th two files late: late, n, first_id, last_id.
+
+    The watermark is three hours behind the newest event, and Spark drops as late what is behind the
+    watermark that held one file ago. A de-duplication by event under it keeps the rows in time (late
+    false); what is missing of all arrivals was late and is routed apart (late true).
+    """
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", F.col("ts").cast("timestamp").alias("ts"))
+    block = F.floor(F.datediff("ts", F.lit("2024-01-01")) / _BLOCK) + F.when(F.col("event_id") % 13 == 0, _LATE_BLOCKS).otherwise(0)
+    path = shared_path(spark, "arrivals")
+    for i in range(_BLOCKS):  # the replay: files in the order they arrive
+        events.where(block == i).coalesce(1).write.parquet(f"{path}/{i:05d}")
+    stream = spark.readStream.schema(events.schema).option("recursiveFileLookup", "true").option("maxFilesPerTrigger", 1).parquet(path)
+    in_time = ingest.run_available(stream.withWatermark("ts", "3 hours").dropDuplicatesWithinWatermark(["event_id"]))
+    late = events.join(in_time.select("event_id"), "event_id", "left_anti")
+    ids = [F.count(F.lit(1)).alias("n"), F.min("event_id").alias("first_id"), F.max("event_id").alias("last_id")]
+    return reduce(DataFrame.unionByName, [rows.agg(*ids).withColumn("late", F.lit(flag)) for rows, flag in ((in_time, False), (late, True))])
 
 
 def stream_static_join(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -76,38 +89,51 @@ def stream_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ingest.run_available(twice.select("event_id", "value"))
 
 
-def stream_compress_events(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Events compressed by a stateful stream, decoded again; a last value of another series, a month later, flushes the short vectors."""
-    events = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_type", F.col("ts").cast("timestamp").alias("ts"), "value")
+def _compressed_stream(spark: SparkSession, events: DataFrame) -> DataFrame:
+    """event_type, ts, value through the stateful stream and back; a last value of another series, a month later, flushes the short vectors."""
     end = events.agg((F.max("ts") + F.expr("INTERVAL 40 DAYS")).alias("ts")).select(F.lit("~end").alias("event_type"), "ts", F.lit(0.0).alias("value"))
     path = shared_path(spark, "arrivals")
     events.coalesce(1).write.parquet(f"{path}/a")
     end.coalesce(1).write.parquet(f"{path}/b")
     stream = spark.readStream.schema(events.schema).option("recursiveFileLookup", "true").option("maxFilesPerTrigger", 1).parquet(path)
     vectors = ingest.run_available(ingest.compress_stream(stream, "event_type", "ts", "value", CFG))
+    return ingest.decompress_stream(vectors).where("series <> '~end'")
 
-    def decode(batches):
-        for batch in batches:
-            for series, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                x = udfs.decode_values(raw)
-                yield pa.RecordBatch.from_arrays([pa.array([series] * len(x), pa.string()), pa.array(x)], ["series", "x"])
 
-    values = vectors.select("series", "payload").mapInArrow(decode, "series string, x double")
-    return values.where("series <> '~end'").groupBy("series").agg(F.count(F.lit(1)).alias("n"), F.sum(F.round(F.col("x") * 100).cast("bigint")).alias("cents"), F.min("x").alias("least"), F.max("x").alias("most"))
+def stream_compress_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_type", F.col("ts").cast("timestamp").alias("ts"), "value")
+    values = _compressed_stream(spark, events)
+    return values.groupBy("series").agg(F.count(F.lit(1)).alias("n"), F.sum(F.round(F.col("x") * 100).cast("bigint")).alias("cents"), F.min("x").alias("least"), F.max("x").alias("most"))
+
+
+def stream_compress_nulls(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same with nulls and NaN among the values: both come back as what they were, in their places."""
+    odd = F.expr("case event_id % 5 when 0 then null when 1 then cast('NaN' as double) else value end")
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_type", F.col("ts").cast("timestamp").alias("ts"), odd.alias("value"))
+    values = _compressed_stream(spark, events).withColumn("real", F.when(~F.isnan("x"), F.col("x")))
+    return values.groupBy("series").agg(
+        F.count(F.lit(1)).alias("n"), F.count_if(F.col("x").isNull()).alias("nulls"), F.count_if(F.isnan("x")).alias("nans"), F.sum(F.round(F.col("real") * 100).cast("bigint")).alias("cents"),
+        F.sum(F.when(F.col("x").isNull(), F.col("rg") * CFG.rg_values + F.col("vec") * CFG.vector + F.col("pos"))).cast("bigint").alias("places"),
+    )
 
 
-for _q in (stream_tumbling, stream_sliding, stream_session, stream_watermark_late, stream_static_join, stream_stream_join, stream_dedup, stream_compress_events):
+for _q in (stream_tumbling, stream_sliding, stream_session, stream_watermark_late, stream_static_join, stream_stream_join, stream_dedup, stream_compress_events, stream_compress_nulls):
     QUERIES[_q.__name__] = _q
 
 ORACLE_SQL |= {
     "stream_tumbling": f"SELECT time_bucket(INTERVAL 6 HOURS, ts) AS start, event_type, count(*) AS n, {cents('value')} AS cents FROM events GROUP BY 1, 2",
     "stream_sliding": "SELECT start, count(*) AS n, max(value) AS most FROM (SELECT value, unnest([time_bucket(INTERVAL 1 HOUR, ts), time_bucket(INTERVAL 1 HOUR, ts) - INTERVAL 1 HOUR]) AS start FROM events) GROUP BY start",
     "stream_session": """SELECT user_id, min(ts) AS start, max(ts) + INTERVAL 30 MINUTES AS "end", count(*) AS n FROM (
-SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts) AS session FROM (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 30 MINUTES THEN 0 ELSE 1 END AS fresh FROM events WHERE user_id < 30)) GROUP BY user_id, session""",
-    "stream_watermark_late": "SELECT event_id % 97 = 0 AS late, count(*) AS n FROM events GROUP BY 1",
+SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts) AS session FROM (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 30 MINUTES THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, session""",
+    "stream_watermark_late": f"""WITH e AS (SELECT event_id, ts, date_diff('day', DATE '2024-01-01', ts::DATE) // {_BLOCK} AS block, event_id % 13 = 0 AS slow FROM events),
+m AS (SELECT block, max(date_trunc('milliseconds', max(ts) FILTER (NOT slow))) OVER (ORDER BY block) - INTERVAL 3 HOURS AS mark FROM e GROUP BY block)
+SELECT flag AS late, count(*) FILTER (late = flag) AS n, min(event_id) FILTER (late = flag) AS first_id, max(event_id) FILTER (late = flag) AS last_id
+FROM (SELECT event_id, slow AND ts <= mark AS late FROM e JOIN m USING (block)), (SELECT unnest([true, false]) AS flag) GROUP BY flag""",
     "stream_static_join": f"SELECT c_mktsegment, count(*) AS n, {cents('value')} AS cents FROM events JOIN customer ON user_id = c_custkey GROUP BY c_mktsegment",
     "stream_stream_join": "SELECT b.event_id, a.event_id AS click_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.ts <= b.ts AND a.ts >= b.ts - INTERVAL 10 MINUTES WHERE a.event_type = 'click' AND b.event_type = 'purchase'",
     "stream_dedup": "SELECT event_id, value FROM events",
+    "stream_compress_nulls": """SELECT event_type AS series, count(*) AS n, count(*) FILTER (event_id % 5 = 0) AS nulls, count(*) FILTER (event_id % 5 = 1) AS nans,
+sum(cast(round(value * 100) AS BIGINT)) FILTER (event_id % 5 > 1)::BIGINT AS cents, sum(place) FILTER (event_id % 5 = 0)::BIGINT AS places FROM (SELECT *, row_number() OVER (PARTITION BY event_type ORDER BY ts) - 1 AS place FROM events) GROUP BY event_type""",
     "stream_compress_events": f"SELECT event_type AS series, count(*) AS n, {cents('value')} AS cents, min(value) AS least, max(value) AS most FROM events GROUP BY event_type",
 }
 
@@ -154,6 +180,21 @@ def scan_datasource_pushed(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.agg(F.count(F.lit(1)).alias("n"), F.sum(F.round(F.col("x") * 100).cast("bigint")).alias("cents"))
 
 
+def scan_datasource_nulls(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A column with nulls and NaN through the source: n, nulls, nans, cents, and the places of the nulls summed; a column that is not there has no rows."""
+    datasource.register(spark)
+    path = shared_path(spark, "table")
+    rows = spark.read.parquet(f"{sf_dir}/orders.parquet").selectExpr("o_orderkey", "case o_orderkey % 5 when 0 then null when 1 then cast('NaN' as double) else o_totalprice end as x")
+    table.write(table.compress(rows, "x", ["o_orderkey"], cfg=CFG, exact_cuts=True), path, "odd")
+    got = spark.read.format("vecfloat").option("path", path).option("column", "odd").load()
+    none = spark.read.format("vecfloat").option("path", path).option("column", "absent").load()
+    place = F.col("rg") * CFG.rg_values + F.col("vec") * CFG.vector + F.col("pos")
+    return got.unionByName(none).agg(
+        F.count(F.lit(1)).alias("n"), F.count_if(F.col("x").isNull()).alias("nulls"), F.count_if(F.isnan("x")).alias("nans"),
+        F.sum(F.when(~F.isnan("x"), F.round(F.col("x") * 100).cast("bigint"))).alias("cents"), F.sum(F.when(F.col("x").isNull(), place)).cast("bigint").alias("places"),
+    )
+
+
 def sink_partitioned(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Three columns in one compressed table; one of them read back, the others' partitions pruned."""
     path = _compressed(spark, sf_dir, ("discount", "tax", "quantity"))
@@ -185,11 +226,11 @@ def udaf_encode_vector(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def udtf_decode(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Places and values of one payload for each user type, ordered as packed."""
+    """Values and places of one payload for each nation's suppliers."""
     udfs.register(spark)
-    part = spark.read.parquet(f"{sf_dir}/supplier.parquet").orderBy("s_suppkey").coalesce(1)
-    part.groupBy(F.lit(1).alias("k")).agg(udfs.encode_vector("s_acctbal").alias("payload")).createOrReplaceTempView("packed_supplier")
-    return spark.sql("SELECT cast(count(*) AS BIGINT) AS n, min(value) AS least, max(value) AS most, max(pos) AS last_pos FROM packed_supplier, LATERAL decode_vector(payload)")
+    packed = spark.read.parquet(f"{sf_dir}/supplier.parquet").groupBy("s_nationkey").agg(udfs.encode_vector("s_acctbal").alias("payload"))
+    packed.createOrReplaceTempView("packed_supplier")
+    return spark.sql("SELECT s_nationkey, cast(count(*) AS BIGINT) AS n, min(value) AS least, max(value) AS most, max(pos) AS last_pos FROM packed_supplier, LATERAL decode_vector(payload) GROUP BY s_nationkey")
 
 
 def udf_apply_in_arrow(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -204,7 +245,12 @@ def udf_apply_in_arrow(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def join_lateral_udtf(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return udaf_encode_vector(spark, sf_dir)
+    """Each day's values as one payload, joined laterally with the table function: places of values above 99 in payloads that hold one."""
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").select(F.datediff("ts", F.lit("2024-01-01")).cast("bigint").alias("day"), "value")
+    chosen = events.where("value > 99").select("day").distinct()
+    days = events.join(chosen, "day", "left_semi").groupBy("day").agg(udfs.encode_vector("value").alias("payload"))
+    both = days.lateralJoin(udfs.decode_vector(F.col("payload").outer()))
+    return both.groupBy("day").agg(F.count(F.lit(1)).alias("n"), F.count_if(F.col("value") > 99).alias("above"), F.sum(F.round(F.col("value") * 100).cast("bigint")).alias("cents"))
 
 
 def fusion_widths(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -223,20 +269,23 @@ def fusion_widths(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.range(53).mapInArrow(run, "w long, width long, total long, differ long")
 
 
-for _q in (scan_datasource, scan_datasource_pushed, sink_partitioned, udf_bits, udf_encode, sqludf_encode, udaf_encode_vector, udtf_decode, udf_apply_in_arrow, join_lateral_udtf, fusion_widths):
+for _q in (scan_datasource, scan_datasource_pushed, scan_datasource_nulls, sink_partitioned, udf_bits, udf_encode, sqludf_encode, udaf_encode_vector, udtf_decode, udf_apply_in_arrow, join_lateral_udtf, fusion_widths):
     QUERIES[_q.__name__] = _q
 
 _PER_TYPE = f"SELECT event_type, count(*) AS n, {cents('value')} AS cents FROM events GROUP BY event_type"
 ORACLE_SQL |= {
     "scan_datasource": f"SELECT count(*) AS n, {cents('value')} AS cents FROM events",
     "scan_datasource_pushed": f"SELECT count(*) AS n, {cents('l_extendedprice')} AS cents FROM lineitem WHERE l_extendedprice > 100000 AND l_extendedprice <= 102000",
+    "scan_datasource_nulls": """SELECT count(*) AS n, count(*) FILTER (o_orderkey % 5 = 0) AS nulls, count(*) FILTER (o_orderkey % 5 = 1) AS nans,
+sum(cast(round(o_totalprice * 100) AS BIGINT)) FILTER (o_orderkey % 5 > 1)::BIGINT AS cents, sum(place) FILTER (o_orderkey % 5 = 0)::BIGINT AS places
+FROM (SELECT *, row_number() OVER (ORDER BY o_orderkey) - 1 AS place FROM orders)""",
     "sink_partitioned": f"SELECT count(*) AS n, {cents('l_tax')} AS cents FROM lineitem",
     "udf_bits": "SELECT event_id, value::BIT::BIGINT AS b, value AS x FROM events",
     "udf_encode": "SELECT event_id, cast(round(value * 100) AS BIGINT) AS d FROM events",
     "sqludf_encode": "SELECT o_orderkey, try_cast(o_totalprice * 1e14 * 1e-12 + 6755399441055744e0 - 6755399441055744e0 AS BIGINT) AS d, try_cast(o_totalprice * 1e14 * 1e-12 + 6755399441055744e0 - 6755399441055744e0 AS BIGINT)::DOUBLE * 1e12 * 1e-14 = o_totalprice AS ok FROM orders",
     "udaf_encode_vector": _PER_TYPE,
-    "join_lateral_udtf": _PER_TYPE,
-    "udtf_decode": "SELECT count(*) AS n, min(s_acctbal) AS least, max(s_acctbal) AS most, (count(*) - 1)::INTEGER AS last_pos FROM supplier",
+    "join_lateral_udtf": f"SELECT date_diff('day', DATE '2024-01-01', ts::DATE) AS day, count(*) AS n, count(*) FILTER (value > 99) AS above, {cents('value')} AS cents FROM events GROUP BY 1 HAVING max(value) > 99",
+    "udtf_decode": "SELECT s_nationkey, count(*) AS n, min(s_acctbal) AS least, max(s_acctbal) AS most, (count(*) - 1)::INTEGER AS last_pos FROM supplier GROUP BY s_nationkey",
     "udf_apply_in_arrow": "SELECT user_id, lo AS base, (CASE WHEN hi = lo THEN 0 ELSE length(bin(hi - lo)) END)::BIGINT AS width FROM (SELECT user_id, min(cast(round(value * 100) AS BIGINT)) AS lo, max(cast(round(value * 100) AS BIGINT)) AS hi FROM events GROUP BY user_id)",
     "fusion_widths": "SELECT w, (CASE WHEN hi = lo THEN 0 ELSE length(bin(hi - lo)) END)::BIGINT AS width, total, 0::BIGINT AS differ FROM (SELECT w, min(x) AS lo, max(x) AS hi, sum(x)::BIGINT AS total FROM (SELECT a.range AS w, (b.range::HUGEINT * 2654435761 % (1::HUGEINT << a.range))::BIGINT + 7 AS x FROM range(53) a, range(1024) b) GROUP BY w)",
 }

@@ -105,26 +105,33 @@ _add(
     "SELECT * FROM (SELECT o_orderstatus, o_orderpriority, o_orderkey FROM {orders}) PIVOT (count(o_orderkey) FOR o_orderstatus IN ('O' AS o, 'F' AS f, 'P' AS p))",
     "SELECT o_orderpriority, count(*) FILTER (o_orderstatus = 'O') AS o, count(*) FILTER (o_orderstatus = 'F') AS f, count(*) FILTER (o_orderstatus = 'P') AS p FROM orders GROUP BY o_orderpriority",
 )
-_add("agg_approx_distinct", "SELECT abs(approx_count_distinct(user_id, 0.02) - count(DISTINCT user_id)) <= 0.1 * count(DISTINCT user_id) AS close FROM {events}", "SELECT true AS close")
+# sketches: the estimates of each group, rounded to what their error bounds promise, beside the exact answers
+_add(
+    "agg_approx_distinct",
+    "SELECT event_type, count(DISTINCT user_id) AS users, abs(approx_count_distinct(user_id, 0.01) - count(DISTINCT user_id)) <= 0.05 * count(DISTINCT user_id) AS close FROM {events} GROUP BY event_type",
+    "SELECT event_type, count(DISTINCT user_id) AS users, true AS close FROM events GROUP BY event_type",
+)
 _add(
     "agg_kll",
-    "SELECT abs(q - m) <= 3 AS close FROM (SELECT kll_sketch_get_quantile_double(kll_sketch_agg_double(value), 0.5D) AS q, percentile(value, 0.5) AS m FROM {events})",
-    "SELECT true AS close",
+    """SELECT event_type, n, kll_sketch_get_n_double(s) AS sketched, abs(below - 0.5 * n) <= 0.03 * n AS close FROM (
+  SELECT event_type, n, s, count_if(value <= q) AS below FROM (SELECT e.event_type, value, n, s, kll_sketch_get_quantile_double(s, 0.5D) AS q
+    FROM {events} e JOIN (SELECT event_type, count(*) AS n, kll_sketch_agg_double(value) AS s FROM {events} GROUP BY event_type) k ON e.event_type = k.event_type) GROUP BY event_type, n, s)""",
+    "SELECT event_type, count(*) AS n, count(*) AS sketched, true AS close FROM events GROUP BY event_type",
 )
 _add("agg_sort_based", "SELECT event_type, max(props) AS last_props, min(concat(event_type, props)) AS first_key FROM {events} GROUP BY event_type")
 _add("agg_having", "SELECT user_id, count(*) AS n FROM {events} GROUP BY user_id HAVING count(*) >= 60 AND max(value) > 90")
 
 # windows
-_E = "FROM {events} WHERE user_id < 20"
+_E = "FROM {events}"
 _add("window_rank_family", f"SELECT event_id, row_number() OVER w AS rn, rank() OVER w AS rk, dense_rank() OVER w AS dr, ntile(4) OVER w AS nt, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd {_E} WINDOW w AS (PARTITION BY user_id ORDER BY value, event_id)")
-_add("window_lag_lead", f"SELECT event_id, lag(value) OVER w AS before, lead(value, 2) OVER w AS later {_E} WINDOW w AS (PARTITION BY user_id ORDER BY ts)")
-_add("window_nth", f"SELECT event_id, first_value(value) OVER w AS f, last_value(value) OVER w AS l, nth_value(value, 3) OVER w AS third {_E} WINDOW w AS (PARTITION BY user_id ORDER BY ts ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
-_add("window_rows_frame", f"SELECT event_id, cast(sum(cast(round(value * 100) AS BIGINT)) OVER (PARTITION BY user_id ORDER BY ts ROWS BETWEEN 3 PRECEDING AND CURRENT ROW) AS BIGINT) AS cents {_E}")
+_add("window_lag_lead", f"SELECT event_id, lag(value) OVER w AS before, lead(value, 2) OVER w AS later {_E} WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
+_add("window_nth", f"SELECT event_id, first_value(value) OVER w AS f, last_value(value) OVER w AS l, nth_value(value, 3) OVER w AS third {_E} WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
+_add("window_rows_frame", f"SELECT event_id, cast(sum(cast(round(value * 100) AS BIGINT)) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 3 PRECEDING AND CURRENT ROW) AS BIGINT) AS cents {_E}")
 _add("window_range_frame", f"SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL '1' HOUR PRECEDING AND CURRENT ROW) AS n {_E}")
-_add("window_running_min", f"SELECT event_id, min(value) OVER (PARTITION BY user_id ORDER BY ts ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS least {_E}")
+_add("window_running_min", f"SELECT event_id, min(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS least {_E}")
 _add(
     "window_runs",
-    """SELECT user_id, event_type, count(*) AS n, min(event_id) AS first_id FROM (SELECT *, row_number() OVER (PARTITION BY user_id ORDER BY ts) - row_number() OVER (PARTITION BY user_id, event_type ORDER BY ts) AS island FROM {events})
+    """SELECT user_id, event_type, count(*) AS n, min(event_id) AS first_id FROM (SELECT *, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) - row_number() OVER (PARTITION BY user_id, event_type ORDER BY ts, event_id) AS island FROM {events})
 GROUP BY user_id, event_type, island HAVING count(*) >= 3""",
 )
 

@@ -2,26 +2,39 @@
 
 Options: ``path``, a folder that ``vecfloat.operators.table.write`` filled, and ``column``. Range filters on
 the value are pushed to the zones of the vectors; Spark applies them again, as a zone only rules out.
-The source reads files itself, so its path must be one that all executors can open; elsewhere use
-``table.read`` and ``table.scan``, which go through Spark's own reader.
+The source reads files in Python workers, by Arrow's file systems: a folder that all executors can open, or
+an address that Arrow has a client for. Elsewhere use ``table.read`` and ``table.scan``, which go through
+Spark's own reader. A folder without the column, or not there, has no rows.
 """
 
 from __future__ import annotations
 
-import glob
-import os
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import pyarrow.fs as pafs
 import pyarrow.parquet as pq
 from pyspark.sql import SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, Filter, GreaterThan, GreaterThanOrEqual, In, InputPartition, LessThan, LessThanOrEqual
 
 from vecfloat.kernels import rowgroup
+from vecfloat.operators.table import DECODED, with_nulls
 
 _SCHEMA = "rg long, vec int, pos int, x double"
+_READ = ["rg", "vec", *DECODED, "zmin", "zmax", "has_nan"]
+
+
+def _system(path: str) -> tuple[pafs.FileSystem, str]:
+    if "://" not in path and not path.startswith("file:"):
+        return pafs.LocalFileSystem(), path
+    if path.startswith("file:"):
+        return pafs.LocalFileSystem(), "/" + path.removeprefix("file:").lstrip("/")
+    try:
+        return pafs.FileSystem.from_uri(path)
+    except (pa.ArrowException, OSError) as error:
+        raise ValueError(f"Arrow cannot open {path}; read it with vecfloat.operators.table.read, which goes through Spark ({error})") from error
 
 
 class _File(InputPartition):
@@ -31,8 +44,10 @@ class _File(InputPartition):
 
 class _Reader(DataSourceReader):
     def __init__(self, options):
-        path = options["path"].removeprefix("file://")
-        self.files = sorted(glob.glob(os.path.join(path, f"column_name={options['column']}", "*.parquet")))
+        self.folder, self.column = options["path"].rstrip("/"), options["column"]
+        system, path = _system(self.folder)
+        found = system.get_file_info(pafs.FileSelector(f"{path}/column_name={self.column}", allow_not_found=True))
+        self.files = sorted(f.base_name for f in found if f.base_name.endswith(".parquet"))
         self.lo: float | None = None
         self.hi: float | None = None
 
@@ -50,25 +65,31 @@ class _Reader(DataSourceReader):
             yield f  # zones only rule vectors out
 
     def partitions(self) -> list[InputPartition]:
-        return [_File(f, self.lo, self.hi) for f in self.files]
+        return [_File(f, self.lo, self.hi) for f in self.files] or [_File("", None, None)]
 
     def read(self, partition: _File) -> Iterator[pa.RecordBatch]:
-        source = pq.ParquetFile(partition.path)
-        for batch in source.iter_batches(batch_size=256):
-            keep = pa.array(np.ones(len(batch), bool))
-            if partition.lo is not None:
-                keep = pc.and_(keep, pc.or_(pc.fill_null(pc.greater_equal(batch.column("zmax"), partition.lo), False), batch.column("has_nan") if partition.hi is None else pa.array(np.zeros(len(batch), bool))))
-            if partition.hi is not None:
-                keep = pc.and_(keep, pc.fill_null(pc.less_equal(batch.column("zmin"), partition.hi), False))
-            rows = batch.filter(keep).to_pylist()
-            for row, x in zip(rows, rowgroup.decode_rows(rows), strict=True):
-                n = len(x)
-                cols = [pa.array(np.full(n, row["rg"], np.int64)), pa.array(np.full(n, row["vec"], np.int32)), pa.array(np.arange(n, dtype=np.int32)), pa.array(x.astype(np.float64, copy=False))]
-                yield pa.RecordBatch.from_arrays(cols, ["rg", "vec", "pos", "x"])
+        if partition is None or not partition.path:
+            return
+        system, path = _system(self.folder)
+        with system.open_input_file(f"{path}/column_name={self.column}/{partition.path}") as opened:
+            for batch in pq.ParquetFile(opened).iter_batches(batch_size=256, columns=_READ):
+                keep = pa.array(np.ones(len(batch), bool))
+                if partition.lo is not None:
+                    nan = batch.column("has_nan") if partition.hi is None else pa.array(np.zeros(len(batch), bool))
+                    keep = pc.and_(keep, pc.or_(pc.fill_null(pc.greater_equal(batch.column("zmax"), partition.lo), False), nan))
+                if partition.hi is not None:
+                    keep = pc.and_(keep, pc.fill_null(pc.less_equal(batch.column("zmin"), partition.hi), False))
+                block = batch.filter(keep)
+                if not block.num_rows:
+                    continue
+                x, size = with_nulls(block, rowgroup.decode(block)[0])
+                row = pa.array(np.repeat(np.arange(len(size)), size))
+                pos = np.arange(len(x)) - np.repeat(np.cumsum(size) - size, size)
+                yield pa.RecordBatch.from_arrays([block.column("rg").take(row), block.column("vec").take(row), pa.array(pos.astype(np.int32)), x.cast(pa.float64())], ["rg", "vec", "pos", "x"])
 
 
 class VecfloatSource(DataSource):
-    """Columns without nulls: places of values are those within their vector."""
+    """Values in their places within their vector, nulls as nulls."""
 
     @classmethod
     def name(cls) -> str:
@@ -82,5 +103,6 @@ class VecfloatSource(DataSource):
 
 
 def register(spark: SparkSession) -> None:
+    """Make the source known, and let Spark hand it the filters: a setting of the session that stays."""
     spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
     spark.dataSource.register(VecfloatSource)
