@@ -78,15 +78,23 @@ def level1(df: DataFrame, x: str, order_by: list[str] | None, cfg: CodecConfig)
     return per_group(df, x, order_by, cfg, "rg long, rank long, e long, f long, n long", fn)
 
 
+def _level2(rg: int, vectors: list[np.ndarray], cfg: CodecConfig) -> list[tuple]:
+    block = rowgroup.encode_adaptive(vectors, cfg, "DEC")
+    vec = block.column("vec").to_numpy().astype(np.int64) + _vec(rg, 0, cfg)
+    return list(zip(vec.tolist(), *(block.column(c).to_pylist() for c in ("e", "f", "tried", "bit_width", "n_exc", "payload_bits")), strict=True))
+
+
+_TRIED = "vec long, e long, f long, tried long, width long, exc long, bits long"
+
+
 def level2(df: DataFrame, x: str, order_by: list[str] | None, cfg: CodecConfig) -> DataFrame:
     """vec, e, f, tried, width, exc, bits of the decimal codec after both levels of sampling."""
+    return per_group(df, x, order_by, cfg, _TRIED, lambda rg, vectors: _level2(rg, vectors, cfg))
 
-    def fn(rg: int, vectors: list[np.ndarray]) -> list[tuple]:
-        block = rowgroup.encode_adaptive(vectors, cfg, "DEC")
-        vec = block.column("vec").to_numpy().astype(np.int64) + _vec(rg, 0, cfg)
-        return list(zip(vec.tolist(), *(block.column(c).to_pylist() for c in ("e", "f", "tried", "bit_width", "n_exc", "payload_bits")), strict=True))
 
-    return per_group(df, x, order_by, cfg, "vec long, e long, f long, tried long, width long, exc long, bits long", fn)
+def level2_by_column(df: DataFrame, xs: list[str], order_by: list[str], cfg: CodecConfig) -> DataFrame:
+    """The same, with the name, for several columns."""
+    return per_columns(df, xs, order_by, cfg, "name string, " + _TRIED, lambda rg, x, vectors: [(x, *row) for row in _level2(rg, vectors, cfg)])
 
 
 def choices(df: DataFrame, x: str, order_by: list[str] | None, cfg: CodecConfig) -> DataFrame:

@@ -145,35 +145,26 @@ for _name in ("value", "totalprice", "price", "revenue", "zero_heavy"):
 
 
 def l2_tried(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = None
-    for name in ("value", "totalprice", "price"):
-        rows, order = _rows(spark, sf_dir, name)
-        one = analysis.level2(rows, "x", order, CFG).select("tried")
-        out = one if out is None else out.unionByName(one)
-    return out.groupBy("tried").agg(F.count(F.lit(1)).alias("vectors"))
+    """tried, vectors: how many pairs level 2 tried, over the vectors of all columns."""
+    return _by_table(spark, sf_dir, ALL, analysis.level2_by_column, CFG).groupBy("tried").agg(F.count(F.lit(1)).alias("vectors"))
 
 
 QUERIES["sampling_tried"] = l2_tried
-ORACLE_SQL["sampling_tried"] = "SELECT tried, count(*) AS vectors FROM (" + " UNION ALL ".join(f"SELECT tried FROM ({ORACLE_SQL[f'sampling_level2_{n}']})" for n in ("value", "totalprice", "price")) + ") GROUP BY tried"
+ORACLE_SQL["sampling_tried"] = "SELECT tried, count(*) AS vectors FROM (" + " UNION ALL ".join(f"SELECT tried FROM (WITH {duck.chosen(COLUMNS[n], CFG)} SELECT tried FROM final)" for n in ALL) + ") GROUP BY tried"
 
 
 def sampling_loss(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Bits with sampling and with brute force, over all vectors."""
-    out = None
-    for name in ("value", "totalprice", "c_acctbal"):
-        rows, order = _rows(spark, sf_dir, name)
-        a = analysis.level2(rows, "x", order, CFG).agg(F.sum("bits").alias("sampled"))
-        b = analysis.brute_force(rows, "x", order, CFG).agg(F.sum("bits").alias("brute"))
-        one = a.crossJoin(b).withColumn("name", F.lit(name))  # one row each
-        out = one if out is None else out.unionByName(one)
-    return out
+    """name, sampled, brute: bits with sampling and with brute force, over all vectors of every column."""
+    sampled = _by_table(spark, sf_dir, ALL, analysis.level2_by_column, CFG).groupBy("name").agg(F.sum("bits").alias("sampled"))
+    brute = _by_table(spark, sf_dir, ALL, analysis.brute_force_by_column, CFG).groupBy("name").agg(F.sum("bits").alias("brute"))
+    return sampled.join(F.broadcast(brute), "name")  # a row for each column
 
 
 QUERIES["sampling_loss"] = sampling_loss
 ORACLE_SQL["sampling_loss"] = " UNION ALL ".join(
     f"""SELECT '{n}' AS name, (SELECT sum(bits)::BIGINT FROM (WITH {duck.chosen(COLUMNS[n], CFG)} SELECT bits FROM final)) AS sampled,
 (SELECT sum(cost)::BIGINT FROM (WITH {duck.numbered(COLUMNS[n], CFG)}, {duck.PAIRS}, {duck.pair_costs('c', '(SELECT vec, x, e, f FROM v, pairs)', 'vec')} SELECT vec, min(cost) AS cost FROM c GROUP BY vec)) AS brute"""
-    for n in ("value", "totalprice", "c_acctbal")
+    for n in ALL
 )
 
 
@@ -277,8 +268,9 @@ z AS (SELECT *, CASE WHEN step >= 0 THEN 2 * step ELSE -2 * step - 1 END AS zz F
 SELECT vec, ({duck.bit_length('max(d) - min(d)')})::BIGINT AS for_width, ({duck.bit_length('coalesce(max(zz), 0)')})::BIGINT AS delta_width,
   count(*) FILTER (step IS NULL OR step <> 0) AS runs, count(DISTINCT d) AS dict_size, ({duck.bit_length('count(DISTINCT d) - 1')})::BIGINT AS dict_width FROM z GROUP BY vec"""
 
-for _name in ("zero_heavy", "angle", "quantity"):
+for _name in ("zero_heavy", "angle", "quantity", "value", "n_chars"):
     QUERIES[f"cascade_choice_{_name}"] = _by_group(analysis.cascades, _name)
+    ORACLE_SQL[f"cascade_choice_{_name}"] = duck.cascades(COLUMNS[_name], CFG)
 
 
 def _stored(spark: SparkSession, rows: DataFrame, name: str, order: list[str] | None = None, exact: bool = False) -> DataFrame:

@@ -119,3 +119,43 @@ def adaptive_bits(c: Column | None, cfg: CodecConfig, source: str | None = None)
     return f"""WITH {front_bits(c, cfg, source=chosen(c, cfg, source))}
 SELECT rg, fitted.n AS n, CASE scheme WHEN 'DEC' THEN dec ELSE fitted.n * (cut + dict_bits) + 32 * exc END AS bits
 FROM est JOIN fitted USING (rg) JOIN (SELECT rg, sum(bits) AS dec FROM final GROUP BY rg) USING (rg)"""
+
+
+def cascades(c: Column, cfg: CodecConfig) -> str:
+    """rg, form, n, bits, chosen of all forms of each row-group, as a query."""
+    runs = f"""{numbered(c, cfg).replace("v AS (", "v0 AS (", 1)},
+e0 AS (SELECT *, {bits('x')} AS b FROM v0),
+g0 AS (SELECT *, sum(fresh) OVER (PARTITION BY rg ORDER BY idx) AS run FROM (SELECT *, CASE WHEN b = lag(b) OVER (PARTITION BY rg ORDER BY idx) THEN 0 ELSE 1 END AS fresh FROM e0)),
+r0 AS (SELECT rg, run - 1 AS spot, any_value(x) AS x, count(*) AS len FROM g0 GROUP BY rg, run),
+i0 AS (SELECT rg, b, any_value(x) AS x, min(idx) AS first FROM e0 GROUP BY rg, b)"""
+
+    def sequence(rows: str) -> str:
+        return f"{runs}, v AS (SELECT spot AS idx, rg * {cfg.rg_vectors} + spot // {cfg.vector} AS vec, rg, x FROM ({rows}))"
+
+    by_first = sequence("SELECT rg, row_number() OVER (PARTITION BY rg ORDER BY first) - 1 AS spot, x FROM i0")
+    in_order = sequence("SELECT rg, row_number() OVER (PARTITION BY rg ORDER BY x) - 1 AS spot, x FROM i0")
+    by_run = sequence("SELECT rg, spot, x FROM r0")
+
+    def differences(source: str) -> str:
+        """rg, items, bits of values as first one and packed differences, where the pair restores one of them."""
+        span = "PARTITION BY rg ORDER BY idx"
+        return f"""WITH {sampled(None, cfg, source)},
+d0 AS (SELECT v.rg, idx, x, {encode('x', 'e', 'f')} AS d, e, f FROM v JOIN cands ON cands.rg = v.rg AND rank = 1),
+d1 AS (SELECT rg, idx, CASE WHEN coalesce({decode('d', 'e', 'f')} = x, false) THEN d END AS d FROM d0),
+d2 AS (SELECT rg, idx, d IS NULL AS bad, coalesce(last_value(d IGNORE NULLS) OVER ({span} ROWS UNBOUNDED PRECEDING), first_value(d IGNORE NULLS) OVER ({span} ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)) AS d FROM d1),
+d3 AS (SELECT rg, bad, (d::HUGEINT - lag(d) OVER ({span}) + {3 * 2**63}::HUGEINT) % {2**64}::HUGEINT - {2**63}::HUGEINT AS step FROM d2),
+d4 AS (SELECT rg, count(*) AS items, count(*) FILTER (bad) AS bad, {bit_length("coalesce(max(CASE WHEN step >= 0 THEN 2 * step ELSE -2 * step - 1 END), 0)")} AS w FROM d3 GROUP BY rg)
+SELECT rg, items, 64 + (items - 1) * w + 96 * bad AS bits FROM d4 WHERE bad < items"""
+
+    lengths = f"SELECT rg, count(*) AS runs, count(*) * ({bit_length('max(len) - min(len)')}) AS bits, bool_and(up) OR bool_and(down) AS ordered FROM (SELECT *, coalesce(x >= lag(x) OVER w, true) AS up, coalesce(x <= lag(x) OVER w, true) AS down FROM r0 WINDOW w AS (PARTITION BY rg ORDER BY spot)) GROUP BY rg"
+    return f"""WITH {runs},
+size AS (SELECT rg, count(*) AS n FROM v0 GROUP BY rg),
+codes AS (SELECT rg, n * ({bit_length('k - 1')}) AS bits FROM size JOIN (SELECT rg, count(*) AS k FROM i0 GROUP BY rg) USING (rg)),
+lens AS ({lengths}),
+forms AS (
+  SELECT rg, 'PLAIN' AS form, 1 AS place, bits FROM ({adaptive_bits(c, cfg)})
+  UNION ALL SELECT rg, 'DICT', 2, codes.bits + d.bits FROM codes JOIN ({adaptive_bits(None, cfg, by_first)}) d USING (rg)
+  UNION ALL SELECT rg, 'RLE', 3, lens.bits + d.bits FROM lens JOIN ({adaptive_bits(None, cfg, by_run)}) d USING (rg)
+  UNION ALL SELECT rg, 'DDICT', 4, codes.bits + d.bits FROM codes JOIN ({differences(in_order)}) d USING (rg)
+  UNION ALL SELECT rg, 'DRLE', 5, lens.bits + d.bits FROM lens JOIN ({differences(by_run)}) d USING (rg) WHERE ordered)
+SELECT rg, form, n, bits::BIGINT AS bits, (row_number() OVER (PARTITION BY rg ORDER BY bits, place) = 1)::BIGINT AS chosen FROM forms JOIN size USING (rg)"""

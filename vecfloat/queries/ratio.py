@@ -346,6 +346,31 @@ for _n in ("c_acctbal", "retailprice", "value"):
     QUERIES[f"f32_dec_single_{_n}"], ORACLE_SQL[f"f32_dec_single_{_n}"] = _dec32(_n, "float")
 
 
+_SINGLES = ("c_acctbal", "retailprice", "value", "discount", "tax")
+
+
+def f32_dec_report(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """name, n, bits32, bits64, ratio32, ratio64: decimals as floats and as doubles take the same bits, so the ratio halves (thousandths)."""
+    parts = []
+    for name in _SINGLES:
+        c = COLUMNS[name]
+        rows = source(spark, sf_dir, c)
+        sides = [analysis.brute_force(rows.selectExpr(*c.order, f"cast({c.expr} as {t}) as x"), "x", list(c.order), CFG).agg(F.sum("bits").alias(k)) for t, k in (("float", "bits32"), ("double", "bits64"))]
+        one = rows.agg(F.count(F.lit(1)).alias("n")).crossJoin(sides[0]).crossJoin(sides[1])  # one row each
+        parts.append(one.select(F.lit(name).alias("name"), "n", "bits32", "bits64", F.expr("32000 * n div bits32").alias("ratio32"), F.expr("64000 * n div bits64").alias("ratio64")))
+    return reduce(DataFrame.unionByName, parts)
+
+
+def _doubles_sql(name: str) -> str:
+    return f"SELECT sum(cost) AS bits FROM (WITH {duck.numbered(COLUMNS[name], CFG)}, {duck.PAIRS}, {duck.pair_costs('c', '(SELECT vec, x, e, f FROM v, pairs)', 'vec')} SELECT vec, min(cost) AS cost FROM c GROUP BY vec)"
+
+
+QUERIES["f32_dec_report"] = f32_dec_report
+ORACLE_SQL["f32_dec_report"] = "SELECT *, 32000 * n // bits32 AS ratio32, 64000 * n // bits64 AS ratio64 FROM (" + " UNION ALL ".join(
+    f"SELECT '{n}' AS name, (SELECT count(*) FROM {COLUMNS[n].duck}) AS n, (SELECT sum(bits)::BIGINT FROM ({_dec32(n, 'double')[1]})) AS bits32, (SELECT bits::BIGINT FROM ({_doubles_sql(n)})) AS bits64" for n in _SINGLES
+) + ")"
+
+
 # order, and values that were multiplied
 _ORDERS = {"keys": "l_orderkey, l_linenumber, l_partkey, l_suppkey, x", "value": "x", "spread": "(l_orderkey * 7919 + l_partkey * 104729 + l_suppkey * 31 + l_linenumber) % 1000003, l_orderkey, l_linenumber, l_partkey, l_suppkey, x"}
 

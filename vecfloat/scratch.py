@@ -13,6 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 _own: list[str] = []
 _scopes: list[list[str]] = []
+_given: list[str] = []
 _BATCH_BYTES = "spark.sql.execution.arrow.maxBytesPerBatch"
 
 
@@ -27,11 +28,24 @@ def shared_path(spark: SparkSession, label: str) -> str:
             atexit.register(shutil.rmtree, _own[0], ignore_errors=True)
         top = f"file://{_own[0]}"
     path = f"{top.rstrip('/')}/vecfloat/{label}-{uuid.uuid4().hex}"
+    if not _given:
+        atexit.register(_clear)
+    _given.append(path)
     for scope in _scopes:
         scope.append(path)
     return path
 
 
+def _clear() -> None:
+    """At the end of the process: what it wrote below the shared folder goes with it, if its session still runs."""
+    spark = SparkSession.getActiveSession()
+    for path in _given if spark is not None else []:
+        try:
+            delete(spark, path)
+        except Exception:  # noqa: BLE001, PERF203: the session is going down
+            return
+
+
 def file_system(spark: SparkSession, path: str) -> tuple:
     """Hadoop's file system of ``path``, and the path for it."""
     where = spark._jvm.org.apache.hadoop.fs.Path(path)
