@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from functools import reduce
 
 import numpy as np
@@ -70,14 +71,31 @@ p AS (SELECT *, lag(kind) OVER (PARTITION BY rg ORDER BY idx) = 'plain' AND lag(
 SELECT 1 AS n, CASE kind WHEN 'first' THEN 64 WHEN 'equal' THEN 2 + {index} WHEN 'inner' THEN 11 + {index} + 64 - c - t ELSE CASE WHEN same THEN 2 ELSE 5 END + 64 - c END AS bits FROM p"""
 
 
-def _window_bits(name: str) -> str:
-    """A fold over each row-group: the window stays until a value does not fit it."""
+def _window_bits(name: str, source: str | None = None) -> str:
+    """A fold over each row-group: the window stays until a value does not fit it. ``source``: CTEs that end in w(rg, idx, first, u), if not the column's own."""
     fits = "x.low >= a.low AND x.high >= a.high"
-    return f"""WITH {_previous(name)},
+    return f"""WITH {source or _previous(name)},
 s AS (SELECT rg, count(*) AS n, list({{'zero': u = 0, 'low': least(31, {_lead('u')})::INTEGER, 'high': ({_trail('u')})::INTEGER, 'bits': 0::BIGINT}} ORDER BY idx) FILTER (NOT first) AS s FROM w GROUP BY rg),
-f AS (SELECT n, list_reduce(s, lambda a, x: {{'zero': false, 'low': CASE WHEN x.zero OR ({fits}) THEN a.low ELSE x.low END, 'high': CASE WHEN x.zero OR ({fits}) THEN a.high ELSE x.high END,
+f AS (SELECT rg, n, list_reduce(s, lambda a, x: {{'zero': false, 'low': CASE WHEN x.zero OR ({fits}) THEN a.low ELSE x.low END, 'high': CASE WHEN x.zero OR ({fits}) THEN a.high ELSE x.high END,
   'bits': a.bits + CASE WHEN x.zero THEN 1 WHEN {fits} THEN 66 - a.low - a.high ELSE 77 - x.low - x.high END}}, {{'zero': false, 'low': 65::INTEGER, 'high': 65::INTEGER, 'bits': 64::BIGINT}}) AS f FROM s)
-SELECT n, coalesce(f.bits, 64) AS bits FROM f"""
+SELECT rg, n, coalesce(f.bits, 64) AS bits FROM f"""
+
+
+def _erased_bits(name: str) -> str:
+    """Low bits that the visible decimals make redundant are zeroed where that can be undone; then as above, with the flags before each value."""
+    powers = "[" + ", ".join(f"1e{q}" for q in range(16)) + "]"
+    kept = [math.ceil(q * math.log2(10)) for q in range(16)]
+    visible = "CASE " + " ".join(f"WHEN round_even(x * 1e{q}, 0) / 1e{q} = x THEN {q}" for q in range(16)) + " END"
+    erased = f"""{duck.numbered(COLUMNS[name], CFG)},
+q AS (SELECT rg, idx, x, {duck.bits('x')} AS b, {visible} AS q FROM v),
+d AS (SELECT *, greatest(0, least(52, 52 - (((b >> 52) & 2047) - 1023) - list_extract({kept}, coalesce(q, 0) + 1))) AS cut, ceil(log10(greatest(abs(x), 1e-300))) + coalesce(q, 0) AS digits, list_extract({powers}, coalesce(q, 0) + 1) AS p FROM q),
+z AS (SELECT *, b - (b & ((1::BIGINT << cut::INTEGER) - 1)) AS zb FROM d),
+r AS (SELECT *, zb::BIT::DOUBLE AS zx FROM z),
+k AS (SELECT *, CASE WHEN zx < 0 THEN -1 ELSE 1 END * ((floor(abs(zx) * p) + 1) / p) AS back FROM r),
+o AS (SELECT rg, idx, b, zb, CASE WHEN coalesce(q >= 0 AND digits <= 15 AND cut > 0 AND zb <> b AND {duck.bits('back')} = b, false) THEN q END AS q FROM k),
+t AS (SELECT *, CASE WHEN q IS NULL THEN b ELSE zb END AS y, last_value(q IGNORE NULLS) OVER (PARTITION BY rg ORDER BY idx ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS known FROM o),
+w AS (SELECT rg, idx, CASE WHEN q IS NULL THEN 2 WHEN q = known THEN 1 ELSE 6 END AS flags, lag(y) OVER (PARTITION BY rg ORDER BY idx) IS NULL AS first, xor(y, coalesce(lag(y) OVER (PARTITION BY rg ORDER BY idx), 0)) AS u FROM t)"""
+    return f"SELECT n, a.bits + b.bits AS bits FROM ({_window_bits(name, erased)}) a JOIN (WITH {erased} SELECT rg, sum(flags) AS bits FROM w GROUP BY rg) b USING (rg)"
 
 
 _P22 = "[" + ", ".join(f"1e{i}" for i in range(23)) + "]"
@@ -93,7 +111,7 @@ e AS (SELECT vec, count(*) AS n, count(q) AS good, {duck.bit_length('coalesce(ma
 SELECT n, n * (w + we) + 80 * (n - good) AS bits FROM e"""
 
 
-#: Bits of each codec as SQL; those of the block codec, of erasing (logarithms) and of cascades have none.
+#: Bits of each codec as SQL; those of the block codec have none.
 _SIZES = {
     "RAW": lambda n: f"SELECT 1 AS n, 64 AS bits FROM {COLUMNS[n].duck}",
     "XPREV": _window_bits,
@@ -102,6 +120,8 @@ _SIZES = {
     "XBYTE": lambda n: f"WITH {_reference(n)} SELECT 1 AS n, CASE WHEN first THEN 64 WHEN u = 0 THEN 16 ELSE 16 + 8 * ((64 - ({_lead('u')}) - ({_trail('u')}) + 7) // 8) END AS bits FROM w",
     "DECV": _digits_bits,
     "ADAPT": lambda n: duck.adaptive_bits(COLUMNS[n], CFG),
+    "CASC": lambda n: f"SELECT n, bits FROM ({duck.cascades(COLUMNS[n], CFG)}) WHERE chosen = 1",
+    "XERASE": _erased_bits,
     "RAWFOR": lambda n: f"WITH {duck.numbered(COLUMNS[n], CFG)}, g AS (SELECT rg, count(*) AS n, max({duck.bits('x')}) AS hi, min({duck.bits('x')}) AS lo FROM v GROUP BY rg) SELECT n, n * ({duck.bit_length('(hi::HUGEINT - lo::HUGEINT)')}) AS bits FROM g",
 }
 
