@@ -2,7 +2,8 @@
 
 BENCH_SF_DIR names the tables, BENCH_CPUS the cores. Every figure is the median of warm runs; the first run
 of each is not counted. ``scan_*``, ``sum_*`` and ``comp_*`` run on a column repeated to BENCH_VALUES million values,
-under the adaptive codec, raw Parquet and zstd Parquet, and on one shorter column under the codecs compared with.
+under the adaptive codec, raw Parquet and zstd Parquet, and on one shorter column under the codecs compared with
+(BENCH_COMPETING=0 leaves those out, BENCH_ONLY_SCANS=1 all that is not end to end).
 """
 
 from __future__ import annotations
@@ -102,6 +103,8 @@ def end_to_end(spark: SparkSession, folder: str) -> tuple[dict, dict, dict]:
             note(f"scan_{kind}_{name}", n, w.measured(lambda p=f"{path}/{kind}", f=scan: f(spark, p), 5))
             note(f"sum_{kind}_{name}", n, w.measured(lambda p=f"{path}/{kind}", f=total: f(spark, p), 5))
         shutil.rmtree(path, ignore_errors=True)
+    if os.environ.get("BENCH_COMPETING") == "0":
+        return seconds, wall, cpu
     name = "value"
     rows = w.column_rows(spark, SF_DIR, name, 20).repartition(CPUS).cache()
     n = rows.count()

@@ -153,14 +153,18 @@ def test_session_settings_stay(spark, odd):
     from vecfloat import scratch
 
     key = "spark.sql.execution.arrow.maxBytesPerBatch"
-    before = spark.conf.get(key)
+    spark.conf.unset(key)
+    with scratch.arrow_batch_bytes(spark, 999):
+        assert spark.conf.get(key) == "999"
+    assert scratch.own_batch_bytes(spark) is None
     spark.conf.set(key, "1234567")
+    scratch.bound_batches(spark, 99)
     table.compress(odd, "x", ["i"], cfg=CFG, exact_cuts=True).count()
     assert spark.conf.get(key) == "1234567"
     with scratch.arrow_batch_bytes(spark, 999):
         assert spark.conf.get(key) == "999"
     assert spark.conf.get(key) == "1234567"
-    spark.conf.set(key, before)
+    spark.conf.unset(key)
 
 
 def test_written_tables_are_deleted_but_the_result(spark):

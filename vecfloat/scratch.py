@@ -57,10 +57,21 @@ def delete(spark: SparkSession, path: str) -> None:
     system.delete(where, True)
 
 
+def own_batch_bytes(spark: SparkSession) -> str | None:
+    """The bound that the session was given, None where it has Spark's default."""
+    return spark.conf.getAll.get(_BATCH_BYTES)
+
+
+def bound_batches(spark: SparkSession, most: int) -> None:
+    """For plans that run later: a session without a bound of its own gets this one, any other keeps its own."""
+    if own_batch_bytes(spark) is None:
+        spark.conf.set(_BATCH_BYTES, str(most))
+
+
 @contextmanager
 def arrow_batch_bytes(spark: SparkSession, most: int) -> Iterator[None]:
-    """Bound the bytes of Arrow batches of the actions inside; the session's own value is put back."""
-    before = spark.conf.get(_BATCH_BYTES, None)
+    """Bound the bytes of Arrow batches of the actions inside; the session's own value, or its having none, is put back."""
+    before = own_batch_bytes(spark)
     spark.conf.set(_BATCH_BYTES, str(most))
     try:
         yield
