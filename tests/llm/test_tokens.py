@@ -150,3 +150,26 @@ def test_strings_of_special_tokens(tokenizer):
 
 def test_files_on_nothing(spark, no_docs):
     assert token_binary.read(spark, files_of(no_docs)).count() == 0
+
+
+def test_batches_are_sliced_by_bytes_and_keep_their_rows():
+    import pyarrow as pa
+
+    from vecfloat.llm._stage import _in_parts
+
+    texts = ["x" * n for n in (10, 500, 3, 0, 2000, 40, 40, 900)] + [None, "y" * 100]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(len(texts))), pa.array(texts)], ["i", "t"])
+    parts = list(_in_parts(iter([batch.slice(1), batch.slice(0, 1), batch.slice(0, 0)]), 600))
+    assert [t for p in parts for t in p.column(1).to_pylist()] == texts[1:] + texts[:1] and len(parts) > 4
+    assert all(p.num_rows == 1 or sum(len(t or "") for t in p.column(1).to_pylist()) <= 600 for p in parts)
+
+
+def test_a_bound_of_the_session_is_kept(spark, small_docs):
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    spark.conf.set(key, "3000000")
+    bpe_tree.encoded(small_docs, public.path("byte_bpe_multi_50k.tiktoken"), public.PATTERN).count()
+    assert spark.conf.get(key) == "3000000"
+    spark.conf.unset(key)
+    bpe_tree.encoded(small_docs, public.path("byte_bpe_multi_50k.tiktoken"), public.PATTERN)
+    assert spark.conf.get(key) == str(8 << 20)
+    spark.conf.unset(key)

@@ -50,17 +50,23 @@ def _in_parts(batches: Iterator[pa.RecordBatch], most: int = _MOST) -> Iterator[
             if pa.types.is_string(column.type) or pa.types.is_binary(column.type):
                 size += np.diff(np.frombuffer(column.buffers()[1], np.int32)[column.offset : column.offset + rows + 1])
         size += max(1, (batch.nbytes - int(size.sum())) // rows)
-        part = (np.cumsum(size) - size) // most
-        edges = [0, *(np.flatnonzero(np.diff(part)) + 1).tolist(), rows]
-        for a, b in zip(edges[:-1], edges[1:], strict=True):
-            yield batch.slice(a, b - a)
+        start = held = 0
+        for i, n in enumerate(size.tolist()):
+            if held and held + n > most:
+                yield batch.slice(start, i - start)
+                start, held = i, 0
+            held += n
+        yield batch.slice(start, rows - start)
 
 
 def arrow_map(df: DataFrame, run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema) -> DataFrame:
     """``df.mapInArrow`` in slices of bounded bytes, so that very long texts come few at a time.
 
-    The session bounds what Spark sends at once (64 MB unless it says otherwise); no setting is changed.
+    The plan runs when the caller says so, and then the session bounds what Spark sends at once: a bound that
+    it was given stays as it is, and one without gets 8 MB in place of Spark's 64, which two tasks of an executor
+    feel. Workers slice what comes either way.
     """
+    scratch.bound_batches(df.sparkSession, _MOST)
 
     def bounded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         try:

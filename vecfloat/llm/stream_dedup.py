@@ -44,6 +44,7 @@ class StreamDeduplicator:
     """Digest state below ``folder``; ``ingest`` adds a stream, ``groups`` reads the state's last word.
 
     A folder can be opened again later, by another session as well: the schema lies beside the updates.
+    Without one the state lasts as long as the process.
 
     A stream has the columns ``digest`` (binary), ``id`` (long) and ``locator`` (any type with an
     order). Of equal digests the row with the largest (id, locator) stays; a null id loses to any.

@@ -14,7 +14,6 @@ a lost task is written again.
 from __future__ import annotations
 
 import os
-import re
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache
@@ -77,7 +76,7 @@ class LibraryEncoder:
         self.tokenizer.encode_special_tokens = True  # for pieces, which hold no whole one but by being joined
         vocabulary = self.tokenizer.get_vocab()
         added = self.plain.get_added_tokens_decoder().values()
-        self.added = re.compile("|".join(re.escape(t.content) for t in added if not (special_as_text and t.special)) or "(?!)")
+        self.added = [t.content for t in added if not (special_as_text and t.special)]
         self.dtype = "<u2" if len(vocabulary) <= 1 << 16 else "<u4"
         self.opens = np.zeros(max(vocabulary.values()) + 1, bool)
         self.opens[[i for t, i in vocabulary.items() if t.startswith("\u0120")]] = True  # tokens that begin with a space
@@ -86,7 +85,9 @@ class LibraryEncoder:
     def encode(self, texts: pa.Array) -> Runs:
         """The ids of each text; null counts as empty."""
         texts = pc.fill_null(texts.cast(pa.large_string()), "")
-        whole = np.asarray(pc.match_substring_regex(texts, self.added.pattern)) if self.added.pattern != "(?!)" else np.zeros(len(texts), bool)
+        whole = np.zeros(len(texts), bool)
+        for content in self.added:
+            whole |= np.asarray(pc.match_substring(texts, content))
         if not whole.any():
             return self._pieces(texts)
         parts = [self._pieces(texts.filter(pa.array(~whole))), as_runs([self.plain.encode(t, add_special_tokens=False).ids for t in texts.filter(pa.array(whole)).to_pylist()], self.dtype)]
