@@ -27,10 +27,10 @@ from vecfloat.queries import QUERIES  # noqa: E402
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = int(os.environ.get("BENCH_CPUS", "8"))
-VALUES = int(float(os.environ.get("BENCH_VALUES", "48")) * 1e6)
+VALUES = int(float(os.environ.get("BENCH_VALUES", "32")) * 1e6)
 SAMPLED = [
     "dec_encode_events_value", "fixed_pair_price", "sampling_level2_price", "sampling_level2_totalprice", "adaptive_choice", "frb_params_angle", "visible_precision_price", "success_best_e_vector_value",
-    "profile_xor_zeros_value", "profile_table", "scan_price", "sum_encoded_price", "skip_range_price", "agg_group", "join_inner_smj", "join_star5", "window_rank_family", "f32_frb_embeddings", "ratio_xbyte", "ratio_xprev",
+    "profile_xor_zeros_value", "profile_table", "scan_price", "sum_encoded_price", "skip_range_price", "agg_group", "join_inner_smj", "join_star5", "window_rank_family", "f32_frb_embeddings", "ratio_xbyte",
 ]
 
 
@@ -61,7 +61,7 @@ def sampled_queries(spark: SparkSession) -> tuple[dict[str, float], dict[str, fl
         run_query(spark, key)
         cold[key] = round(time.perf_counter() - began, 3)
         took = []
-        for _ in range(5 if cold[key] < 3 else 3):
+        for _ in range(5 if cold[key] < 2 else 3):
             began = time.perf_counter()
             run_query(spark, key)
             took.append(time.perf_counter() - began)
@@ -69,7 +69,7 @@ def sampled_queries(spark: SparkSession) -> tuple[dict[str, float], dict[str, fl
     return warm, cold
 
 
-def whole_stage_code(spark: SparkSession, runs: int = 5) -> dict[str, float]:
+def whole_stage_code(spark: SparkSession, runs: int = 3) -> dict[str, float]:
     """Warm medians of an expression query with and without whole-stage code, by turns."""
     took: dict[str, list[float]] = {"true": [], "false": []}
     for _ in range(runs + 1):
@@ -100,8 +100,8 @@ def end_to_end(spark: SparkSession, folder: str) -> tuple[dict, dict, dict]:
         rows.unpersist()
         for kind in ("adapt", "raw", "blockz"):
             scan, total = (w.scan_coded, w.sum_coded) if kind == "adapt" else (w.scan_raw, w.sum_raw)
-            note(f"scan_{kind}_{name}", n, w.measured(lambda p=f"{path}/{kind}", f=scan: f(spark, p), 5))
-            note(f"sum_{kind}_{name}", n, w.measured(lambda p=f"{path}/{kind}", f=total: f(spark, p), 5))
+            note(f"scan_{kind}_{name}", n, w.measured(lambda p=f"{path}/{kind}", f=scan: f(spark, p)))
+            note(f"sum_{kind}_{name}", n, w.measured(lambda p=f"{path}/{kind}", f=total: f(spark, p)))
         shutil.rmtree(path, ignore_errors=True)
     if os.environ.get("BENCH_COMPETING") == "0":
         return seconds, wall, cpu

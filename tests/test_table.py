@@ -122,6 +122,15 @@ def test_sum_of_integers_is_exact(spark):
     assert got.n == 20_000 and got.total == df.select(F.sum(F.col("x").cast("decimal(20,2)"))).first()[0]
 
 
+def test_folding_gives_what_decoding_gives(odd):
+    frame = table.compress(odd, "x", ["i"], cfg=CFG, exact_cuts=True)
+    for part in (frame, frame.where("n_exc = 0"), frame.where("n_exc > 0"), frame.where("vec < 0")):
+        folded, touched, plain = table.aggregate(part, scale=0).first(), table.aggregate(part, touch_only=True).first(), table.aggregate(part).first()
+        for got in (folded, touched):
+            assert (got.n, repr(got.low), repr(got.high)) == (plain.n, repr(plain.low), repr(plain.high))
+        assert (folded.total is None and plain.total is None) or folded.total == pytest.approx(plain.total, rel=1e-12, nan_ok=True)
+
+
 def brute_sum(values):
     from decimal import localcontext
 

@@ -6,6 +6,8 @@ right; the order is part of the format. Whatever does not come back bit for bit
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 
 from vecfloat.config import CodecConfig
@@ -188,6 +190,25 @@ def _encode(x: np.ndarray, pairs: np.ndarray, cfg: CodecConfig) -> dict:
     return {"base": base, "width": width, "payload": payload, "exc": exc, "exc_pos": [pos[a:b].tobytes() for a, b in cuts], "exc_val": [val[a:b].tobytes() for a, b in cuts]}
 
 
+def decode_columns(raw: np.ndarray, n: int, w: int, base: np.ndarray, e: int, f: int) -> Iterator[np.ndarray]:
+    """The values at place 0, 1, ... 63 of every group of 64, one array after the other (the same memory each time).
+
+    A value is unpacked, has its base added and is scaled while it is in the nearest cache. n is a multiple of 64.
+    """
+    groups = n // 64
+    scaled = np.empty(len(raw) * groups)
+    if w == 0:
+        scaled[:] = np.repeat(from_integers(base, np.array(e), np.array(f)), groups)
+        for _ in range(64):
+            yield scaled
+        return
+    up, down = POWERS[f], INVERSES[e]
+    for v in intcodecs.columns_of(intcodecs.as_words(raw, n, w), w, np.repeat(base.view(np.uint64), groups)):
+        np.multiply(v.view(np.int64), up, out=scaled)
+        np.multiply(scaled, down, out=scaled)
+        yield scaled
+
+
 def decode(raw: np.ndarray, n: int, w: int, base: np.ndarray, e: int, f: int, fused: bool = True) -> np.ndarray:
     """Packed vectors (uint8 [vectors, bytes]) of one length, width and pair -> float64 [vectors, n], exceptions still to be patched.
 

@@ -6,6 +6,8 @@ is the whole row-group.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 
@@ -348,12 +350,15 @@ def _unwrapped(row: dict, fused: bool) -> np.ndarray:
 DECODED = ["n", "bits", "scheme", "e", "f", "bit_width", "base", "cut", "dict", "dict_bits", "payload", "payload2", "n_exc", "exc_pos", "exc_val"]
 
 
-def pieces(block: pa.RecordBatch, fused: bool = True):
-    """(rows, their values [rows, n]) of a block: vectors that share codec, length and parameters come decoded together, a bounded number at a time."""
+def _groups(block: pa.RecordBatch) -> tuple[dict, np.dtype, list[tuple[tuple, np.ndarray]]]:
+    """The columns that decoding reads, the type of the values, and rows that share codec, length and parameters: (key, rows).
+
+    The key is scheme, e, f, bit width, cut, dictionary bits, n and the dictionary; whole row-groups in one row have one key.
+    """
     batch = {c: block.column(c) for c in DECODED}
     scheme, n = batch["scheme"].to_pylist(), batch["n"].to_numpy()
     if not len(n):
-        return
+        return batch, np.dtype(np.float64), []
     dtype = np.dtype(np.float64 if batch["bits"][0].as_py() == 64 else np.float32)
     batch |= {c: batch[c].fill_null(0).to_numpy() for c in ("n_exc", "e", "f", "bit_width", "cut", "dict_bits", "base")}
     groups: dict[tuple, list[int]] = {}
@@ -365,32 +370,71 @@ def pieces(block: pa.RecordBatch, fused: bool = True):
         elif key[0] not in ("DEC", "DECF"):
             key = ("WHOLE",)
         groups.setdefault(key, []).append(i)
-    for key, members in groups.items():
-        at = np.array(members)
-        if key[0] == "WHOLE":
-            rows = block.take(pa.array(at)).select(DECODED).to_pylist()
-            for i, row in zip(members, rows, strict=True):
-                yield np.array([i]), _unwrapped(row, fused)[None]
-            continue
-        size = key[6]
-        if not size:
-            yield at, np.zeros((len(at), 0), dtype)
+    return batch, dtype, [(k, np.array(v)) for k, v in groups.items()]
+
+
+def _decoded(block: pa.RecordBatch, batch: dict, dtype: np.dtype, key: tuple, at: np.ndarray, fused: bool):
+    """(rows, their values [rows, n]) of one group, a bounded number at a time."""
+    if key[0] == "WHOLE":
+        for i, row in zip(at.tolist(), block.take(pa.array(at)).select(DECODED).to_pylist(), strict=True):
+            yield np.array([i]), _unwrapped(row, fused)[None]
+        return
+    size = key[6]
+    if not size:
+        yield at, np.zeros((len(at), 0), dtype)
+        return
+    step = max(1, intcodecs.CHUNK // size)
+    for part in (at[i : i + step] for i in range(0, len(at), step)):
+        if key[0] == "FRB":
+            cut, b = key[4], key[5]
+            right, codes = (_octets(batch[c], part, intcodecs.packed_size(size, w)) for c, w in (("payload", cut), ("payload2", b)))
+            yield part, frontbits.decode(right, codes, size, cut, b, np.array(key[7:], np.uint64), *_exceptions(batch, part, np.dtype("<u2")), dtype)
             continue
-        step = max(1, intcodecs.CHUNK // size)
-        for part in (at[i : i + step] for i in range(0, len(at), step)):
-            if key[0] in ("DEC", "DECF"):
-                raw = _octets(batch["payload"], part, intcodecs.packed_size(size, key[3]))
-                if key[0] == "DEC":
-                    x = decimal.decode(raw, size, key[3], batch["base"][part], key[1], key[2], fused).astype(dtype, copy=False)
-                else:
-                    x = decimal.from_integers32(intcodecs.unpack_rows(raw, size, key[3], batch["base"][part].view(np.uint64)).view(np.int64), key[1], key[2])
-                row, place, value = _exceptions(batch, part, dtype)
-                x[row, place] = value
-            else:
-                cut, b = key[4], key[5]
-                right, codes = (_octets(batch[c], part, intcodecs.packed_size(size, w)) for c, w in (("payload", cut), ("payload2", b)))
-                x = frontbits.decode(right, codes, size, cut, b, np.array(key[7:], np.uint64), *_exceptions(batch, part, np.dtype("<u2")), dtype)
-            yield part, x
+        raw = _octets(batch["payload"], part, intcodecs.packed_size(size, key[3]))
+        if key[0] == "DEC":
+            x = decimal.decode(raw, size, key[3], batch["base"][part], key[1], key[2], fused).astype(dtype, copy=False)
+        else:
+            x = decimal.from_integers32(intcodecs.unpack_rows(raw, size, key[3], batch["base"][part].view(np.uint64)).view(np.int64), key[1], key[2])
+        row, place, value = _exceptions(batch, part, dtype)
+        x[row, place] = value
+        yield part, x
+
+
+def pieces(block: pa.RecordBatch, fused: bool = True):
+    """(rows, their values [rows, n]) of a block: vectors that share codec, length and parameters come decoded together, a bounded number at a time."""
+    batch, dtype, groups = _groups(block)
+    for key, at in groups:
+        yield from _decoded(block, batch, dtype, key, at, fused)
+
+
+def folded(block: pa.RecordBatch, sums: bool) -> Iterator[tuple[int, float, np.ndarray]]:
+    """(count, sum, values among which the least and the largest are) of parts of a block.
+
+    Decimal vectors without exceptions are folded as they are unpacked, so no decoded value leaves the nearest cache.
+    """
+    batch, dtype, groups = _groups(block)
+    for key, at in groups:
+        plain = at[:0]
+        if key[0] == "DEC" and dtype == np.float64 and key[6] and key[6] % 64 == 0:
+            clean = batch["n_exc"][at] == 0
+            plain, at = at[clean], at[~clean]
+        step = max(1, intcodecs.CHUNK // max(1, key[6])) if len(plain) else 1
+        for part in (plain[i : i + step] for i in range(0, len(plain), step)):
+            raw = _octets(batch["payload"], part, intcodecs.packed_size(key[6], key[3]))
+            low = high = total = None
+            for column in decimal.decode_columns(raw, key[6], key[3], batch["base"][part], key[1], key[2]):
+                if low is None:
+                    low, high, total = column.copy(), column.copy(), column.copy() if sums else None
+                    continue
+                np.minimum(low, column, out=low)
+                np.maximum(high, column, out=high)
+                if sums:
+                    total += column
+            yield len(part) * key[6], float(total.sum()) if sums else 0.0, np.concatenate((low, high))
+        for _, x in _decoded(block, batch, dtype, key, at, True) if len(at) else ():
+            x = x.reshape(-1).astype(np.float64, copy=False)
+            if len(x):
+                yield len(x), float(x.sum()) if sums else 0.0, x
 
 
 def decode(block: pa.RecordBatch, fused: bool = True) -> tuple[np.ndarray, np.ndarray]:

@@ -222,11 +222,16 @@ def aggregate(frame: DataFrame, fused: bool = True, touch_only: bool = False, sc
 
     Least and largest are Spark's own: NaN is above all numbers. Values never leave the worker: each task
     sends one row of partial results for some hundred vectors. ``touch_only`` decodes and reads every value,
-    without sums.
+    without sums. Where no exact sum is asked for (``scale`` 0, or ``touch_only``), values are folded while they
+    are unpacked; ``fused`` False unpacks, scales and folds one after the other.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
+            if fused and (touch_only or not scale):
+                for n, total, x in rowgroup.folded(batch, not touch_only):
+                    yield _row(_SUMS, [n, total, *_extremes(x), "0"])
+                continue
             for _, x in rowgroup.pieces(batch, fused):
                 x = x.reshape(-1).astype(np.float64, copy=False)
                 if len(x):
