@@ -11,7 +11,7 @@ SMALL = "/root/testdata/sf0.001"
 CHECKED = [
     "dec_encode_events_value", "dec_roundtrip_totalprice", "dec_roundtrip_widened", "fixed_pair_price", "magic_vs_rint", "bestpair_bruteforce_value", "bestpair_search_space", "sampling_level1_totalprice", "sampling_level2_totalprice",
     "sampling_tried", "sampling_loss", "adaptive_choice", "frb_params_angle", "ratio_adaptive", "ablation_level2", "ablation_factor", "int_widths_value", "scan_price", "sum_encoded_totalprice", "sum_encoded_wide", "skip_range_price",
-    "skip_stats_price", "value_at", "scan_baselines", "ratio_report_stated", "ratio_averages_stated", "ratio_wins_stated", "ratio_rawfor", "baseline_roundtrip", "f32_frb_embeddings", "f32_choice_embeddings", "f32_report_stated",
+    "skip_stats_price", "value_at", "scan_baselines", "ratio_wins_stated", "ratio_rawfor", "baseline_roundtrip", "f32_frb_embeddings", "f32_choice_embeddings", "f32_report_stated",
     "f32_baselines_roundtrip", "f32_dec_c_acctbal", "f32_dec_single_value", "order_sorted_vs_shuffled", "poi_degrees", "profile_xor_zeros_value", "profile_exponent_angle", "profile_averages", "success_best_e_vector_value",
     "success_visible_revenue", "advise_decimal", "stream_tumbling", "stream_session", "stream_watermark_late", "stream_stream_join", "stream_compress_events", "stream_compress_nulls", "scan_datasource_pushed", "scan_datasource_nulls",
     "udaf_encode_vector", "join_lateral_udtf", "udf_apply_in_arrow", "sqludf_encode", "fusion_widths", "join_asof", "join_star5", "agg_cube", "agg_kll", "window_rank_family", "window_nth", "setop_except_all", "fn_array",

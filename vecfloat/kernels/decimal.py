@@ -204,8 +204,9 @@ def decode_columns(raw: np.ndarray, n: int, w: int, base: np.ndarray, e: int, f:
         return
     up, down = POWERS[f], INVERSES[e]
     for v in intcodecs.columns_of(intcodecs.as_words(raw, n, w), w, np.repeat(base.view(np.uint64), groups)):
-        np.multiply(v.view(np.int64), up, out=scaled)
-        np.multiply(scaled, down, out=scaled)
+        scaled[:] = v.view(np.int64)
+        scaled *= up
+        scaled *= down
         yield scaled
 
 
@@ -226,7 +227,8 @@ def decode(raw: np.ndarray, n: int, w: int, base: np.ndarray, e: int, f: int, fu
         part = raw[i : i + step]
         columns, add = np.empty((64, len(part) * groups)), np.repeat(base[i : i + step].view(np.uint64), groups)
         for column, v in zip(columns, intcodecs.columns_of(intcodecs.as_words(part, n, w), w, add), strict=True):
-            np.multiply(v.view(np.int64), up, out=column)
-            column *= down
+            column[:] = v.view(np.int64)  # converted while it is near
+        columns *= up
+        columns *= down
         out[i : i + step].reshape(-1, 64)[:] = columns.T
     return out[:, :n]
