@@ -49,7 +49,7 @@ def as_runs(lists: list[list[int]], dtype) -> Runs:
 class KnownWords:
     """Ids of words met before; it starts afresh beyond ``limit`` words."""
 
-    def __init__(self, encode: Callable[[list[str]], Runs], limit: int = 500_000):
+    def __init__(self, encode: Callable[[list[str]], Runs], limit: int = 300_000):
         self.encode, self.limit, self.code, self.runs = encode, limit, {}, None
 
     def __call__(self, words: list[str]) -> Runs:

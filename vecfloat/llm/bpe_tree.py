@@ -232,7 +232,7 @@ def encoded(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", te
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = codec(path, pattern)
         for batch in batches:
-            for part in by_size(batch.column(1)):
+            for part in by_size(batch.column(1), 1 << 22):
                 runs = c.encode(batch.column(1)[part])
                 shas, back = [], []
                 for a, n in zip(runs.begin.tolist(), runs.size.tolist(), strict=True):

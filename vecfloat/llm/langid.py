@@ -57,7 +57,8 @@ class Frequencies:
         key, lang, count = key[order], lang[order], count[order]
         keys, first = np.unique(key, return_index=True)
         total = np.bincount(lang, count, languages) if len(lang) else np.zeros(languages)
-        return cls(keys, np.append(first, len(key)), lang.astype(np.int32), count.astype(np.float64), np.maximum(total, 1))
+        small = np.min_scalar_type(max(languages, 1))  # the model goes to every worker
+        return cls(keys, np.append(first, len(key)).astype(np.int32), lang.astype(small), count.astype(np.int32), np.maximum(total, 1))
 
     def find(self, keys: np.ndarray) -> np.ndarray:
         """The place of each key, -1 where it is not known."""
@@ -70,9 +71,10 @@ class Frequencies:
         """Log of the smoothed frequency of each token in each language, less the log of its sum over languages."""
         least = SMOOTHING / self.total.max()
         logs = np.full((len(at), len(self.total)), np.log(least))
-        size = self.begin[at + 1] - self.begin[at]
+        begin = self.begin[at].astype(np.int64)
+        size = self.begin[at + 1] - begin
         row = np.repeat(np.arange(len(at)), size)
-        place = np.repeat(self.begin[at] - (np.cumsum(size) - size), size) + np.arange(int(size.sum()))
+        place = np.repeat(begin - (np.cumsum(size) - size), size) + np.arange(int(size.sum()))
         logs[row, self.lang[place]] = np.log(self.count[place] / self.total[self.lang[place]] + least)
         return logs - np.logaddexp.reduce(logs, axis=1, keepdims=True)
 
@@ -133,7 +135,7 @@ def training_rows(docs: DataFrame, per_language: int, most_rows: int, id_col: st
     return chosen.select(F.col("_at").alias("lang"), "text"), names
 
 
-def fit(docs: DataFrame, per_language: int = 1500, most_rows: int = 12_000, id_col: str = "doc_id", text: str = "text", lang: str = "lang") -> LanguageModel:
+def fit(docs: DataFrame, per_language: int = 1000, most_rows: int = 8000, id_col: str = "doc_id", text: str = "text", lang: str = "lang") -> LanguageModel:
     """Learn from a sample of the labelled rows of ``docs``: every word and n-gram of theirs, whatever its count.
 
     ``per_language`` and ``most_rows`` bound the labelled rows that are counted, and nothing else is left
