@@ -28,3 +28,7 @@ def signed(tmp_path_factory):
 def test_best_pairs(spark, same_rows, signed):
     for key in ("bestpair_bruteforce_c_acctbal", "dec_roundtrip_c_acctbal"):
         same_rows(QUERIES[key](spark, signed), ORACLE_SQL[key], signed)
+
+
+def test_best_pairs_of_floats(spark, same_rows, signed):
+    same_rows(QUERIES["f32_dec_c_acctbal"](spark, signed), ORACLE_SQL["f32_dec_c_acctbal"], signed)
