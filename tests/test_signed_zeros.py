@@ -3,9 +3,13 @@
 from __future__ import annotations
 
 import os
+from dataclasses import replace
 
+import numpy as np
 import pytest
 
+from vecfloat.config import TEST_CONFIG
+from vecfloat.kernels import rowgroup
 from vecfloat.queries import ORACLE_SQL, QUERIES
 
 SMALL = "/root/testdata/sf0.001"
@@ -32,3 +36,22 @@ def test_best_pairs(spark, same_rows, signed):
 
 def test_best_pairs_of_floats(spark, same_rows, signed):
     same_rows(QUERIES["f32_dec_c_acctbal"](spark, signed), ORACLE_SQL["f32_dec_c_acctbal"], signed)
+
+
+def test_best_pairs_in_single_arithmetic(spark, same_rows, signed):
+    same_rows(QUERIES["f32_dec_single_c_acctbal"](spark, signed), ORACLE_SQL["f32_dec_single_c_acctbal"], signed)
+
+
+@pytest.mark.parametrize("arith", ["double", "float"])
+@pytest.mark.parametrize("dtype", [np.float64, np.float32])
+def test_signs_come_back(arith, dtype):
+    """They are no exceptions and add nothing to the payload, only to the total."""
+    x = np.round(np.random.default_rng(4).random(2000) * 100, 1).astype(dtype)
+    cfg = replace(TEST_CONFIG, arith32=arith, max_e=10)
+    x[[3, 700, 1500]] = 0.0
+    plain = rowgroup.encode_group([x[:1024], x[1024:]], cfg, "DEC")
+    x[[3, 700, 1500]] = -0.0
+    block = rowgroup.encode_group([x[:1024], x[1024:]], cfg, "DEC")
+    assert rowgroup.decode(block)[0].tobytes() == x.tobytes()
+    assert block.column("n_exc") == plain.column("n_exc") and block.column("payload_bits") == plain.column("payload_bits")
+    assert rowgroup.payload_bits(block, "total_bits") - rowgroup.payload_bits(plain, "total_bits") == 3 * (8 * x.itemsize + 16)
