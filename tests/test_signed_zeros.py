@@ -55,3 +55,7 @@ def test_signs_come_back(arith, dtype):
     assert rowgroup.decode(block)[0].tobytes() == x.tobytes()
     assert block.column("n_exc") == plain.column("n_exc") and block.column("payload_bits") == plain.column("payload_bits")
     assert rowgroup.payload_bits(block, "total_bits") - rowgroup.payload_bits(plain, "total_bits") == 3 * (8 * x.itemsize + 16)
+
+
+def test_fixed_pair(spark, same_rows, signed):
+    same_rows(QUERIES["fixed_pair_c_acctbal"](spark, signed), ORACLE_SQL["fixed_pair_c_acctbal"], signed)

@@ -77,7 +77,7 @@ def _fixed_pair(name: str):
 
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         v = numbered(spark, sf_dir, COLUMNS[name], CFG).withColumn("d", dec_expr.encoded(F.col("x"), 14, 12))
-        v = v.withColumn("ok", dec_expr.bits_equal(F.col("x"), F.col("d"), dec_expr.decoded(F.col("d"), 14, 12)))
+        v = v.withColumn("ok", dec_expr.restored(F.col("x"), dec_expr.decoded(F.col("d"), 14, 12)))
         good = F.when(F.col("ok"), F.col("d"))
         got = v.groupBy("vec").agg(F.count(F.lit(1)).alias("n"), F.count_if(~F.col("ok")).alias("exc"), F.coalesce(F.max(good) - F.min(good), F.lit(0)).alias("span"))
         width = dec_expr.bit_length(F.col("span")).cast("bigint")
