@@ -59,3 +59,7 @@ def test_signs_come_back(arith, dtype):
 
 def test_fixed_pair(spark, same_rows, signed):
     same_rows(QUERIES["fixed_pair_c_acctbal"](spark, signed), ORACLE_SQL["fixed_pair_c_acctbal"], signed)
+
+
+def test_success_by_exponent(spark, same_rows, signed):
+    same_rows(QUERIES["success_best_e_dataset_c_acctbal"](spark, signed), ORACLE_SQL["success_best_e_dataset_c_acctbal"], signed)
