@@ -63,3 +63,7 @@ def test_fixed_pair(spark, same_rows, signed):
 
 def test_success_by_exponent(spark, same_rows, signed):
     same_rows(QUERIES["success_best_e_dataset_c_acctbal"](spark, signed), ORACLE_SQL["success_best_e_dataset_c_acctbal"], signed)
+
+
+def test_success_at_the_best_exponent(spark, same_rows, signed):
+    same_rows(QUERIES["success_best_e_vector_c_acctbal"](spark, signed), ORACLE_SQL["success_best_e_vector_c_acctbal"], signed)
