@@ -67,3 +67,7 @@ def test_success_by_exponent(spark, same_rows, signed):
 
 def test_success_at_the_best_exponent(spark, same_rows, signed):
     same_rows(QUERIES["success_best_e_vector_c_acctbal"](spark, signed), ORACLE_SQL["success_best_e_vector_c_acctbal"], signed)
+
+
+def test_success_at_the_visible_decimals(spark, same_rows, signed):
+    same_rows(QUERIES["success_visible_c_acctbal"](spark, signed), ORACLE_SQL["success_visible_c_acctbal"], signed)
