@@ -307,17 +307,22 @@ for _name in PLAIN:
 
 
 def sum_encoded_wide(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Sums beyond 64 bits, and of columns with nulls, NaN and infinities: of order keys times 10**13 and of totals with holes."""
+    """Sums beyond 64 bits, and of columns with nulls, NaN and infinities: of order keys times 10**13 and of totals with holes.
+
+    10**13 has 31 significant bits, so a double holds it times 22 bits of a key and no more: keys enter in three parts, each of them exact.
+    """
     orders = spark.read.parquet(f"{sf_dir}/orders.parquet")
     columns = {
-        "wide": "cast(o_orderkey as double) * 1e13D",
+        **{f"wide{at}": f"cast({part} << {at} as double) * 1e13D" for at, part in ((0, "(o_orderkey & 4194303)"), (22, "(o_orderkey >> 22 & 4194303)"), (44, "(o_orderkey >> 44)"))},
         "odd": "case o_orderkey % 7 when 0 then null when 1 then cast('NaN' as double) when 2 then cast('Infinity' as double) else o_totalprice end",
     }
     parts = []
     for name, expr in columns.items():
         got = table.sum_encoded(_stored(spark, orders.selectExpr(f"{expr} as x"), name))
         parts.append(got.select(F.lit(name).alias("name"), "n", "not_finite", "digits"))
-    return reduce(DataFrame.unionByName, parts)
+    *wide, odd = parts
+    whole = reduce(DataFrame.unionByName, wide).agg(F.max("n").alias("n"), F.sum("not_finite").alias("not_finite"), F.sum(F.col("digits").cast("decimal(38,0)")).cast("string").alias("digits"))
+    return whole.select(F.lit("wide").alias("name"), "n", "not_finite", "digits").unionByName(odd)
 
 
 QUERIES["sum_encoded_wide"] = sum_encoded_wide
