@@ -71,3 +71,7 @@ def test_success_at_the_best_exponent(spark, same_rows, signed):
 
 def test_success_at_the_visible_decimals(spark, same_rows, signed):
     same_rows(QUERIES["success_visible_c_acctbal"](spark, signed), ORACLE_SQL["success_visible_c_acctbal"], signed)
+
+
+def test_ratio_adapt(spark, same_rows, signed):
+    same_rows(QUERIES["ratio_adapt"](spark, signed), ORACLE_SQL["ratio_adapt"], signed)
