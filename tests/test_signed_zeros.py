@@ -75,3 +75,7 @@ def test_success_at_the_visible_decimals(spark, same_rows, signed):
 
 def test_ratio_adapt(spark, same_rows, signed):
     same_rows(QUERIES["ratio_adapt"](spark, signed), ORACLE_SQL["ratio_adapt"], signed)
+
+
+def test_ratio_adaptive(spark, same_rows, signed):
+    same_rows(QUERIES["ratio_adaptive"](spark, signed), ORACLE_SQL["ratio_adaptive"], signed)
