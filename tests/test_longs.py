@@ -34,3 +34,7 @@ def test_sql_functions(spark):
     bits.register(spark)
     got = spark.sql("SELECT dec_ok(9223372036854775808D, 0, 0), dec_ok(-9223372036854775808D, 0, 0), dec_ok(4611686018427387904D, 0, 0), dec_encode(9223372036854775808D, 0, 0)").first()
     assert tuple(got) == (False, True, True, None)
+
+
+def test_success_at_the_best_exponent(spark, same_rows, edges):
+    same_rows(QUERIES["success_best_e_vector_c_acctbal"](spark, edges), ORACLE_SQL["success_best_e_vector_c_acctbal"], edges)
