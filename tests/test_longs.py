@@ -38,3 +38,7 @@ def test_sql_functions(spark):
 
 def test_success_at_the_best_exponent(spark, same_rows, edges):
     same_rows(QUERIES["success_best_e_vector_c_acctbal"](spark, edges), ORACLE_SQL["success_best_e_vector_c_acctbal"], edges)
+
+
+def test_success_at_the_visible_decimals(spark, same_rows, edges):
+    same_rows(QUERIES["success_visible_c_acctbal"](spark, edges), ORACLE_SQL["success_visible_c_acctbal"], edges)
