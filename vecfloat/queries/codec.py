@@ -22,14 +22,14 @@ ORACLE_SQL: dict = {}
 
 def _rows(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, list[str]]:
     c = COLUMNS[name]
-    return source(spark, sf_dir, c).selectExpr(*c.order, f"{c.expr} as x"), list(c.order)
+    return source(spark, sf_dir, c).selectExpr(*c.keys, f"{c.expr} as x"), list(c.keys)
 
 
 def _by_table(spark: SparkSession, sf_dir: str, names, fn, *args) -> DataFrame:
     """``fn(rows, columns, order, CFG, ...)``, whose result names the column, on the columns of each table after one sort."""
     parts = []
     for columns in same_order([COLUMNS[n] for n in names]):
-        got = fn(table_rows(spark, sf_dir, columns), [f"v_{c.name}" for c in columns], list(columns[0].order), *args)
+        got = fn(table_rows(spark, sf_dir, columns), [f"v_{c.name}" for c in columns], list(columns[0].keys), *args)
         parts.append(got.withColumn("name", F.substring("name", 3, 100)))
     return reduce(DataFrame.unionByName, parts)
 

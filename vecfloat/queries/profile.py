@@ -94,7 +94,7 @@ def _vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
     """One row for each vector of every column, from one pass a table."""
     parts = []
     for columns in same_order([COLUMNS[n] for n in ALL]):
-        got = analysis.profiles(table_rows(spark, sf_dir, columns), [f"v_{c.name}" for c in columns], list(columns[0].order), CFG)
+        got = analysis.profiles(table_rows(spark, sf_dir, columns), [f"v_{c.name}" for c in columns], list(columns[0].keys), CFG)
         parts.append(got.withColumn("name", F.substring("name", 3, 100)))
     return reduce(DataFrame.unionByName, parts).withColumn("ok_best", F.array_max("ok_by_exponent"))
 

@@ -25,7 +25,7 @@ def _measured(spark: SparkSession, sf_dir: str, names: list[str], codecs: list[s
     """name, codec, n, bits: every row-group of the columns under the codecs, summed; one sort for the columns of a table."""
     parts = []
     for columns in same_order([COLUMNS[n] for n in names]):
-        got = baselines.measure_columns(table_rows(spark, sf_dir, columns), [f"v_{c.name}" for c in columns], codecs, list(columns[0].order), CFG)
+        got = baselines.measure_columns(table_rows(spark, sf_dir, columns), [f"v_{c.name}" for c in columns], codecs, list(columns[0].keys), CFG)
         parts.append(got.groupBy(F.substring("name", 3, 100).alias("name"), "codec").agg(F.sum("n").alias("n"), F.sum("bits").alias("bits")))
     return reduce(DataFrame.unionByName, parts)
 
@@ -144,8 +144,8 @@ def xwin_reference(spark: SparkSession, sf_dir: str) -> DataFrame:
         return [(rg, int((ref < at - 1).sum()), int((ref == at - 1).sum()), int((b[1:] == b[ref]).sum()))]
 
     c = COLUMNS["value"]
-    rows = source(spark, sf_dir, c).selectExpr(*c.order, f"{c.expr} as x")
-    return analysis.per_group(rows, "x", list(c.order), CFG, "rg long, near long, before long, equal long", fn)
+    rows = source(spark, sf_dir, c).selectExpr(*c.keys, f"{c.expr} as x")
+    return analysis.per_group(rows, "x", list(c.keys), CFG, "rg long, near long, before long, equal long", fn)
 
 
 QUERIES["ratio_xwin_reference"] = xwin_reference
@@ -171,7 +171,7 @@ def baseline_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every codec decoded again on every column: values that differ in a bit."""
     parts = []
     for columns in same_order([COLUMNS[n] for n in ALL]):
-        got = baselines.roundtrip_columns(table_rows(spark, sf_dir, columns), [f"v_{c.name}" for c in columns], list(baselines.CODECS), list(columns[0].order), CFG)
+        got = baselines.roundtrip_columns(table_rows(spark, sf_dir, columns), [f"v_{c.name}" for c in columns], list(baselines.CODECS), list(columns[0].keys), CFG)
         parts.append(got.withColumn("name", F.substring("name", 3, 100)))
     return reduce(DataFrame.unionByName, parts)
 
@@ -342,8 +342,8 @@ def _dec32(name: str, arith: str):
     cfg = replace(CFG, arith32="float", max_e=10) if single else CFG
 
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-        rows = source(spark, sf_dir, c).selectExpr(*c.order, f"cast({c.expr} as float) as x")
-        return analysis.brute_force(rows, "x", list(c.order), cfg)
+        rows = source(spark, sf_dir, c).selectExpr(*c.keys, f"cast({c.expr} as float) as x")
+        return analysis.brute_force(rows, "x", list(c.keys), cfg)
 
     if single:
         p, i = ("[" + ", ".join(f"1e{s}{k}::FLOAT" for k in range(11)) + "]" for s in ("", "-"))
@@ -375,7 +375,7 @@ def f32_dec_report(spark: SparkSession, sf_dir: str) -> DataFrame:
     for name in _SINGLES:
         c = COLUMNS[name]
         rows = source(spark, sf_dir, c)
-        sides = [analysis.brute_force(rows.selectExpr(*c.order, f"cast({c.expr} as {t}) as x"), "x", list(c.order), CFG).agg(F.sum("bits").alias(k)) for t, k in (("float", "bits32"), ("double", "bits64"))]
+        sides = [analysis.brute_force(rows.selectExpr(*c.keys, f"cast({c.expr} as {t}) as x"), "x", list(c.keys), CFG).agg(F.sum("bits").alias(k)) for t, k in (("float", "bits32"), ("double", "bits64"))]
         one = rows.agg(F.count(F.lit(1)).alias("n")).crossJoin(sides[0]).crossJoin(sides[1])  # one row each
         parts.append(one.select(F.lit(name).alias("name"), "n", "bits32", "bits64", F.expr("32000 * n div bits32").alias("ratio32"), F.expr("64000 * n div bits64").alias("ratio64")))
     return reduce(DataFrame.unionByName, parts)
