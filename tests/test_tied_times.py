@@ -44,3 +44,7 @@ def _agrees(spark, key: str, folder: str) -> None:
 
 def test_ratio_adapt(spark, tied):
     _agrees(spark, "ratio_adapt", tied)
+
+
+def test_ratio_adaptive(spark, tied):
+    _agrees(spark, "ratio_adaptive", tied)
